@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from netquery.llm import decontam, line_dedup, sharding, topk_blocks, url_filter, warc_zip
+from netquery.llm import brown_lm, decontam, lang_gru, line_dedup, sharding, topk_blocks, url_filter, warc_zip
 from netquery.llm.common import table
 
 
@@ -17,6 +17,10 @@ def op2_zip_archives(spark, sf_dir):
     return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op3_brown_classes(spark, sf_dir):
+    return brown_lm.held_out_scores(table(spark, sf_dir, "documents"))
+
+
 def op4_line_bitmaps(spark, sf_dir):
     kept = line_dedup.dedup_lines(table(spark, sf_dir, "documents"))
     return kept.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
@@ -30,6 +34,10 @@ def op8_url_vocabulary(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op9_byte_gru(spark, sf_dir):
+    return lang_gru.identify(table(spark, sf_dir, "documents"))
+
+
 def op10_topk_blocks(spark, sf_dir):
     found = topk_blocks.top_k(table(spark, sf_dir, "embeddings"), lambda i: i % 100 == 0, k=10)
     return found.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
@@ -87,7 +95,7 @@ scored AS (SELECT q.vec_id AS query_id, c.vec_id, CAST(list_inner_product(q.v::D
 ranked AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM scored)
 SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 10"""
 
-QUERIES = {f.__name__: f for f in (op1_sampled_splitters, op2_zip_archives, op4_line_bitmaps, op5_prefix_windows, op8_url_vocabulary, op10_topk_blocks)}
+QUERIES = {f.__name__: f for f in (op1_sampled_splitters, op2_zip_archives, op3_brown_classes, op4_line_bitmaps, op5_prefix_windows, op8_url_vocabulary, op9_byte_gru, op10_topk_blocks)}
 
 
 def oracles() -> dict[str, str]:
