@@ -225,7 +225,7 @@ def predict(docs: DataFrame, net: ByteGru | None, langs: list[str], *others, pie
                 flush()
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(names, pa.string()), pa.array(scores, pa.float64())], names=[*batch.schema.names[1:], "lang_pred", "score"])
 
-    asked = docs.select(F.col("text").cast("string").alias("text"), *others)
+    asked = docs.select(F.col("text").cast("string").alias("_read"), *others)
     return asked.mapInArrow(judge, f"{schema}, lang_pred string, score double")
 
 
@@ -244,3 +244,12 @@ def identify(docs: DataFrame, modulus: int = 3, value: int = 1, **how) -> DataFr
     held = remainder_is(F.col("doc_id"), modulus, value)
     net, langs = fit(docs.filter(~held), **how)
     return predict(docs, net, langs, "doc_id", held.alias("held_out"))
+
+
+def keep_identified(docs: DataFrame, least_score: float = 0.3, **how) -> DataFrame:
+    """The documents with a letter in them and a language of at least least_score; learned from their own labels."""
+    net, langs = fit(docs, **how)
+    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_doc")
+    judged = predict(docs.withColumn("_doc", whole).select("text", "_doc"), net, langs, "_doc")
+    kept = judged if not langs else judged.filter((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score))
+    return kept.select("_doc.*")

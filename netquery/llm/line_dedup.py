@@ -90,10 +90,11 @@ def keep_bitmaps(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Dat
 
 
 def with_bitmaps(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
-    """docs with its keep_bitmap; null where every line stays."""
+    """_doc (a struct of all columns) and its keep_bitmap; null where every line stays."""
     maps = keep_bitmaps(docs, min_chars, min_docs)
-    named = docs.withColumn("text_hash", F.xxhash64(_text()))
-    return named.join(maps.hint("merge"), _same(named, maps), "left").select(*(named[c] for c in docs.columns), maps["keep_bitmap"])
+    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_doc")
+    named = docs.select("doc_id", F.xxhash64(_text()).alias("text_hash"), whole)
+    return named.join(maps.hint("merge"), _same(named, maps), "left").select("_doc", "keep_bitmap")
 
 
 def kept_lines(lines: Column, keep_bitmap: Column) -> Column:
@@ -110,14 +111,14 @@ def _filtered(lines: Column, words: Column) -> Column:
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
-    """docs with text made of the lines that stay; n_lines and n_dropped are added."""
+    """docs with text made of the lines that stay; n_lines and n_dropped are added, or replace columns of these names."""
     marked = with_bitmaps(docs, min_chars, min_docs)
-    lines = F.split(_text(), "\n")
-    kept = marked.withColumn("all_lines", lines).withColumn("left_lines", kept_lines(F.col("all_lines"), F.col("keep_bitmap")))
-    others = [c for c in docs.columns if c not in ("text", "n_lines", "n_dropped")]
+    text = F.coalesce(F.col("_doc.text").cast("string"), F.lit(""))
+    kept = marked.withColumn("all_lines", F.split(text, "\n")).withColumn("left_lines", kept_lines(F.col("all_lines"), F.col("keep_bitmap")))
+    others = [F.col(f"_doc.`{c}`") for c in docs.columns if c not in ("text", "n_lines", "n_dropped")]
     return kept.select(
         *others,
-        F.when(F.col("keep_bitmap").isNull(), F.col("text")).otherwise(F.array_join("left_lines", "\n")).alias("text"),
+        F.when(F.col("keep_bitmap").isNull(), F.col("_doc.text")).otherwise(F.array_join("left_lines", "\n")).alias("text"),
         F.size("all_lines").cast("long").alias("n_lines"),
         (F.size("all_lines") - F.size("left_lines")).cast("long").alias("n_dropped"),
     )

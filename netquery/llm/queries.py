@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from netquery.llm import brown_lm, decontam, lang_gru, line_dedup, sharding, topk_blocks, url_filter, warc_zip
+from netquery.llm import brown_lm, decontam, jaccard_rtree, lang_gru, line_dedup, packing, sharding, topk_blocks, url_filter, warc_zip
 from netquery.llm.common import table
 
 
@@ -30,6 +30,15 @@ def op5_prefix_windows(spark, sf_dir):
     return decontam.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op6_count_vectors(spark, sf_dir):
+    return jaccard_rtree.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op7_length_buckets(spark, sf_dir):
+    packed = packing.pack(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return packed.select("doc_id", "length", "bucket", "boundary", "batch", "slot", "padding")
+
+
 def op8_url_vocabulary(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
@@ -95,7 +104,7 @@ scored AS (SELECT q.vec_id AS query_id, c.vec_id, CAST(list_inner_product(q.v::D
 ranked AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM scored)
 SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 10"""
 
-QUERIES = {f.__name__: f for f in (op1_sampled_splitters, op2_zip_archives, op3_brown_classes, op4_line_bitmaps, op5_prefix_windows, op8_url_vocabulary, op9_byte_gru, op10_topk_blocks)}
+QUERIES = {f.__name__: f for f in (op1_sampled_splitters, op2_zip_archives, op3_brown_classes, op4_line_bitmaps, op5_prefix_windows, op6_count_vectors, op7_length_buckets, op8_url_vocabulary, op9_byte_gru, op10_topk_blocks)}
 
 
 def oracles() -> dict[str, str]:
