@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from importlib import import_module
+
 FLAGSHIP = "a20_clustered_search"
 _QUERIES: dict = {}
 _ORACLES: dict = {}
@@ -20,7 +22,8 @@ def query(name: str, sql: str | None = None):
 
 
 def _load() -> None:
-    pass
+    for name in ("search",):
+        import_module(f"netquery.plans.{name}")
 
 
 def queries() -> dict:
