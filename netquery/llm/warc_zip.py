@@ -32,7 +32,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netquery.llm.common import scratch_path, settled
+from netquery.llm.common import partitions, scratch_path, settled
 
 WARC, INDEX = "archive/data.warc.gz", "indexes/index.cdxj"
 #: fixed values of the ZIP format: signatures of the local header, central entry, end record, ZIP64 end and locator
@@ -243,5 +243,5 @@ def round_trip(pages: DataFrame, min_bytes: int = 1000, folder: str | None = Non
     spark = pages.sparkSession
     made = write_packages(pages, folder or scratch_path(spark, "packages"), min_bytes)
     # records of a package stay in order, packages are spread in slices
-    located = locate_records(made).repartitionByRange("path", "offset").sortWithinPartitions("path", "offset")
+    located = locate_records(made).repartitionByRange(partitions(spark), "path", "offset").sortWithinPartitions("path", "offset")
     return read_records(located)
