@@ -64,7 +64,7 @@ def sessions(events: DataFrame, gap: str, delay: str) -> DataFrame:
 
 
 def last_position(events: DataFrame) -> DataFrame:
-    """user_id, ts, event_id of each user's latest event: state is one row per user, dropped after a day of silence."""
+    """user_id, ts, event_id of each user's latest event: state is one row per user, dropped after a day of silence in event time."""
 
     def keep(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -76,11 +76,11 @@ def last_position(events: DataFrame) -> DataFrame:
             now = (int(row["ts"].value // 1000), int(row["event_id"]))
             best = now if best is None or now > tuple(best) else best
         state.update(tuple(best))
-        state.setTimeoutDuration(86_400_000)
+        state.setTimeoutTimestamp(max(best[0] // 1000, state.getCurrentWatermarkMs()) + 86_400_000)
         yield pd.DataFrame({"user_id": [key[0]], "us": [best[0]], "event_id": [best[1]]})
 
-    rows = events.select("user_id", "ts", "event_id").groupBy("user_id")
-    return rows.applyInPandasWithState(keep, "user_id long, us long, event_id long", "us long, event_id long", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    rows = events.withWatermark("ts", "1 hour").select("user_id", "ts", "event_id").groupBy("user_id")
+    return rows.applyInPandasWithState(keep, "user_id long, us long, event_id long", "us long, event_id long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def deduped(events: DataFrame, delay: str) -> DataFrame:
