@@ -98,8 +98,8 @@ class ByteGru:
         return loss, grad
 
 
-def train(words: list[bytes], labels: np.ndarray, n_labels: int, hidden: int = 16, epochs: int = 3, batch: int = 256, rate: float = 0.01, seed: int = 5) -> ByteGru:
-    """Adam over batches of words of one length; languages count alike."""
+def train(words: list[bytes], labels: np.ndarray, n_labels: int, hidden: int = 16, epochs: int = 3, batch: int = 256, rate: float = 0.01, seed: int = 5, least_steps: int = 600) -> ByteGru:
+    """Adam over batches of words of one length; languages count alike.  Small samples are gone over more often."""
     net, rng = ByteGru(hidden, n_labels, seed), np.random.default_rng(seed)
     share = np.bincount(labels, minlength=n_labels).astype(np.float32)
     weight = (len(labels) / (n_labels * np.maximum(share, 1)))[labels].astype(np.float32)
@@ -107,8 +107,9 @@ def train(words: list[bytes], labels: np.ndarray, n_labels: int, hidden: int = 1
     groups = {n: np.flatnonzero(lengths == n) for n in np.unique(lengths) if n}
     data = {n: np.frombuffer(b"".join(words[i] for i in g), np.uint8).reshape(len(g), n) for n, g in groups.items()}
     m, v, step = {k: np.zeros_like(x) for k, x in net.p.items()}, {k: np.zeros_like(x) for k, x in net.p.items()}, 0
-    for _ in range(epochs):
-        turns = []
+    turn = 0
+    while turn < epochs or step < least_steps:
+        turn, turns = turn + 1, []
         for n, g in groups.items():
             order = rng.permutation(len(g))
             turns += [(n, order[i : i + batch]) for i in range(0, len(order), batch)]

@@ -1,0 +1,385 @@
+"""The training-data operators against brute force, on small inputs with nulls, ties, copies and empty tables."""
+
+import hashlib
+import io
+import itertools
+import random
+import re
+import zipfile
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from netquery.llm import brown_lm, decontam, graph, jaccard_rtree, lang_gru, line_dedup, packing, queries, sharding, topk_blocks, url_filter, warc_zip
+
+DOCS = "doc_id long, text string, lang string, source string, n_chars long, row string, key string"
+
+
+def documents(spark, texts, langs=None):
+    """Extra columns have names that the operators use inside."""
+    return spark.createDataFrame([(i, t, (langs or {}).get(i, "en"), "s", len(t or ""), "r", "k") for i, t in texts], DOCS)
+
+
+def prose(rng, n, words):
+    return " ".join(rng.choice(words) for _ in range(n))
+
+
+@pytest.fixture(scope="module")
+def texts():
+    rng = random.Random(7)
+    words = [a + b for a in ("Al", "be", "cor", "du", "em") for b in ("ta", "nor", "si", "vex", "lo", "mi")]
+    out = [prose(rng, rng.randrange(30, 80), words) for _ in range(25)]
+    near = out[0].split()
+    near[3] = "changed"
+    line = "a line that many documents share, Really"
+    out += [out[0], out[0], " ".join(near), None, "", "short one", "SHORT one", "  \t\n", out[1] + "\n" + line, out[2] + "\n  " + line.upper() + "\t\n" + line, line, line + "\nend"]
+    out += ["x" * 5000, "é" * 30 + "\n" + "é" * 30, prose(rng, 4000, words)]
+    return list(enumerate(out))
+
+
+@pytest.fixture(scope="module")
+def docs(spark, texts):
+    return documents(spark, texts + [(None, "no id"), (3, texts[3][1])])
+
+
+@pytest.fixture(scope="module")
+def empty(spark):
+    return documents(spark, [])
+
+
+def test_shards(spark, docs, empty, texts):
+    rows = sharding.shard_documents(docs, 4).collect()
+    assert len(rows) == docs.count()
+    sizes, total = Counter(), sum(r["size"] for r in rows)
+    for shard, own in itertools.groupby(sorted(rows, key=lambda r: (r["shard"], r["slot"])), key=lambda r: r["shard"]):
+        own = list(own)
+        assert [r["slot"] for r in own] == list(range(len(own)))
+        sizes[shard] = sum(r["size"] for r in own)
+    most = max(r["size"] for r in rows)
+    assert all(abs(b - total / 4) <= most for b in sizes.values())
+    text = dict(texts)
+    assert all(r["text_crc32"] == zlib.crc32((text[r["doc_id"]] or "").encode()) and r["size"] == len((text[r["doc_id"]] or "").encode()) + 8 for r in rows if r["doc_id"] is not None)
+    assert sharding.shard_documents(empty).count() == 0
+    copies = documents(spark, [(i, "the same text") for i in range(500)])
+    held = Counter(r["shard"] for r in sharding.shard_documents(copies, 5).collect())
+    assert set(held.values()) == {100}
+
+
+def test_archives(spark):
+    big = "<p>" + "x" * 1200 + "</p>"
+    pages = [(1, "http://a/", big), (5, None, big), (3, "http://b/é", big), (4, "http://c/", "small"), (6, "http://d/", "small"), (7, "http://e/", None), (None, "http://f/", big), (8, "u", "é" * 700)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string")
+    got = {r["page_id"]: r for r in warc_zip.round_trip(df).collect()}
+    assert len(got) == len(pages)
+    for i, _, html in pages:
+        data = (html or "").encode()
+        assert got[i]["payload_bytes"] == len(data) and got[i]["payload_digest"] == hashlib.sha1(data).hexdigest()
+        head = 5 if html == big and i != 5 else None
+        assert (got[i]["record_type"], got[i]["refers_to"]) == ("response" if head is None else "revisit", head)
+    assert warc_zip.round_trip(df.limit(0)).count() == 0
+
+
+def test_zip64_directory():
+    packed = io.BytesIO()
+    with zipfile.ZipFile(packed, "w") as z:
+        for name, how in (("stored", zipfile.ZIP_STORED), ("packed", zipfile.ZIP_DEFLATED)):
+            info = zipfile.ZipInfo(name)
+            info.compress_type = how
+            with z.open(info, "w", force_zip64=True) as out:
+                out.write(b"data of " + name.encode())
+    data = packed.getvalue()
+    # the same directory told by a ZIP64 end record: counts and offset of the plain one are full
+    at = data.rindex(warc_zip.END)
+    import struct
+
+    count, size, offset = struct.unpack_from("<H2I", data, at + 10)
+    end64 = warc_zip.END64 + struct.pack("<Q2H2I4Q", 44, 45, 45, 0, 0, count, count, size, offset)
+    locator = warc_zip.LOCATOR64 + struct.pack("<IQI", 0, at, 1)
+    wide = data[:at] + end64 + locator + warc_zip.END + struct.pack("<4H2IH", 0, 0, 0xFFFF, 0xFFFF, 0xFFFFFFFF, 0xFFFFFFFF, 0)
+    for source in (data, wide):
+        members = warc_zip.zip_members(io.BytesIO(source), len(source))
+        assert set(members) == {"stored"}
+        start, length = members["stored"]
+        assert source[start : start + length] == b"data of stored"
+
+
+def test_language_model(spark, docs, empty, texts):
+    got = brown_lm.held_out_scores(docs, core=20, classed=40, classes=4).collect()
+    tok = lambda t: (t or "").encode().lower().split() + [b"\n"]
+    rows = texts + [(None, "no id"), (3, texts[3][1])]
+    held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 5 == 1
+    count = Counter(w for i, t in rows if not held(i) for w in tok(t))
+    n, v = sum(count.values()), len(count)
+    base = Counter((i, len(tok(t)), round(sum(np.log10((count[w] + 0.5) / (n + 0.5 * (v + 1))) for w in tok(t)), 6), held(i)) for i, t in rows)
+    assert Counter((r["doc_id"], r["n_tokens"], round(r["base_score"], 6), r["held_out"]) for r in got) == base
+    assert all(r["train_tokens"] == n and r["score"] < 0 for r in got)
+    assert brown_lm.held_out_scores(empty).count() == 0
+
+
+def test_language_model_sums_to_one(spark, docs):
+    training = docs.filter("doc_id is not null")
+    counts = brown_lm.count_words(training).persist()
+    m = brown_lm.fit(training, counts, core=10, classed=20, head=25, classes=3)
+    steps = 10 ** m.steps.reshape(3, 3)
+    assert np.allclose(steps.sum(axis=1), 1)
+    mass = np.zeros(3)
+    for r in counts.collect():
+        k = m.klass[m.numbering.of([bytes(r["word"])])[0]]
+        mass[k] += (r["c"] + m.delta) / 10 ** m.scale[k]
+    assert np.allclose(mass + m.delta / 10**m.scale, 1)
+
+
+def test_exchange_raises_likelihood():
+    rng = np.random.default_rng(0)
+    # two kinds of words that alternate: the two classes are found
+    run = [rng.integers(0, 5) * 2 + (i % 2) for i in range(4000)]
+    counts = np.zeros((11, 11))
+    np.add.at(counts, (run[:-1], run[1:]), 1)
+    k = brown_lm.exchange(counts, 2)
+    assert len(set(k[::2])) == 1 and len(set(k[1::2])) == 1 and k[0] != k[1]
+
+
+def test_lines(spark, docs, empty, texts):
+    got = line_dedup.dedup_lines(docs)
+    rows = texts + [(None, "no id"), (3, texts[3][1])]
+    key = lambda x: "".join(c.lower() if "A" <= c <= "Z" else c for c in x.strip(" \t\n\x0b\x0c\r"))
+    holders = {}
+    for i, t in rows:
+        for x in (t or "").split("\n"):
+            if len(key(x)) >= 20:
+                holders.setdefault(key(x), set()).add(i)
+    want = Counter()
+    for i, t in rows:
+        lines = (t or "").split("\n")
+        gone = [x for x in lines if len(holders.get(key(x), ())) >= 3 and i != max(h for h in holders[key(x)] if h is not None)]
+        kept = [x for x in lines if x not in gone]
+        want[i, len(lines), len(lines) - len(kept), "\n".join(kept)] += 1
+    assert Counter((r["doc_id"], r["n_lines"], r["n_dropped"], r["text"] or "") for r in got.collect()) == want
+    assert any(k[2] for k in want)
+    assert {c for c in docs.columns} <= set(got.columns)
+    assert line_dedup.dedup_lines(empty).count() == 0
+    assert "ython" not in got._jdf.queryExecution().executedPlan().toString()
+
+
+def test_line_runs_over_partitions(spark):
+    """One line in most documents: its run crosses every partition."""
+    line = "one very common line of the whole table"
+    rows = [(i, f"{line}\nown text of the document number {i}") for i in range(300)]
+    got = {r["doc_id"]: r["n_dropped"] for r in line_dedup.dedup_lines(documents(spark, rows)).collect()}
+    assert got == {i: int(i != 299) for i in range(300)}
+
+
+def test_decontamination(spark, docs, empty, texts):
+    words = texts[24][1].split()
+    items = [(1, " ".join(words[5:30])), (2, texts[7][1].upper()), (3, "short one"), (4, None), (5, "..."), (6, "short one"), (7, "nowhere in any text at all")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    split = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
+    windows = {}
+    for i, t in items:
+        w = split(t)
+        for s in range(max(1, len(w) - 12)) if w else ():
+            windows.setdefault(tuple(w[s : s + 13]), set()).add(i)
+    want = Counter()
+    for i, t in texts + [(None, "no id"), (3, texts[3][1])]:
+        w, hit, met = split(t), set(), set()
+        for win, ids in windows.items():
+            for s in range(len(w) - len(win) + 1):
+                if tuple(w[s : s + len(win)]) == win:
+                    hit |= set(range(s, s + len(win)))
+                    met |= ids
+        ids = ",".join(sorted(map(str, met)))
+        want[i, len(w), len(hit), len(met), hashlib.sha256(ids.encode()).hexdigest(), bool(hit) and 20 * len(hit) >= len(w)] += 1
+    cols = ("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
+    for block in (200_000, 3):
+        got = decontam.judge(docs, bench, block=block)
+        assert Counter(tuple(r[c] for c in cols) for r in got.collect()) == want
+    assert "ython" not in got._jdf.queryExecution().executedPlan().toString()
+    kept = {r["doc_id"] for r in decontam.decontaminate(docs, bench).collect()}
+    assert kept == {k[0] for k in want} - {k[0] for k in want if k[5]}
+    assert decontam.judge(empty, bench).count() == 0 and decontam.judge(docs, bench.limit(0)).filter("n_hit > 0").count() == 0
+
+
+def components_by_force(rows):
+    sets, parent = [], list(range(len(rows)))
+    for _, t in rows:
+        w = (t or "").encode().lower().split()
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in itertools.combinations(range(len(rows)), 2):
+        if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+            parent[find(a)] = find(b)
+    groups = {}
+    for x, (i, _) in enumerate(rows):
+        groups.setdefault(find(x), []).append(i)
+    name = {g: min((i for i in ids if i is not None), default=None) for g, ids in groups.items()}
+    return Counter((i, len(sets[x]), name[find(x)]) for x, (i, _) in enumerate(rows))
+
+
+@pytest.mark.parametrize("cell", [4096, 16])
+def test_near_duplicates(spark, docs, texts, cell):
+    """Chains of near copies, copies, a big cluster with a changed tail, unrelated texts that share a passage."""
+    rng = random.Random(5)
+    words = [f"w{i}" for i in range(400)]
+    rows = texts + [(None, "no id"), (3, texts[3][1])]
+    base = [rng.choice(words) for _ in range(60)]
+    for i in range(100, 150):
+        own = list(base)
+        for _ in range(rng.randrange(0, 4)):
+            own[rng.randrange(60)] = rng.choice(words)
+        rows.append((i, " ".join(own)))
+    passage = prose(rng, 30, words)
+    rows += [(i, prose(rng, 40, words) + " " + passage) for i in range(200, 260)]
+    got = jaccard_rtree.near_duplicates(documents(spark, rows), cell=cell)
+    assert Counter(tuple(r) for r in got.select("doc_id", "n_shingles", "component_id").collect()) == components_by_force(rows)
+
+
+def test_near_duplicates_of_nothing(spark, empty):
+    assert jaccard_rtree.near_duplicates(empty).count() == 0
+
+
+def test_count_tree_loses_nothing():
+    rng = np.random.default_rng(1)
+    points = rng.poisson(0.5, (300, jaccard_rtree.GROUPS))
+    points[100:200] = points[:100] + rng.poisson(0.05, (100, jaccard_rtree.GROUPS))
+    sizes = points.sum(axis=1)
+    tree = jaccard_rtree.CountTree(points, sizes, fan=4)
+    for q in range(0, 300, 7):
+        bound = np.minimum(points, points[q]).sum(axis=1)
+        want = np.flatnonzero((bound >= jaccard_rtree.needed(sizes, sizes[q], 75)) & (100 * sizes >= 75 * sizes[q]) & (100 * sizes[q] >= 75 * sizes))
+        assert set(want) <= set(tree.search(points[q], int(sizes[q]), 75))
+
+
+def test_components(spark):
+    rng = random.Random(8)
+    edges = [(i, i + 1) for i in range(50)] + [(rng.randrange(100, 140), rng.randrange(100, 140)) for _ in range(25)] + [(200, 300 + i) for i in range(40)]
+    parent = {x: x for e in edges for x in e}
+
+    def find(x):
+        return x if parent[x] == x else find(parent[x])
+
+    for a, b in edges:
+        parent[max(find(a), find(b))] = min(find(a), find(b))
+    got = {r["node"]: r["root"] for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {x: find(x) for e in edges if e[0] != e[1] for x in e}
+
+
+def test_packing(spark, docs, empty):
+    rng = np.random.default_rng(2)
+    lengths = np.unique(rng.integers(1, 60, 14))
+    counts = rng.integers(1, 9, len(lengths))
+    for buckets in (1, 2, 3, 4):
+        pad = lambda ends: sum(int(c) * (min(e for e in ends if e >= x) - int(x)) for x, c in zip(lengths, counts, strict=True))
+        best = min(pad([*cut, int(lengths[-1])]) for cut in itertools.combinations([int(x) for x in lengths[:-1]], buckets - 1))
+        assert pad(packing.best_boundaries(lengths, counts, buckets)) == best
+    rows = packing.pack(docs, buckets=4, budget=200).collect()
+    assert len(rows) == docs.count()
+    batches = {}
+    for r in rows:
+        batches.setdefault(r["batch"], []).append(r)
+    assert sorted(batches) == list(range(len(batches)))
+    for own in batches.values():
+        assert len({r["boundary"] for r in own}) == 1 and sorted(r["slot"] for r in own) == list(range(len(own)))
+        assert len(own) == 1 or len(own) * own[0]["boundary"] <= 200
+        assert all(0 < r["length"] <= r["boundary"] and r["padding"] == r["boundary"] - r["length"] for r in own)
+    assert packing.pack(empty).count() == 0
+
+
+def test_urls(spark):
+    urls = ["http://x.example.com/en/1", "http://www.example.com/en/a?q", "http://example.com/fr/", "HTTP://A.Net/es/x", "http://net/fr/", "http://a.net", "http://casino.org/", "http://casinos.org/", "http://cheap-free.org", "http://cheap.cheap.org", None, "no scheme casino", "http://", "http://é.org/pills#x"]
+    df = spark.createDataFrame(list(enumerate(urls)) + [(None, "http://b.com/")], "page_id long, url string")
+    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filter.judge_urls(df).collect()}
+    assert got[0] == ("x.example.com", "/en/1", "example.com/en/", "block") and got[1][2:] == ("www.example.com/en/", "allow")
+    assert got[2][2:] == ("com/", "allow") and got[3] == ("a.net", "/es/x", "net/es/", "block") and got[4][2:] == ("net/fr/", "block")
+    assert got[5] == ("a.net", "", None, "allow") and got[6][3] == "block" and got[7][3] == "allow"
+    assert got[8][3] == "block" and got[9][3] == "allow" and got[10] == ("", "", None, "allow") and got[11] == ("", "", None, "block")
+    assert got[13][3] == "block" and got[None][2] == "com/"
+    assert url_filter.judge_urls(df.limit(0)).count() == 0
+
+
+def test_language_id(spark, empty):
+    rng = random.Random(9)
+    sound = {"en": ["the", "and", "shing", "with", "thing"], "fr": ["le", "é", "que", "aux", "oi"], "de": ["der", "und", "sch", "ung", "ä"]}
+    rows, langs = [], {}
+    for i in range(120):
+        langs[i] = rng.choice(list(sound))
+        rows.append((i, " ".join("".join(rng.choices(sound[langs[i]], k=2)) for _ in range(20))))
+    rows += [(200, None), (201, "123 ... 456"), (202, ""), (203, "und" * 3000), (None, "the thing"), (5, rows[5][1])]
+    got = lang_gru.identify(documents(spark, rows, langs)).collect()
+    assert len(got) == len(rows)
+    right = [r["lang_pred"] == langs[r["doc_id"]] for r in got if r["held_out"] and r["doc_id"] in langs]
+    assert sum(right) >= 0.95 * len(right)
+    assert {r["doc_id"]: r["lang_pred"] for r in got if r["doc_id"] in (200, 201, 202)} == dict.fromkeys((200, 201, 202), "und")
+    assert all(0 <= r["score"] <= 1 for r in got)
+    assert lang_gru.identify(empty).count() == 0
+    kept = lang_gru.keep_identified(documents(spark, rows, langs))
+    assert {r["doc_id"] for r in kept.collect()} == {i for i, _ in rows} - {200, 201, 202} and kept.columns == documents(spark, []).columns
+
+
+def test_gradients_are_exact():
+    net = lang_gru.ByteGru(3, 2)
+    net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
+    data, label, weight = np.array([[65, 66, 67], [66, 66, 70]], np.uint8), np.array([0, 1]), np.array([1.0, 2.0])
+    _, grad = net.gradients(data, label, weight)
+    for name in net.p:
+        spot = np.unravel_index(np.abs(grad[name]).argmax(), grad[name].shape)
+        old = net.p[name][spot]
+        losses = []
+        for step in (1e-3, -1e-3):
+            net.p[name][spot] = old + step
+            losses.append(net.gradients(data, label, weight)[0])
+        net.p[name][spot] = old
+        assert grad[name][spot] == pytest.approx((losses[0] - losses[1]) / 2e-3, rel=0.05, abs=1e-4)
+
+
+def test_top_k(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, [float(x) for x in rng.normal(size=8)], 0) for i in range(300)]
+    rows += [(300, None, 0), (301, [1.0, None] * 4, 0), (302, [float("nan")] * 8, 0), (303, [float("inf")] * 8, 0), (400, rows[0][1], 0), (401, rows[0][1], 0), (None, rows[0][1], 0), (500, [1.0, 2.0], 0)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    vec = {i: np.floor(1024 * np.array(v, np.float32).astype(float)).astype(int) for i, v, _ in rows if i is not None and v is not None and None not in v and np.isfinite(v).all()}
+    for chunk in (4096, 2):
+        got = topk_blocks.top_k(df, lambda i: i % 100 == 0, k=5, rows_per_block=16, query_chunk=chunk).collect()
+        want = set()
+        for q in (i for i in vec if i % 100 == 0):
+            near = sorted((-int(vec[q] @ v), i) for i, v in vec.items() if i != q and len(v) == len(vec[q]))[:5]
+            want |= {(q, r + 1, i, -s) for r, (s, i) in enumerate(near)}
+        assert {tuple(r) for r in got} == want and len(got) == len(want)
+    assert topk_blocks.top_k(df.limit(0), lambda i: i % 100 == 0).count() == 0
+
+
+def test_blocks_are_pruned():
+    rng = np.random.default_rng(4)
+    blocks = []
+    for b in range(20):
+        m = rng.integers(-10, 10, (32, 8)) + 100 * np.eye(8, dtype=int)[b % 8] * (1 if b < 8 else -1)
+        blocks.append((np.arange(b * 32, b * 32 + 32), m, m.min(axis=0), m.max(axis=0)))
+    _, scored = topk_blocks.search_blocks([(-1, 100 * np.eye(8, dtype=int)[3])], blocks, 5)
+    assert scored < 5
+
+
+def test_pipeline_stages(spark, texts, tmp_path):
+    import corpus_pipeline
+
+    rows = [(i, t) for i, t in texts]
+    df = documents(spark, rows, {}).select("doc_id", "text", "lang", "source", "n_chars")
+    spark.createDataFrame([(1, texts[5][1])], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    left = df
+    for n, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        path = str(tmp_path / name)
+        stage(spark, left, str(tmp_path)).write.parquet(path)
+        after = spark.read.parquet(path)
+        if n < len(corpus_pipeline.STAGES) - 1:
+            assert after.columns == df.columns
+        assert {r["doc_id"] for r in after.collect()} <= {r["doc_id"] for r in left.collect()}
+        left = after
+    ids = {r["doc_id"] for r in left.collect()}
+    assert 5 not in ids and len({0, 25, 26, 27} & ids) == 1 and {2, 3, 4, 6} <= ids
+    assert set(queries.oracles()) <= set(queries.QUERIES)
