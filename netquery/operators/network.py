@@ -137,7 +137,7 @@ def euclid_range(queries: DataFrame, objects: DataFrame, radius: int) -> DataFra
     return met.select("qid", "oid", _sq("q", "o").alias("d2")).filter(F.col("d2") <= radius * radius)
 
 
-def euclid_knn(queries: DataFrame, objects: DataFrame, k: int, cell: int = 100, by: tuple = ()) -> DataFrame:
+def euclid_knn(queries: DataFrame, objects: DataFrame, k: int, cell: int | None = None, by: tuple = ()) -> DataFrame:
     """qid, rank, oid, d2: cells around each query, doubled for the queries that are not certain yet.
 
     A query is certain when its kth distance is at most one cell, which its nine cells cover on every side; or when the
@@ -149,6 +149,8 @@ def euclid_knn(queries: DataFrame, objects: DataFrame, k: int, cell: int = 100,
         return todo.select("qid", F.lit(1).alias("rank"), F.lit(0).cast("long").alias("oid"), F.lit(0).cast("long").alias("d2")).limit(0)
     reach = queries.agg(F.min("px"), F.max("px"), F.min("py"), F.max("py")).first()
     span = max(max(box[1], reach[1] or 0) - min(box[0], reach[0] or 0), max(box[3], reach[3] or 0) - min(box[2], reach[2] or 0)) + 1
+    if cell is None:  # nine cells hold several times k objects, were they spread evenly
+        cell = max(1, int(span * min(1.0, (k / box[4]) ** 0.5)))
     out, last = None, False
     while not last:
         last = cell >= span
