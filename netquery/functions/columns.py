@@ -9,6 +9,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import arrow_udf, pandas_udf, udtf
 
 
@@ -27,20 +28,20 @@ def title_of(html: Column) -> Column:
     return F.regexp_extract(html, r"(?s)<title>(.*?)</title>", 1)
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def pandas_haversine(lat: pd.Series, lon: pd.Series, lat2: pd.Series, lon2: pd.Series) -> pd.Series:
     a, b, c, d = (np.radians(x.to_numpy(float)) for x in (lat, lon, lat2, lon2))
     h = np.sin((c - a) / 2) ** 2 + np.cos(a) * np.cos(c) * np.sin((d - b) / 2) ** 2
     return pd.Series(2 * 6371.0088 * np.arcsin(np.sqrt(np.minimum(h, 1.0))))
 
 
-@arrow_udf("long")
+@arrow_udf(T.LongType())
 def arrow_manhattan(x: pa.Array, y: pa.Array, x2: pa.Array, y2: pa.Array) -> pa.Array:
     a, b, c, d = (np.asarray(v) for v in (x, y, x2, y2))
     return pa.array(np.abs(a - c) + np.abs(b - d))
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def weighted_median(value: pd.Series, weight: pd.Series) -> float:
     """The least value at which half of the weight is reached."""
     order = np.argsort(value.to_numpy(), kind="stable")
@@ -48,7 +49,7 @@ def weighted_median(value: pd.Series, weight: pd.Series) -> float:
     return float(value.to_numpy(float)[order][np.searchsorted(total, total[-1] / 2)])
 
 
-@udtf(returnType="cx: long, cy: long")
+@udtf(returnType=T.StructType().add("cx", T.LongType()).add("cy", T.LongType()))
 class CellsOfCircle:
     """The grid cells that a circle can touch."""
 

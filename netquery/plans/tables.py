@@ -144,13 +144,13 @@ for name, make in RANKS.items():
         lambda t, make=make, ties=ties, real=real: t("poi").select("oid", (F.round(make().over(W.partitionBy("noun").orderBy("px")), 9) if real else make().over(W.partitionBy("noun").orderBy("px", *(["oid"] if ties else [])))).alias("r"))
     )
 q("h17_ntile", "SELECT oid, CAST(ntile(4) OVER (PARTITION BY noun ORDER BY px, oid) AS INTEGER) AS r FROM {poi} p")(lambda t: t("poi").select("oid", F.ntile(4).over(W.partitionBy("noun").orderBy("px", "oid")).alias("r")))
-EV = W.partitionBy("user_id").orderBy("ts", "event_id")
+EV = lambda: W.partitionBy("user_id").orderBy("ts", "event_id")
 EVS = "OVER (PARTITION BY user_id ORDER BY ts, event_id{})"
 ANALYTIC = {
-    "lag": ("lag(event_id) " + EVS.format(""), lambda: F.lag("event_id").over(EV)), "lead": ("lead(event_id, 2) " + EVS.format(""), lambda: F.lead("event_id", 2).over(EV)),
-    "first_last": ("first_value(event_id) " + EVS.format("") + " + last_value(event_id) " + EVS.format(" ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING"), lambda: F.first("event_id").over(EV) + F.last("event_id").over(EV.rowsBetween(W.unboundedPreceding, W.unboundedFollowing))),
-    "nth_value": ("nth_value(event_id, 2) " + EVS.format(""), lambda: F.nth_value("event_id", 2).over(EV)), "rows_frame": ("CAST(sum(event_id) " + EVS.format(" ROWS BETWEEN 2 PRECEDING AND CURRENT ROW") + " AS BIGINT)", lambda: F.sum("event_id").over(EV.rowsBetween(-2, 0))),
-    "running_sum": ("CAST(sum(event_id) " + EVS.format("") + " AS BIGINT)", lambda: F.sum("event_id").over(EV)),
+    "lag": ("lag(event_id) " + EVS.format(""), lambda: F.lag("event_id").over(EV())), "lead": ("lead(event_id, 2) " + EVS.format(""), lambda: F.lead("event_id", 2).over(EV())),
+    "first_last": ("first_value(event_id) " + EVS.format("") + " + last_value(event_id) " + EVS.format(" ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING"), lambda: F.first("event_id").over(EV()) + F.last("event_id").over(EV().rowsBetween(W.unboundedPreceding, W.unboundedFollowing))),
+    "nth_value": ("nth_value(event_id, 2) " + EVS.format(""), lambda: F.nth_value("event_id", 2).over(EV())), "rows_frame": ("CAST(sum(event_id) " + EVS.format(" ROWS BETWEEN 2 PRECEDING AND CURRENT ROW") + " AS BIGINT)", lambda: F.sum("event_id").over(EV().rowsBetween(-2, 0))),
+    "running_sum": ("CAST(sum(event_id) " + EVS.format("") + " AS BIGINT)", lambda: F.sum("event_id").over(EV())),
     "range_frame": ("count(*) OVER (PARTITION BY user_id ORDER BY event_id RANGE BETWEEN 100 PRECEDING AND CURRENT ROW)", lambda: F.count("*").over(W.partitionBy("user_id").orderBy("event_id").rangeBetween(-100, 0))),
 }
 for name, (sql, make) in ANALYTIC.items():
