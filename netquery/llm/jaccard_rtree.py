@@ -5,8 +5,8 @@ A document's set holds the hashes of its distinct ``words``-word shingles.  Equa
 1. Spreading.  Shingles get a global order, rare words first (by how often each shingle's rarest word occurs in the
    corpus).  Two sets that link share a shingle among the first n - ceil(t * n) + 1 of either, so only these travel,
    as (shingle, node, size), to the shingle's partition; shingles met by one node end there.
-2. Stars.  In each group every node is held against the group's smallest node; the two pivots that a node meets most
-   often are verified.  This joins groups of near copies with one or two verifications per node.
+2. Stars.  In each group every node is held against the group's smallest node; the pivot that a node meets most
+   often is verified.  This joins groups of near copies with one verification per node.
 3. Index.  Groups that still hold several components are worked off in cells of bounded size: a node's shingle hashes
    fall into ``GROUPS`` hash groups and the counts are its point; points are packed into an R-tree; the sum over
    coordinates of the smaller of a query's count and a box's largest count bounds every overlap in the box.  Pairs of
@@ -25,33 +25,50 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from netquery.llm.brown_lm import count_words
-from netquery.llm.common import partitions, settled, utf8
+from netquery.llm.common import partitions, release, settled, utf8
 from netquery.llm.graph import components
 
-GROUPS = 64
+GROUPS = 256
+#: a coordinate this high stands for any count
+FULL = 255
 #: fixed odd multipliers of the shingle hash
 P, Q = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
 class WordTable(dict):
-    """word -> number; its hash and frequency class by number."""
+    """word -> number; arrays hold its hash and frequency class by number."""
 
     def __init__(self, classes: dict[bytes, int], most: int = 400_000):
         super().__init__()
-        self.classes, self.most, self.hash, self.rarity = classes, most, [], []
+        self.classes, self.most, self.fresh = classes, most, []
+        self.hash, self.rarity = np.empty(most, np.uint64), np.empty(most, np.uint64)
 
     def __missing__(self, word: bytes) -> int:
         self[word] = at = len(self)
-        self.hash.append(xxhash.xxh64_intdigest(word))
-        self.rarity.append(self.classes.get(word, 0))
+        self.fresh.append(word)
         return at
 
+    def numbers(self, run: list[bytes]) -> np.ndarray:
+        """The words' numbers, with the arrays filled up to them."""
+        if len(self) > self.most:
+            self.clear()
+        ids = np.fromiter(map(self.__getitem__, run), np.int64, len(run))
+        if self.fresh:
+            begin, end = len(self) - len(self.fresh), len(self)
+            if end > len(self.hash):
+                self.hash, self.rarity = (np.concatenate((x, np.empty(end, np.uint64))) for x in (self.hash, self.rarity))
+            self.hash[begin:end] = [xxhash.xxh64_intdigest(w) for w in self.fresh]
+            self.rarity[begin:end] = [self.classes.get(w, 0) for w in self.fresh]
+            self.fresh.clear()
+        return ids
+
 
 def _mix(h: np.ndarray) -> np.ndarray:
     h = (h ^ (h >> np.uint64(32))) * Q
@@ -69,12 +86,8 @@ def shingle_sets(texts: list[bytes | None], table: WordTable, words: int) -> Ite
             run += (texts[at] or b"").lower().split()
             stops.append(len(run))
             at += 1
-        if len(table) > table.most:
-            table.clear()
-            table.hash.clear()
-            table.rarity.clear()
-        ids = np.fromiter(map(table.__getitem__, run), np.int64, len(run))
-        h, rare = np.array(table.hash, np.uint64)[ids], np.array(table.rarity, np.uint64)[ids]
+        ids = table.numbers(run)
+        h, rare = table.hash[ids], table.rarity[ids]
         m = max(0, len(run) - words + 1)
         mixed, least = np.zeros(m, np.uint64), np.full(m, 63, np.uint64)
         for i in range(words):
@@ -99,7 +112,14 @@ def shingle_sets(texts: list[bytes | None], table: WordTable, words: int) -> Ite
 
 
 def count_vector(shingles: np.ndarray) -> np.ndarray:
-    return np.bincount((shingles & np.uint64(GROUPS - 1)).astype(np.int64), minlength=GROUPS)
+    """Shingles per hash group, one byte each."""
+    return np.minimum(np.bincount((shingles & np.uint64(GROUPS - 1)).astype(np.int64), minlength=GROUPS), FULL).astype(np.uint8)
+
+
+def points_of(vectors) -> np.ndarray:
+    """Rows of counts; a full coordinate becomes so large that it never lowers a bound."""
+    p = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, GROUPS).astype(np.int32)
+    return np.where(p == FULL, 1 << 20, p)
 
 
 def needed(a, b, percent: int):
@@ -115,23 +135,6 @@ def _node(shingles: np.ndarray) -> int:
     return int(np.uint64(xxhash.xxh3_64_intdigest(shingles.tobytes())).astype(np.int64))
 
 
-def document_sets(docs: DataFrame, words: int) -> DataFrame:
-    """doc_id, n_shingles, node (null without shingles), vector (int32 counts)."""
-
-    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = WordTable({})
-        for batch in batches:
-            n, node, vector = [], [], []
-            for own, _ in shingle_sets(utf8(batch.column(0)), table, words):
-                n.append(len(own))
-                node.append(_node(own) if len(own) else None)
-                vector.append(count_vector(own).astype(np.int32).tobytes() if len(own) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(vector, pa.binary())], names=["doc_id", "n_shingles", "node", "vector"])
-
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select(F.col("text").cast("string").alias("text"), "doc_id").mapInArrow(build, f"doc_id {kind}, n_shingles long, node long, vector binary")
-
-
 def frequency_classes(docs: DataFrame, head: int) -> dict[bytes, int]:
     """The head words with the logarithm of their corpus counts; rarer words have class 0."""
     top = settled(count_words(docs).filter("c > 1")).orderBy(F.desc("c"), "word").limit(head).toArrow()
@@ -139,17 +142,37 @@ def frequency_classes(docs: DataFrame, head: int) -> dict[bytes, int]:
     return {w: 1 + int(2 * np.log2(c / floor)) for w, c in zip(top["word"].to_pylist(), top["c"].to_pylist(), strict=True)}
 
 
-def shared_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, percent: int) -> DataFrame:
-    """key, node, n, pivot, pivot_n: prefix shingles that different nodes share; pivot is the group's smallest node."""
+FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "pivot": pa.int64(), "pivot_n": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
+SCHEMA = "kind byte, key long, n int, node long, pivot long, pivot_n int, doc_id long, vector binary"
+
+
+def _batch(**columns) -> pa.RecordBatch:
+    """A batch of FIELDS; columns left out are null."""
+    size = len(next(iter(columns.values())))
+    return pa.RecordBatch.from_arrays([pa.array(columns[c], t) if c in columns else pa.nulls(size, t) for c, t in FIELDS.items()], names=[*FIELDS])
+
+
+def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, percent: int) -> DataFrame:
+    """One pass over the texts.  kind 0: doc_id, n, node (null without shingles) and vector of each document; kind 1:
+    key (a group of nodes that share a prefix shingle), n, node, and the group's smallest node as pivot.
+
+    Groups of the same members are sent once per task, under a key made of the members.
+    """
     sent = docs.sparkSession.sparkContext.broadcast(classes)
-    row = {"key": pa.int64(), "n": pa.int32(), "node": pa.int64()}
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, told = WordTable(sent.value), set()
         for batch in batches:
             keys, sizes, nodes, held = [], [], [], 0
-            for own, rare in shingle_sets(utf8(batch.column(0)), table, words):
-                if not len(own) or (node := _node(own)) in told:
+            ids, texts = batch.column(1).to_pylist(), utf8(batch.column(0))
+            of_docs: dict[str, list] = {"key": [], "n": [], "node": [], "doc_id": ids, "vector": []}
+            for own, rare in shingle_sets(texts, table, words):
+                node = _node(own) if len(own) else None
+                of_docs["key"].append(len(of_docs["key"]))
+                of_docs["n"].append(len(own))
+                of_docs["node"].append(node)
+                of_docs["vector"].append(count_vector(own).tobytes() if len(own) else None)
+                if node is None or node in told:
                     continue  # a copy that this task has sent already
                 if len(told) < 1_000_000:
                     told.add(node)
@@ -160,59 +183,126 @@ def shared_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, perc
                 nodes.append(np.full(p, node, np.int64))
                 held += p
                 if held > 200_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (keys, sizes, nodes)], names=[*row])
+                    yield _batch(kind=np.ones(held, np.int8), key=np.concatenate(keys), n=np.concatenate(sizes), node=np.concatenate(nodes))
                     keys, sizes, nodes, held = [], [], [], 0
             if keys:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (keys, sizes, nodes)], names=[*row])
+                yield _batch(kind=np.ones(held, np.int8), key=np.concatenate(keys), n=np.concatenate(sizes), node=np.concatenate(nodes))
+            yield _batch(kind=np.zeros(len(ids), np.int8), **of_docs)
 
-    def pair_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple | None = None  # the row before this batch, not sent yet, and its group's pivot
-        pivot: tuple | None = None
-        for batch in batches:
-            k, n, node = (c.to_numpy() for c in batch.columns)
-            if last is not None:
-                k, n, node = np.append(last[0], k), np.append(last[1], n), np.append(last[2], node)
+    def group_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        told: set[bytes] = set()
+        rest: tuple | None = None  # the open group's rows so far
+        giant: tuple | None = None  # key and pivot of an open group that is already being sent row by row
+
+        def groups(k, n, node, last: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal rest, giant
             fresh = np.ones(len(k), bool)  # the same row from several tasks counts once
             fresh[1:] = (k[1:] != k[:-1]) | (node[1:] != node[:-1])
             k, n, node = k[fresh], n[fresh], node[fresh]
-            head = np.ones(len(k), bool)
-            head[1:] = k[1:] != k[:-1]
-            start = np.maximum.accumulate(np.where(head, np.arange(len(k)), 0))
-            p_node, p_n = node[start], n[start]
-            if pivot is not None and pivot[0] == k[0]:
-                open_group = k == k[0]
-                p_node[open_group], p_n[open_group] = pivot[1], pivot[2]
-            alone = head.copy()
-            alone[:-1] &= head[1:]
-            if pivot is not None and pivot[0] == k[0] and pivot[1] != node[0]:
-                alone[0] = False
-            send = ~alone
-            send[-1] = False
-            yield pa.RecordBatch.from_arrays([pa.array(x[send]) for x in (k, n, node, p_node, p_n)], names=[*row, "pivot", "pivot_n"])
-            last, pivot = (k[-1], n[-1], node[-1]), (k[-1], p_node[-1], p_n[-1])
-        if last is not None and pivot[1] != last[2]:
-            yield pa.RecordBatch.from_arrays([pa.array(np.array([x])) for x in (*last, *pivot[1:])], names=[*row, "pivot", "pivot_n"])
-
-    sent_rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(emit, "key long, n int, node long")
-    sorted_rows = sent_rows.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("key", "n", "node")
-    return sorted_rows.mapInArrow(pair_up, "key long, n int, node long, pivot long, pivot_n int")
+            if giant is not None:
+                own = int(np.searchsorted(k != giant[0], True)) if (k != giant[0]).any() else len(k)
+                if own:
+                    yield _batch(kind=np.ones(own, np.int8), key=k[:own], n=n[:own], node=node[:own], pivot=np.full(own, giant[1]), pivot_n=np.full(own, giant[2]))
+                if own == len(k):
+                    return
+                giant, k, n, node = None, k[own:], n[own:], node[own:]
+            starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
+            ends = np.append(starts[1:], len(k))
+            if not last:
+                s, starts, ends = starts[-1], starts[:-1], ends[:-1]
+                if len(k) - s > 4096:
+                    giant = (k[s], node[s], n[s])
+                    m = len(k) - s
+                    yield _batch(kind=np.ones(m, np.int8), key=k[s:], n=n[s:], node=node[s:], pivot=np.full(m, node[s]), pivot_n=np.full(m, n[s]))
+                    rest = None
+                else:
+                    rest = (k[s:], n[s:], node[s:])
+            out: list[tuple] = []
+            for s, e in zip(starts[ends - starts > 1], ends[ends - starts > 1], strict=True):
+                members = node[s:e].tobytes()
+                mark = xxhash.xxh64_intdigest(members)
+                if mark in told:
+                    continue
+                if len(told) < 2_000_000:
+                    told.add(mark)
+                out.append((s, e, mark))
+            if out:
+                at = np.concatenate([np.arange(s, e) for s, e, _ in out])
+                sizes = np.array([e - s for s, e, _ in out])
+                first = np.repeat([s for s, _, _ in out], sizes)
+                marks = np.repeat(np.array([m for _, _, m in out], np.uint64).view(np.int64), sizes)
+                yield _batch(kind=np.ones(len(at), np.int8), key=marks, n=n[at], node=node[at], pivot=node[first], pivot_n=n[first])
+
+        for batch in batches:
+            kind = batch.column(0).to_numpy()
+            cut = int((kind == 0).sum())  # documents come first
+            if cut:
+                yield batch.slice(0, cut)
+            if cut == len(kind):
+                continue
+            k, n, node = (batch.column(c).slice(cut).to_numpy() for c in (1, 2, 3))
+            if rest is not None:
+                k, n, node = (np.concatenate(x) for x in zip(rest, (k, n, node), strict=True))
+            rest = None
+            yield from groups(k, n, node, False)
+        if rest is not None:
+            yield from groups(*rest, True)
+
+    rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id")).mapInArrow(emit, SCHEMA)
+    ordered = rows.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("kind", "key", "n", "node")
+    return ordered.mapInArrow(group_up, SCHEMA)
+
+
+def _bitmap(ids: DataFrame, most_bits: int = 1 << 28) -> np.ndarray:
+    """One bit for each id's hash, about 16 bits per id and never more than most_bits in all."""
+    bits = 1 << 15
+    n = ids.count()
+    while bits < 16 * n and bits < most_bits:
+        bits *= 2
+    place = F.pmod(F.xxhash64("id"), F.lit(bits)) + 1
+    rows = ids.select(F.bitmap_bucket_number(place).alias("b"), F.bitmap_bit_position(place).alias("p")).groupBy("b").agg(F.bitmap_construct_agg("p").alias("m"))
+    out = np.zeros(bits // 8, np.uint8)
+    for r in rows.toLocalIterator():
+        part = np.frombuffer(r["m"], np.uint8)
+        at = (r["b"] - 1) * len(part)
+        out[at : at + len(part)] = part[: len(out) - at]
+    return out
+
+
+def maybe_in(ids: DataFrame):
+    """A column function: false only for ids that are not among these.  It spares a join's shuffle, not the join."""
+    sent = ids.sparkSession.sparkContext.broadcast(_bitmap(ids))
+
+    @F.pandas_udf("boolean")
+    def known(place: pd.Series) -> pd.Series:
+        p, m = place.to_numpy(np.int64), sent.value
+        return pd.Series((m[p >> 3] >> (p & 7).astype(np.uint8)) & 1 == 1)
+
+    return lambda c: known(F.pmod(F.xxhash64(c), F.lit(len(sent.value) * 8)))
 
 
 def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, words: int, percent: int, per_salt: int = 64) -> DataFrame:
     """The pairs (a, b) whose sets link.  nodes: node and rep, a document that has the set."""
-    asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(nodes, "node")
+    asked = settled(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(nodes.select("node", "rep"), "node"))
+    wanted = maybe_in(asked.select(F.col("rep").alias("id")))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = WordTable({})
+        table, last = WordTable({}), None
         for batch in batches:
             ids, texts = batch.column(1).to_pylist(), utf8(batch.column(0))
             for i in range(0, len(ids), 512):
-                sets = [(node, own) for node, (own, _) in zip(ids[i : i + 512], shingle_sets(texts[i : i + 512], table, words), strict=True) if len(own)]
-                sets = [(node, own) for node, own in sets if _node(own) == node]
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in sets], pa.int64()), pa.array([x[1].tobytes() for x in sets], pa.binary())], names=["node", "items"])
-
-    texts = docs.select(F.col("doc_id").alias("rep"), F.col("text").cast("string").alias("text")).join(asked.hint("merge"), "rep").select("text", "node")
-    sets = settled(texts.mapInArrow(build, "node long, items binary").dropDuplicates(["node"]))
+                sets = []
+                for node, (own, _) in zip(ids[i : i + 512], shingle_sets(texts[i : i + 512], table, words), strict=True):
+                    # sorted by document: rows of one id come together, and one of those with this set is enough
+                    if node != last and len(own) and _node(own) == node:
+                        sets.append((node, own.tobytes()))
+                        last = node
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in sets], pa.int64()), pa.array([x[1] for x in sets], pa.binary())], names=["node", "items"])
+
+    own = docs.select(F.col("doc_id").alias("rep"), F.col("text").cast("string").alias("text")).filter(wanted(F.col("rep")))
+    texts = own.join(asked.hint("merge"), "rep").sortWithinPartitions("rep", "node").select("text", "node")
+    sets = settled(texts.mapInArrow(build, "node long, items binary"))
+    release(docs.sparkSession)
     # a pivot's pairs are dealt over as many salts as they need, and its set goes to each of them
     salts = pairs.groupBy("a").agg(F.ceil(F.count("*") / per_salt).cast("int").alias("salts"))
     dealt = pairs.join(salts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
@@ -267,11 +357,37 @@ class CountTree:
         return self.order[at]
 
 
-def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, percent: int, cell: int) -> DataFrame:
-    """a, b: pairs of different components that share a key and pass the bounds."""
-    rows = shared.select("key", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    mixed = rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).filter("lo <> hi").select("key", F.ceil(F.col("m") / cell).cast("int").alias("cells"))
-    own = rows.join(mixed, "key").withColumn("i", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int"))
+def _bounded(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose count vectors allow a link."""
+    a, b = (nodes.select(F.col("node").alias(c), F.col("vector").alias(f"v{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
+
+    @F.pandas_udf("boolean")
+    def may_link(x: pd.Series, y: pd.Series, n: pd.Series, m: pd.Series) -> pd.Series:
+        return pd.Series(np.minimum(points_of(x), points_of(y)).sum(axis=1) >= needed(n.to_numpy(), m.to_numpy(), percent))
+
+    return pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").filter(may_link("va", "vb", "na", "nb")).select("a", "b")
+
+
+def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, tried: DataFrame, percent: int, cell: int, leaf: int = 32) -> DataFrame:
+    """a, b: pairs of different components that share a key and pass the bounds.
+
+    A group of at most ``leaf`` nodes is one leaf, whose pairs are bounded one by one; larger ones get a tree.
+    """
+    rows = shared.select("key", "node", "n").join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    rows = settled(rows)
+    mixed = settled(rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).filter("lo <> hi").select("key", "m"))
+    member = F.struct("node", "n", "root")
+    small = rows.join(mixed.filter(F.col("m") <= leaf).hint("merge"), "key").groupBy("key").agg(F.collect_list(member).alias("g"))
+    x, y = F.col("x"), F.col("y")
+    apart = (y["node"] > x["node"]) & (x["root"] != y["root"]) & (100 * F.least(x["n"], y["n"]) >= percent * F.greatest(x["n"], y["n"]))
+    plain = small.select("g", F.explode("g").alias("x")).select("x", F.explode("g").alias("y")).filter(apart).select(x["node"].alias("a"), y["node"].alias("b")).distinct()
+    plain = _bounded(plain.join(tried, ["a", "b"], "left_anti"), nodes, percent)
+
+    large = mixed.filter(F.col("m") > leaf)
+    if large.isEmpty():
+        return plain
+    large = large.select("key", F.ceil(F.col("m") / cell).cast("int").alias("cells"))
+    own = rows.join(large, "key").withColumn("i", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int"))
     dealt = own.select("key", "node", "n", "root", "i", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("j"))
     dealt = dealt.select("key", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "i", "node", "n", "root")
     points = dealt.join(nodes.select("node", "vector"), "node").select("key", "x", "y", "i", "node", "n", "root", "vector")
@@ -282,13 +398,18 @@ def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, perce
         def pairs() -> pa.RecordBatch:
             x, y = held[0][1:3]
             part, node, size, root = (np.array([r[c] for r in held], np.int64) for c in (3, 4, 5, 6))
-            points = np.stack([np.frombuffer(r[7], np.int32) for r in held])
-            tree, out = CountTree(points, size), []
-            for q in range(len(held)):
-                near = tree.search(points[q], int(size[q]), percent)
-                near = near[(root[near] != root[q]) & (node[near] > node[q])]
-                near = near[part[near] != part[q]] if x != y else near
-                out += [(int(node[q]), int(b)) for b in node[near]]
+            out = []
+            if len(np.unique(root)) > 1:
+                points = points_of([r[7] for r in held])
+                tree = CountTree(points, size)
+                common = np.bincount(np.unique(root, return_inverse=True)[1])
+                main = np.unique(root)[common.argmax()]
+                # a pair needs a member outside the largest component; those members ask
+                for q in np.flatnonzero(root != main):
+                    near = tree.search(points[q], int(size[q]), percent)
+                    near = near[(root[near] != root[q]) & ((root[near] == main) | (node[near] > node[q]))]
+                    near = near[part[near] != part[q]] if x != y else near
+                    out += [(int(min(node[q], b)), int(max(node[q], b))) for b in node[near]]
             columns = list(zip(*set(out), strict=True)) or [(), ()]
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
 
@@ -302,24 +423,32 @@ def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, perce
             yield pairs()
 
     ordered = points.repartition(partitions(shared.sparkSession), "key", "x", "y").sortWithinPartitions("key", "x", "y")
-    return ordered.mapInArrow(search, "a long, b long").distinct()
+    found = ordered.mapInArrow(search, "a long, b long").distinct()
+    return plain.union(found.join(tried, ["a", "b"], "left_anti")).distinct()
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, head: int = 100_000, cell: int = 4096) -> DataFrame:
     """doc_id, n_shingles, component_id: one row per document."""
-    sets = settled(document_sets(docs, words))
-    nodes = settled(sets.filter("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("vector").alias("vector")))
-    shared = settled(shared_prefixes(docs, frequency_classes(docs, head), words, percent))
-    met = shared.filter((F.col("node") != F.col("pivot")) & (100 * F.col("pivot_n") >= percent * F.col("n"))).groupBy(F.col("pivot").alias("a"), F.col("node").alias("b")).agg(F.count("*").alias("m"))
-    stars = met.withColumn("r", F.row_number().over(Window.partitionBy("b").orderBy(F.desc("m"), "a"))).filter("r <= 2").select("a", "b")
-    stars = settled(stars)
+    both = settled(sets_and_prefixes(docs, frequency_classes(docs, head), words, percent))
+    release(docs.sparkSession)
+    sets = both.filter("kind = 0").select("doc_id", "n", "node", "vector")
+    nodes = settled(sets.filter("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("vector").alias("vector"), F.first("n").alias("n")))
+    shared = both.filter("kind = 1").select("key", "n", "node", "pivot", "pivot_n").dropDuplicates(["key", "node"])
+    met = shared.filter((F.col("node") != F.col("pivot")) & (100 * F.col("pivot_n") >= percent * F.col("n"))).groupBy(F.col("pivot").alias("x"), F.col("node").alias("y")).agg(F.count("*").alias("m"))
+    ranked = met.withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy(F.desc("m"), "x"))).filter("r = 1")
+    # pairs are written smaller node first; the pivot stays first only for dealing, which salts it
+    stars = settled(ranked.select(F.col("x").alias("a"), F.col("y").alias("b")))
     first = settled(links_of(stars, docs, nodes, words, percent))
-    pairs = settled(surviving_pairs(shared, components(first).withColumnRenamed("node", "node"), nodes, percent, cell).join(stars, ["a", "b"], "left_anti"))
+    release(docs.sparkSession)
+    tried = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = settled(surviving_pairs(shared, components(first), nodes, tried, percent, cell))
+    release(docs.sparkSession)
     links = first if pairs.isEmpty() else first.union(links_of(pairs, docs, nodes, words, percent))
-    roots = settled(nodes.select("node", "rep").join(components(links), "node", "left").withColumn("root", F.coalesce("root", "node")))
+    roots = nodes.select("node", "rep").join(components(links), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    roots = settled(roots)
     names = roots.groupBy("root").agg(F.min("rep").alias("component_id"))
     by_node = roots.join(names, "root").select("node", "component_id")
-    return sets.select("doc_id", "n_shingles", "node").join(by_node.hint("merge"), "node", "left").select("doc_id", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    return sets.select("doc_id", F.col("n").cast("long").alias("n_shingles"), "node").join(by_node.hint("merge"), "node", "left").select("doc_id", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 75) -> DataFrame:
