@@ -142,8 +142,8 @@ def frequency_classes(docs: DataFrame, head: int) -> dict[bytes, int]:
     return {w: 1 + int(2 * np.log2(c / floor)) for w, c in zip(top["word"].to_pylist(), top["c"].to_pylist(), strict=True)}
 
 
-FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "pivot": pa.int64(), "pivot_n": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
-SCHEMA = "kind byte, key long, n int, node long, pivot long, pivot_n int, doc_id long, vector binary"
+FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "pivot": pa.int64(), "pivot_n": pa.int32(), "m": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
+SCHEMA = "kind byte, key long, n int, node long, pivot long, pivot_n int, m int, doc_id long, vector binary"
 
 
 def _batch(**columns) -> pa.RecordBatch:
@@ -154,9 +154,10 @@ def _batch(**columns) -> pa.RecordBatch:
 
 def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, percent: int) -> DataFrame:
     """One pass over the texts.  kind 0: doc_id, n, node (null without shingles) and vector of each document; kind 1:
-    key (a group of nodes that share a prefix shingle), n, node, and the group's smallest node as pivot.
+    key (a group of nodes that share m prefix shingles), n, node, and the group's smallest node as pivot.
 
-    Groups of the same members are sent once per task, under a key made of the members.
+    Groups of the same members are one group, under a key made of the members; rows that several tasks, or one task at
+    several times, send under one key add up their m.
     """
     sent = docs.sparkSession.sparkContext.broadcast(classes)
 
@@ -190,9 +191,24 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             yield _batch(kind=np.zeros(len(ids), np.int8), **of_docs)
 
     def group_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        told: set[bytes] = set()
         rest: tuple | None = None  # the open group's rows so far
         giant: tuple | None = None  # key and pivot of an open group that is already being sent row by row
+        seen: dict[int, int] = {}  # members' hash -> place in times
+        times: list[int] = []
+        held: list[tuple] = []
+
+        def sent() -> Iterator[pa.RecordBatch]:
+            """The groups held so far."""
+            many = np.array(times, np.int32)
+            for place, mark, n, node, pivot, pivot_n in held:
+                yield _batch(kind=np.ones(len(n), np.int8), key=mark, n=n, node=node, pivot=pivot, pivot_n=pivot_n, m=many[place])
+            seen.clear()
+            times.clear()
+            held.clear()
+
+        def whole(k, n, node, pivot, pivot_n) -> pa.RecordBatch:
+            size = len(k)
+            return _batch(kind=np.ones(size, np.int8), key=k, n=n, node=node, pivot=np.full(size, pivot), pivot_n=np.full(size, pivot_n), m=np.ones(size, np.int32))
 
         def groups(k, n, node, last: bool) -> Iterator[pa.RecordBatch]:
             nonlocal rest, giant
@@ -202,7 +218,7 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             if giant is not None:
                 own = int(np.searchsorted(k != giant[0], True)) if (k != giant[0]).any() else len(k)
                 if own:
-                    yield _batch(kind=np.ones(own, np.int8), key=k[:own], n=n[:own], node=node[:own], pivot=np.full(own, giant[1]), pivot_n=np.full(own, giant[2]))
+                    yield whole(k[:own], n[:own], node[:own], *giant[1:])
                 if own == len(k):
                     return
                 giant, k, n, node = None, k[own:], n[own:], node[own:]
@@ -212,26 +228,27 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
                 s, starts, ends = starts[-1], starts[:-1], ends[:-1]
                 if len(k) - s > 4096:
                     giant = (k[s], node[s], n[s])
-                    m = len(k) - s
-                    yield _batch(kind=np.ones(m, np.int8), key=k[s:], n=n[s:], node=node[s:], pivot=np.full(m, node[s]), pivot_n=np.full(m, n[s]))
+                    yield whole(k[s:], n[s:], node[s:], *giant[1:])
                     rest = None
                 else:
                     rest = (k[s:], n[s:], node[s:])
             out: list[tuple] = []
             for s, e in zip(starts[ends - starts > 1], ends[ends - starts > 1], strict=True):
-                members = node[s:e].tobytes()
-                mark = xxhash.xxh64_intdigest(members)
-                if mark in told:
-                    continue
-                if len(told) < 2_000_000:
-                    told.add(mark)
-                out.append((s, e, mark))
+                mark = xxhash.xxh64_intdigest(node[s:e].tobytes())
+                place = seen.setdefault(mark, len(times))
+                if place < len(times):
+                    times[place] += 1
+                else:
+                    times.append(1)
+                    out.append((s, e, mark, place))
             if out:
-                at = np.concatenate([np.arange(s, e) for s, e, _ in out])
-                sizes = np.array([e - s for s, e, _ in out])
-                first = np.repeat([s for s, _, _ in out], sizes)
-                marks = np.repeat(np.array([m for _, _, m in out], np.uint64).view(np.int64), sizes)
-                yield _batch(kind=np.ones(len(at), np.int8), key=marks, n=n[at], node=node[at], pivot=node[first], pivot_n=n[first])
+                at = np.concatenate([np.arange(s, e) for s, e, _, _ in out])
+                sizes = np.array([e - s for s, e, _, _ in out])
+                first = np.repeat([s for s, _, _, _ in out], sizes)
+                marks = np.repeat(np.array([x[2] for x in out], np.uint64).view(np.int64), sizes)
+                held.append((np.repeat([x[3] for x in out], sizes), marks, n[at], node[at], node[first], n[first]))
+            if len(times) > 400_000 or sum(len(x[0]) for x in held) > 1_500_000:
+                yield from sent()
 
         for batch in batches:
             kind = batch.column(0).to_numpy()
@@ -247,6 +264,7 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             yield from groups(k, n, node, False)
         if rest is not None:
             yield from groups(*rest, True)
+        yield from sent()
 
     rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id")).mapInArrow(emit, SCHEMA)
     ordered = rows.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("kind", "key", "n", "node")
@@ -368,26 +386,44 @@ def _bounded(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
     return pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").filter(may_link("va", "vb", "na", "nb")).select("a", "b")
 
 
+def lacking(a, b, percent: int):
+    """How many prefix shingles two sets of sizes a and b share at least if they link.
+
+    Let the first of the two prefixes to end, in the order of shingles, be that of set x.  What both sets have up to
+    there lies in both prefixes; what they have beyond it is no more than x has outside its prefix.
+    """
+    biggest = F.greatest(a, b)
+    return F.ceil(percent * (a + b) / (100 + percent)) - F.ceil(percent * biggest / 100) + 1
+
+
 def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, tried: DataFrame, percent: int, cell: int, leaf: int = 32) -> DataFrame:
-    """a, b: pairs of different components that share a key and pass the bounds.
+    """a, b: pairs of different components that share enough prefix shingles and pass the bounds.
 
-    A group of at most ``leaf`` nodes is one leaf, whose pairs are bounded one by one; larger ones get a tree.
+    A group of at most ``leaf`` nodes is one leaf, whose pairs are bounded one by one; larger ones get a tree.  A pair
+    shares what its leaves say and at most what the lesser of the two has in larger groups.
     """
-    rows = shared.select("key", "node", "n").join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    rows = shared.select("key", "node", "n", "m").join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node"))
     rows = settled(rows)
-    mixed = settled(rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("m")).filter("lo <> hi").select("key", "m"))
-    member = F.struct("node", "n", "root")
-    small = rows.join(mixed.filter(F.col("m") <= leaf).hint("merge"), "key").groupBy("key").agg(F.collect_list(member).alias("g"))
+    mixed = rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("size")).filter("lo <> hi").select("key", "size")
+    rows = settled(rows.join(mixed.hint("merge"), "key"))
+    release(shared.sparkSession)
+    totals = rows.groupBy("node").agg(F.sum("m").alias("total"), F.sum(F.when(F.col("size") > leaf, F.col("m")).otherwise(0)).alias("wide"))
+    rows = settled(rows.join(totals.hint("merge"), "node"))
+    member = F.struct("node", "n", "root", "total", "wide")
+    small = rows.filter(F.col("size") <= leaf).groupBy("key").agg(F.collect_list(member).alias("g"), F.first("m").alias("m"))
     x, y = F.col("x"), F.col("y")
-    apart = (y["node"] > x["node"]) & (x["root"] != y["root"]) & (100 * F.least(x["n"], y["n"]) >= percent * F.greatest(x["n"], y["n"]))
-    plain = small.select("g", F.explode("g").alias("x")).select("x", F.explode("g").alias("y")).filter(apart).select(x["node"].alias("a"), y["node"].alias("b")).distinct()
+    sized = 100 * F.least(x["n"], y["n"]) >= percent * F.greatest(x["n"], y["n"])
+    apart = (y["node"] > x["node"]) & (x["root"] != y["root"]) & sized & (F.least(x["total"], y["total"]) >= lacking(x["n"], y["n"], percent))
+    open_ = lacking(x["n"], y["n"], percent) - F.least(x["wide"], y["wide"])
+    plain = small.select("g", "m", F.explode("g").alias("x")).select("x", "m", F.explode("g").alias("y")).filter(apart)
+    plain = plain.select(x["node"].alias("a"), y["node"].alias("b"), "m", open_.alias("lack")).groupBy("a", "b").agg(F.sum("m").alias("m"), F.first("lack").alias("lack"))
+    plain = plain.filter("m >= lack").select("a", "b")
     plain = _bounded(plain.join(tried, ["a", "b"], "left_anti"), nodes, percent)
 
-    large = mixed.filter(F.col("m") > leaf)
+    large = rows.filter(F.col("size") > leaf)
     if large.isEmpty():
         return plain
-    large = large.select("key", F.ceil(F.col("m") / cell).cast("int").alias("cells"))
-    own = rows.join(large, "key").withColumn("i", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int"))
+    own = large.withColumn("cells", F.ceil(F.col("size") / cell).cast("int")).withColumn("i", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int"))
     dealt = own.select("key", "node", "n", "root", "i", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("j"))
     dealt = dealt.select("key", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "i", "node", "n", "root")
     points = dealt.join(nodes.select("node", "vector"), "node").select("key", "x", "y", "i", "node", "n", "root", "vector")
@@ -433,9 +469,11 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, head: in
     release(docs.sparkSession)
     sets = both.filter("kind = 0").select("doc_id", "n", "node", "vector")
     nodes = settled(sets.filter("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("vector").alias("vector"), F.first("n").alias("n")))
-    shared = both.filter("kind = 1").select("key", "n", "node", "pivot", "pivot_n").dropDuplicates(["key", "node"])
-    met = shared.filter((F.col("node") != F.col("pivot")) & (100 * F.col("pivot_n") >= percent * F.col("n"))).groupBy(F.col("pivot").alias("x"), F.col("node").alias("y")).agg(F.count("*").alias("m"))
-    ranked = met.withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy(F.desc("m"), "x"))).filter("r = 1")
+    shared = both.filter("kind = 1").groupBy("key", "node").agg(F.sum("m").alias("m"), *(F.first(c).alias(c) for c in ("n", "pivot", "pivot_n")))
+    met = both.filter((F.col("kind") == 1) & (F.col("node") != F.col("pivot")) & (100 * F.col("pivot_n") >= percent * F.col("n")))
+    met = met.groupBy(F.col("pivot").alias("x"), F.col("node").alias("y")).agg(F.sum("m").alias("m"), F.first(lacking(F.col("n"), F.col("pivot_n"), percent)).alias("lack"))
+    # pairs that share less here are not tried yet
+    ranked = met.filter("m >= lack").withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy(F.desc("m"), "x"))).filter("r = 1")
     # pairs are written smaller node first; the pivot stays first only for dealing, which salts it
     stars = settled(ranked.select(F.col("x").alias("a"), F.col("y").alias("b")))
     first = settled(links_of(stars, docs, nodes, words, percent))
