@@ -124,11 +124,12 @@ def _xlogx(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1e-300))
 
 
-def exchange(bigrams: np.ndarray, classes: int, rounds: int = 8) -> np.ndarray:
+def exchange(bigrams: np.ndarray, classes: int) -> np.ndarray:
     """Classes of the words 0..n-1 of an (n+1)-square count matrix; the last row and column are all other words.
 
-    Starts from words dealt round by rank.  A word moves to the class that raises the likelihood most; a round without
-    a move ends the search.
+    Starts from words dealt round by rank.  A word moves to the class that raises the likelihood most; only a round
+    without a move ends the search.  A move must gain more than rounding can, so the likelihood rises strictly and the
+    search ends.
     """
     n = len(bigrams) - 1
     word = np.arange(n) % classes
@@ -140,7 +141,9 @@ def exchange(bigrams: np.ndarray, classes: int, rounds: int = 8) -> np.ndarray:
     between = np.zeros((full, full))
     np.add.at(between, k, right)
     out_n, in_n = bigrams.sum(axis=1), bigrams.sum(axis=0)
-    for _ in range(rounds):
+    least = max(1e-9, 1e-12 * float(_xlogx(out_n.sum())))
+    moves = 1
+    while moves:
         moves = 0
         for w in range(n):
             own, self_n = k[w], bigrams[w, w]
@@ -151,7 +154,7 @@ def exchange(bigrams: np.ndarray, classes: int, rounds: int = 8) -> np.ndarray:
             rest[own] -= to
             rest[:, own] -= fro
             rest[own, own] -= self_n
-            row, col = rest.sum(axis=1), rest.sum(axis=0)
+            row, col = rest.sum(axis=1) + fro, rest.sum(axis=0) + to  # of the classes without w, w's neighbours counted in full
             base_r, base_c = _xlogx(rest + to), _xlogx(rest.T + fro)  # row c: class c with w's counts added
             gain = (base_r - _xlogx(rest)).sum(axis=1) + (base_c - _xlogx(rest.T)).sum(axis=1)
             d = np.arange(full)
@@ -159,7 +162,7 @@ def exchange(bigrams: np.ndarray, classes: int, rounds: int = 8) -> np.ndarray:
             gain += _xlogx(rest[d, d] + to + fro + self_n) - _xlogx(rest[d, d])
             gain -= _xlogx(row + out_n[w]) - _xlogx(row) + _xlogx(col + in_n[w]) - _xlogx(col)
             best = int(np.argmax(gain[:classes]))
-            if gain[best] > gain[own] + 1e-9:
+            if gain[best] > gain[own] + least:
                 k[w], moves = best, moves + 1
                 right[:, own] -= bigrams[:, w]
                 right[:, best] += bigrams[:, w]
@@ -173,8 +176,6 @@ def exchange(bigrams: np.ndarray, classes: int, rounds: int = 8) -> np.ndarray:
             between[own] += new_to
             between[:, own] += new_fro
             between[own, own] += self_n
-        if not moves:
-            break
     return k[:n]
 
 

@@ -142,6 +142,29 @@ def test_exchange_raises_likelihood():
     assert len(set(k[::2])) == 1 and len(set(k[1::2])) == 1 and k[0] != k[1]
 
 
+def test_exchange_ends_at_a_fixed_point():
+    """A case that needs more than eight rounds: at the end no single move raises the likelihood."""
+    rng, n, classes = np.random.default_rng(0), 120, 6
+    share = 1 / np.arange(1, n + 2)
+    run = rng.choice(n + 1, 6000, p=share / share.sum())
+    counts = np.zeros((n + 1, n + 1))
+    np.add.at(counts, (run[:-1], run[1:]), 1)
+
+    def likelihood(k):
+        own, between = np.append(k, classes), np.zeros((classes + 1, classes + 1))
+        np.add.at(between, (own[:, None], own[None, :]), counts)
+        x = lambda a: (a * np.log(np.maximum(a, 1e-300))).sum()
+        return x(between) - x(between.sum(axis=0)) - x(between.sum(axis=1))
+
+    k = brown_lm.exchange(counts, classes)
+    end = likelihood(k)
+    for w in range(n):
+        for c in range(classes):
+            moved = k.copy()
+            moved[w] = c
+            assert likelihood(moved) <= end + 1e-6
+
+
 def test_lines(spark, docs, empty, texts):
     got = line_dedup.dedup_lines(docs)
     rows = texts + [(None, "no id"), (3, texts[3][1])]
