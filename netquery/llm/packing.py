@@ -1,8 +1,8 @@
 """Packing by length buckets of least padding, then batches of a token budget.
 
-Lengths (words, at least ``floor``) are counted in one global histogram; lengths are rounded up to a step that keeps
-it under ``bins`` rows, whatever the longest text.  Dynamic programming over the histogram finds the bucket
-boundaries with the least total padding: cost(i, j), all of bins i..j padded to j, satisfies the quadrangle
+Lengths (words, at least ``floor``) are counted in one global histogram, one row for each different length: k different
+lengths need at least k*k/2 words, so it is small whatever the longest text, and nothing is rounded.  Dynamic
+programming over the histogram finds the bucket boundaries with the least total padding: cost(i, j), all of bins i..j padded to j, satisfies the quadrangle
 inequality, so each layer is filled by divide and conquer.  A batch takes ``budget // boundary`` rows of one bucket, at
 least one.  Rows are numbered inside buckets from counts of (bucket, slice), a bounded table, so no bucket is ever in
 one task.
@@ -63,7 +63,7 @@ def best_boundaries(lengths: np.ndarray, counts: np.ndarray, buckets: int) -> li
     return sorted(ends)
 
 
-def pack(docs: DataFrame, buckets: int = 16, budget: int = 32_768, floor: int = 1, bins: int = 65_536, slices: int = 1024) -> DataFrame:
+def pack(docs: DataFrame, buckets: int = 16, budget: int = 32_768, floor: int = 1, slices: int = 1024) -> DataFrame:
     """docs without text, and length (new columns replace columns of their names), bucket, boundary, batch, slot, padding: one row per document."""
     spark = docs.sparkSession
     own = ("length", "bucket", "boundary", "batch", "slot", "padding")
@@ -71,10 +71,7 @@ def pack(docs: DataFrame, buckets: int = 16, budget: int = 32_768, floor: int =
     others = F.struct(*(F.col(f"`{c}`") for c in names)).alias("_doc")
     rows = docs.select(others, F.greatest(word_count(F.col("text")), F.lit(floor)).alias("length"), F.crc32(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary")).alias("_mark"))
     rows = settled(rows.withColumn("_row", F.monotonically_increasing_id()))
-    longest = rows.agg(F.coalesce(F.max("length"), F.lit(1))).first()[0]
-    step = -(-longest // bins)
-    bin_of = F.ceil(F.col("length") / step) * step
-    histogram = sorted((r["b"], r["count"]) for r in rows.groupBy(bin_of.cast("long").alias("b")).count().collect())
+    histogram = sorted((r["length"], r["count"]) for r in rows.groupBy("length").count().collect())
     lengths, counts = (np.array([x[i] for x in histogram], np.int64) for i in (0, 1))
     ends = best_boundaries(lengths, counts, buckets)
     # a row's bucket is the number of boundaries below its length

@@ -315,6 +315,13 @@ def test_packing(spark, docs, empty):
     assert packing.pack(empty).count() == 0
 
 
+def test_packing_of_one_very_long_text(spark):
+    """As many buckets as different lengths leave no padding, however long the longest text is."""
+    lengths = [1, 3, 5, 7, 70_001]
+    rows = packing.pack(documents(spark, [(i, "a " * n) for i, n in enumerate(lengths)]), buckets=5).collect()
+    assert sorted(r["boundary"] for r in rows) == lengths and not any(r["padding"] for r in rows)
+
+
 def test_urls(spark):
     urls = ["http://x.example.com/en/1", "http://www.example.com/en/a?q", "http://example.com/fr/", "HTTP://A.Net/es/x", "http://net/fr/", "http://a.net", "http://casino.org/", "http://casinos.org/", "http://cheap-free.org", "http://cheap.cheap.org", None, "no scheme casino", "http://", "http://é.org/pills#x"]
     df = spark.createDataFrame(list(enumerate(urls)) + [(None, "http://b.com/")], "page_id long, url string")
