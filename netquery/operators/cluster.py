@@ -156,6 +156,14 @@ def centroid_cluster(points: DataFrame, n: int, max_iter: int = 20, how: str = "
     return model
 
 
+def stable_cluster(points: DataFrame, n: int, most: int = 1000, **how) -> Clustering:
+    """centroid_cluster until no point moves; an error if points still move after most rounds."""
+    model = centroid_cluster(points, n, most, **how)
+    if len(model.history) < 2 or model.history[-1]["changed"]:
+        raise RuntimeError(f"points still move after {most} rounds")
+    return model
+
+
 def reselect(points: DataFrame, n: int, restarts: int, **how) -> Clustering:
     """New seeds for each restart; the clustering of least squared distance stays."""
     return min((centroid_cluster(points, n, how="random", seed=s, **how) for s in range(restarts)), key=lambda m: m.history[-1]["ssq"])

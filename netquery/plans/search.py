@@ -32,6 +32,9 @@ MODEL = fill(kmeans_sql(SITE, "sid", N, ROUNDS))  # p, c0.., a0..
 
 
 def model(spark, sf, n=N, rounds=ROUNDS, **how):
+    """Of ROUNDS rounds, as the SQL unrolls them; rounds=None runs until no point moves."""
+    if rounds is None:
+        return cluster.stable_cluster(points(spark, sf, "site"), n, **how)
     return cluster.centroid_cluster(points(spark, sf, "site"), n, max_iter=rounds, **how)
 
 
@@ -112,8 +115,9 @@ def a06(spark, sf):
 
 
 @query("a07_update_mean", fill(f"WITH {kmeans_sql(POI, 'oid', N, ROUNDS)} SELECT cid, cx, cy FROM c{ROUNDS}"))
-def a07(spark, sf):
-    return cents_frame(spark, cluster.centroid_cluster(points(spark, sf), N, ROUNDS).centroids)
+def a07(spark, sf, rounds=ROUNDS):
+    p = points(spark, sf)
+    return cents_frame(spark, (cluster.stable_cluster(p, N) if rounds is None else cluster.centroid_cluster(p, N, rounds)).centroids)
 
 
 @query("a08_update_medoid", fill(f"""WITH {kmeans_sql(SITE, 'sid', N, 0)},
@@ -135,14 +139,14 @@ def a09(spark, sf):
 
 
 @query("a10_cluster_loop", fill(f"WITH {kmeans_sql(SITE, 'sid', N, ROUNDS)} SELECT oid, cid, round(d2, 6) AS d2 FROM a{ROUNDS}"))
-def a10(spark, sf):
+def a10(spark, sf, rounds=ROUNDS):
     p = points(spark, sf, "site")
-    return model(spark, sf).assignment(p).select("oid", "cid", F.round("d2", 6).alias("d2"))
+    return model(spark, sf, rounds=rounds).assignment(p).select("oid", "cid", F.round("d2", 6).alias("d2"))
 
 
 @query("a11_cluster_stats", fill(f"WITH {kmeans_sql(SITE, 'sid', N, ROUNDS)} SELECT cid, count(*) AS n, round(sqrt(max(d2)), 6) AS radius, min(px) AS x0, min(py) AS y0, max(px) AS x1, max(py) AS y1 FROM a{ROUNDS} GROUP BY cid"))
-def a11(spark, sf):
-    m = model(spark, sf)
+def a11(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return cluster.cluster_stats(m.assignment(points(spark, sf, "site")), m.centroids).withColumn("radius", F.round("radius", 6))
 
 
@@ -178,26 +182,26 @@ def a17(spark, sf):
 
 
 @query("a18_per_node", fill(f"WITH {MODEL}, {ATTACHED} " + topk(f"SELECT qid, oid, o.cid, {D2} AS d2 FROM {{query_point}} q JOIN po o ON q.noun = o.noun AND q.adj = o.adj", keep=", cid")))
-def a18(spark, sf):
-    m = model(spark, sf)
+def a18(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return locate.location_search(frame(spark, sf, "query_point"), attached(spark, sf, m), K, per_node=True)
 
 
 @query("a19_sort_by_centroid", fill(f"WITH {MODEL}, {ATTACHED} SELECT qid, rank, oid, round(d2, 6) AS d2 FROM (" + topk(f"SELECT qid, oid, (o.px - cx) * (o.px - cx) + (o.py - cy) * (o.py - cy) AS d2 FROM {{query_point}} q JOIN po o ON q.noun = o.noun AND q.adj = o.adj JOIN c{ROUNDS} c ON c.cid = o.cid") + ") z"))
-def a19(spark, sf):
-    m = model(spark, sf)
+def a19(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return locate.location_search(frame(spark, sf, "query_point"), attached(spark, sf, m), K, "centroid", m.centroids).withColumn("d2", F.round("d2", 6))
 
 
 @query("a20_clustered_search", probed(1))
-def a20(spark, sf):
-    m = model(spark, sf)
+def a20(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return locate.clustered_search(frame(spark, sf, "query_point"), attached(spark, sf, m), m, K)
 
 
 @query("a21_clustered_nprobe", probed(2))
-def a21(spark, sf):
-    m = model(spark, sf)
+def a21(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return locate.clustered_search(frame(spark, sf, "query_point"), attached(spark, sf, m), m, K, nprobe=2)
 
 
@@ -209,9 +213,9 @@ def a22(spark, sf):
 
 @query("a23_proxy_cache", f"WITH {MODEL}, {ATTACHED} SELECT z.qid, rank, oid, d2, hit FROM (" + topk(f"SELECT qid, oid, {D2} AS d2 FROM probes q JOIN po o ON q.noun = o.noun AND q.adj = o.adj AND q.cid = o.cid WHERE probe = 1 AND qid % 2 = 1") + """) z
 JOIN (SELECT a.qid, EXISTS (SELECT 1 FROM probes b WHERE b.probe = 1 AND b.qid % 2 = 0 AND b.cid = a.cid AND b.noun = a.noun AND b.adj = a.adj) AS hit FROM probes a WHERE a.probe = 1) h ON h.qid = z.qid""")
-def a23(spark, sf):
+def a23(spark, sf, rounds=ROUNDS):
     """The queries of even id fill the proxy; those of odd id are answered."""
-    m = model(spark, sf)
+    m = model(spark, sf, rounds=rounds)
     router, asked = locate.ProxyRouter(m, attached(spark, sf, m)), frame(spark, sf, "query_point")
     router.search(asked.filter("qid % 2 = 0"), K)
     return router.search(asked.filter("qid % 2 = 1"), K)
@@ -225,12 +229,20 @@ def a24(spark, sf):
 @query("m08_nodes_examined", f"WITH {MODEL}, {ATTACHED} " + fill("""SELECT f.qid, flat, clustered FROM
 (SELECT qid, count(oid) AS flat FROM {query_point} q LEFT JOIN {poi} o ON q.noun = o.noun AND q.adj = o.adj GROUP BY qid) f
 JOIN (SELECT qid, count(oid) AS clustered FROM probes q LEFT JOIN po o ON q.noun = o.noun AND q.adj = o.adj AND q.cid = o.cid WHERE probe = 1 GROUP BY qid) c ON f.qid = c.qid"""))
-def m08(spark, sf):
-    m = model(spark, sf)
+def m08(spark, sf, rounds=ROUNDS):
+    m = model(spark, sf, rounds=rounds)
     return locate.visited_clusters(frame(spark, sf, "query_point"), attached(spark, sf, m), m)
 
 
 @query("m13_cluster_history")
 def m13(spark, sf):
-    rows = cluster.centroid_cluster(points(spark, sf, "site"), N, 20).history
+    rows = model(spark, sf, rounds=None).history
     return spark.createDataFrame([(r["iter"], r["changed"], float(r["ssq"]), r["min_n"], r["max_n"]) for r in rows], "iter int, changed long, ssq double, min_n long, max_n long")
+
+
+#: the same queries with the clustering run until no point moves, which SQL cannot unroll
+for name, f in (
+    ("a07_update_mean", a07), ("a10_cluster_loop", a10), ("a11_cluster_stats", a11), ("a18_per_node", a18), ("a19_sort_by_centroid", a19),
+    ("a20_clustered_search", a20), ("a21_clustered_nprobe", a21), ("a23_proxy_cache", a23), ("m08_nodes_examined", m08),
+):
+    query(f"{name}_stable")(lambda spark, sf, f=f: f(spark, sf, rounds=None))

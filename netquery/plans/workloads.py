@@ -26,7 +26,7 @@ def w01(spark, sf):
 @query("w03_clustered_vs_flat")
 def w03(spark, sf):
     """probe, objects compared with and without clusters, recall of the flat answer."""
-    m = search.model(spark, sf, 10)
+    m = search.model(spark, sf, 10, rounds=None)
     q, poi = frame(spark, sf, "query_point"), search.attached(spark, sf, m)
     flat, out = locate.flat_search(q, poi, search.K).select("qid", "oid"), None
     for probe in (1, 2, 4):

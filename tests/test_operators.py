@@ -33,6 +33,23 @@ def test_ten_nodes(nodes, update):
         assert model.history[-1]["ssq"] == pytest.approx(35 / 3) and model.history[-1]["changed"] == 0
 
 
+def test_stable_cluster_against_brute_force(spark):
+    """Points on a line that need more than four rounds; a bound that is too small is an error."""
+    spots = [round(1.3**i) for i in range(40)]
+    pts = spark.createDataFrame([(i, x, 0) for i, x in enumerate(spots)], "oid long, px long, py long")
+    cents, rounds, own = spots[:3], 0, None
+    while True:
+        now = [min(range(3), key=lambda c: ((x - cents[c]) ** 2, c)) for x in spots]
+        if now == own:
+            break
+        own, rounds = now, rounds + 1
+        cents = [sum(x for x, k in zip(spots, own, strict=True) if k == c) / own.count(c) if c in own else cents[c] for c in range(3)]
+    model = cluster.stable_cluster(pts, 3)
+    assert rounds > 4 and [r["cid"] for r in model.assignment(pts).orderBy("oid").collect()] == own
+    with pytest.raises(RuntimeError):
+        cluster.stable_cluster(pts, 3, most=3)
+
+
 def test_overlap_and_ties(nodes):
     cents = cluster.seed_centroids(nodes, 3)
     own = {r["oid"]: r["cid"] for r in cluster.assign(nodes, cents).collect()}
