@@ -57,6 +57,11 @@ def remainder_is(doc_id: Column, modulus: int, value: int) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % modulus == value, F.lit(False))
 
 
+def row_key() -> Column:
+    """A hash of a document's text and id: the same wherever a row is read, equal only for repeated rows."""
+    return F.xxhash64(F.col("text").cast("string"), F.col("doc_id").cast("long"))
+
+
 def utf8(column: pa.Array) -> list[bytes | None]:
     """A batch's string column as UTF-8 bytes, without decoding."""
     kind = pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()

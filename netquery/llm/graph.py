@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from netquery.llm.common import settled
 
 
-def components(links: DataFrame, rounds: int = 40) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """node, root: the smallest node reachable; links: a, b (any order, repeats allowed).
 
     Alternates two star steps: each node hands its larger neighbours to its smallest one, then all its smaller
@@ -16,7 +16,7 @@ def components(links: DataFrame, rounds: int = 40) -> DataFrame:
     """
     edges = links.filter("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct()
     edges, mark = settled(edges), None
-    for _ in range(rounds):
+    while True:
         both = edges.union(edges.select(F.col("lo").alias("hi"), F.col("hi").alias("lo")))  # node, neighbour
         least = both.groupBy("hi").agg(F.least(F.min("lo"), F.col("hi")).alias("m")).withColumnRenamed("hi", "n")
         # larger neighbours (each link, seen from its smaller end) go to the smallest neighbour of that end
@@ -28,7 +28,5 @@ def components(links: DataFrame, rounds: int = 40) -> DataFrame:
         if now == mark:
             break
         mark = now
-    else:
-        raise RuntimeError("components did not settle")
     roots = edges.select(F.col("hi").alias("node"), F.col("lo").alias("root"))
     return roots.union(edges.select(F.col("lo"), F.col("lo")).distinct())

@@ -2,18 +2,23 @@
 
 A document's set holds the hashes of its distinct ``words``-word shingles.  Equal sets become one node.
 
-1. Spreading.  Shingles get a global order, rare words first (by how often each shingle's rarest word occurs in the
-   corpus).  Two sets that link share a shingle among the first n - ceil(t * n) + 1 of either, so only these travel,
-   as (shingle, node, size), to the shingle's partition; shingles met by one node end there.
-2. Stars.  In each group every node is held against the group's smallest node; the pivot that a node meets most
-   often is verified.  This joins groups of near copies with one verification per node.
-3. Index.  Groups that still hold several components are worked off in cells of bounded size: a node's shingle hashes
-   fall into ``GROUPS`` hash groups and the counts are its point; points are packed into an R-tree; the sum over
-   coordinates of the smaller of a query's count and a box's largest count bounds every overlap in the box.  Pairs of
-   different components that survive are verified on their whole sets.  A pair inside one component changes nothing.
-
-So no link between different components is lost, and no group's pairs are all formed.  Components come from a
-distributed star contraction.  Node and shingle hashes have 64 bits.
+1. Spreading.  Shingles get a global order, rare words first (by how often the hash bucket of each shingle's rarest
+   word occurs in the corpus).  Two sets that link share at least ``lacking`` shingles among the first
+   n - ceil(t * n) + 1 of either, so only these travel, as (shingle, node, size), to the shingle's partition; shingles
+   met by one node end there, and groups of the same members become one.
+2. Points.  A node's shingle hashes fall into ``GROUPS`` hash groups and the counts are its point.  The sum over
+   coordinates of the smaller counts bounds the overlap of two sets, that with a box's largest counts the overlap with
+   every set in the box.
+3. Seeds.  Every node that may have a link proposes the partner with the highest bound.  Members of a family of near
+   copies meet in many groups, so here a node searches only two of its large groups, those of least hash.  Verified
+   links are contracted to components.
+4. Index.  What is left is worked off exactly.  A group of at most ``leaf`` nodes is one leaf of points.  A larger one
+   gets an R-tree per cell of at most ``cell`` points, and only nodes outside the group's largest component ask it; for
+   each of the other components an asking node proposes its best partners, 1 at first, then ever more.  Proposals are
+   verified on the whole sets and links contracted, until a round had no proposal held back.
+
+A pair inside one component changes nothing, so no link between different components is lost and no group's pairs are
+all formed.  Components come from a distributed star contraction.  Row, node and shingle hashes have 64 bits.
 
 Defined cases: a null text, or one without words, has no shingles, links with nothing and is its own component; fewer
 words than a shingle make one shingle of all words; repeated rows and copies are one node; a null id takes part but is
@@ -28,11 +33,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netquery.llm.brown_lm import count_words
-from netquery.llm.common import partitions, release, settled, utf8
+from netquery.llm.common import partitions, release, row_key, settled, utf8
 from netquery.llm.graph import components
 
 GROUPS = 256
@@ -43,9 +47,9 @@ P, Q = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
 class WordTable(dict):
-    """word -> number; arrays hold its hash and frequency class by number."""
+    """word -> number; arrays hold its hash and, from the hash, its frequency class by number."""
 
-    def __init__(self, classes: dict[bytes, int], most: int = 400_000):
+    def __init__(self, classes: np.ndarray, most: int = 400_000):
         super().__init__()
         self.classes, self.most, self.fresh = classes, most, []
         self.hash, self.rarity = np.empty(most, np.uint64), np.empty(most, np.uint64)
@@ -65,7 +69,7 @@ class WordTable(dict):
             if end > len(self.hash):
                 self.hash, self.rarity = (np.concatenate((x, np.empty(end, np.uint64))) for x in (self.hash, self.rarity))
             self.hash[begin:end] = [xxhash.xxh64_intdigest(w) for w in self.fresh]
-            self.rarity[begin:end] = [self.classes.get(w, 0) for w in self.fresh]
+            self.rarity[begin:end] = self.classes[(self.hash[begin:end] & np.uint64(len(self.classes) - 1)).astype(np.int64)]
             self.fresh.clear()
         return ids
 
@@ -118,8 +122,8 @@ def count_vector(shingles: np.ndarray) -> np.ndarray:
 
 def points_of(vectors) -> np.ndarray:
     """Rows of counts; a full coordinate becomes so large that it never lowers a bound."""
-    p = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, GROUPS).astype(np.int32)
-    return np.where(p == FULL, 1 << 20, p)
+    p = np.frombuffer(b"".join(vectors), np.uint8).reshape(-1, GROUPS)
+    return np.where(p == FULL, np.int32(1 << 20), p.astype(np.int32)) if (p == FULL).any() else p
 
 
 def needed(a, b, percent: int):
@@ -135,15 +139,35 @@ def _node(shingles: np.ndarray) -> int:
     return int(np.uint64(xxhash.xxh3_64_intdigest(shingles.tobytes())).astype(np.int64))
 
 
-def frequency_classes(docs: DataFrame, head: int) -> dict[bytes, int]:
-    """The head words with the logarithm of their corpus counts; rarer words have class 0."""
-    top = settled(count_words(docs).filter("c > 1")).orderBy(F.desc("c"), "word").limit(head).toArrow()
-    floor = min(top["c"].to_pylist(), default=1) if top.num_rows == head else 1
-    return {w: 1 + int(2 * np.log2(c / floor)) for w, c in zip(top["word"].to_pylist(), top["c"].to_pylist(), strict=True)}
+def frequency_classes(docs: DataFrame, buckets: int) -> np.ndarray:
+    """The logarithm of each word-hash bucket's count over all documents, 0 up to twice the median bucket.
 
+    Words rarer than their bucket's other words look as frequent as those; that costs pruning and loses no link.
+    """
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table, total = WordTable(np.zeros(1, np.uint64)), np.zeros(buckets, np.int64)
+        for batch in batches:
+            run: list[bytes] = []
+            texts = utf8(batch.column(0))
+            for i, text in enumerate(texts):
+                run += (text or b"").lower().split()
+                if len(run) > 60_000 or i == len(texts) - 1:
+                    h = table.hash[table.numbers(run)] if run else table.hash[:0]
+                    total += np.bincount((h & np.uint64(buckets - 1)).astype(np.int64), minlength=buckets)
+                    run = []
+        some = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["bucket", "c"])
+
+    got = docs.select(F.col("text").cast("string")).mapInArrow(count, "bucket int, c long").groupBy("bucket").agg(F.sum("c").alias("c")).toArrow()
+    c = np.zeros(buckets)
+    c[got["bucket"].to_numpy()] = got["c"].to_numpy()
+    floor = 2 * max(1.0, float(np.median(c)))
+    return np.clip(1 + 2 * np.log2(np.maximum(c, 1e-9) / floor), 0, 63).astype(np.uint64)
 
-FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "pivot": pa.int64(), "pivot_n": pa.int32(), "m": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
-SCHEMA = "kind byte, key long, n int, node long, pivot long, pivot_n int, m int, doc_id long, vector binary"
+
+FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "m": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
+SCHEMA = "kind byte, key long, n int, node long, m int, doc_id long, vector binary"
 
 
 def _batch(**columns) -> pa.RecordBatch:
@@ -152,9 +176,9 @@ def _batch(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[c], t) if c in columns else pa.nulls(size, t) for c, t in FIELDS.items()], names=[*FIELDS])
 
 
-def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, percent: int) -> DataFrame:
-    """One pass over the texts.  kind 0: doc_id, n, node (null without shingles) and vector of each document; kind 1:
-    key (a group of nodes that share m prefix shingles), n, node, and the group's smallest node as pivot.
+def sets_and_prefixes(docs: DataFrame, classes: np.ndarray, words: int, percent: int) -> DataFrame:
+    """One pass over the texts.  kind 0: row key, doc_id, n, node (null without shingles) and vector of each document;
+    kind 1: key (a group of nodes that share m prefix shingles), n and node.
 
     Groups of the same members are one group, under a key made of the members; rows that several tasks, or one task at
     several times, send under one key add up their m.
@@ -165,20 +189,20 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
         table, told = WordTable(sent.value), set()
         for batch in batches:
             keys, sizes, nodes, held = [], [], [], 0
-            ids, texts = batch.column(1).to_pylist(), utf8(batch.column(0))
-            of_docs: dict[str, list] = {"key": [], "n": [], "node": [], "doc_id": ids, "vector": []}
+            texts, ids, rows = utf8(batch.column(0)), batch.column(1).to_pylist(), batch.column(2)
+            of_docs: dict[str, list] = {"n": [], "node": [], "vector": []}
             for own, rare in shingle_sets(texts, table, words):
                 node = _node(own) if len(own) else None
-                of_docs["key"].append(len(of_docs["key"]))
+                fresh = node is not None and node not in told
                 of_docs["n"].append(len(own))
                 of_docs["node"].append(node)
-                of_docs["vector"].append(count_vector(own).tobytes() if len(own) else None)
-                if node is None or node in told:
-                    continue  # a copy that this task has sent already
+                of_docs["vector"].append(count_vector(own).tobytes() if fresh else None)
+                if not fresh:
+                    continue  # without shingles, or a copy that this task has sent already
                 if len(told) < 1_000_000:
                     told.add(node)
                 p = prefix_length(len(own), percent)
-                rank = (np.minimum(rare, np.uint64(63)) << np.uint64(58)) | (own >> np.uint64(6))
+                rank = (rare << np.uint64(58)) | (own >> np.uint64(6))
                 keys.append((np.partition(rank, p - 1)[:p] if p < len(rank) else rank).view(np.int64))
                 sizes.append(np.full(p, len(own), np.int32))
                 nodes.append(np.full(p, node, np.int64))
@@ -188,11 +212,11 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
                     keys, sizes, nodes, held = [], [], [], 0
             if keys:
                 yield _batch(kind=np.ones(held, np.int8), key=np.concatenate(keys), n=np.concatenate(sizes), node=np.concatenate(nodes))
-            yield _batch(kind=np.zeros(len(ids), np.int8), **of_docs)
+            yield _batch(kind=np.zeros(len(ids), np.int8), key=rows, doc_id=ids, **of_docs)
 
     def group_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rest: tuple | None = None  # the open group's rows so far
-        giant: tuple | None = None  # key and pivot of an open group that is already being sent row by row
+        giant: int | None = None  # key of an open group that is already being sent row by row
         seen: dict[int, int] = {}  # members' hash -> place in times
         times: list[int] = []
         held: list[tuple] = []
@@ -200,15 +224,14 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
         def sent() -> Iterator[pa.RecordBatch]:
             """The groups held so far."""
             many = np.array(times, np.int32)
-            for place, mark, n, node, pivot, pivot_n in held:
-                yield _batch(kind=np.ones(len(n), np.int8), key=mark, n=n, node=node, pivot=pivot, pivot_n=pivot_n, m=many[place])
+            for place, mark, n, node in held:
+                yield _batch(kind=np.ones(len(n), np.int8), key=mark, n=n, node=node, m=many[place])
             seen.clear()
             times.clear()
             held.clear()
 
-        def whole(k, n, node, pivot, pivot_n) -> pa.RecordBatch:
-            size = len(k)
-            return _batch(kind=np.ones(size, np.int8), key=k, n=n, node=node, pivot=np.full(size, pivot), pivot_n=np.full(size, pivot_n), m=np.ones(size, np.int32))
+        def whole(k, n, node) -> pa.RecordBatch:
+            return _batch(kind=np.ones(len(k), np.int8), key=k, n=n, node=node, m=np.ones(len(k), np.int32))
 
         def groups(k, n, node, last: bool) -> Iterator[pa.RecordBatch]:
             nonlocal rest, giant
@@ -216,9 +239,9 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             fresh[1:] = (k[1:] != k[:-1]) | (node[1:] != node[:-1])
             k, n, node = k[fresh], n[fresh], node[fresh]
             if giant is not None:
-                own = int(np.searchsorted(k != giant[0], True)) if (k != giant[0]).any() else len(k)
+                own = int(np.searchsorted(k != giant, True)) if (k != giant).any() else len(k)
                 if own:
-                    yield whole(k[:own], n[:own], node[:own], *giant[1:])
+                    yield whole(k[:own], n[:own], node[:own])
                 if own == len(k):
                     return
                 giant, k, n, node = None, k[own:], n[own:], node[own:]
@@ -226,9 +249,9 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             ends = np.append(starts[1:], len(k))
             if not last:
                 s, starts, ends = starts[-1], starts[:-1], ends[:-1]
-                if len(k) - s > 4096:
-                    giant = (k[s], node[s], n[s])
-                    yield whole(k[s:], n[s:], node[s:], *giant[1:])
+                if len(k) - s > 65_536:
+                    giant = k[s]
+                    yield whole(k[s:], n[s:], node[s:])
                     rest = None
                 else:
                     rest = (k[s:], n[s:], node[s:])
@@ -244,9 +267,8 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             if out:
                 at = np.concatenate([np.arange(s, e) for s, e, _, _ in out])
                 sizes = np.array([e - s for s, e, _, _ in out])
-                first = np.repeat([s for s, _, _, _ in out], sizes)
                 marks = np.repeat(np.array([x[2] for x in out], np.uint64).view(np.int64), sizes)
-                held.append((np.repeat([x[3] for x in out], sizes), marks, n[at], node[at], node[first], n[first]))
+                held.append((np.repeat([x[3] for x in out], sizes), marks, n[at], node[at]))
             if len(times) > 400_000 or sum(len(x[0]) for x in held) > 1_500_000:
                 yield from sent()
 
@@ -266,7 +288,7 @@ def sets_and_prefixes(docs: DataFrame, classes: dict[bytes, int], words: int, pe
             yield from groups(*rest, True)
         yield from sent()
 
-    rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id")).mapInArrow(emit, SCHEMA)
+    rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("row")).mapInArrow(emit, SCHEMA)
     ordered = rows.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("kind", "key", "n", "node")
     return ordered.mapInArrow(group_up, SCHEMA)
 
@@ -288,7 +310,7 @@ def _bitmap(ids: DataFrame, most_bits: int = 1 << 28) -> np.ndarray:
 
 
 def maybe_in(ids: DataFrame):
-    """A column function: false only for ids that are not among these.  It spares a join's shuffle, not the join."""
+    """A column function: false only for ids that are not among these."""
     sent = ids.sparkSession.sparkContext.broadcast(_bitmap(ids))
 
     @F.pandas_udf("boolean")
@@ -299,29 +321,34 @@ def maybe_in(ids: DataFrame):
     return lambda c: known(F.pmod(F.xxhash64(c), F.lit(len(sent.value) * 8)))
 
 
-def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, words: int, percent: int, per_salt: int = 64) -> DataFrame:
-    """The pairs (a, b) whose sets link.  nodes: node and rep, a document that has the set."""
-    asked = settled(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(nodes.select("node", "rep"), "node"))
+def sets_of(asked: DataFrame, docs: DataFrame, words: int) -> DataFrame:
+    """node, items: the sets of the asked nodes, and some others.  asked: node and rep, the key of a row that has it.
+
+    A bitmap of the row keys lets the scan build the sets where the texts are, so that no text is moved; what it lets
+    through by mistake, at most every row once it is full, is dropped by the joins that follow.
+    """
     wanted = maybe_in(asked.select(F.col("rep").alias("id")))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, last = WordTable({}), None
+        table, told = WordTable(np.zeros(1, np.uint64)), set()
         for batch in batches:
-            ids, texts = batch.column(1).to_pylist(), utf8(batch.column(0))
-            for i in range(0, len(ids), 512):
+            texts = utf8(batch.column(0))
+            for i in range(0, len(texts), 512):
                 sets = []
-                for node, (own, _) in zip(ids[i : i + 512], shingle_sets(texts[i : i + 512], table, words), strict=True):
-                    # sorted by document: rows of one id come together, and one of those with this set is enough
-                    if node != last and len(own) and _node(own) == node:
+                for own, _ in shingle_sets(texts[i : i + 512], table, words):
+                    if len(own) and (node := _node(own)) not in told:
                         sets.append((node, own.tobytes()))
-                        last = node
+                        if len(told) < 1_000_000:
+                            told.add(node)
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in sets], pa.int64()), pa.array([x[1] for x in sets], pa.binary())], names=["node", "items"])
 
-    own = docs.select(F.col("doc_id").alias("rep"), F.col("text").cast("string").alias("text")).filter(wanted(F.col("rep")))
-    texts = own.join(asked.hint("merge"), "rep").sortWithinPartitions("rep", "node").select("text", "node")
-    sets = settled(texts.mapInArrow(build, "node long, items binary"))
-    release(docs.sparkSession)
-    # a pivot's pairs are dealt over as many salts as they need, and its set goes to each of them
+    own = docs.select(F.col("text").cast("string").alias("text"), row_key().alias("row")).filter(wanted("row"))
+    return settled(own.select("text").mapInArrow(build, "node long, items binary"))
+
+
+def links_of(pairs: DataFrame, sets: DataFrame, percent: int, per_salt: int = 64) -> DataFrame:
+    """The pairs (a, b) whose sets link."""
+    # a node's pairs are dealt over as many salts as they need, and its set goes to each of them
     salts = pairs.groupBy("a").agg(F.ceil(F.count("*") / per_salt).cast("int").alias("salts"))
     dealt = pairs.join(salts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
     right = dealt.join(sets.hint("merge"), dealt["b"] == sets["node"]).select("a", "salt", F.lit(1).alias("kind"), "b", "items")
@@ -344,46 +371,87 @@ def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, words: int, pe
             columns = list(zip(*found, strict=True)) or [(), ()]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
 
-    rows = left.union(right).repartition(partitions(docs.sparkSession), "a", "salt").sortWithinPartitions("a", "salt", "kind")
+    rows = left.union(right).repartition(partitions(pairs.sparkSession), "a", "salt").sortWithinPartitions("a", "salt", "kind")
     return rows.mapInArrow(verify, "a long, b long")
 
 
 class CountTree:
-    """An R-tree over count vectors, packed bottom-up; only the upper corner of a box bounds an overlap."""
+    """An R-tree over count vectors, packed top-down; only the upper corner of a box bounds an overlap.
+
+    Points are halved by size while their sizes differ too much to link, else by the coordinate that varies most, so
+    that a leaf holds sets of like sizes and counts.
+    """
 
-    def __init__(self, points: np.ndarray, sizes: np.ndarray, fan: int = 16):
-        self.order = np.lexsort((points.argmax(axis=1), sizes))
-        self.levels = []
-        corners, least = points[self.order], sizes[self.order]
-        self.levels.append((corners, least))
+    def __init__(self, points: np.ndarray, sizes: np.ndarray, percent: int, leaf: int = 32, fan: int = 4):
+        self.points, self.sizes, self.percent, self.fan = points, sizes, percent, fan
+        todo, leaves = [np.arange(len(points))], []
+        while todo:
+            own = todo.pop()
+            if len(own) <= leaf:
+                leaves.append(own)
+                continue
+            s = sizes[own]
+            by = s if 100 * s.min() < percent * s.max() else points[own][:, points[own].var(axis=0).argmax()]
+            ranked = own[np.argsort(by, kind="stable")]
+            todo += [ranked[len(own) // 2 :], ranked[: len(own) // 2]]
+        self.leaves = leaves
+        corners, least, most = (np.array([f(x[own], axis=0) for own in leaves]) for f, x in ((np.max, points), (np.min, sizes), (np.max, sizes)))
+        self.levels = [(corners, least, most)]
         while len(corners) > fan:
             cuts = np.arange(0, len(corners), fan)
-            corners, least = np.maximum.reduceat(corners, cuts), np.minimum.reduceat(least, cuts)
-            self.levels.append((corners, least))
-        self.fan = fan
+            corners, least, most = np.maximum.reduceat(corners, cuts), np.minimum.reduceat(least, cuts), np.maximum.reduceat(most, cuts)
+            self.levels.append((corners, least, most))
 
-    def search(self, point: np.ndarray, size: int, percent: int) -> np.ndarray:
-        """Numbers of the points whose bound reaches the needed overlap."""
+    def near(self, corner: np.ndarray, low: int, high: int) -> np.ndarray:
+        """Numbers of the points in leaves that may hold a partner of a set under this corner, of size low to high."""
         at = np.arange(len(self.levels[-1][0]))
         for depth in range(len(self.levels) - 1, -1, -1):
-            corners, least = self.levels[depth]
-            bound = np.minimum(corners[at], point).sum(axis=1)
-            at = at[bound >= needed(np.maximum(least[at], -(-percent * size // 100)), size, percent)]
+            corners, least, most = self.levels[depth]
+            bound = np.minimum(corners[at], corner).sum(axis=1, dtype=np.int64)
+            at = at[(bound >= needed(least[at], low, self.percent)) & (100 * most[at] >= self.percent * low) & (100 * high >= self.percent * least[at])]
             if depth:
                 at = (at[:, None] * self.fan + np.arange(self.fan)).ravel()
                 at = at[at < len(self.levels[depth - 1][0])]
-        return self.order[at]
-
-
-def _bounded(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
-    """The pairs whose count vectors allow a link."""
-    a, b = (nodes.select(F.col("node").alias(c), F.col("vector").alias(f"v{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
-
-    @F.pandas_udf("boolean")
-    def may_link(x: pd.Series, y: pd.Series, n: pd.Series, m: pd.Series) -> pd.Series:
-        return pd.Series(np.minimum(points_of(x), points_of(y)).sum(axis=1) >= needed(n.to_numpy(), m.to_numpy(), percent))
-
-    return pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").filter(may_link("va", "vb", "na", "nb")).select("a", "b")
+        return np.concatenate([self.leaves[i] for i in at]) if len(at) else np.empty(0, np.int64)
+
+    def survivors(self, points: np.ndarray, sizes: np.ndarray, block: int = 32) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """For blocks of queries: their numbers, numbers of points, and the bounds of their Jaccard similarities, -1
+        where the bound of the overlap is too low."""
+        order = np.lexsort((points.argmax(axis=1), sizes)) if len(points) > block else np.arange(len(points))
+        for i in range(0, len(order), block):
+            own = order[i : i + block]
+            q, n = points[own], sizes[own]
+            at = self.near(q.max(axis=0), n.min(), n.max())
+            if not len(at):
+                continue
+            bound = np.concatenate([np.minimum(q[:, None], self.points[None, at[j : j + 128]]).sum(axis=2, dtype=np.int64) for j in range(0, len(at), 128)], axis=1)
+            x, y = n[:, None], self.sizes[None, at]
+            fits = (bound >= needed(x, y, self.percent)) & (100 * np.minimum(x, y) >= self.percent * np.maximum(x, y))
+            yield own, at, np.where(fits, np.minimum(bound, x) / np.maximum(1, x + y - np.minimum(bound, x)), -1.0)
+
+
+def spanning_pairs(points: np.ndarray, sizes: np.ndarray, percent: int, nearest: int = 4) -> list[tuple[int, int]]:
+    """A forest of highest bounds over each point's few best partners."""
+    edges = []
+    for own, at, score in CountTree(points, sizes, percent).survivors(points, sizes):
+        score[own[:, None] == at[None]] = -1
+        take = min(nearest, len(at))
+        best = np.argpartition(-score, take - 1, axis=1)[:, :take]
+        for x, row, kept in zip(own, best, np.take_along_axis(score, best, axis=1), strict=True):
+            edges += [(-s, int(x), int(y)) for s, y in zip(kept, at[row], strict=True) if s >= 0]
+    parent = list(range(len(points)))
+
+    def find(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    out = []
+    for _, x, y in sorted(edges):
+        if (a := find(x)) != (b := find(y)):
+            parent[a] = b
+            out.append((x, y))
+    return out
 
 
 def lacking(a, b, percent: int):
@@ -396,100 +464,191 @@ def lacking(a, b, percent: int):
     return F.ceil(percent * (a + b) / (100 + percent)) - F.ceil(percent * biggest / 100) + 1
 
 
-def surviving_pairs(shared: DataFrame, roots: DataFrame, nodes: DataFrame, tried: DataFrame, percent: int, cell: int, leaf: int = 32) -> DataFrame:
-    """a, b: pairs of different components that share enough prefix shingles and pass the bounds.
+def small_pairs(rows: DataFrame, nodes: DataFrame, percent: int, leaf: int) -> DataFrame:
+    """a, b, score: pairs that meet in a group of one leaf, share enough prefix shingles and pass the vector bound.
 
-    A group of at most ``leaf`` nodes is one leaf, whose pairs are bounded one by one; larger ones get a tree.  A pair
-    shares what its leaves say and at most what the lesser of the two has in larger groups.
+    A pair shares what its leaves say and at most what the lesser of the two has in larger groups.
     """
-    rows = shared.select("key", "node", "n", "m").join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    rows = settled(rows)
-    mixed = rows.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("size")).filter("lo <> hi").select("key", "size")
-    rows = settled(rows.join(mixed.hint("merge"), "key"))
-    release(shared.sparkSession)
     totals = rows.groupBy("node").agg(F.sum("m").alias("total"), F.sum(F.when(F.col("size") > leaf, F.col("m")).otherwise(0)).alias("wide"))
-    rows = settled(rows.join(totals.hint("merge"), "node"))
-    member = F.struct("node", "n", "root", "total", "wide")
-    small = rows.filter(F.col("size") <= leaf).groupBy("key").agg(F.collect_list(member).alias("g"), F.first("m").alias("m"))
+    member = F.struct("node", "n", "total", "wide")
+    small = rows.filter(F.col("size") <= leaf).join(totals.hint("merge"), "node").groupBy("key").agg(F.collect_list(member).alias("g"), F.first("m").alias("m"))
     x, y = F.col("x"), F.col("y")
     sized = 100 * F.least(x["n"], y["n"]) >= percent * F.greatest(x["n"], y["n"])
-    apart = (y["node"] > x["node"]) & (x["root"] != y["root"]) & sized & (F.least(x["total"], y["total"]) >= lacking(x["n"], y["n"], percent))
-    open_ = lacking(x["n"], y["n"], percent) - F.least(x["wide"], y["wide"])
-    plain = small.select("g", "m", F.explode("g").alias("x")).select("x", "m", F.explode("g").alias("y")).filter(apart)
-    plain = plain.select(x["node"].alias("a"), y["node"].alias("b"), "m", open_.alias("lack")).groupBy("a", "b").agg(F.sum("m").alias("m"), F.first("lack").alias("lack"))
-    plain = plain.filter("m >= lack").select("a", "b")
-    plain = _bounded(plain.join(tried, ["a", "b"], "left_anti"), nodes, percent)
+    enough = F.least(x["total"], y["total"]) >= lacking(x["n"], y["n"], percent)
+    lack = lacking(x["n"], y["n"], percent) - F.least(x["wide"], y["wide"])
+    met = small.select("g", "m", F.explode("g").alias("x")).select("x", "m", F.explode("g").alias("y")).filter((y["node"] > x["node"]) & sized & enough)
+    met = met.select(x["node"].alias("a"), y["node"].alias("b"), "m", lack.alias("lack")).groupBy("a", "b").agg(F.sum("m").alias("m"), F.first("lack").alias("lack"))
+    a, b = (nodes.select(F.col("node").alias(c), F.col("vector").alias(f"v{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
 
-    large = rows.filter(F.col("size") > leaf)
-    if large.isEmpty():
-        return plain
-    own = large.withColumn("cells", F.ceil(F.col("size") / cell).cast("int")).withColumn("i", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int"))
-    dealt = own.select("key", "node", "n", "root", "i", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("j"))
-    dealt = dealt.select("key", F.least("i", "j").alias("x"), F.greatest("i", "j").alias("y"), "i", "node", "n", "root")
-    points = dealt.join(nodes.select("node", "vector"), "node").select("key", "x", "y", "i", "node", "n", "root", "vector")
-
-    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+    @F.pandas_udf("double")
+    def bound(v: pd.Series, w: pd.Series, n: pd.Series, m: pd.Series) -> pd.Series:
+        n, m = n.to_numpy(np.int64), m.to_numpy(np.int64)
+        both = np.minimum(np.minimum(points_of(v), points_of(w)).sum(axis=1, dtype=np.int64), np.minimum(n, m))
+        return pd.Series(np.where(both >= needed(n, m, percent), both / np.maximum(1, n + m - both), -1.0))
+
+    pairs = met.filter("m >= lack").select("a", "b")
+    scored = pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").select("a", "b", bound("va", "vb", "na", "nb").alias("score"))
+    return scored.filter("score >= 0")
 
-        def pairs() -> pa.RecordBatch:
-            x, y = held[0][1:3]
-            part, node, size, root = (np.array([r[c] for r in held], np.int64) for c in (3, 4, 5, 6))
-            out = []
-            if len(np.unique(root)) > 1:
-                points = points_of([r[7] for r in held])
-                tree = CountTree(points, size)
-                common = np.bincount(np.unique(root, return_inverse=True)[1])
-                main = np.unique(root)[common.argmax()]
-                # a pair needs a member outside the largest component; those members ask
-                for q in np.flatnonzero(root != main):
-                    near = tree.search(points[q], int(size[q]), percent)
-                    near = near[(root[near] != root[q]) & ((root[near] == main) | (node[near] > node[q]))]
-                    near = near[part[near] != part[q]] if x != y else near
-                    out += [(int(min(node[q], b)), int(max(node[q], b))) for b in node[near]]
-            columns = list(zip(*set(out), strict=True)) or [(), ()]
-            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
 
+def best_of_each(pairs: DataFrame) -> DataFrame:
+    """a, b: every node's pair of the highest score."""
+    both = pairs.select(F.col("a").alias("q"), "b", "score").union(pairs.select("b", "a", "score"))
+    best = both.groupBy("q").agg(F.max(F.struct("score", "b")).alias("x")).select("q", F.col("x.b").alias("p"))
+    return best.select(F.least("q", "p").alias("a"), F.greatest("q", "p").alias("b")).distinct()
+
+
+def _by_group(rows: DataFrame, order: list[str], work, schema: str) -> DataFrame:
+    """work(columns as lists) for each (key, i), in groups of bounded size."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
         for batch in batches:
             for r in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if held and held[0][:3] != r[:3]:
-                    yield pairs()
-                    held.clear()
+                if held and held[0][:2] != r[:2]:
+                    yield work([*zip(*held, strict=True)])
+                    held = []
                 held.append(r)
         if held:
-            yield pairs()
+            yield work([*zip(*held, strict=True)])
+
+    ordered = rows.repartition(partitions(rows.sparkSession), "key", "i").sortWithinPartitions(*order)
+    return ordered.mapInArrow(run, schema)
+
+
+def large_seeds(large: DataFrame, nodes: DataFrame, percent: int, cell: int) -> DataFrame:
+    """a, b: in two of each node's large groups, a forest of its members."""
+    chosen = large.groupBy("node").agg(F.first("n").alias("n"), *(F.min(F.struct(F.xxhash64("key", F.lit(s)).alias("h"), "key")).alias(f"k{s}") for s in (1, 2)))
+    chosen = chosen.select("node", "n", F.explode(F.array_distinct(F.array("k1.key", "k2.key"))).alias("key"))
+    cells = chosen.groupBy("key").agg(F.ceil(F.count("*") / cell).cast("int").alias("cells"))
+    dealt = chosen.join(cells.hint("merge"), "key").select("key", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int").alias("i"), "node", "n")
+    points = dealt.join(nodes.select("node", "vector").hint("merge"), "node").select("key", "i", "node", "n", "vector")
+
+    def work(columns) -> pa.RecordBatch:
+        node = np.array(columns[2], np.int64)
+        found = np.array(spanning_pairs(points_of(columns[4]), np.array(columns[3], np.int64), percent), np.int64).reshape(-1, 2)
+        a, b = node[found[:, 0]], node[found[:, 1]]
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
+
+    return _by_group(points, ["key", "i"], work, "a long, b long").distinct()
+
+
+def large_pairs(large: DataFrame, roots: DataFrame, nodes: DataFrame, percent: int, cell: int, most: int) -> DataFrame:
+    """a, b, more: for each node outside its group's largest component and for each other component there, the ``most``
+    partners of highest bounds; more: whether the bounds allow others."""
+    rows = large.join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    own = rows.groupBy("key", "root").agg(F.count("*").alias("c")).groupBy("key").agg(F.max(F.struct("c", "root")).alias("x"), F.sum("c").alias("size"), F.count("*").alias("parts"))
+    own = own.filter("parts > 1").select("key", F.col("x.root").alias("main"), F.ceil(F.col("size") / cell).cast("int").alias("cells"))
+    rows = rows.join(own.hint("merge"), "key").join(nodes.select("node", "vector").hint("merge"), "node")
+    i = F.pmod(F.xxhash64("node"), F.col("cells")).cast("int")
+    told = ["node", "n", "root", "total", "main", "vector"]
+    points = rows.select("key", i.alias("i"), F.lit(0).alias("asks"), *told)
+    queries = rows.filter("root <> main").select("key", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("i"), F.lit(1).alias("asks"), *told)
+
+    def work(columns) -> pa.RecordBatch:
+        asks, node, size, root, total, main = (np.array(columns[c], np.int64) for c in range(2, 8))
+        points, out = points_of(columns[8]), []
+        here, ask = np.flatnonzero(asks == 0), np.flatnonzero(asks == 1)
+        if len(here) and len(ask):
+            tree = CountTree(points[here], size[here], percent)
+            for q, p, score in tree.survivors(points[ask], size[ask]):
+                q, p = ask[q], here[p]
+                biggest = np.maximum(size[q][:, None], size[p][None])
+                least = -(-percent * (size[q][:, None] + size[p][None]) // (100 + percent)) - -(-percent * biggest // 100) + 1
+                fits = (score >= 0) & (root[q][:, None] != root[p][None]) & ((root[p] == main[p])[None] | (node[p][None] > node[q][:, None]))
+                fits &= np.minimum(total[q][:, None], total[p][None]) >= least
+                x, y = np.nonzero(fits)
+                ranked = np.lexsort((node[p[y]], -score[x, y], root[p[y]], x))
+                x, y = x[ranked], y[ranked]
+                fresh = np.ones(len(x), bool)
+                fresh[1:] = (x[1:] != x[:-1]) | (root[p[y[1:]]] != root[p[y[:-1]]])
+                starts = np.flatnonzero(fresh)
+                place = np.arange(len(x)) - np.repeat(starts, np.diff(np.append(starts, len(x))))
+                last = np.append(fresh[1:], True)[: len(x)]
+                kept = place < most
+                out.append((node[q[x[kept]]], node[p[y[kept]]], ((place == most - 1) & ~last)[kept]))
+        a, b, more = (np.concatenate(c) if c else np.empty(0, np.int64) for c in (zip(*out, strict=True) if out else ((), (), ())))
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64()), pa.array(more.astype(bool))], names=["a", "b", "more"])
+
+    return _by_group(points.union(queries), ["key", "i"], work, "a long, b long, more boolean").groupBy("a", "b").agg(F.max("more").alias("more"))
+
+
+def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096, leaf: int = 32, buckets: int = 1 << 18) -> DataFrame:
+    """row (its key), doc_id, n, root and component_id: one row per document; root is null without shingles."""
+    spark = docs.sparkSession
+    both = settled(sets_and_prefixes(docs, frequency_classes(docs, buckets), words, percent))
+    release(spark)
+    rows = both.filter("kind = 1").groupBy("key", "node").agg(F.sum("m").alias("m"), F.first("n").alias("n"))
+    rows = settled(rows.join(rows.groupBy("key").agg(F.count("*").alias("size")).hint("merge"), "key"))
+    sets = both.filter("kind = 0").select(F.col("key").alias("row"), "doc_id", "n", "node", "vector")
+    found = sets.filter("node is not null").groupBy("node").agg(F.min("row").alias("rep"), F.min("doc_id").alias("doc_id"), F.first("vector", ignorenulls=True).alias("vector"), F.first("n").alias("n"))
+    nodes = settled(found.join(rows.select("node").distinct().hint("merge"), "node", "left_semi"))  # the others meet nobody
+    near = settled(small_pairs(rows, nodes, percent, leaf))
+    release(spark)
+    large = rows.filter(F.col("size") > leaf)
+    wide = not large.isEmpty()
+    if wide:
+        totals = rows.groupBy("node").agg(F.sum("m").alias("total"))
+        large = settled(large.join(totals.hint("merge"), "node").select("key", "node", "n", "total"))
+    held = None  # nodes whose sets are built, and the sets
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        nonlocal held
+        asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+        if held is not None:
+            asked = asked.join(held[0].hint("merge"), "node", "left_anti")
+        asked = settled(asked.join(nodes.select("node", "rep").hint("merge"), "node"))
+        if not asked.isEmpty():
+            fresh = sets_of(asked, docs, words)
+            held = (asked.select("node"), fresh) if held is None else (held[0].union(asked.select("node")), held[1].union(fresh))
+        return settled(links_of(pairs, held[1], percent))
+
+    seeds = best_of_each(near)
+    seeds = settled(seeds.union(large_seeds(large, nodes, percent, cell)).distinct() if wide else seeds)
+    links = tried = None
+    if not seeds.isEmpty():
+        links, tried = verified(seeds), seeds
+        release(spark)
+    most, more = 1, links is not None or wide
+    while more:
+        roots = components(links) if links is not None else nodes.select("node", F.col("node").alias("root"))
+        pairs, more = None, False
+        if most == 1:
+            of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")).hint("merge")
+            pairs = near.select("a", "b").join(of("a"), "a", "left").join(of("b"), "b", "left").filter(~F.coalesce("ra", "a").eqNullSafe(F.coalesce("rb", "b"))).select("a", "b")
+        if wide:
+            asked = settled(large_pairs(large, roots, nodes, percent, cell, most))
+            more = not asked.filter("more").isEmpty()
+            pairs = asked.select("a", "b") if pairs is None else pairs.union(asked.select("a", "b")).distinct()
+        if tried is not None:
+            pairs = pairs.join(tried.hint("merge"), ["a", "b"], "left_anti")
+        pairs = settled(pairs)
+        if not pairs.isEmpty():
+            links = verified(pairs) if links is None else links.union(verified(pairs))
+            tried = pairs if tried is None else tried.union(pairs)
+        release(spark)
+        most *= 8
+    ends = found.select("node", "doc_id")
+    if links is not None:
+        ends = ends.join(components(links).hint("merge"), "node", "left")
+    ends = settled(ends.select("node", "doc_id", (F.coalesce("root", "node") if links is not None else F.col("node")).alias("root")))
+    names = ends.groupBy("root").agg(F.min("doc_id").alias("component_id"))
+    by_node = ends.join(names.hint("merge"), "root").select("node", "root", "component_id")
+    each = sets.select("row", "doc_id", "n", "node").join(by_node.hint("merge"), "node", "left")
+    return each.select("row", "doc_id", "n", "root", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+
+
+def near_duplicates(docs: DataFrame, **sizes) -> DataFrame:
+    """doc_id, n_shingles, component_id: one row per document."""
+    return joined(docs, **sizes).select("doc_id", F.col("n").cast("long").alias("n_shingles"), "component_id")
 
-    ordered = points.repartition(partitions(shared.sparkSession), "key", "x", "y").sortWithinPartitions("key", "x", "y")
-    found = ordered.mapInArrow(search, "a long, b long").distinct()
-    return plain.union(found.join(tried, ["a", "b"], "left_anti")).distinct()
 
+def one_of_each(docs: DataFrame, **sizes) -> DataFrame:
+    """One document of each component, that of the smallest id (null last); rows equal in id and text are one document.
 
-def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 75, head: int = 100_000, cell: int = 4096) -> DataFrame:
-    """doc_id, n_shingles, component_id: one row per document."""
-    both = settled(sets_and_prefixes(docs, frequency_classes(docs, head), words, percent))
-    release(docs.sparkSession)
-    sets = both.filter("kind = 0").select("doc_id", "n", "node", "vector")
-    nodes = settled(sets.filter("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("vector").alias("vector"), F.first("n").alias("n")))
-    shared = both.filter("kind = 1").groupBy("key", "node").agg(F.sum("m").alias("m"), *(F.first(c).alias(c) for c in ("n", "pivot", "pivot_n")))
-    met = both.filter((F.col("kind") == 1) & (F.col("node") != F.col("pivot")) & (100 * F.col("pivot_n") >= percent * F.col("n")))
-    met = met.groupBy(F.col("pivot").alias("x"), F.col("node").alias("y")).agg(F.sum("m").alias("m"), F.first(lacking(F.col("n"), F.col("pivot_n"), percent)).alias("lack"))
-    # pairs that share less here are not tried yet
-    ranked = met.filter("m >= lack").withColumn("r", F.row_number().over(Window.partitionBy("y").orderBy(F.desc("m"), "x"))).filter("r = 1")
-    # pairs are written smaller node first; the pivot stays first only for dealing, which salts it
-    stars = settled(ranked.select(F.col("x").alias("a"), F.col("y").alias("b")))
-    first = settled(links_of(stars, docs, nodes, words, percent))
-    release(docs.sparkSession)
-    tried = stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    pairs = settled(surviving_pairs(shared, components(first), nodes, tried, percent, cell))
-    release(docs.sparkSession)
-    links = first if pairs.isEmpty() else first.union(links_of(pairs, docs, nodes, words, percent))
-    roots = nodes.select("node", "rep").join(components(links), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    roots = settled(roots)
-    names = roots.groupBy("root").agg(F.min("rep").alias("component_id"))
-    by_node = roots.join(names, "root").select("node", "component_id")
-    return sets.select("doc_id", F.col("n").cast("long").alias("n_shingles"), "node").join(by_node.hint("merge"), "node", "left").select("doc_id", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
-
-
-def one_of_each(docs: DataFrame, words: int = 5, percent: int = 75) -> DataFrame:
-    """The documents that name their component; rows of one id stay or go together."""
-    named = near_duplicates(docs, words, percent).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(named.hint("merge"), docs["doc_id"].eqNullSafe(named["kept_id"]), "left_semi")
+    Every document without shingles stays.
+    """
+    each = joined(docs, **sizes)
+    first = each.groupBy("root", F.when(F.col("root").isNull(), F.col("row"))).agg(F.min(F.struct(F.col("doc_id").isNull().alias("x"), "doc_id", "row")).alias("x"))
+    kept = first.select(F.col("x.row").alias("kept"))
+    return docs.join(kept.hint("merge"), row_key() == kept["kept"], "left_semi")

@@ -246,8 +246,8 @@ def components_by_force(rows):
     return Counter((i, len(sets[x]), name[find(x)]) for x, (i, _) in enumerate(rows))
 
 
-@pytest.mark.parametrize("cell", [4096, 16])
-def test_near_duplicates(spark, docs, texts, cell):
+@pytest.mark.parametrize(("cell", "leaf"), [(4096, 32), (16, 8)])
+def test_near_duplicates(spark, docs, texts, cell, leaf):
     """Chains of near copies, copies, a big cluster with a changed tail, unrelated texts that share a passage."""
     rng = random.Random(5)
     words = [f"w{i}" for i in range(400)]
@@ -260,7 +260,13 @@ def test_near_duplicates(spark, docs, texts, cell):
         rows.append((i, " ".join(own)))
     passage = prose(rng, 30, words)
     rows += [(i, prose(rng, 40, words) + " " + passage) for i in range(200, 260)]
-    got = jaccard_rtree.near_duplicates(documents(spark, rows), cell=cell)
+    family = [rng.choice(words) for _ in range(90)]
+    for i in range(300, 380):  # copies of one text that is not there: some pairs link, some don't
+        own = list(family)
+        for _ in range(rng.randrange(1, 5)):
+            own[rng.randrange(90)] = rng.choice(words)
+        rows.append((i if i % 7 else None, " ".join(own)))
+    got = jaccard_rtree.near_duplicates(documents(spark, rows), cell=cell, leaf=leaf)
     assert Counter(tuple(r) for r in got.select("doc_id", "n_shingles", "component_id").collect()) == components_by_force(rows)
 
 
@@ -268,16 +274,34 @@ def test_near_duplicates_of_nothing(spark, empty):
     assert jaccard_rtree.near_duplicates(empty).count() == 0
 
 
+def test_null_ids_link_and_bridge(spark):
+    """A null id joins what it links; it never names a component that holds an id."""
+    rng = random.Random(11)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(60)]
+    change = lambda at: " ".join("x" + w if i in at else w for i, w in enumerate(base))
+    rows = [(5, change([])), (None, change([59])), (7, "something else of a few words"), (None, None), (None, "all on its own and without an id"), (8, change([0])), (None, change([0, 59]))]
+    got = jaccard_rtree.near_duplicates(documents(spark, rows))
+    assert Counter(tuple(r) for r in got.select("doc_id", "n_shingles", "component_id").collect()) == components_by_force(rows)
+    kept = jaccard_rtree.one_of_each(documents(spark, rows)).collect()
+    assert Counter((r["doc_id"], r["text"]) for r in kept) == Counter([rows[0], rows[2], rows[3], rows[4]])
+
+
 def test_count_tree_loses_nothing():
     rng = np.random.default_rng(1)
     points = rng.poisson(0.5, (300, jaccard_rtree.GROUPS))
     points[100:200] = points[:100] + rng.poisson(0.05, (100, jaccard_rtree.GROUPS))
     sizes = points.sum(axis=1)
-    tree = jaccard_rtree.CountTree(points, sizes, fan=4)
-    for q in range(0, 300, 7):
+    want = set()
+    for q in range(300):
         bound = np.minimum(points, points[q]).sum(axis=1)
-        want = np.flatnonzero((bound >= jaccard_rtree.needed(sizes, sizes[q], 75)) & (100 * sizes >= 75 * sizes[q]) & (100 * sizes[q] >= 75 * sizes))
-        assert set(want) <= set(tree.search(points[q], int(sizes[q]), 75))
+        near = np.flatnonzero((bound >= jaccard_rtree.needed(sizes, sizes[q], 75)) & (100 * sizes >= 75 * sizes[q]) & (100 * sizes[q] >= 75 * sizes))
+        want |= {(q, int(p)) for p in near}
+    tree, got = jaccard_rtree.CountTree(points, sizes, 75, leaf=8), set()
+    for q, p, score in tree.survivors(points, sizes, block=8):
+        got |= {(int(q[x]), int(p[y])) for x, y in zip(*np.nonzero(score >= 0), strict=True)}
+    assert got == want
+    forest = jaccard_rtree.spanning_pairs(points, sizes, 75)
+    assert set(forest) <= want and len(forest) >= 90
 
 
 def test_components(spark):
