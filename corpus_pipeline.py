@@ -3,7 +3,8 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and read again as the next
 stage's docs.  All but the last return the columns of ``documents``; ``n_chars`` follows where lines are dropped.
 Clean documents stay: language ID rejects only texts without letters or without any language's look, line dedup drops
-lines and no documents, near duplicates leave one document of each group, decontamination drops by the 5 % rule.
+lines and only those documents that keep no word of theirs (all of it stays in documents of larger ids), near duplicates
+leave one document of each group, decontamination drops by the 5 % rule.
 
 No SQL: the first stage is a trained network and the third an iterative search; both are tested against brute force.
 """
@@ -14,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netquery.llm import decontam, jaccard_rtree, lang_gru, line_dedup, packing
-from netquery.llm.common import scratch_path, table
+from netquery.llm.common import BLANKS, scratch_path, table
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -24,7 +25,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     kept = line_dedup.dedup_lines(docs)
     chars = F.when(F.col("n_dropped") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
-    return kept.withColumn("n_chars", chars).select(*(F.col(f"`{c}`") for c in docs.columns))
+    emptied = (F.col("n_dropped") > 0) & (F.btrim("text", F.lit(BLANKS)) == "")
+    return kept.filter(~emptied).withColumn("n_chars", chars).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
