@@ -153,8 +153,8 @@ def frequency_classes(docs: DataFrame, buckets: int) -> np.ndarray:
             for i, text in enumerate(texts):
                 run += (text or b"").lower().split()
                 if len(run) > 60_000 or i == len(texts) - 1:
-                    h = table.hash[table.numbers(run)] if run else table.hash[:0]
-                    total += np.bincount((h & np.uint64(buckets - 1)).astype(np.int64), minlength=buckets)
+                    ids = table.numbers(run)  # may replace the table's arrays
+                    total += np.bincount((table.hash[ids] & np.uint64(buckets - 1)).astype(np.int64), minlength=buckets)
                     run = []
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["bucket", "c"])
