@@ -5,11 +5,15 @@ P(text) is the product over tokens of P(class | class before) * P(word | class).
 
 * Word counts cover all training documents and stay a distributed table; the ``head`` most frequent words are sent to
   the tasks, the counts of all others reach the documents' rare words by a join, so every count is used exactly.
-* Exchange clustering moves the ``core`` most frequent words between classes until the bigram likelihood of the whole
-  training text stops rising.  Its input is the core's bigram counts over all training documents: core**2 numbers.
-* Each further word of the ``classed`` head takes, in one exchange step, the class that its neighbours' classes make
-  likeliest.  All other words, unknown ones included, are taken together by their last two bytes, and each ending is
-  classed in the same way; so a word's class never needs a lookup of a rare word.
+* Exchange clustering works on the ``words`` most frequent words.  Their bigram counts over all training documents lie
+  in slices by word, once by the first and once by the second word, so a slice has the whole context of its words.  The
+  ``core`` most frequent ones are exchanged one by one on the driver until no move raises the likelihood; then every
+  slice proposes moves for its words against the broadcast class bigrams, a part of the vocabulary at a time, and a part
+  whose moves lower the likelihood of the training text is taken back and cut finer.  This ends when a cycle over all
+  words raises the likelihood by less than ``tolerance`` per token.
+* Every other head word takes, in one exchange step, the class that its neighbours' classes make likeliest.  Words
+  beyond the head, unknown ones included, are taken together by their last two bytes, and each ending is classed in the
+  same way; so a word's class never needs a lookup of a rare word.
 * Transitions are interpolated with the classes' own frequencies, emissions get ``delta`` per word and for one unknown
   word per class, so that probabilities sum to one.
 
@@ -19,16 +23,17 @@ those of no data; null ids count as training; repeated rows are scored each; oth
 
 from __future__ import annotations
 
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netquery.llm.common import remainder_is, settled, utf8
+from netquery.llm.common import partitions, remainder_is, row_key, settled, utf8
 
 END = b"\n"  # cannot be a word
 ENDINGS = 1 << 16
@@ -120,6 +125,25 @@ def _square(pairs: DataFrame, width: int) -> np.ndarray:
     return out
 
 
+def _core_square(table: DataFrame, core: int, words: int, total: int) -> np.ndarray:
+    """The bigram counts of the first core words; the last row and column are all other words."""
+    width = words + 1
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for side, key, n in zip(*(c.to_pylist() for c in batch.columns[1:]), strict=True):
+                key, n = np.cumsum(np.frombuffer(zlib.decompress(key), np.int32), dtype=np.int64), np.frombuffer(zlib.decompress(n), np.int64)
+                word, other = key // width, np.minimum(key % width, core)
+                kept = (word < core) & ((side == 0) | (other == core))
+                pair = (word * (core + 1) + other if side == 0 else other * (core + 1) + word)[kept]
+                yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(n[kept])], names=["pair", "n"])
+
+    got, out = table.mapInArrow(cut, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow(), np.zeros((core + 1) ** 2)
+    out[got["pair"].to_numpy()] = got["n"].to_numpy()
+    out[-1] = total - out.sum()
+    return out.reshape(core + 1, core + 1)
+
+
 def _xlogx(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1e-300))
 
@@ -179,28 +203,241 @@ def exchange(bigrams: np.ndarray, classes: int) -> np.ndarray:
     return k[:n]
 
 
-def _contexts(docs: DataFrame, numbering, core_class, classes: int) -> DataFrame:
-    """id and, for each class, how often a core word of it stands before (b*) and after (a*) the id."""
-    names = [f"b{c}" for c in range(classes)] + [f"a{c}" for c in range(classes)]
+def _likelihood(between: np.ndarray) -> float:
+    return float(_xlogx(between).sum() - _xlogx(between.sum(axis=0)).sum() - _xlogx(between.sum(axis=1)).sum())
+
+
+def gains(to: np.ndarray, fro: np.ndarray, self_n: np.ndarray, own: np.ndarray, between: np.ndarray) -> np.ndarray:
+    """What the likelihood gains, up to a term of each word's own, when it alone moves to each class.
+
+    to, fro: each word's counts to and from the classes, its own bigram left out; between: the class bigrams of now.
+    """
+    m, full = to.shape
+    d, out = np.arange(full), np.empty((m, full))
+    for i in range(0, m, 256):
+        t, f, s, o = (x[i : i + 256] for x in (to, fro, self_n, own))
+        at = np.arange(len(t))
+        rest = np.repeat(between[None], len(t), axis=0)
+        rest[at, o] -= t
+        rest[at, :, o] -= f
+        rest[at, o, o] -= s
+        rest = np.maximum(rest, 0)
+        row, col = rest.sum(axis=2) + f, rest.sum(axis=1) + t
+        up, down = _xlogx(rest + t[:, None]) - _xlogx(rest), _xlogx(rest + f[:, :, None]) - _xlogx(rest)
+        corner = rest[:, d, d]
+        gain = up.sum(axis=2) + down.sum(axis=1) - up[:, d, d] - down[:, d, d] + _xlogx(corner + t + f + s[:, None]) - _xlogx(corner)
+        out_n, in_n = (t.sum(axis=1) + s)[:, None], (f.sum(axis=1) + s)[:, None]
+        out[i : i + 256] = gain - _xlogx(row + out_n) + _xlogx(row) - _xlogx(col + in_n) + _xlogx(col)
+    return out
+
+
+def _merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    key, place = np.unique(np.concatenate(keys), return_inverse=True)
+    return key, np.bincount(place, np.concatenate(counts)).astype(np.int64)
+
+
+def bigram_slices(docs: DataFrame, numbering, words: int, slices: int, flush: int = 2_000_000) -> DataFrame:
+    """slice, side, key, n: all bigrams with a word of rank < words, packed; key is (word, other) in one number, other
+    words being ``words``.  side 0: other follows; side 1: other stands before.  One row for each slice and side."""
+    width = words + 1
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        end, held, size = numbering.value.rank[END], [], 0
+
+        def give() -> pa.RecordBatch:
+            pair, n = np.unique(np.concatenate(held), return_counts=True)
+            a, b = pair // width, pair % width
+            out: dict[str, list] = {"slice": [], "side": [], "key": [], "n": []}
+            for side, (x, y) in enumerate(((a, b), (b, a))):
+                kept = np.flatnonzero(x < words)
+                kept = kept[np.argsort(x[kept] % slices, kind="stable")]
+                ends = np.searchsorted(x[kept] % slices, np.arange(slices + 1))
+                for k in np.flatnonzero(np.diff(ends)):
+                    at = kept[ends[k] : ends[k + 1]]
+                    out["slice"].append(k)
+                    out["side"].append(side)
+                    out["key"].append((x[at] * width + y[at]).tobytes())
+                    out["n"].append(n[at].astype(np.int32).tobytes())
+            return pa.RecordBatch.from_arrays([pa.array(out["slice"], pa.int32()), pa.array(out["side"], pa.int8()), pa.array(out["key"], pa.binary()), pa.array(out["n"], pa.binary())], names=[*out])
+
+        for run, _, _ in _blocks(batches, 0):
+            now = np.minimum(numbering.value.of(run), words).astype(np.int64)
+            before = np.concatenate(([end], now[:-1]))
+            held.append((before * width + now)[(before < words) | (now < words)])
+            size += len(now)
+            if size >= flush:
+                yield give()
+                held, size = [], 0
+        if held:
+            yield give()
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of, keys, counts = None, [], []
+
+        def give() -> pa.RecordBatch:
+            key, n = _merged(keys, counts)
+            return pa.RecordBatch.from_arrays([pa.array([of[0]], pa.int32()), pa.array([of[1]], pa.int8()), pa.array([zlib.compress(np.diff(key, prepend=0).astype(np.int32).tobytes(), 1)], pa.binary()), pa.array([zlib.compress(n.tobytes(), 1)], pa.binary())], names=["slice", "side", "key", "n"])
+
+        for batch in batches:
+            for k, side, key, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if of != (k, side):
+                    if of:
+                        yield give()
+                    of, keys, counts = (k, side), [], []
+                keys.append(np.frombuffer(key, np.int64))
+                counts.append(np.frombuffer(n, np.int32))
+                if sum(map(len, keys)) > 4_000_000 and len(keys) > 8:
+                    keys, counts = ([x] for x in _merged(keys, counts))
+        if of:
+            yield give()
+
+    schema = "slice int, side byte, key binary, n binary"
+    rows = _texts(docs).mapInArrow(count, schema).repartition(slices, "slice").sortWithinPartitions("slice", "side")
+    return settled(rows.mapInArrow(merge, schema))
+
+
+def _contexts_of(batches: Iterator[pa.RecordBatch], k: np.ndarray, words: int, slices: int, full: int) -> Iterator[tuple]:
+    """word, to, fro (counts to and from classes, own bigram left out), own bigrams, bigrams after other words, for each
+    slice."""
+    width, held = words + 1, {}
+    for batch in batches:
+        for part, side, key, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            key, n = np.cumsum(np.frombuffer(zlib.decompress(key), np.int32), dtype=np.int64), np.frombuffer(zlib.decompress(n), np.int64)
+            word, other = key // width, key % width
+            rows = -(-words // slices)
+            self_n = np.bincount(word // slices, np.where(word == other, n, 0), rows)
+            held[side] = np.bincount(word // slices * full + k[other], np.where(word == other, 0, n), rows * full).reshape(rows, full), self_n
+            if side == 1:
+                none = np.zeros((rows, full)), np.zeros(rows)
+                to, self_n = held.get(0, none)
+                own, far = np.arange(part, words, slices), np.bincount(word // slices, np.where(other == words, n, 0), rows)
+                yield own, to[: len(own)], held[1][0][: len(own)], self_n[: len(own)], far[: len(own)]
+                held = {}
+
+
+def _class_bigrams(table: DataFrame, k: np.ndarray, words: int, slices: int, full: int, total: int) -> np.ndarray:
+    sent = table.sparkSession.sparkContext.broadcast(k)
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = np.zeros((full, full))
+        for own, to, _, self_n, far in _contexts_of(batches, sent.value, words, slices, full):
+            mine = sent.value[own]
+            np.add.at(out, mine, to)
+            np.add.at(out, (mine, mine), self_n)
+            np.add.at(out[full - 1], mine, far)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(full * full, dtype=np.int32)), pa.array(out.ravel())], names=["i", "n"])
+
+    got, out = table.mapInArrow(add, "i int, n double").groupBy("i").agg(F.sum("n").alias("n")).toArrow(), np.zeros(full * full)
+    out[got["i"].to_numpy()] = got["n"].to_numpy()
+    out[-1] = total - out.sum()  # bigrams of two other words
+    sent.unpersist()
+    return out.reshape(full, full)
+
+
+def _proposals(table: DataFrame, k: np.ndarray, between: np.ndarray, movable: np.ndarray, words: int, slices: int, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """Words and the classes that raise the likelihood most."""
+    full = len(between)
+    sent = table.sparkSession.sparkContext.broadcast((k, between, movable))
+
+    def propose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        k, between, movable = sent.value
+        for own, to, fro, self_n, _ in _contexts_of(batches, k, words, slices, full):
+            asks = movable[own]
+            own, to, fro, self_n = own[asks], to[asks], fro[asks], self_n[asks]
+            gain = gains(to, fro, self_n, k[own], between)
+            best = gain[:, : full - 1].argmax(axis=1)
+            now = np.where(k[own] == full - 1, -np.inf, gain[np.arange(len(own)), k[own]])
+            moves = gain[np.arange(len(own)), best] > now + least
+            yield pa.RecordBatch.from_arrays([pa.array(own[moves].astype(np.int32)), pa.array(best[moves].astype(np.int32))], names=["w", "c"])
+
+    got = table.mapInArrow(propose, "w int, c int").toArrow()
+    sent.unpersist()
+    return got["w"].to_numpy(), got["c"].to_numpy()
+
+
+def exchange_all(table: DataFrame, k: np.ndarray, words: int, slices: int, classes: int, total: int, tolerance: float, parts: int = 4) -> tuple[np.ndarray, np.ndarray]:
+    """Classes of all words and the class bigrams.  k: classes so far, ``classes`` for words without one.
+
+    Words without a class get one in groups of doubling size.  Then parts of the words, dealt by rank, take turns.
+    """
+    full, least = classes + 1, max(1e-9, 1e-12 * total * np.log(total + 2))
+    bigrams = lambda x: _class_bigrams(table, np.append(x, classes), words, slices, full, total)
+    between = bigrams(k)
+    while (todo := np.flatnonzero(k == classes)).size:
+        movable = np.zeros(words, bool)
+        movable[todo[: max(1, words - todo.size)]] = True
+        w, c = _proposals(table, np.append(k, classes), between, movable, words, slices, least)
+        k = k.copy()
+        k[w] = c
+        k[movable & (k == classes)] = 0  # no context that tells
+        between = bigrams(k)
+    now = _likelihood(between)
+    turn, begun = 0, now
+    while words > 1 and total:
+        movable = np.arange(words) % parts == turn % parts
+        w, c = _proposals(table, np.append(k, classes), between, movable, words, slices, least)
+        if len(w):
+            moved = k.copy()
+            moved[w] = c
+            fresh = bigrams(moved)
+            if (then := _likelihood(fresh)) > now:
+                k, between, now = moved, fresh, then
+            elif len(w) > 1:
+                parts *= 2  # so many moves at once disturb each other
+        turn += 1
+        if turn % parts == 0:
+            if now - begun < tolerance * total:
+                break
+            begun = now
+    return k, between
+
+
+def _likeliest(docs: DataFrame, numbering, classes_of, words: int, classes: int, onward: np.ndarray, slices: int) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers from ``words`` up, and the class that their neighbours' classes make likeliest."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, own = numbering.value, core_class.value
-        total = np.zeros((ids.size + ENDINGS) * 2 * classes, np.int32)
-        end = ids.rank[END]
+        ids, own = numbering.value, classes_of.value
+        more = ids.size + ENDINGS - words
+        total = np.zeros(more * 2 * classes, np.int32)
+        kind = np.concatenate((own, np.full(more, -1)))
         for run, _, _ in _blocks(batches, 0):
-            now = ids.of(run)
-            before, after = own[np.concatenate(([end], now[:-1]))], own[now[1:]]
-            at = now.astype(np.int64) * (2 * classes)
-            np.add.at(total, (at + before)[before >= 0], 1)
-            np.add.at(total, (at[:-1] + classes + after)[after >= 0], 1)
-        table = total.reshape(-1, 2 * classes)
-        some = np.flatnonzero(table.any(axis=1))
-        for i in range(0, max(1, len(some)), 8192):
-            part = table[some[i : i + 8192]].astype(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(some[i : i + 8192].astype(np.int32)), *(pa.array(np.ascontiguousarray(c)) for c in part.T)], names=["id", *names])
+            now = ids.of(run).astype(np.int64)
+            before, after = kind[np.concatenate(([ids.rank[END]], now[:-1]))], kind[np.append(now[1:], words)]
+            at = (now - words) * (2 * classes)
+            np.add.at(total, (at + before)[(before >= 0) & (at >= 0)], 1)
+            np.add.at(total, (at + classes + after)[(after >= 0) & (at >= 0)], 1)
+        some = np.flatnonzero(total)
+        part = some // (2 * classes) % slices
+        some = some[np.argsort(part, kind="stable")]
+        ends = np.searchsorted(some // (2 * classes) % slices, np.arange(slices + 1))
+        held = [k for k in range(slices) if ends[k + 1] > ends[k]]
+        cut = lambda x: [x[ends[k] : ends[k + 1]].tobytes() for k in held]
+        yield pa.RecordBatch.from_arrays([pa.array(held, pa.int32()), pa.array(cut(some), pa.binary()), pa.array(cut(total[some]), pa.binary())], names=["slice", "key", "n"])
 
-    found = _texts(docs).mapInArrow(count, "id int, " + ", ".join(f"{x} long" for x in names))
-    return found.groupBy("id").agg(*(F.sum(x).alias(x) for x in names))
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of, total = None, None
+        rows = -(-(numbering.value.size + ENDINGS - words) // slices)
+
+        def give() -> pa.RecordBatch:
+            context = total.reshape(rows, 2 * classes)
+            some = np.flatnonzero(context.any(axis=1))
+            fits = context[some, :classes] @ onward + context[some, classes:] @ onward.T
+            return pa.RecordBatch.from_arrays([pa.array((some * slices + of + words).astype(np.int32)), pa.array(fits.argmax(axis=1).astype(np.int32))], names=["id", "c"])
+
+        for batch in batches:
+            for k, key, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if of != k:
+                    if of is not None:
+                        yield give()
+                    of, total = k, np.zeros(rows * 2 * classes)
+                key = np.frombuffer(key, np.int64)
+                total[key // (2 * classes) // slices * (2 * classes) + key % (2 * classes)] += np.frombuffer(n, np.int32)
+        if of is not None:
+            yield give()
+
+    rows = _texts(docs).mapInArrow(count, "slice int, key binary, n binary").repartition(slices, "slice").sortWithinPartitions("slice")
+    got = rows.mapInArrow(choose, "id int, c int").toArrow()
+    return got["id"].to_numpy(), got["c"].to_numpy()
 
 
 class Model(NamedTuple):
@@ -222,37 +459,31 @@ def _log_steps(counts: np.ndarray) -> np.ndarray:
     return np.log10(trust * counts / np.maximum(seen, 1) + (1 - trust) * own)
 
 
-def fit(training: DataFrame, counts: DataFrame, head: int = 200_000, classed: int = 16_384, core: int = 1024, classes: int = 32, delta: float = 0.5) -> Model:
+def fit(training: DataFrame, counts: DataFrame, head: int = 200_000, words: int = 16_384, core: int = 1024, classes: int = 32, delta: float = 0.5, tolerance: float = 1e-3) -> Model:
     """counts: count_words(training), kept.  What reaches the driver is bounded by the four sizes and 2**16 endings."""
     send = training.sparkSession.sparkContext.broadcast
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     top = counts.orderBy(F.desc("c"), "word").limit(head).toArrow()
-    words, count = top["word"].to_pylist(), top["c"].to_pylist()
-    if END not in words[:core]:  # it opens every text, so it needs a number
-        c_end = next((c for w, c in zip(words, count, strict=True) if w == END), 0)
-        kept = [(w, c) for w, c in zip(words, count, strict=True) if w != END]
-        words, count = [END, *(w for w, _ in kept)], [c_end, *(c for _, c in kept)]
-    core, classed = min(core, len(words)), min(classed, len(words))
-    number = Numbering(words[:classed])
-    sent, width = send(number), core + 1
-    place = np.full(classed + ENDINGS, core, np.int32)
-    place[:core] = np.arange(core)
-    core_class = np.full(classed + ENDINGS, -1, np.int64)
-    core_class[:core] = exchange(_square(_pairs(training, sent, send(place), width), width), classes)
-    # one exchange step for the rest of the numbers, against the core's classes
-    got = _contexts(training, sent, send(core_class), classes).toArrow()
-    context = np.zeros((classed + ENDINGS, 2 * classes))
-    context[got["id"].to_numpy()] = np.stack([got[c].to_numpy() for c in got.column_names[1:]], axis=1) if got.num_rows else 0
-    among = np.zeros((classes, classes))
-    np.add.at(among, core_class[:core], context[:core, classes:])
-    onward = np.log((among + 0.1) / (among + 0.1).sum(axis=1, keepdims=True))
-    fits = context[:, :classes] @ onward + context[:, classes:] @ onward.T
-    klass = np.where(core_class >= 0, core_class, np.argmax(fits, axis=1)).astype(np.int32)
-    # numbers of the whole head: classes by rank, else by ending
-    wide = Numbering(words)
-    far = np.array([klass[classed + ending(w)] for w in words[classed:]], np.int32)
-    klass = np.concatenate((klass[:classed], far, klass[classed:]))
-    sent, kinds = send(wide), send(klass)
+    texts, count = top["word"].to_pylist(), top["c"].to_pylist()
+    if END not in texts[:core]:  # it opens every text, so it needs a number
+        c_end = next((c for w, c in zip(texts, count, strict=True) if w == END), 0)
+        kept = [(w, c) for w, c in zip(texts, count, strict=True) if w != END]
+        texts, count = [END, *(w for w, _ in kept)], [c_end, *(c for _, c in kept)]
+    core, words, slices = min(core, len(texts)), min(words, len(texts)), partitions(training.sparkSession)
+    if words > 46_340:
+        raise ValueError("pairs of words are numbered in 31 bits: words <= 46340")
+    numbering = Numbering(texts)
+    sent = send(numbering)
+    table = bigram_slices(training, sent, words, slices)
+    k = np.full(words, classes)
+    k[:core] = exchange(_core_square(table, core, words, n), classes)
+    k, between = exchange_all(table, k, words, slices, classes, n, tolerance)
+    onward = np.log((between[:classes, :classes] + 0.1) / (between[:classes, :classes] + 0.1).sum(axis=1, keepdims=True))
+    ids, found = _likeliest(training, sent, send(k), words, classes, onward, slices)
+    klass = np.zeros(len(texts) + ENDINGS, np.int32)
+    klass[:words] = k
+    klass[ids] = found
+    kinds = send(klass)
     steps = _log_steps(_square(_pairs(training, sent, kinds, classes), classes))
     mass, types = np.zeros(classes), np.zeros(classes)
 
@@ -266,15 +497,19 @@ def fit(training: DataFrame, counts: DataFrame, head: int = 200_000, classed: in
 
     for r in counts.select("word", "c").mapInArrow(sizes, "k int, m long, t long").groupBy("k").agg(F.sum("m"), F.sum("t")).collect():
         mass[r[0]], types[r[0]] = r[1], r[2]
-    return Model(wide, klass, np.array(count, np.int64), steps.ravel(), np.log10(mass + delta * (types + 1)), delta, n, v)
+    return Model(numbering, klass, np.array(count, np.int64), steps.ravel(), np.log10(mass + delta * (types + 1)), delta, n, v)
 
 
-def score(docs: DataFrame, counts: DataFrame, model: Model, *others) -> DataFrame:
-    """others, n_tokens, n_known, train_tokens, base_score, score: one row per document."""
+def score(docs: DataFrame, counts: DataFrame, model: Model, held: Column | None = None) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row per document.
+
+    The text's own row and its rare words meet again under 96 bits of hash of text and id, which are the same wherever a
+    row is read; repeated rows add up there and are parted again.
+    """
     spark = docs.sparkSession
     sent, classes = spark.sparkContext.broadcast(model), len(model.scale)
     base_scale = float(np.log10(model.n + 0.5 * (model.v + 1)))
-    fields = {"row": pa.int64(), "word": pa.binary(), "tf": pa.int64(), "known": pa.int64(), "base": pa.float64(), "own": pa.float64()}
+    fields = {"row": pa.int64(), "mark": pa.int32(), "doc_id": pa.int64(), "held_out": pa.bool_(), "word": pa.binary(), "tf": pa.int64(), "known": pa.int64(), "base": pa.float64(), "own": pa.float64()}
 
     def run_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = sent.value
@@ -288,41 +523,34 @@ def score(docs: DataFrame, counts: DataFrame, model: Model, *others) -> DataFram
             safe = np.where(rare, 0, ids)
             starts = np.concatenate(([0], stops[:-1]))
             add = lambda x: np.add.reduceat(x, starts)
-            out = {c: [] for c in fields}
-            # the document's own row, under a word that no text can hold
-            out["row"] += [r[0] for r in rows]
-            out["word"] += [b" %d" % r[0] for r in rows]
-            out["tf"] += np.diff(stops, prepend=0).tolist()
-            out["known"] += add((~rare & (m.count[safe] > 0)).astype(np.int64)).tolist()
-            out["base"] += (add(np.where(rare, 0.0, log_base[safe])) - base_scale * np.diff(stops, prepend=0)).tolist()
-            out["own"] += add(step + np.where(rare, 0.0, log_own[safe])).tolist()
             doc = np.repeat(np.arange(len(rows)), np.diff(stops, prepend=0))
-            for (d, word), tf in Counter((doc[i], run[i]) for i in np.flatnonzero(rare)).items():
-                out["row"].append(rows[d][0])
-                out["word"].append(word)
-                out["tf"].append(tf)
-                out["known"].append(None)
-                out["base"].append(None)
-                out["own"].append(None)
-            yield pa.RecordBatch.from_pydict({c: pa.array(out[c], t) for c, t in fields.items()})
-
-    numbered = docs.withColumn("row", F.monotonically_increasing_id())
-    parts = _texts(numbered, "row").mapInArrow(run_blocks, "row long, word binary, tf long, known long, base double, own double")
+            met = Counter((doc[i], run[i]) for i in np.flatnonzero(rare))
+            none, own = [None] * len(met), list(zip(*rows, strict=True))
+            # a document's own row stands under a word that no text can hold
+            yield pa.RecordBatch.from_pydict({c: pa.array([*x, *y], t) for (c, t), x, y in zip(fields.items(), (
+                own[0], own[1], own[2], own[3], (b" %d" % r[0] for r in rows), np.diff(stops, prepend=0).tolist(),
+                add((~rare & (m.count[safe] > 0)).astype(np.int64)).tolist(),
+                (add(np.where(rare, 0.0, log_base[safe])) - base_scale * np.diff(stops, prepend=0)).tolist(),
+                add(step + np.where(rare, 0.0, log_own[safe])).tolist(),
+            ), (
+                (rows[d][0] for d, _ in met), (rows[d][1] for d, _ in met), none, none, (w for _, w in met), met.values(), none, none, none,
+            ), strict=True)})
+
+    held = F.lit(None).cast("boolean") if held is None else held
+    parts = _texts(docs, row_key().alias("row"), F.hash(F.col("doc_id").cast("long"), F.col("text").cast("string")).alias("mark"), F.col("doc_id").cast("long"), held.alias("held_out"))
+    parts = parts.mapInArrow(run_blocks, "row long, mark int, doc_id long, held_out boolean, word binary, tf long, known long, base double, own double")
     met = parts.join(counts.hint("merge"), "word", "left")
     c, rare = F.coalesce("c", F.lit(0)), F.col("known").isNull()
-    each = met.groupBy("row").agg(
-        F.sum(F.when(rare, F.when(c > 0, F.col("tf")).otherwise(0)).otherwise(F.col("known"))).alias("n_known"),
-        F.sum(F.when(~rare, F.col("tf"))).alias("n_tokens"),
-        F.sum(F.when(rare, F.col("tf") * F.log10(c + 0.5)).otherwise(F.col("base"))).alias("base_score"),
-        F.sum(F.when(rare, F.col("tf") * F.log10(c + F.lit(model.delta))).otherwise(F.col("own"))).alias("score"),
-    )
-    return numbered.select("row", *others).join(each.hint("merge"), "row").select(
-        *[o if isinstance(o, str) else o for o in _names(numbered, others)], "n_tokens", "n_known", F.lit(model.n).cast("long").alias("train_tokens"), "base_score", "score"
-    )
-
-
-def _names(docs: DataFrame, others) -> list[str]:
-    return docs.select(*others).columns
+    copies = F.count("known")
+    each = met.groupBy("row", "mark").agg(
+        F.min("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), copies.alias("copies"),
+        (F.sum(F.when(~rare, F.col("tf"))) / copies).cast("long").alias("n_tokens"),
+        (F.sum(F.when(rare, F.when(c > 0, F.col("tf")).otherwise(0)).otherwise(F.col("known"))) / copies).cast("long").alias("n_known"),
+        F.lit(model.n).cast("long").alias("train_tokens"),
+        (F.sum(F.when(rare, F.col("tf") * F.log10(c + 0.5)).otherwise(F.col("base"))) / copies).alias("base_score"),
+        (F.sum(F.when(rare, F.col("tf") * F.log10(c + F.lit(model.delta))).otherwise(F.col("own"))) / copies).alias("score"),
+    )
+    return each.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).drop("copy", "copies", "row", "mark")
 
 
 def held_out_scores(docs: DataFrame, modulus: int = 5, value: int = 1, **sizes) -> DataFrame:
@@ -330,7 +558,7 @@ def held_out_scores(docs: DataFrame, modulus: int = 5, value: int = 1, **sizes)
     held = remainder_is(F.col("doc_id"), modulus, value)
     training = docs.filter(~held)
     counts = settled(count_words(training))
-    return score(docs, counts, fit(training, counts, **sizes), "doc_id", held.alias("held_out"))
+    return score(docs, counts, fit(training, counts, **sizes), held)
 
 
 def perplexity(scores: DataFrame, by: str = "held_out") -> DataFrame:

@@ -107,7 +107,7 @@ def test_zip64_directory():
 
 
 def test_language_model(spark, docs, empty, texts):
-    got = brown_lm.held_out_scores(docs, core=20, classed=40, classes=4).collect()
+    got = brown_lm.held_out_scores(docs, core=20, words=40, head=60, classes=4).collect()
     tok = lambda t: (t or "").encode().lower().split() + [b"\n"]
     rows = texts + [(None, "no id"), (3, texts[3][1])]
     held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 5 == 1
@@ -122,7 +122,7 @@ def test_language_model(spark, docs, empty, texts):
 def test_language_model_sums_to_one(spark, docs):
     training = docs.filter("doc_id is not null")
     counts = brown_lm.count_words(training).persist()
-    m = brown_lm.fit(training, counts, core=10, classed=20, head=25, classes=3)
+    m = brown_lm.fit(training, counts, core=10, words=20, head=25, classes=3)
     steps = 10 ** m.steps.reshape(3, 3)
     assert np.allclose(steps.sum(axis=1), 1)
     mass = np.zeros(3)
@@ -132,6 +132,72 @@ def test_language_model_sums_to_one(spark, docs):
     assert np.allclose(mass + m.delta / 10**m.scale, 1)
 
 
+def test_scores_equal_brute_force_after_a_shuffle(spark):
+    """n_tokens, n_known and score from the model's own tables; documents come out of a shuffle that is coalesced."""
+    rng = random.Random(3)
+    words = [f"{c}{i}" for c in "abc" for i in range(60)]
+    rows = [(i, prose(rng, rng.randrange(0, 90), words) + f" only{i}") for i in range(300)] + [(None, "a1 b2 only5"), (7, "again c3")] + [(11, "twice a1")] * 3
+    df = documents(spark, rows)
+    old = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.advisoryPartitionSizeInBytes", "spark.sql.adaptive.coalescePartitions.parallelismFirst")}
+    spark.conf.set("spark.sql.adaptive.advisoryPartitionSizeInBytes", "200k")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.parallelismFirst", "false")
+    try:
+        held = F.col("doc_id") % 5 == 1
+        training = df.filter(~F.coalesce(held, F.lit(False)))
+        counts = brown_lm.count_words(training).persist()
+        m = brown_lm.fit(training, counts, core=20, words=80, head=120, classes=5)
+        got = brown_lm.score(df.repartition("doc_id"), counts, m, held).collect()
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+    count = {bytes(r["word"]): r["c"] for r in counts.collect()}
+    steps = m.steps.reshape(5, 5)
+    want = Counter()
+    for i, t in rows:
+        tok = t.encode().lower().split() + [b"\n"]
+        k = m.klass[m.numbering.of(tok)]
+        total = sum(steps[a, b] for a, b in zip([m.klass[m.numbering.rank[b"\n"]], *k[:-1]], k, strict=True))
+        total += sum(np.log10(count.get(w, 0) + m.delta) - m.scale[c] for w, c in zip(tok, k, strict=True))
+        want[i, len(tok), sum(w in count for w in tok), round(float(total), 6)] += 1
+    assert Counter((r["doc_id"], r["n_tokens"], r["n_known"], round(r["score"], 6)) for r in got) == want
+
+
+def test_slices_hold_all_bigrams(spark, docs):
+    """Class bigrams, gains and the exchange over slices against the whole matrix."""
+    training = docs.filter("doc_id is not null")
+    counts = brown_lm.count_words(training).persist()
+    top = [bytes(r["word"]) for r in counts.orderBy(F.desc("c"), "word").collect()]
+    words, classes = len(top) - 3, 4
+    run = [w for r in training.select("text").collect() for w in brown_lm.tokens((r["text"] or "").encode())]
+    rank = {w: min(i, words) for i, w in enumerate(top)}
+    square = np.zeros((words + 1, words + 1))
+    np.add.at(square, ([rank[w] for w in [b"\n", *run[:-1]]], [rank[w] for w in run]), 1)
+    table = brown_lm.bigram_slices(training, spark.sparkContext.broadcast(brown_lm.Numbering(top)), words, 3, flush=500)
+    got = brown_lm._core_square(table, words, words, len(run))
+    assert (got.sum(axis=0) == square.sum(axis=0)).all()  # documents may come in another order
+    k = np.arange(words) % classes
+    own = np.append(k, classes)
+    between = np.zeros((classes + 1, classes + 1))
+    np.add.at(between, (own[:, None], own[None, :]), got)
+    assert np.allclose(brown_lm._class_bigrams(table, own, words, 3, classes + 1, len(run)), between)
+    for w in (0, 3, words - 1):
+        to, fro = np.bincount(own, got[w], classes + 1), np.bincount(own, got[:, w], classes + 1)
+        to[own[w]] -= got[w, w]
+        fro[own[w]] -= got[w, w]
+        gain = brown_lm.gains(to[None], fro[None], got[w, w][None], own[[w]], between)[0]
+        rise = []
+        for c in range(classes):
+            moved, after = own.copy(), np.zeros_like(between)
+            moved[w] = c
+            np.add.at(after, (moved[:, None], moved[None, :]), got)
+            rise.append(brown_lm._likelihood(after))
+        assert np.allclose(np.array(rise) - rise[k[w]], gain[:classes] - gain[k[w]])
+    start = np.full(words, classes)
+    start[:5] = np.arange(5) % classes
+    end, after = brown_lm.exchange_all(table, start, words, 3, classes, len(run), 1e-3)
+    assert (end < classes).all() and brown_lm._likelihood(after) > brown_lm._likelihood(between)
+
+
 def test_exchange_raises_likelihood():
     rng = np.random.default_rng(0)
     # two kinds of words that alternate: the two classes are found
