@@ -443,6 +443,30 @@ def test_language_id(spark, empty):
     assert {r["doc_id"] for r in kept.collect()} == {i for i, _ in rows} - {200, 201, 202} and kept.columns == documents(spark, []).columns
 
 
+def test_pooling_equals_a_plain_reading():
+    """Windows with margins against one position at a time; a text within a window against the whole network."""
+    net = lang_gru.ByteGru(4, 3, seed=2)
+    texts = [b"", b"a", b"one two three", bytes(range(1, 200)) * 3, b"x" * 64]
+    got = lang_gru.pooled(net, texts, window=64, margin=16, rows=3)
+    for text, mean in zip(texts, got, strict=True):
+        want = np.zeros(3)
+        for s in range(0, len(text), 64):
+            begin = max(0, s - 16)
+            row = np.frombuffer(text[begin : s + 80], np.uint8)
+            states = {}
+            for d, order in (("f", row), ("b", row[::-1])):
+                h, states[d] = np.zeros(4), []
+                for byte in order:
+                    x = net.p["x" + d][byte].astype(float)
+                    z, r = np.clip(0.25 * (x[:8] + h @ net.p["g" + d]) + 0.5, 0, 1).reshape(2, 4)
+                    h = z * h + (1 - z) * np.clip(x[8:] + (r * h) @ net.p["c" + d], -1, 1)
+                    states[d].append(h)
+            for i in range(s - begin, s - begin + len(text[s : s + 64])):
+                e = np.exp(np.concatenate((states["f"][i], states["b"][::-1][i])) @ net.p["out"] + net.p["bias"])
+                want += e / e.sum()
+        assert np.allclose(mean, want / max(1, len(text)), atol=1e-4)
+
+
 def test_gradients_are_exact():
     net = lang_gru.ByteGru(3, 2)
     net.p = {k: v.astype(np.float64) for k, v in net.p.items()}
