@@ -49,6 +49,57 @@ def weighted_median(value: pd.Series, weight: pd.Series) -> float:
     return float(value.to_numpy(float)[order][np.searchsorted(total, total[-1] / 2)])
 
 
+@pandas_udf(T.LongType())
+def ordered_fold(place: pd.Series, value: pd.Series) -> int:
+    """A fold whose steps do not commute: a running remainder, in order of place."""
+    out = 0
+    for x in value.to_numpy(np.int64)[np.argsort(place.to_numpy(), kind="stable")].tolist():
+        out = (out * 31 + x) % 1_000_003
+    return out
+
+
+def ancestor_chain(parents: DataFrame):
+    """A table function: (anc, step) of a vertex and its ancestors; parents: vid, parent (null at roots), of a network
+    that fits its limit."""
+    table = parents.sparkSession.sparkContext.broadcast({r["vid"]: r["parent"] for r in parents.select("vid", "parent").toLocalIterator()})
+
+    @udtf(returnType="anc: bigint, step: int")
+    class AncestorChain:
+        def eval(self, vid: int) -> Iterator[tuple[int, int]]:
+            step = 0
+            while vid is not None:
+                yield vid, step
+                vid, step = table.value.get(vid), step + 1
+
+    return AncestorChain
+
+
+def unpack_path(edges: DataFrame):
+    """A table function: (seq, u, v) of the road arcs that a search edge from one vertex to another stands for.
+
+    edges: lo, hi, mid_up, mid_down of the search graph, of a network that fits its limit.
+    """
+    middle = {}
+    for r in edges.select("lo", "hi", "mid_up", "mid_down").toLocalIterator():
+        middle[r["lo"], r["hi"]], middle[r["hi"], r["lo"]] = r["mid_up"], r["mid_down"]
+    table = edges.sparkSession.sparkContext.broadcast(middle)
+
+    @udtf(returnType="seq: int, u: bigint, v: bigint")
+    class UnpackPath:
+        def eval(self, u: int, v: int) -> Iterator[tuple[int, int, int]]:
+            todo, seq = [(u, v)], 0
+            while todo:
+                a, b = todo.pop()
+                mid = table.value.get((a, b))
+                if mid is None:
+                    yield seq, a, b
+                    seq += 1
+                else:
+                    todo += [(mid, b), (a, mid)]
+
+    return UnpackPath
+
+
 @udtf(returnType=T.StructType().add("cx", T.LongType()).add("cy", T.LongType()))
 class CellsOfCircle:
     """The grid cells that a circle can touch."""

@@ -17,6 +17,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from netquery.operators.locate import _ranked
+from netquery.operators.network import RoadNetwork, euclid_knn, nn_expansion, p2p
+from netquery.sources.shared import settled
+
 
 def inverted(objects: DataFrame) -> DataFrame:
     """kw, oid, px, py, one row each."""
@@ -43,8 +47,6 @@ def width(queries: DataFrame) -> DataFrame:
 
 def single_object(queries: DataFrame, objects: DataFrame, k: int = 1) -> DataFrame:
     """qid, rank, oid, d2: the nearest objects that cover all words alone."""
-    from netquery.operators.locate import _ranked
-
     return _ranked(candidates(queries, objects).join(width(queries), "qid").filter("mask = full").select("qid", "oid", "d2"), k)
 
 
@@ -80,41 +82,67 @@ def nearest_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> Dat
     return cost_span(nearest_per_word(queries, objects), a)
 
 
-def word_neighbours(objects: DataFrame, words: DataFrame | None = None) -> DataFrame:
-    """oid, kw, noid, nx, ny: for each place of an object and each word, the nearest object with the word.
+def word_neighbours(places: DataFrame, objects: DataFrame) -> DataFrame:
+    """oid, kw, noid, nx, ny: for each place (oid, px, py, kw asked there) the nearest object with the word, by grid."""
+    asked = places.select(F.struct("oid", "kw").alias("qid"), "px", "py", "kw").distinct()
+    near = euclid_knn(asked, inverted(objects), 1, by=("kw",)).select(F.col("qid.oid").alias("oid"), F.col("qid.kw").alias("kw"), F.col("oid").alias("noid"))
+    spots = objects.select(F.col("oid").alias("noid"), F.col("px").alias("nx"), F.col("py").alias("ny")).distinct()
+    return near.join(spots, "noid").select("oid", "kw", "noid", "nx", "ny")
+
+
+def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
+    """Type 2 within a factor 2 (a = 1/2): for each object with the farthest word, its nearest object per other word.
 
-    It depends on no query, so it is built once; the join is on the word.
+    An anchor that is farther from the query than the nearest union costs cannot lower that cost, so it is left out.
     """
-    own = inverted(objects)
-    places = own.select("oid", "px", "py").distinct()
-    vocabulary = own.select("kw").distinct() if words is None else words.select("kw").distinct()
-    by_word = own.join(vocabulary, "kw", "left_semi")
-    asked = places.join(F.broadcast(vocabulary)).alias("q")
-    met = asked.join(by_word.alias("o"), F.col("q.kw") == F.col("o.kw"))
-    best = met.groupBy("q.oid", "q.kw").agg(F.min(F.struct(_d2("q", "o").alias("d2"), F.col("o.oid").alias("noid"), F.col("o.px").alias("nx"), F.col("o.py").alias("ny"))).alias("x"))
-    return best.select("oid", "kw", "x.noid", "x.nx", "x.ny")
-
-
-def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5, neighbours: DataFrame | None = None) -> DataFrame:
-    """Type 2 within a factor 2 (a = 1/2): for each object with the farthest word, its nearest object per other word."""
-    near = nearest_per_word(queries, objects)
-    far = near.groupBy("qid").agg(F.max(F.struct("d2", "kw")).alias("x")).select("qid", F.col("x.kw").alias("far"))
-    anchors = far.join(inverted(objects).select(F.col("kw").alias("far"), F.col("oid").alias("anchor"), F.col("px").alias("ax"), F.col("py").alias("ay")), "far")
-    rest = queries.join(far, "qid").filter("kw <> far").select("qid", "kw", F.col("px").alias("qx"), F.col("py").alias("qy"))
-    table = word_neighbours(objects, queries) if neighbours is None else neighbours
-    met = anchors.join(rest, "qid", "left").join(table.select(F.col("oid").alias("anchor"), "kw", "nx", "ny"), ["anchor", "kw"], "left")
+    near = settled(nearest_per_word(queries, objects))
+    base = cost_span(near, a).select("qid", F.col("cost").alias("c0"))
     spots = queries.select("qid", F.col("px").alias("x0"), F.col("py").alias("y0")).distinct()
-    group = met.join(spots, "qid").groupBy("qid", "anchor").agg(F.collect_list(F.when(F.col("nx").isNotNull(), F.struct(F.col("nx").alias("x"), F.col("ny").alias("y")))).alias("m"), F.first("ax").alias("ax"), F.first("ay").alias("ay"), F.first("x0").alias("x0"), F.first("y0").alias("y0"))
-    m = F.array_append("m", F.struct(F.col("ax").alias("x"), F.col("ay").alias("y")))
+    far = near.groupBy("qid").agg(F.max(F.struct("d2", "kw")).alias("x")).select("qid", F.col("x.kw").alias("far"))
+    holders = inverted(objects).select(F.col("kw").alias("far"), F.col("oid").alias("anchor"), F.col("px").alias("ax"), F.col("py").alias("ay"))
     sq = lambda x, y, x2, y2: (x - x2) * (x - x2) + (y - y2) * (y - y2)
+    reach = F.sqrt(sq(F.col("ax"), F.col("ay"), F.col("x0"), F.col("y0")).cast("double"))
+    anchors = settled(far.join(base, "qid").join(spots, "qid").join(holders, "far").filter(F.lit(a) * reach <= F.col("c0") + 1e-9))
+    rest = queries.join(far, "qid").filter("kw <> far").select("qid", "kw")
+    asked = settled(anchors.join(rest, "qid").select("qid", "anchor", "ax", "ay", "kw"))
+    table = word_neighbours(asked.select(F.col("anchor").alias("oid"), F.col("ax").alias("px"), F.col("ay").alias("py"), "kw"), objects)
+    met = asked.join(table.select(F.col("oid").alias("anchor"), "kw", "nx", "ny"), ["anchor", "kw"])
+    spot = F.struct(F.col("nx").alias("x"), F.col("ny").alias("y"))
+    groups = anchors.join(met.groupBy("qid", "anchor").agg(F.collect_list(spot).alias("m")), ["qid", "anchor"], "left")
+    alone = F.struct(F.col("ax").alias("x"), F.col("ay").alias("y"))
+    group = groups.withColumn("g", F.when(F.col("m").isNull(), F.array(alone)).otherwise(F.array_append("m", alone)))
     span = F.array_max(F.transform("g", lambda p: F.array_max(F.transform("g", lambda r: sq(p["x"], p["y"], r["x"], r["y"])))))
-    reach = F.array_max(F.transform("g", lambda p: sq(p["x"], p["y"], F.col("x0"), F.col("y0"))))
-    cost = F.lit(a) * F.sqrt(reach.cast("double")) + F.lit(1 - a) * F.sqrt(span.cast("double"))
-    best = group.withColumn("g", m).select("qid", cost.alias("cost")).groupBy("qid").agg(F.min("cost").alias("cost"))
-    base = cost_span(near, a).select("qid", F.col("cost").alias("c0"))
+    far2 = F.array_max(F.transform("g", lambda p: sq(p["x"], p["y"], F.col("x0"), F.col("y0"))))
+    cost = F.lit(a) * F.sqrt(far2.cast("double")) + F.lit(1 - a) * F.sqrt(span.cast("double"))
+    best = group.select("qid", cost.alias("cost")).groupBy("qid").agg(F.min("cost").alias("cost"))
     return base.join(best, "qid", "left").select("qid", F.least("c0", F.coalesce("cost", "c0")).alias("cost"))
 
 
+def network_nearest_per_word(net: RoadNetwork, queries: DataFrame, objects: DataFrame) -> DataFrame:
+    """qid, kw, oid, d: the nearest object with each word by the network; queries with a word out of reach are left out.
+
+    queries: qid, vid, kw; objects: oid, vid, kw.
+    """
+    asked = queries.select(F.struct("qid", "kw").alias("qid"), "vid", "kw")
+    near = nn_expansion(net, asked, objects.select("oid", "vid", "kw"), 1, by=("kw",))
+    found = near.select(F.col("qid.qid").alias("qid"), F.col("qid.kw").alias("kw"), "oid", F.col("dnet").alias("d"))
+    lost = queries.select("qid", "kw").distinct().join(found.select("qid", "kw"), ["qid", "kw"], "left_anti").select("qid").distinct()
+    return found.join(lost, "qid", "left_anti")
+
+
+def network_cost_sum(near: DataFrame) -> DataFrame:
+    """qid, size, cost of type 1 by network distances."""
+    return near.select("qid", "oid", "d").distinct().groupBy("qid").agg(F.count("*").alias("size"), F.sum("d").alias("cost"))
+
+
+def network_cost_span(net: RoadNetwork, near: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
+    """qid, cost of type 2 by network distances; groups are as small as their queries."""
+    members = settled(near.select("qid", "oid", "d").distinct().join(objects.select("oid", "vid").distinct(), "oid"))
+    both = members.select("qid", F.col("vid").alias("o")).join(members.select("qid", F.col("vid").alias("d")), "qid").distinct()
+    apart = both.join(p2p(net, both.select("o", "d").distinct(), 8), ["o", "d"]).groupBy("qid").agg(F.max("dist").alias("span"))
+    return members.groupBy("qid").agg(F.max("d").alias("reach")).join(apart, "qid").select("qid", (F.lit(a) * F.col("reach") + F.lit(1 - a) * F.col("span")).alias("cost"))
+
+
 def by_mask(queries: DataFrame, objects: DataFrame) -> DataFrame:
     """qid, mask, d2, oid: the nearest object of each mask, at most 2**words - 1 rows per query."""
     return candidates(queries, objects).groupBy("qid", "mask").agg(F.min(F.struct("d2", "oid")).alias("x")).select("qid", "mask", "x.d2", "x.oid")
@@ -196,10 +224,11 @@ def best_span(full: int, mask: np.ndarray, d: np.ndarray, xy: np.ndarray, a: flo
     return None if found[1] is None else (found[0], found[1])
 
 
-def exact_span(queries: DataFrame, objects: DataFrame, a: float = 0.5, neighbours: DataFrame | None = None) -> DataFrame:
+def exact_span(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
     """qid, cost, members of least type 2 cost: enumeration of the objects within the anchor bound."""
-    bound = anchor_union(queries, objects, a, neighbours).select("qid", F.col("cost").alias("bound"))
-    rows = candidates(queries, objects).join(bound, "qid").filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("bound") + 1e-9).join(width(queries), "qid")
+    bound = settled(anchor_union(queries, objects, a).select("qid", F.col("cost").alias("bound")))
+    near = candidates(queries.join(bound.select("qid"), "qid", "left_semi"), objects)
+    rows = near.join(bound, "qid").filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("bound") + 1e-9).join(width(queries), "qid")
 
     def solve(g: pd.DataFrame) -> pd.DataFrame:
         d = np.sqrt(g["d2"].to_numpy(float))

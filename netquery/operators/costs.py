@@ -98,16 +98,21 @@ def scalarise(edges: DataFrame, f: CostFunction, keep: tuple = ()) -> DataFrame:
     return edges.select(*keep, "u", "v", f(F.col).cast("long").alias("wt")).filter("wt is not null")
 
 
-def check_laws(sample: DataFrame, f: CostFunction, algebra: CostAlgebra = ROAD) -> DataFrame:
-    """law, violations over all pairs and triples of a small sample of edges (the caller bounds it)."""
-    v = sample.select(algebra.struct().alias("c"))
-    a, b, c = (v.withColumnRenamed("c", n) for n in "abc")
+def check_laws(edges: DataFrame, f: CostFunction, algebra: CostAlgebra = ROAD) -> DataFrame:
+    """law, violations over all edges, all pairs and all triples of edges that follow one another (u, v and the vector).
+
+    Paths are made of such runs and of no others, so they are what the laws must hold for; their number is that of the
+    edges times the square of a vertex's degree.
+    """
+    v = edges.select("u", "v", algebra.struct().alias("c"))
     of = lambda s: f(lambda name: s[name])
-    pair = a.crossJoin(b)
+    a, b, c = (v.select(F.col("u").alias(f"u{n}"), F.col("v").alias(f"v{n}"), F.col("c").alias(n)) for n in "abc")
+    pair = a.join(b, F.col("va") == F.col("ub"))
+    triple = pair.join(c, F.col("vb") == F.col("uc"))
     both = of(algebra.pair(F.col("a"), F.col("b")))
     homomorphism = pair.filter(~both.eqNullSafe(of(F.col("a")) + of(F.col("b")))).agg(F.count("*").alias("violations")).select(F.lit("homomorphism").alias("law"), "violations")
     left, right = algebra.pair(algebra.pair(F.col("a"), F.col("b")), F.col("c")), algebra.pair(F.col("a"), algebra.pair(F.col("b"), F.col("c")))
-    associativity = pair.crossJoin(c).filter(left != right).agg(F.count("*").alias("violations")).select(F.lit("associativity").alias("law"), "violations")
+    associativity = triple.filter(left != right).agg(F.count("*").alias("violations")).select(F.lit("associativity").alias("law"), "violations")
     negative = v.filter(of(F.col("c")) < 0).agg(F.count("*").alias("violations")).select(F.lit("non_negative").alias("law"), "violations")
     return associativity.union(homomorphism).union(negative)
 
@@ -116,8 +121,8 @@ class BrokenLaw(ValueError):
     pass
 
 
-def validate(sample: DataFrame, f: CostFunction, algebra: CostAlgebra = ROAD) -> None:
-    """Raises for a function that breaks a law on the sample."""
-    bad = {r["law"]: r["violations"] for r in check_laws(sample, f, algebra).collect() if r["violations"]}
+def validate(edges: DataFrame, f: CostFunction, algebra: CostAlgebra = ROAD) -> None:
+    """Raises for a function that breaks a law on these edges."""
+    bad = {r["law"]: r["violations"] for r in check_laws(edges, f, algebra).collect() if r["violations"]}
     if bad:
         raise BrokenLaw(f"laws broken: {bad}")

@@ -3,6 +3,9 @@
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
+from dataclasses import dataclass
+from functools import cached_property, lru_cache
 from typing import NamedTuple
 
 import numpy as np
@@ -10,7 +13,13 @@ import numpy as np
 INF = np.int64(2**61)  # two of them still fit
 
 
-class Csr(NamedTuple):
+def infinity(dtype) -> int:
+    """What stands for unreachable in labels of this type; two of them still fit."""
+    return int(INF) if np.dtype(dtype) == np.int64 else int(np.iinfo(dtype).max) // 4
+
+
+@dataclass
+class Csr:
     """Arcs by tail: those of vertex v are ptr[v]..ptr[v+1]; vertices are 0..n-1."""
 
     ptr: np.ndarray
@@ -21,6 +30,11 @@ class Csr(NamedTuple):
     def n(self) -> int:
         return len(self.ptr) - 1
 
+    @cached_property
+    def lists(self) -> tuple[list[int], list[int], list[int]]:
+        """The arrays as lists, which single searches read faster; made once per process."""
+        return self.ptr.tolist(), self.head.tolist(), self.weight.tolist()
+
 
 def csr(n: int, u, v, w) -> Csr:
     u, v, w = (np.asarray(x, np.int64) for x in (u, v, w))
@@ -39,31 +53,72 @@ class Counters:
         self.settled = self.relaxed = self.corrected = 0
 
 
-def dijkstra(g: Csr, sources: list[tuple[int, int]], stop=None, count: Counters | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Distances and predecessors from (vertex, start value) sources; stop(v, d), asked at each settling, ends it."""
+def dijkstra(g: Csr, sources: list[tuple[int, int]], count: Counters | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Distances and predecessors of all vertices from (vertex, start value) sources."""
     dist, pred = np.full(g.n, INF, np.int64), np.full(g.n, -1, np.int64)
-    done, heap = bytearray(g.n), []
+    for v, d, before in settle_order(g, sources, count):
+        dist[v], pred[v] = d, before
+    return dist, pred
+
+
+def settle_order(g: Csr, sources: list[tuple[int, int]], count: Counters | None = None) -> Iterator[tuple[int, int, int]]:
+    """(vertex, distance, predecessor or -1) by rising distance.  Whoever stops reading stops the search; its cost is
+    that of the vertices read, whatever the size of the network."""
+    ptr, head, weight = g.lists
+    best, heap, done = {}, [], set()
     for s, d in sources:
-        if d < dist[s]:
-            dist[s] = d
+        if s not in best or d < best[s][0]:
+            best[s] = (d, -1)
             heapq.heappush(heap, (d, s))
-    ptr, head, weight = g.ptr.tolist(), g.head, g.weight
     while heap:
         d, v = heapq.heappop(heap)
-        if done[v] or d > dist[v]:
+        if v in done:
             continue
-        if stop is not None and stop(v, d):
-            break
-        done[v] = 1
+        done.add(v)
+        yield v, d, best[v][1]
         if count:
             count.settled += 1
             count.relaxed += ptr[v + 1] - ptr[v]
         for e in range(ptr[v], ptr[v + 1]):
-            x, nd = int(head[e]), d + int(weight[e])
-            if nd < dist[x]:
-                dist[x], pred[x] = nd, v
+            x, nd = head[e], d + weight[e]
+            if x not in best or nd < best[x][0]:
+                best[x] = (nd, v)
                 heapq.heappush(heap, (nd, x))
-    return dist, pred
+
+
+def distances_to(g: Csr, sources: list[tuple[int, int]], wanted: set[int]) -> dict[int, int]:
+    """Distances of the wanted vertices that can be reached; the search ends with the last of them."""
+    out: dict[int, int] = {}
+    if not wanted:
+        return out
+    for v, d, _ in settle_order(g, sources):
+        if v in wanted:
+            out[v] = d
+            if len(out) == len(wanted):
+                break
+    return out
+
+
+def pair_distance(g: Csr, back: Csr, o: int, d: int, count: Counters | None = None) -> int:
+    """Distance from o to d by two searches in turns, from o and, on the reversed graph, from d."""
+    if o == d:
+        return 0
+    best, seen = int(INF), ({o: 0}, {d: 0})
+    sides = [settle_order(g, [(o, 0)], count), settle_order(back, [(d, 0)], count)]
+    least = [0, 0]
+    while sum(least) < best:
+        i = 0 if least[0] <= least[1] else 1
+        found = next(sides[i], None)
+        if found is None:
+            break
+        v, least[i], _ = found
+        seen[i][v] = least[i]
+        ptr, head, weight = (back if i else g).lists
+        other = seen[1 - i]
+        for e in range(ptr[v], ptr[v + 1]):  # the last arc between the two sides may be longer than either has come
+            if head[e] in other:
+                best = min(best, least[i] + weight[e] + other[head[e]])
+    return best
 
 
 def trace(pred: np.ndarray, target: int) -> list[int]:
@@ -90,7 +145,9 @@ def batch_dijkstra(g: Csr, starts: np.ndarray, targets: np.ndarray | None = None
     skipped when each of its labels is dominated by way of a neighbour that is already labelled (of use on hierarchies).
     """
     count, k = count or Counters(), len(starts)
-    inf = np.iinfo(dtype).max // 4 if dtype != np.int64 else INF
+    inf = infinity(dtype)
+    if np.dtype(dtype) != np.int64 and g.n * int(max(g.weight.max(initial=0), 1)) >= inf:
+        raise ValueError(f"a path could be as long as the infinity of {np.dtype(dtype)}; use 64-bit labels")
 
     def fresh(seeds) -> tuple[np.ndarray, list, np.ndarray]:
         lab = np.full((g.n, k), inf, dtype)
@@ -160,41 +217,44 @@ def batch_bellman_ford(n: int, u, v, w, starts: np.ndarray) -> np.ndarray:
 
 
 def nested_dissection(n: int, u: np.ndarray, v: np.ndarray, x: np.ndarray, y: np.ndarray, leaf: int = 4) -> tuple[np.ndarray, np.ndarray]:
-    """(rank, depth of separator) by halving along the wider side; the separator is the smaller side's cut ends."""
-    rank, depth = np.full(n, -1, np.int64), np.zeros(n, np.int64)
-    graph = csr(n, np.concatenate((u, v)), np.concatenate((v, u)), np.ones(2 * len(u), np.int64))
-    side, last = np.zeros(n, np.int8), [n]
+    """(rank, depth of separator) by halving along the wider side; the separator is the smaller side's cut ends.
 
-    def give(vertices: np.ndarray, level: int) -> None:
-        for a in vertices[::-1]:
-            last[0] -= 1
-            rank[a], depth[a] = last[0], level
-
-    todo = [(np.arange(n), 0)]
-    while todo:
-        part, level = todo.pop()
-        if len(part) <= leaf:
-            give(np.sort(part), level)
-            continue
-        c = x if np.ptp(x[part]) >= np.ptp(y[part]) else y
-        order = part[np.lexsort((part, c[part]))]
-        low, high = order[: len(order) // 2], order[len(order) // 2 :]
-        side[part] = 0
-        side[low], side[high] = 1, 2
-        ends = {1: [], 2: []}
-        for own, other in ((1, 2), (2, 1)):
-            for a in low if own == 1 else high:
-                if (side[graph.head[graph.ptr[a] : graph.ptr[a + 1]]] == other).any():
-                    ends[own].append(a)
-        own = 1 if len(ends[1]) <= len(ends[2]) else 2
-        cut = np.array(ends[own], np.int64)
-        side[part] = 0
-        give(np.sort(cut), level)
-        mask = np.ones(n, bool)
-        mask[cut] = False
-        todo += [(low[mask[low]], level + 1), (high[mask[high]], level + 1)]
-    # ranks were given from the top down, depth first; each part's own vertices lie below its separators
-    return rank, depth
+    All parts of a level are halved together.  A part is named by the turns that lead to it, as bits from the left;
+    separators rank above their parts, the high half above the low one.
+    """
+    place, level, alive = np.zeros(n, np.int64), np.zeros(n, np.int64), np.ones(n, bool)
+    u, v, depth = np.concatenate((u, v)), np.concatenate((v, u)), 0
+    while alive.any():
+        if depth > 60:
+            raise ValueError("parts do not shrink")
+        own = np.flatnonzero(alive)
+        own = own[np.argsort(place[own], kind="stable")]
+        starts = np.flatnonzero(np.concatenate(([True], place[own][1:] != place[own][:-1])))
+        sizes = np.diff(np.append(starts, len(own)))
+        part = np.repeat(np.arange(len(starts)), sizes)
+        spread = lambda c: np.maximum.reduceat(c[own], starts) - np.minimum.reduceat(c[own], starts)
+        along = np.where((spread(x) >= spread(y))[part], x[own], y[own])
+        order = np.lexsort((own, along, part))
+        own = own[order]  # parts stay where they are
+        high = np.arange(len(own)) - starts[part] >= (sizes // 2)[part]
+        side, of = np.zeros(n, np.int8), np.full(n, -1, np.int64)
+        side[own], of[own] = np.where(high, 2, 1), part
+        cut = (of[u] >= 0) & (of[u] == of[v]) & (side[u] != side[v])
+        ends = np.unique(u[cut])
+        count = np.zeros((2, len(starts)), np.int64)
+        np.add.at(count, (side[ends] - 1, of[ends]), 1)
+        chosen = np.where(count[0] <= count[1], 1, 2)
+        small = (sizes <= leaf)[of]
+        gone = np.zeros(n, bool)
+        gone[ends[side[ends] == chosen[of[ends]]]] = True
+        gone = (gone | small) & (of >= 0)
+        level[gone] = depth
+        alive &= ~gone
+        place[alive & (side == 1)] |= np.int64(1) << np.int64(61 - depth)
+        depth += 1
+    rank = np.empty(n, np.int64)
+    rank[np.lexsort((-np.arange(n), level, place))] = np.arange(n - 1, -1, -1)
+    return rank, level
 
 
 class Topology(NamedTuple):
@@ -261,51 +321,57 @@ def edge_numbers(t: Topology, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
     return np.searchsorted(tails * t.n + t.up, lo * t.n + hi)
 
 
+@lru_cache(maxsize=512)
+def _all_pairs(k: int) -> tuple[np.ndarray, np.ndarray]:
+    return np.triu_indices(k, 1)
+
+
 def customise(t: Topology, m: Metric, ranks=None, emit=None) -> int:
     """Lower triangles in rank order, in place; returns their number.
 
-    ranks: only these vertices' triangles (a subtree, ascending).  emit(lo_edge, up, down, mid) takes what falls on
+    ranks: only these vertices' triangles (a subtree, ascending).  emit(edges, up, down, mid) takes what falls on
     edges of vertices outside, instead of writing there.
     """
-    triangles, inside = 0, None
+    triangles, inside, keys = 0, None, np.repeat(np.arange(t.n), np.diff(t.ptr)) * t.n + t.up
     if ranks is not None:
         inside = np.zeros(t.n, bool)
         inside[ranks] = True
     for v in range(t.n) if ranks is None else ranks:
         a, b = t.ptr[v], t.ptr[v + 1]
+        if b - a < 2:
+            continue
         heads = t.up[a:b]
-        for i in range(b - a - 1):
-            x = heads[i]
-            s, rest = t.ptr[x], heads[i + 1 :]
-            e = s + np.searchsorted(t.up[s : t.ptr[x + 1]], rest)
-            up = np.minimum(m.down[a + i] + m.up[a + i + 1 : b], INF)
-            down = np.minimum(m.down[a + i + 1 : b] + m.up[a + i], INF)
-            triangles += len(rest)
-            if inside is not None and not inside[x]:
-                emit(e, up, down, v)
-                continue
-            better = up < m.up[e]
-            m.up[e[better]], m.mid_up[e[better]] = up[better], v
-            better = down < m.down[e]
-            m.down[e[better]], m.mid_down[e[better]] = down[better], v
+        i, j = _all_pairs(int(b - a))
+        e = np.searchsorted(keys, heads[i] * t.n + heads[j])
+        up = np.minimum(m.down[a + i] + m.up[a + j], INF)
+        down = np.minimum(m.down[a + j] + m.up[a + i], INF)
+        triangles += len(i)
+        if inside is not None:
+            here = inside[heads[i]]
+            if not here.all():
+                emit(e[~here], up[~here], down[~here], v)
+                e, up, down = e[here], up[here], down[here]
+        better = up < m.up[e]
+        m.up[e[better]], m.mid_up[e[better]] = up[better], v
+        better = down < m.down[e]
+        m.down[e[better]], m.mid_down[e[better]] = down[better], v
     return triangles
 
 
 def prune_witness(t: Topology, m: Metric) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """True distances of up-edges, top down, and which directed edges stay: (up, down, keep_up, keep_down)."""
-    up, down = m.up.copy(), m.down.copy()
+    up, down, keys = m.up.copy(), m.down.copy(), np.repeat(np.arange(t.n), np.diff(t.ptr)) * t.n + t.up
     keep_up, keep_down = up < INF, down < INF
     for v in range(t.n - 1, -1, -1):
         a, b = t.ptr[v], t.ptr[v + 1]
-        heads = t.up[a:b]
-        if len(heads) < 2:
+        if b - a < 2:
             continue
+        heads = t.up[a:b]
         # true distances between the neighbours, which all rank above v and are final
         d = np.full((b - a, b - a), INF, np.int64)
-        for i, x in enumerate(heads[:-1]):
-            s = t.ptr[x]
-            e = s + np.searchsorted(t.up[s : t.ptr[x + 1]], heads[i + 1 :])
-            d[i, i + 1 :], d[i + 1 :, i] = up[e], down[e]
+        i, j = _all_pairs(int(b - a))
+        e = np.searchsorted(keys, heads[i] * t.n + heads[j])
+        d[i, j], d[j, i] = up[e], down[e]
         through_up = np.minimum((up[a:b, None] + d).min(axis=0), INF)  # v -> x -> y
         through_down = np.minimum((d + down[a:b][None, :]).min(axis=1), INF)  # y -> x -> v
         keep_up[a:b] &= through_up > up[a:b]
@@ -483,24 +549,18 @@ def batch_tree(t: Topology, up: np.ndarray, down: np.ndarray, o: np.ndarray, d:
 
 def unpack_flow(t: Topology, m: Metric, flow_up: np.ndarray, flow_down: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hands shortcut flow down to the two halves, tails in descending rank, until only roads carry any."""
-    fu, fd = flow_up.copy(), flow_down.copy()
+    fu, fd, keys = flow_up.copy(), flow_down.copy(), np.repeat(np.arange(t.n), np.diff(t.ptr)) * t.n + t.up
     for x in range(t.n - 1, -1, -1):
-        for e in range(t.ptr[x], t.ptr[x + 1]):
-            y = t.up[e]
-            for flow, mid, is_up in ((fu, m.mid_up, True), (fd, m.mid_down, False)):
-                if not flow[e] or mid[e] < 0:
-                    continue
-                v = mid[e]
-                s = t.ptr[v]
-                row = t.up[s : t.ptr[v + 1]]
-                ex, ey = s + np.searchsorted(row, x), s + np.searchsorted(row, y)
-                if is_up:  # x -> v -> y
-                    fd[ex] += flow[e]
-                    fu[ey] += flow[e]
-                else:  # y -> v -> x
-                    fd[ey] += flow[e]
-                    fu[ex] += flow[e]
-                flow[e] = 0
+        a, b = t.ptr[x], t.ptr[x + 1]
+        for flow, mid, out, back in ((fu, m.mid_up, fu, fd), (fd, m.mid_down, fd, fu)):
+            e = a + np.flatnonzero((flow[a:b] > 0) & (mid[a:b] >= 0))
+            if not len(e):
+                continue
+            # up: x -> v -> y goes down to v and up to y; down: y -> v -> x the other way round
+            units, v = flow[e], mid[e]
+            np.add.at(back, np.searchsorted(keys, v * t.n + x), units)
+            np.add.at(out, np.searchsorted(keys, v * t.n + t.up[e]), units)
+            flow[e] = 0
     return fu, fd
 
 

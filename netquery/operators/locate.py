@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from netquery.operators.cluster import Centroid, Clustering, _array, assign, cluster_stats, nearest, squared
+from netquery.sources.shared import settled
 
 
 def match_object(objects: DataFrame, noun: str) -> DataFrame:
@@ -76,10 +77,10 @@ def clustered_search(queries: DataFrame, objects: DataFrame, model: Clustering,
     return _ranked(met.select("qid", "oid", _distance().alias("d2")), k)
 
 
-def exact_clustered_search(queries: DataFrame, objects: DataFrame, model: Clustering, k: int = 10) -> DataFrame:
-    """The flat answer through clusters: a cluster is skipped when no member can beat the kth answer so far.
+def bounded_clusters(queries: DataFrame, objects: DataFrame, model: Clustering, k: int) -> DataFrame:
+    """queries with the cid of every cluster that may hold one of the k answers.
 
-    The nearest cluster answers first; then only clusters with distance - radius at or below that kth distance are read.
+    The nearest cluster answers first; then only clusters with distance - radius at or below that kth distance count.
     """
     first = clustered_search(queries, objects, model, k)
     kth = first.groupBy("qid").agg(F.when(F.count("*") == k, F.max("d2")).alias("bound"))
@@ -87,10 +88,23 @@ def exact_clustered_search(queries: DataFrame, objects: DataFrame, model: Cluste
     cells = F.array(*(F.struct(F.lit(c.cid).alias("cid"), F.lit(c.cx).alias("cx"), F.lit(c.cy).alias("cy"), F.lit(radius[c.cid]).alias("r")) for c in model.centroids if c.cid in radius))
     gap = lambda c: F.greatest(F.lit(0.0), F.sqrt(squared(F.col("px"), F.col("py"), c["cx"], c["cy"])) - c["r"])
     bounded = queries.join(kth, "qid", "left").withColumn("c", F.explode(F.filter(cells, lambda c: F.col("bound").isNull() | (gap(c) * gap(c) * (1 - 1e-12) <= F.col("bound")))))
-    met = _met(bounded.select(*queries.columns, F.col("c.cid").alias("cid")), objects)
+    return bounded.select(*queries.columns, F.col("c.cid").alias("cid"))
+
+
+def exact_clustered_search(queries: DataFrame, objects: DataFrame, model: Clustering, k: int = 10) -> DataFrame:
+    """The flat answer through clusters: a cluster is skipped when no member can beat the kth answer so far."""
+    met = _met(bounded_clusters(queries, objects, model, k), objects)
     return _ranked(met.select("qid", "oid", _distance().alias("d2")), k)
 
 
+def exact_visited(queries: DataFrame, objects: DataFrame, model: Clustering, k: int = 10) -> DataFrame:
+    """qid, flat, clustered: objects compared without clusters and by the exact search, its first answers included."""
+    cells = objects.groupBy("cid", "noun", "adj").agg(F.count("*").alias("n"))
+    on = (F.col("q.cid") == F.col("o.cid")) & (F.col("q.noun") == F.col("o.noun")) & (F.col("q.adj") == F.col("o.adj"))
+    second = bounded_clusters(queries, objects, model, k).alias("q").join(cells.alias("o"), on, "left").groupBy("qid").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("more"))
+    return visited_clusters(queries, objects, model).join(second, "qid").select("qid", "flat", (F.col("clustered") + F.col("more")).alias("clustered"))
+
+
 def visited_clusters(queries: DataFrame, objects: DataFrame, model: Clustering, nprobe: int = 1) -> DataFrame:
     """qid, flat, clustered: objects compared without and with clusters."""
     on = (F.col("q.noun") == F.col("o.noun")) & (F.col("q.adj") == F.col("o.adj"))
@@ -104,8 +118,8 @@ def visited_clusters(queries: DataFrame, objects: DataFrame, model: Clustering,
 class ProxyRouter:
     """The intermediate server: centroids for routing, and candidate sets kept by (cluster, name, feature).
 
-    A batch asks the objects once for each key that is not held yet; queries re-rank their key's candidates, since
-    another place needs another order.
+    A batch asks the objects once for each key that is not held yet and keeps what comes back as a written table; queries
+    re-rank their key's candidates, since another place needs another order.
     """
 
     def __init__(self, model: Clustering, objects: DataFrame):
@@ -118,7 +132,7 @@ class ProxyRouter:
         asked = routed.select(*keys).distinct()
         known = None if self.held is None else self.held.select(*keys).distinct().withColumn("hit", F.lit(True))
         fresh = asked if known is None else asked.join(known, keys, "left_anti")
-        added = fresh.join(self.objects, keys, "left").select(*keys, "oid", F.col("px").alias("ox"), F.col("py").alias("oy"))
+        added = settled(fresh.join(self.objects, keys, "left").select(*keys, "oid", F.col("px").alias("ox"), F.col("py").alias("oy")))
         self.held = added if self.held is None else self.held.union(added)
         routed = routed.withColumn("hit", F.lit(False)) if known is None else routed.join(known, keys, "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
         met = routed.join(self.held.filter("oid is not null"), keys).select("qid", "oid", squared(F.col("px"), F.col("py"), F.col("ox"), F.col("oy")).alias("d2"), "hit")

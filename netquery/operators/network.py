@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from functools import cached_property
+from itertools import accumulate, repeat, takewhile
 
 import numpy as np
 import pandas as pd
@@ -85,21 +86,36 @@ def frontier_paths(edges: DataFrame, sources: DataFrame, weight: str = "wt", rou
     raise RuntimeError("labels did not settle")
 
 
-def p2p(net: RoadNetwork, pairs: DataFrame, batch: int = 1, **how) -> DataFrame:
-    """o, d, dist by forward and reverse search, ``batch`` pairs in one queue; settled, relaxed and corrected counts."""
+def _batches(net: RoadNetwork, pairs: DataFrame, batch: int, how: dict, schema: str, rows) -> DataFrame:
+    """rows(o, d, distances, counters) of each batch of pairs in one queue."""
     f, r = net.forward, net.backward
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            o, d = b["o"].to_numpy(), b["d"].to_numpy()
+            o, d, out = b["o"].to_numpy(), b["d"].to_numpy(), []
             for i in range(0, len(o), batch):
                 count = kn.Counters()
-                got = kn.batch_dijkstra(f.value, o[i : i + batch], d[i : i + batch], r.value, count=count, **how).astype(np.int64)
-                found = pd.DataFrame({"o": o[i : i + batch], "d": d[i : i + batch], "dist": got, "settled": 0, "relaxed": 0, "corrected": 0})
-                found.loc[0, ["settled", "relaxed", "corrected"]] = (count.settled, count.relaxed, count.corrected)
-                yield found[found["dist"] < kn.INF // 2**30 if how.get("dtype") else found["dist"] < kn.INF]
+                if batch == 1 and not how:  # a pair alone needs no block of labels
+                    got = np.array([kn.pair_distance(f.value, r.value, int(o[i]), int(d[i]), count)], np.int64)
+                else:
+                    got = kn.batch_dijkstra(f.value, o[i : i + batch], d[i : i + batch], r.value, count=count, **how).astype(np.int64)
+                out.append(rows(o[i : i + batch], d[i : i + batch], got, count))
+            if out:
+                yield pd.concat(out)
+
+    return pairs.select("o", "d").mapInPandas(run, schema)
+
+
+def p2p(net: RoadNetwork, pairs: DataFrame, batch: int = 1, **how) -> DataFrame:
+    """o, d, dist by forward and reverse search, ``batch`` pairs in one queue."""
+    far = kn.infinity(how.get("dtype", np.int64))
+    return _batches(net, pairs, batch, how, "o long, d long, dist long", lambda o, d, got, _: pd.DataFrame({"o": o, "d": d, "dist": got})[got < far])
+
 
-    return pairs.select("o", "d").mapInPandas(run, "o long, d long, dist long, settled long, relaxed long, corrected long")
+def p2p_counters(net: RoadNetwork, pairs: DataFrame, batch: int = 1, **how) -> DataFrame:
+    """pairs, settled, relaxed, corrected of each batch, whether its pairs are reachable or not."""
+    schema = "pairs long, settled long, relaxed long, corrected long"
+    return _batches(net, pairs, batch, how, schema, lambda o, d, got, c: pd.DataFrame({"pairs": [len(o)], "settled": [c.settled], "relaxed": [c.relaxed], "corrected": [c.corrected]}))
 
 
 def paths(net: RoadNetwork, pairs: DataFrame) -> DataFrame:
@@ -171,68 +187,89 @@ def euclid_knn(queries: DataFrame, objects: DataFrame, k: int, cell: int | None
 # --- nearest neighbours on the network -------------------------------------------------------------------------------
 
 
-def _by_vertex(objects: DataFrame, k: int) -> dict[int, list[int]]:
-    """The k smallest object ids of each vertex: a table bounded by the network, and enough for any k answers."""
-    first = objects.withColumn("r", F.row_number().over(Window.partitionBy("vid").orderBy("oid"))).filter(F.col("r") <= k)
-    return {r["vid"]: r["o"] for r in first.groupBy("vid").agg(F.array_sort(F.collect_list("oid")).alias("o")).collect()}
+#: rows of the table of objects by vertex (and key) that is broadcast
+MOST_SPOTS = 20_000_000
 
 
-def nn_expansion(net: RoadNetwork, queries: DataFrame, objects: DataFrame, k: int) -> DataFrame:
-    """qid, rank, oid, dnet, settled: search from the query's vertex until k objects and all ties are met."""
-    graph, held = net.forward, net.spark.sparkContext.broadcast(_by_vertex(objects, k))
+def _by_vertex(objects: DataFrame, k: int, by: tuple = ()) -> dict:
+    """The k smallest object ids of each vertex (and key): a table bounded by the network (times the different keys), of
+    checked size, and enough for any k answers."""
+    first = objects.withColumn("r", F.row_number().over(Window.partitionBy("vid", *by).orderBy("oid"))).filter(F.col("r") <= k)
+    held = settled(first.groupBy("vid", *by).agg(F.array_sort(F.collect_list("oid")).alias("o")))
+    if (size := held.count()) > MOST_SPOTS:
+        raise ValueError(f"objects at {size} places; at most {MOST_SPOTS} are broadcast")
+    return {(r["vid"], *(r[c] for c in by)) if by else r["vid"]: r["o"] for r in held.toLocalIterator()}
+
+
+def nearest_objects(graph: kn.Csr, held: dict, vid: int, k: int, count: kn.Counters | None = None, key: tuple = ()) -> list[tuple[int, int]]:
+    """(distance, object) of the k nearest objects of a vertex; all vertices of the kth distance are read, for ties."""
+    found: list[tuple[int, int]] = []
+    for v, d, _ in kn.settle_order(graph, [(vid, 0)], count):
+        if len(found) >= k and d > found[k - 1][0]:
+            break
+        if here := held.get((v, *key) if key else v):
+            found = sorted(found + [(d, o) for o in here])
+    return found[:k]
+
+
+def nn_expansion(net: RoadNetwork, queries: DataFrame, objects: DataFrame, k: int, by: tuple = ()) -> DataFrame:
+    """qid, rank, oid, dnet, settled: search from the query's vertex until k objects and all ties are met.
+
+    by: columns that must be equal; a query whose key no object has is answered at once.
+    """
+    graph, held = net.forward, net.spark.sparkContext.broadcast(_by_vertex(objects, k, by))
+    kind = queries.schema["qid"].dataType.simpleString()
+    known = net.spark.sparkContext.broadcast({x[1:] for x in held.value}) if by else None
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             rows = []
-            for qid, vid in zip(b["qid"], b["vid"], strict=True):
-                found, count = [], kn.Counters()
-
-                def stop(v: int, d: int, found=found) -> bool:
-                    if len(found) >= k and d > sorted(found)[k - 1][0]:
-                        return True
-                    found += [(d, o) for o in held.value.get(v, ())]
-                    return False
-
-                kn.dijkstra(graph.value, [(int(vid), 0)], stop, count)
-                rows += [(qid, i + 1, o, d, count.settled) for i, (d, o) in enumerate(sorted(found)[:k])]
+            keys = zip(*(b[c] for c in by), strict=True) if by else repeat(())
+            for qid, vid, key in zip(b["qid"], b["vid"], keys, strict=False):
+                if by and key not in known.value:
+                    continue
+                count = kn.Counters()
+                near = nearest_objects(graph.value, held.value, int(vid), k, count, key)
+                rows += [(qid, i + 1, o, d, count.settled) for i, (d, o) in enumerate(near)]
             yield pd.DataFrame(rows, columns=["qid", "rank", "oid", "dnet", "settled"])
 
-    return queries.select("qid", "vid").mapInPandas(run, "qid long, rank int, oid long, dnet long, settled long")
+    return queries.select("qid", "vid", *by).mapInPandas(run, f"qid {kind}, rank int, oid long, dnet long, settled long")
 
 
 def nn_restriction(net: RoadNetwork, queries: DataFrame, objects: DataFrame, k: int, step: int | None = None, grow: int = 2) -> DataFrame:
     """qid, rank, oid, dnet, cand: candidates by straight distance, verified on the network in rounds.
 
     A query ends when the straight distance of its last candidate exceeds its kth network distance, or all objects are
-    verified.  The weight must be at least the straight distance on every arc.
+    verified.  Each round verifies the candidates that it adds.  The weight must be at least the straight distance on
+    every arc.
     """
     graph, total = net.forward, objects.count()
     # objects stand on their vertices: that is where both distances are measured
     spot = net.spark.createDataFrame(pd.DataFrame({"vid": np.arange(net.n), "px": net.x, "py": net.y}), "vid long, px long, py long")
     objects = settled(objects.select("oid", "vid").join(spot, "vid"))
     queries = settled(queries.select("qid", "vid").join(spot, "vid"))
-    take, todo, out = step or k, queries.select("qid", "px", "py", "vid"), None
+    take, had, todo, out, known = step or k, 0, queries.select("qid", "px", "py", "vid"), None, None
     spots = objects.select("oid", F.col("vid").alias("ovid"))
 
     def verify(g: pd.DataFrame) -> pd.DataFrame:
-        want = set(g["ovid"])
-        d, _ = kn.dijkstra(graph.value, [(int(g["vid"].iloc[0]), 0)], lambda v, d: not want or (want.discard(v) or False))
-        got = d[g["ovid"].to_numpy()]
-        return g.assign(dnet=got)[got < kn.INF][["qid", "oid", "dnet", "d2"]]
+        d = kn.distances_to(graph.value, [(int(g["vid"].iloc[0]), 0)], set(g["ovid"].tolist()))
+        far = g["ovid"].map(d)
+        return g.assign(dnet=far.fillna(-1).astype(np.int64))[["qid", "oid", "dnet", "d2"]]
 
     places = queries.select("qid", "vid")
     while True:
-        near = settled(euclid_knn(todo, objects, take)).join(spots, "oid").join(places, "qid")
-        tried = settled(near.groupBy("vid").applyInPandas(verify, "qid long, oid long, dnet long, d2 long"))
-        ranked = _ranked(tried.select("qid", "oid", F.col("dnet").alias("d2")), k).withColumnRenamed("d2", "dnet")
-        state = tried.groupBy("qid").agg(F.max("d2").alias("last"), F.count("*").alias("cand")).join(ranked.filter(F.col("rank") == k).select("qid", F.col("dnet").alias("kth")), "qid", "left")
+        near = settled(euclid_knn(todo, objects, take).filter(F.col("rank") > had)).join(spots, "oid").join(places, "qid")
+        fresh = settled(near.groupBy("vid").applyInPandas(verify, "qid long, oid long, dnet long, d2 long"))
+        known = fresh if known is None else known.join(todo.select("qid"), "qid", "left_semi").union(fresh)
+        ranked = _ranked(known.filter("dnet >= 0").select("qid", "oid", F.col("dnet").alias("d2")), k).withColumnRenamed("d2", "dnet")
+        state = known.groupBy("qid").agg(F.max("d2").alias("last"), F.count("*").alias("cand")).join(ranked.filter(F.col("rank") == k).select("qid", F.col("dnet").alias("kth")), "qid", "left")
         over = state.filter((F.col("last") > F.col("kth") * F.col("kth")) | F.lit(take >= total)).select("qid", "cand")
         part = settled(ranked.join(over, "qid").select("qid", "rank", "oid", "dnet", "cand"))
         out = part if out is None else out.union(part)
         todo = settled(todo.join(part.select(F.col("qid").alias("done")).distinct(), F.col("qid") == F.col("done"), "left_anti"))
         if take >= total or todo.isEmpty():
             return out
-        take = min(total, take * grow)
+        had, take = take, min(total, take + max(1, (grow - 1) * take))
 
 
 def nn_bruteforce(net: RoadNetwork, queries: DataFrame, objects: DataFrame, k: int) -> DataFrame:
@@ -249,9 +286,9 @@ def network_range(net: RoadNetwork, queries: DataFrame, objects: DataFrame, radi
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for qid, vid in zip(b["qid"], b["vid"], strict=True):
-                d, _ = kn.dijkstra(graph.value, [(int(vid), 0)], lambda v, x: x > radius)
-                at = np.flatnonzero(d <= radius)
-                yield pd.DataFrame({"qid": np.full(len(at), qid), "v": at, "dnet": d[at]})
+                rows = [(v, d) for v, d, _ in takewhile(lambda x: x[1] <= radius, kn.settle_order(graph.value, [(int(vid), 0)]))]
+                at = np.array(rows, np.int64).reshape(-1, 2)
+                yield pd.DataFrame({"qid": np.full(len(at), qid), "v": at[:, 0], "dnet": at[:, 1]})
 
     near = queries.select("qid", "vid").mapInPandas(run, "qid long, v long, dnet long")
     return near.join(objects.select("oid", F.col("vid").alias("v")), "v").select("qid", "oid", "dnet")
@@ -282,86 +319,149 @@ def network_voronoi(net: RoadNetwork, objects: DataFrame) -> DataFrame:
 # --- routes ----------------------------------------------------------------------------------------------------------
 
 
+def routes_of(net: RoadNetwork, legs: DataFrame) -> DataFrame:
+    """rid, seq, vid: each route's legs (rid, leg, o, d) joined by shortest paths; a vertex where legs meet counts once.
+
+    Legs of one origin and destination are searched once.  A route ends at its first leg that has no path.
+    """
+    way = paths(net, legs.select("o", "d").distinct())
+    length = way.groupBy("o", "d").agg((F.max("seq")).alias("steps"))
+    order = Window.partitionBy("rid").orderBy("leg")
+    before = order.rowsBetween(Window.unboundedPreceding, -1)
+    placed = legs.join(length, ["o", "d"], "left").withColumn("ok", F.min(F.col("steps").isNotNull()).over(order)).filter("ok").withColumn("from", F.coalesce(F.sum("steps").over(before), F.lit(0)))
+    spots = placed.join(way, ["o", "d"]).select("rid", (F.col("from") + F.col("seq")).alias("seq"), "vid")
+    return spots.distinct()
+
+
+def least_detours(f: kn.Csr, r: kn.Csr, way: list[int], held: dict[int, list[int]], mode: str, k: int) -> list[tuple[int, int]]:
+    """(detour, object) of the k least detours from a route.
+
+    Leaving and rejoining anywhere costs two searches from the whole route, and bounds the other modes from below: their
+    objects are tried by that bound, two searches from the object each, until the bound passes the kth detour.
+    """
+    arcs = [min(w for x, w in zip(f.lists[1][f.lists[0][a] : f.lists[0][a + 1]], f.lists[2][f.lists[0][a] : f.lists[0][a + 1]], strict=True) if x == b) if a != b else 0 for a, b in zip(way[:-1], way[1:], strict=True)]
+    pre = [0, *accumulate(arcs)]
+    full = pre[-1]
+    out = distances_from_all(f, way, pre, held)
+    back = distances_from_all(r, way, [full - p for p in pre], held)
+    bound = sorted((out[v] + back[v] - full, o, v) for v in out.keys() & back.keys() for o in held[v])
+    if mode == "rejoin_any":
+        return [(d, o) for d, o, _ in bound[:k]]
+    found: list[tuple[int, int]] = []
+    exact: dict[int, int] = {}
+    for low, o, v in bound:
+        if len(found) >= k and low > found[k - 1][0]:
+            break
+        if v not in exact:
+            to = kn.distances_to(r, [(v, 0)], set(way))  # from the route to the object
+            fro = kn.distances_to(f, [(v, 0)], set(way))
+            if mode == "leave_return_same":
+                exact[v] = min((to[x] + fro[x] for x in to.keys() & fro.keys()), default=int(kn.INF))
+            else:  # not rejoining before the exit
+                there = accumulate((p + to.get(x, int(kn.INF)) for x, p in zip(way, pre, strict=True)), min)
+                exact[v] = min(t + fro.get(x, int(kn.INF)) - p for t, x, p in zip(there, way, pre, strict=True))
+        if exact[v] < kn.INF // 2:
+            found = sorted([*found, (exact[v], o)])
+    return found[:k]
+
+
+def distances_from_all(g: kn.Csr, way: list[int], start: list[int], held: dict[int, list[int]]) -> dict[int, int]:
+    return kn.distances_to(g, list(zip(way, start, strict=True)), set(held))
+
+
 def in_route_nn(net: RoadNetwork, routes: DataFrame, objects: DataFrame, mode: str = "leave_return_same", forward_only: bool = False, prefix_len: int | None = None, k: int = 1) -> DataFrame:
-    """rid, rank, oid, detour: the objects of least extra way from a route (rid, seq, vid) and back to it."""
+    """rid, rank, oid, detour: the objects of least extra way from a route (rid, seq, vid) and back to it.
+
+    forward_only: the way comes back to the route no earlier than where it left.
+    """
     f, r = net.forward, net.backward
-    held = net.spark.sparkContext.broadcast({v: o for v, o in _by_vertex(objects, k).items()})
+    held = net.spark.sparkContext.broadcast(_by_vertex(objects, k))
+    mode = "forward" if mode == "rejoin_any" and forward_only else mode
     if prefix_len is not None:
         routes = routes.filter(F.col("seq") < prefix_len)
 
     def run(g: pd.DataFrame) -> pd.DataFrame:
-        g = g.sort_values("seq")
-        way = g["vid"].to_numpy()
-        spots = np.array(sorted(held.value), np.int64)
-        if mode == "leave_return_same":
-            best = np.full(len(spots), kn.INF)
-            for v in np.unique(way):
-                there, back = (kn.dijkstra(x.value, [(int(v), 0)])[0][spots] for x in (f, r))
-                best = np.minimum(best, np.minimum(there + back, kn.INF))
-        else:
-            graph, steps = f.value, [0]
-            for a, b in zip(way[:-1], way[1:], strict=True):
-                arcs = slice(graph.ptr[a], graph.ptr[a + 1])
-                steps.append(int(graph.weight[arcs][graph.head[arcs] == b].min()) if a != b else 0)
-            pre = np.cumsum(steps)
-            suf = pre[-1] - pre
-            if forward_only:
-                best, there = np.full(len(spots), kn.INF), np.full(len(spots), kn.INF)
-                for v, p, s in zip(way, pre, suf, strict=True):
-                    out, back = (kn.dijkstra(x.value, [(int(v), 0)])[0][spots] for x in (f, r))
-                    there = np.minimum(there, out + p)
-                    best = np.minimum(best, there + back + s - pre[-1])
-            else:
-                out = kn.dijkstra(f.value, [(int(v), int(p)) for v, p in zip(way, pre, strict=True)])[0][spots]
-                back = kn.dijkstra(r.value, [(int(v), int(s)) for v, s in zip(way, suf, strict=True)])[0][spots]
-                best = np.minimum(out + back - pre[-1], kn.INF)
-        rows = sorted((int(d), o) for d, v in zip(best, spots, strict=True) if d < kn.INF // 2 for o in held.value[int(v)])[:k]
+        way = g.sort_values("seq")["vid"].tolist()
+        rows = least_detours(f.value, r.value, way, held.value, mode, k)
         return pd.DataFrame([(g["rid"].iloc[0], i + 1, o, d) for i, (d, o) in enumerate(rows)], columns=["rid", "rank", "oid", "detour"])
 
     return routes.select("rid", "seq", "vid").groupBy("rid").applyInPandas(run, "rid long, rank int, oid long, detour long")
 
 
 def path_nn(net: RoadNetwork, routes: DataFrame, objects: DataFrame, strategy: str) -> DataFrame:
-    """rid, seq, vid, oid, d: the nearest object all along a known route.
+    """rid, seq, vid, oid, d, searches: the nearest object all along a known route.
 
-    recompute: a search per vertex; batched: each different vertex once; lookup: the vertices' nearest-object table;
-    reuse: no search while the route follows the last answer's shortest path; ``searches`` counts those made.
+    recompute: a search per vertex; batched: each different vertex once; lookup: the vertices' nearest-object table, one
+    search in all; reuse: no search while the route follows the last answer's shortest path.  ``searches`` is 1 where a
+    search was made for the row (batched: at one row of each vertex; lookup: nowhere).
     """
-    graph, held = net.forward, net.spark.sparkContext.broadcast({v: o[0] for v, o in _by_vertex(objects, 1).items()})
+    graph, held = net.forward, net.spark.sparkContext.broadcast(_by_vertex(objects, 1))
+    columns = ["rid", "seq", "vid", "oid", "d"]
     if strategy == "lookup":
-        return routes.join(network_voronoi(net, objects), "vid").select("rid", "seq", "vid", "oid", "d")
+        return routes.join(network_voronoi(net, objects), "vid").select(*columns, F.lit(0).alias("searches"))
     if strategy == "batched":
-        once = routes.select("vid").distinct().select(F.col("vid").alias("qid"), "vid")
-        near = nn_expansion(net, once, objects, 1).select(F.col("qid").alias("vid"), "oid", F.col("dnet").alias("d"))
-        return routes.join(near, "vid").select("rid", "seq", "vid", "oid", "d")
+        once = routes.groupBy("vid").agg(F.min(F.struct("rid", "seq")).alias("first"))
+        near = nn_expansion(net, once.select(F.col("vid").alias("qid"), "vid"), objects, 1).select(F.col("qid").alias("vid"), "oid", F.col("dnet").alias("d"))
+        made = (F.struct("rid", "seq") == F.col("first")).cast("int").alias("searches")
+        return routes.join(once, "vid").join(near, "vid").select(*columns, made)
 
     def run(g: pd.DataFrame) -> pd.DataFrame:
         g, rows, ahead = g.sort_values("seq"), [], {}
         for seq, vid in zip(g["seq"], g["vid"], strict=True):
             fresh = strategy != "reuse" or int(vid) not in ahead
             if fresh:
-                found = []
-
-                def stop(v: int, d: int, found=found) -> bool:
-                    if found and d > min(found)[0]:
-                        return True
+                found, before = [], {}
+                for v, d, last in kn.settle_order(graph.value, [(int(vid), 0)]):
+                    if found and d > found[0][0]:
+                        break
+                    before[v] = (last, d)
                     if v in held.value:
-                        found.append((d, held.value[v], v))
-                    return False
-
-                dist, pred = kn.dijkstra(graph.value, [(int(vid), 0)], stop)
+                        found = sorted([*found, (d, held.value[v][0], v)])
                 if not found:
                     continue
-                d, oid, at = min(found)
+                d, oid, at = found[0]
                 # on the way to the answer it stays the answer, nearer by the way gone: no search there
-                ahead = {v: (oid, d - int(dist[v])) for v in kn.trace(pred, at)}
+                ahead = {}
+                while at >= 0:
+                    ahead[at] = (oid, d - before[at][1])
+                    at = before[at][0]
             oid, d = ahead[int(vid)]
             rows.append((g["rid"].iloc[0], seq, vid, oid, d, int(fresh)))
-        return pd.DataFrame(rows, columns=["rid", "seq", "vid", "oid", "d", "searches"])
+        return pd.DataFrame(rows, columns=[*columns, "searches"])
 
     return routes.select("rid", "seq", "vid").groupBy("rid").applyInPandas(run, "rid long, seq long, vid long, oid long, d long, searches int")
 
 
+def route_to_result(net: RoadNetwork, answers: DataFrame, queries: DataFrame, objects: DataFrame) -> DataFrame:
+    """qid, rank, oid, seq, vid: the way from each query's vertex to each of its answers."""
+    pairs = answers.select("qid", "rank", "oid").join(queries.select("qid", F.col("vid").alias("o")), "qid").join(objects.select("oid", F.col("vid").alias("d")), "oid")
+    return pairs.join(paths(net, pairs.select("o", "d")), ["o", "d"]).select("qid", "rank", "oid", "seq", "vid")
+
+
+def network_clusters(net: RoadNetwork, points: DataFrame, n: int, seeds: list[int] | None = None, rounds: int = 100) -> tuple[DataFrame, list[int]]:
+    """oid, vid, cid, d of points on vertices by network distance, and the centres: vertices, the first n points' at first.
+
+    One search from all centres at once gives every vertex its centre (ties: the lower number).  A cluster's new centre
+    is the member vertex that lies nearest to its members' mean place; it ends when no centre moves.
+    """
+    rows = points.select("oid", "vid")
+    centres = seeds or [r["vid"] for r in rows.orderBy("oid").limit(n).collect()]
+    spot = net.spark.createDataFrame(pd.DataFrame({"vid": np.arange(net.n), "px": net.x, "py": net.y}), "vid long, px long, py long")
+    for _ in range(rounds):
+        own = network_voronoi(net, net.spark.createDataFrame(list(enumerate(centres)), "oid long, vid long")).select("vid", F.col("oid").alias("cid"), "d")
+        placed = rows.join(own, "vid").join(spot, "vid")
+        means = placed.groupBy("cid").agg(F.avg("px").alias("mx"), F.avg("py").alias("my"))
+        d2 = (F.col("px") - F.col("mx")) * (F.col("px") - F.col("mx")) + (F.col("py") - F.col("my")) * (F.col("py") - F.col("my"))
+        best = placed.join(F.broadcast(means), "cid").groupBy("cid").agg(F.min(F.struct(d2.alias("d2"), "vid")).alias("x")).collect()
+        fresh = list(centres)
+        for r in best:
+            fresh[r["cid"]] = r["x"]["vid"]
+        if fresh == centres:
+            break
+        centres = fresh
+    return placed.select("oid", "vid", "cid", "d"), centres
+
+
 def nn_intervals(along: DataFrame) -> DataFrame:
     """rid, from_seq, to_seq, oid: stretches of one answer."""
     order = Window.partitionBy("rid").orderBy("seq")
@@ -391,15 +491,29 @@ def emb_distance(a: Column, b: Column, p: float = float("inf")) -> Column:
 def nn_embedding(net: RoadNetwork, queries: DataFrame, objects: DataFrame, k: int, landmarks: list[int], refine: int = 0) -> DataFrame:
     """qid, rank, oid, d2: nearest by embedded distance; refine: so many candidates are re-ranked by network distance.
 
-    Objects at one vertex are one point: at most ``k`` ids per vertex meet a query, so the join is bounded by the network.
+    Objects at one vertex are one point, of which at most ``k`` (``refine``) ids count; so what is broadcast is bounded by
+    the network, and no pair of query and object becomes a row before it is ranked.
     """
+    most = max(k, refine)
     emb = settled(embed(net, landmarks))
-    q = queries.select("qid", "vid").join(emb, "vid").select("qid", F.col("vid").alias("qv"), F.col("emb").alias("qe"))
-    o = objects.join(emb, "vid").select("oid", F.col("vid").alias("ov"), F.col("emb").alias("oe"))
-    met = q.crossJoin(F.broadcast(o)) if objects.count() <= 100_000 else q.join(o.hint("shuffle_replicate_nl"))
-    near = _ranked(met.select("qid", "oid", emb_distance(F.col("qe"), F.col("oe")).alias("d2")), max(k, refine))
+    held = _by_vertex(objects, most)
+    table = {r["vid"]: r["emb"] for r in emb.select("vid", "emb").toLocalIterator()}
+    sent = net.spark.sparkContext.broadcast(([(v, held[v]) for v in sorted(held) if v in table], np.array([table[v] for v in sorted(held) if v in table], np.int64).reshape(-1, len(landmarks))))
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        ids, spots = sent.value
+        for b in batches:
+            rows = []
+            for qid, at in zip(b["qid"], b["emb"], strict=True):
+                gap = np.abs(spots - np.asarray(at)).max(axis=1) if len(spots) else np.empty(0, np.int64)
+                last = np.partition(gap, most - 1)[most - 1] if len(gap) > most else gap.max(initial=0)
+                near = sorted((int(gap[i]), o) for i in np.flatnonzero(gap <= last) for o in ids[i][1])[:most]
+                rows += [(qid, i + 1, o, d) for i, (d, o) in enumerate(near)]
+            yield pd.DataFrame(rows, columns=["qid", "rank", "oid", "d2"])
+
+    near = queries.select("qid", "vid").join(emb, "vid").select("qid", "emb").mapInPandas(run, "qid long, rank int, oid long, d2 long")
     if not refine:
-        return near.filter(F.col("rank") <= k)
+        return near
     pairs = near.join(queries.select("qid", F.col("vid").alias("o")), "qid").join(objects.select("oid", F.col("vid").alias("d")), "oid").select("qid", "oid", "o", "d")
     exact = p2p(net, pairs.select("o", "d").distinct()).select("o", "d", "dist")
     return _ranked(pairs.join(exact, ["o", "d"]).select("qid", "oid", F.col("dist").alias("d2")), k)

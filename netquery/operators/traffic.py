@@ -38,10 +38,15 @@ class PhaseTimer:
 
 
 class Hierarchy:
-    """Topology of a network; ``customise`` gives a metric to search with."""
+    """Topology of a network; ``customise`` gives a metric to search with.
 
-    def __init__(self, net: RoadNetwork, leaf: int = 4, most: int = 40, timer: PhaseTimer | None = None):
-        self.net, self.spark, self.timer = net, net.spark, timer or PhaseTimer()
+    unit: demand costs are summed in whole units; 10**9 where a weight carries a part below it that breaks ties.
+    """
+
+    def __init__(self, net: RoadNetwork, leaf: int = 4, most: int = 40, timer: PhaseTimer | None = None, unit: int = 1):
+        self.net, self.spark, self.timer, self.unit = net, net.spark, timer or PhaseTimer(), unit
+        if unit > 1 and len(net.w) and net.w[net.w > 0].min(initial=unit) < unit:
+            raise ValueError(f"weights below the unit {unit} would cost nothing")
         with self.timer.phase("preprocessing"):
             rank, depth = kn.nested_dissection(net.n, net.u, net.v, net.x, net.y, leaf)
             self.topology = kn.complete(net.n, net.u, net.v, rank, depth)
@@ -160,8 +165,7 @@ def _chunks(batches: Iterator[pd.DataFrame], size: int) -> Iterator[pd.DataFrame
             yield b.iloc[i : i + size]
 
 
-def tree_pairs(h: Hierarchy, m: kn.Metric, pairs: DataFrame, k: int = 32, chunk: int = 64) -> DataFrame:
-    """o, d, dist; settled and relaxed of the batch on its first row."""
+def _tree_batches(h: Hierarchy, m: kn.Metric, pairs: DataFrame, k: int, chunk: int, schema: str, rows) -> DataFrame:
     sent, metric = h.sent, h.spark.sparkContext.broadcast((m.up, m.down))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -169,16 +173,23 @@ def tree_pairs(h: Hierarchy, m: kn.Metric, pairs: DataFrame, k: int = 32, chunk:
         for c in _chunks(batches, chunk):
             for i in range(0, len(c), k):
                 o, d = (c[x].to_numpy()[i : i + k] for x in "od")
-                got = kn.batch_tree(t, up, down, t.rank[o], t.rank[d])
-                out = pd.DataFrame({"o": o, "d": d, "dist": got.dist, "settled": 0, "relaxed": 0})
-                out.loc[0, ["settled", "relaxed"]] = (got.settled, got.relaxed)
-                yield out[out["dist"] < kn.INF]
+                yield rows(o, d, kn.batch_tree(t, up, down, t.rank[o], t.rank[d]))
 
-    return pairs.select("o", "d").mapInPandas(run, "o long, d long, dist long, settled long, relaxed long")
+    return pairs.select("o", "d").mapInPandas(run, schema)
+
+
+def tree_pairs(h: Hierarchy, m: kn.Metric, pairs: DataFrame, k: int = 32, chunk: int = 64) -> DataFrame:
+    """o, d, dist by merged climbs of k pairs."""
+    return _tree_batches(h, m, pairs, k, chunk, "o long, d long, dist long", lambda o, d, got: pd.DataFrame({"o": o, "d": d, "dist": got.dist})[got.dist < kn.INF])
+
+
+def tree_counters(h: Hierarchy, m: kn.Metric, pairs: DataFrame, k: int = 32, chunk: int = 64) -> DataFrame:
+    """pairs, settled, relaxed of each batch, whether its pairs are reachable or not."""
+    return _tree_batches(h, m, pairs, k, chunk, "pairs long, settled long, relaxed long", lambda o, d, got: pd.DataFrame({"pairs": [len(o)], "settled": [got.settled], "relaxed": [got.relaxed]}))
 
 
 def queue_pairs(h: Hierarchy, m: kn.Metric, pairs: DataFrame, stall: bool = False) -> DataFrame:
-    """o, d, dist, settled, relaxed by two queues on the hierarchy: the base line."""
+    """o, d, dist (null where unreachable), settled, relaxed by two queues on the hierarchy: the base line."""
     sent, metric = h.sent, h.spark.sparkContext.broadcast((m.up, m.down))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -188,9 +199,8 @@ def queue_pairs(h: Hierarchy, m: kn.Metric, pairs: DataFrame, stall: bool = Fals
             for o, d in zip(b["o"], b["d"], strict=True):
                 c = kn.Counters()
                 dist = kn.hierarchy_query(t, up, down, int(t.rank[o]), int(t.rank[d]), stall, c)
-                if dist < kn.INF:
-                    rows.append((o, d, dist, c.settled, c.relaxed))
-            yield pd.DataFrame(rows, columns=["o", "d", "dist", "settled", "relaxed"])
+                rows.append((o, d, dist if dist < kn.INF else None, c.settled, c.relaxed))
+            yield pd.DataFrame(rows, columns=["o", "d", "dist", "settled", "relaxed"]).astype({"dist": "Int64"})
 
     return pairs.select("o", "d").mapInPandas(run, "o long, d long, dist long, settled long, relaxed long")
 
@@ -237,7 +247,7 @@ def label_pairs(fore: DataFrame, back: DataFrame, pairs: DataFrame) -> DataFrame
 
 def accumulate_flow(h: Hierarchy, m: kn.Metric, od: DataFrame, k: int = 32, chunk: int = 64) -> DataFrame:
     """e, up_flow, down_flow on search edges: summed in the task first, then over tasks; and e = -1: sum of q * dist."""
-    sent, metric = h.sent, h.spark.sparkContext.broadcast((m.up, m.down))
+    unit, sent, metric = h.unit, h.sent, h.spark.sparkContext.broadcast((m.up, m.down))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         t, (up, down) = sent.value, metric.value
@@ -250,7 +260,7 @@ def accumulate_flow(h: Hierarchy, m: kn.Metric, od: DataFrame, k: int = 32, chun
                     e, lane = got.fore[name]
                     np.add.at(flow[side], e, q[lane])
                 fine = got.dist < kn.INF
-                cost += int((q[fine] * (got.dist[fine] // 10**9)).sum()) if WEIGHT_UNIT else int((q[fine] * got.dist[fine]).sum())
+                cost += int((q[fine] * (got.dist[fine] // unit)).sum())
         at = np.flatnonzero(flow.any(axis=0))
         yield pd.DataFrame({"e": np.append(at, -1), "up_flow": np.append(flow[0, at], cost), "down_flow": np.append(flow[1, at], 0)})
 
@@ -258,10 +268,6 @@ def accumulate_flow(h: Hierarchy, m: kn.Metric, od: DataFrame, k: int = 32, chun
     return part.groupBy("e").agg(F.sum("up_flow").alias("up_flow"), F.sum("down_flow").alias("down_flow"))
 
 
-#: demand costs are summed in whole time units, as weights carry a tie-breaking part below 10**9
-WEIGHT_UNIT = 10**9
-
-
 def unpack_flow(h: Hierarchy, m: kn.Metric, flow: DataFrame) -> tuple[np.ndarray, np.ndarray, int]:
     """Flows of road edges in both directions by edge number, and the demand's cost; bounded by the network."""
     got = flow.toArrow()
@@ -289,14 +295,15 @@ def flow_frame(h: Hierarchy, flow: np.ndarray) -> DataFrame:
 
 def assign_traffic(h: Hierarchy, od: DataFrame, tm: np.ndarray, cap: np.ndarray, iters: int = 5, eps: float = 0.0, scale: float = 1.0) -> tuple[np.ndarray, list[dict]]:
     """Successive averages: flows per arc, and per iteration the total time and the relative gap."""
-    flow, history = np.zeros(len(tm)), []
+    flow, history, last = np.zeros(len(tm)), [], tm
     od = od.groupBy("o", "d").agg(F.sum("q").alias("q")).persist()
-    tie = h.net.w % WEIGHT_UNIT  # keeps paths unique
+    tie = h.net.w % h.unit  # keeps paths unique
     for i in range(iters):
         now = np.ceil(tm * (1 + 0.15 * (scale * flow / cap) ** 4)).astype(np.int64)
-        fresh, cost = all_or_nothing(h, od, now * WEIGHT_UNIT + tie, turn=i)
+        fresh, cost = all_or_nothing(h, od, now * h.unit + tie, turn=i)
         spent = float((flow * now).sum())
-        history.append({"iter": i, "total_time": spent, "shortest": cost, "gap": (spent - cost) / spent if i else None})
+        history.append({"iter": i, "changed": int((now != last).sum()), "total_time": spent, "shortest": cost, "gap": (spent - cost) / spent if i else None})
+        last = now
         if i and history[-1]["gap"] <= eps:
             break
         flow = flow + (fresh - flow) / (i + 1)

@@ -56,8 +56,8 @@ def c07(spark, sf):
 
 @query("c08_laws", "SELECT unnest(['associativity', 'homomorphism', 'non_negative']) AS law, 0::BIGINT AS violations")
 def c08(spark, sf):
-    """Over a stated sample of 40 edges, as all triples are formed."""
-    return costs.check_laws(frame(spark, sf, "road_edge").orderBy("u", "v").limit(40), costs.vehicle(**CAR))
+    """Over all edges and all runs of two and three."""
+    return costs.check_laws(frame(spark, sf, "road_edge"), costs.vehicle(**CAR))
 
 
 @query("c09_scalarise", fill(f"SELECT pid, u, v, CAST(wt AS BIGINT) AS wt FROM (SELECT pid, u, v, {COST} AS wt FROM {{road_edge}} e, {{profile}} p) x WHERE wt IS NOT NULL"))
@@ -66,10 +66,11 @@ def c09(spark, sf):
     return costs.scalarise(edges, costs.by_profile(), ("pid",))
 
 
-@query("c11_broken_function")
+@query("c11_broken_function", fill("""SELECT 'associativity' AS law, CAST(0 AS BIGINT) AS violations UNION ALL SELECT 'non_negative', 0 UNION ALL
+SELECT 'homomorphism', count(*) FROM {road_edge} a JOIN {road_edge} b ON a.v = b.u WHERE (a.len + b.len) * least(a.height_dm, b.height_dm) <> a.len * a.height_dm + b.len * b.height_dm"""))
 def c11(spark, sf):
     """Length times height breaks the law and is named so."""
-    return costs.check_laws(frame(spark, sf, "road_edge").orderBy("u", "v").limit(20), lambda c: c("len") * c("height_dm"))
+    return costs.check_laws(frame(spark, sf, "road_edge"), lambda c: c("len") * c("height_dm"))
 
 
 @query("c12_additive_only", fill(f"""SELECT pid, count(*) AS paths, CAST(count(*) FILTER (cost IS NULL) AS BIGINT) AS wrongly_allowed

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from netquery.operators import collective as co
+from netquery.plans.network import ALL, net, sp
 from netquery.plans.registry import query
 from netquery.sources import fixtures
 from netquery.sources.fixtures import fill, frame
@@ -103,7 +104,14 @@ def e06(spark, sf):
     return _rounded(co.exact_sum(asked(spark, sf), objects(spark, sf)))
 
 
-@query("e07_greedy_sum")
+GREEDY = fill(f"""WITH {base_sql()}, m AS (SELECT qid, mask, min(d2) AS d2, arg_min(oid, (d2, oid)) AS oid FROM cand GROUP BY qid, mask), f AS (SELECT qid, CAST(sum(1 << CAST(pos AS INTEGER)) AS BIGINT) AS whole FROM q GROUP BY qid),
+g0 AS (SELECT qid, whole, CAST(0 AS BIGINT) AS have, CAST(0 AS DOUBLE) AS cost FROM f)""") + "".join(f""",
+s{i} AS (SELECT g.qid, whole, have | mask AS have, cost + sqrt(CAST(d2 AS DOUBLE)) AS cost FROM g{i} g JOIN m ON m.qid = g.qid WHERE have <> whole AND (mask & ~have) <> 0
+    QUALIFY row_number() OVER (PARTITION BY g.qid ORDER BY sqrt(CAST(d2 AS DOUBLE)) / bit_count(mask & ~have), oid) = 1),
+g{i + 1} AS (SELECT * FROM s{i} UNION ALL SELECT * FROM g{i} WHERE have = whole)""" for i in range(KAPPA)) + f" SELECT qid, round(cost, 6) AS cost FROM g{KAPPA} WHERE have = whole"
+
+
+@query("e07_greedy_sum", GREEDY)
 def e07(spark, sf):
     return _rounded(co.greedy_sum(asked(spark, sf), objects(spark, sf)))
 
@@ -118,7 +126,13 @@ def e09(spark, sf):
     return _rounded(co.anchor_union(asked(spark, sf), objects(spark, sf)))
 
 
-@query("e10_exact_span")
+#: groups of three, within the cost of the nearest union
+SPAN_EXACT = fill(f"""WITH {base_sql()}, ub AS ({span_sql('0.5')}), c AS (SELECT q.qid, q.pos, o.px, o.py, {D} AS d2 FROM q JOIN o ON q.kw = o.kw JOIN ub ON ub.qid = q.qid WHERE 0.5 * sqrt(CAST({D} AS DOUBLE)) <= ub.cost + 1e-9)
+SELECT x.qid, round(min(0.5 * sqrt(CAST(greatest(x.d2, y.d2, z.d2) AS DOUBLE)) + 0.5 * sqrt(CAST(greatest((x.px - y.px) * (x.px - y.px) + (x.py - y.py) * (x.py - y.py), (x.px - z.px) * (x.px - z.px) + (x.py - z.py) * (x.py - z.py),
+    (z.px - y.px) * (z.px - y.px) + (z.py - y.py) * (z.py - y.py)) AS DOUBLE))), 6) AS cost FROM c x JOIN c y ON y.qid = x.qid JOIN c z ON z.qid = x.qid WHERE x.pos = 0 AND y.pos = 1 AND z.pos = 2 GROUP BY x.qid""")
+
+
+@query("e10_exact_span", SPAN_EXACT)
 def e10(spark, sf):
     return _rounded(co.exact_span(asked(spark, sf), objects(spark, sf)))
 
@@ -137,11 +151,68 @@ def e14(spark, sf):
     return out
 
 
+NET_NEAR = f"""WITH RECURSIVE {sp('len', ALL)}, o AS MATERIALIZED (SELECT DISTINCT k.oid, k.kw, p.vid FROM {{poi_kw}} k JOIN {{poi}} p ON p.oid = k.oid), q AS (SELECT qid, kw FROM {{group_word}} g WHERE pos < {KAPPA}),
+near AS (SELECT q.qid, q.kw, oid, o.vid, d FROM q JOIN o ON o.kw = q.kw JOIN sp ON sp.s = q.qid AND sp.v = o.vid QUALIFY row_number() OVER (PARTITION BY q.qid, q.kw ORDER BY d, oid) = 1)"""
+
+
+def _network_near(spark, sf):
+    n = net(spark, sf)
+    places = frame(spark, sf, "poi").select("oid", "vid")
+    objs = objects(spark, sf).select("oid", "kw").distinct().join(places, "oid")
+    return n, objs, co.network_nearest_per_word(n, asked(spark, sf).select("qid", F.col("qid").alias("vid"), "kw"), objs)
+
+
+@query("e13_network_sum", fill(NET_NEAR + " SELECT qid, count(*) AS size, CAST(sum(d) AS BIGINT) AS cost FROM (SELECT DISTINCT qid, oid, d FROM near) x GROUP BY qid"))
+def e13(spark, sf):
+    return co.network_cost_sum(_network_near(spark, sf)[2])
+
+
+@query("e13_network_span", fill(NET_NEAR + " SELECT a.qid, 0.5 * max(a.d) + 0.5 * max(s2.d) AS cost FROM near a JOIN near b ON a.qid = b.qid JOIN sp s2 ON s2.s = a.vid AND s2.v = b.vid GROUP BY a.qid"))
+def e13s(spark, sf):
+    n, objs, near = _network_near(spark, sf)
+    return co.network_cost_span(n, near, objs)
+
+
+def _methods(q, o, width):
+    """Costs by method; exact type 2 up to three words."""
+    near = co.nearest_per_word(q, o)
+    out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o)), ("exact_sum", co.exact_sum(q, o)), ("nearest_union", co.cost_span(near)), ("anchor_union", co.anchor_union(q, o))]
+    return out + ([("exact_span", co.exact_span(q, o))] if width <= 3 else [])
+
+
+def _report(q, o, width):
+    out = None
+    for name, df in _methods(q, o, width):
+        row = df.agg(F.lit(width).alias("words"), F.lit(name).alias("method"), F.count("*").alias("answers"), F.round(F.avg("cost"), 6).alias("mean_cost"))
+        out = row if out is None else out.union(row)
+    return out
+
+
 @query("w14_groups", fill(f"WITH {base_sql(5)} SELECT qid, count(*) AS size, round(sum(sqrt(CAST(d2 AS DOUBLE))), 6) AS cost FROM (SELECT DISTINCT qid, oid, d2 FROM near) g GROUP BY qid"))
 def w14(spark, sf):
     return co.cost_sum(co.nearest_per_word(asked(spark, sf, 5), objects(spark, sf))).withColumn("cost", F.round("cost", 6))
 
 
+@query("w14_all_methods")
+def w14a(spark, sf):
+    """words, method, answers, mean cost for 2 to 5 words."""
+    out = None
+    for k in (2, 3, 4, 5):
+        part = _report(asked(spark, sf, k), objects(spark, sf), k)
+        out = part if out is None else out.union(part)
+    return out
+
+
+@query("w17_consortium")
+def w17c(spark, sf):
+    """Partners by nation: suppliers' nations as skills, groups of three near each customer, all methods."""
+    o = frame(spark, sf, "site").join(frame(spark, sf, "supplier").select(F.col("s_suppkey").alias("sid"), F.col("s_nationkey").cast("string").alias("kw")), "sid").select(F.col("sid").alias("oid"), "px", "py", "kw")
+    skills = o.select("kw").distinct()
+    few = [r["kw"] for r in skills.orderBy("kw").limit(3).collect()]
+    q = frame(spark, sf, "query_point").select("qid", "px", "py", F.posexplode(F.array(*map(F.lit, few))).alias("pos", "kw"))
+    return _report(q, o, len(few))
+
+
 @query("w15_text_groups", exact_sum_sql(base_sql(3, TEXT_Q, TEXT_KW)))
 def w15(spark, sf):
     return _rounded(co.exact_sum(frame(spark, sf, "text_query"), frame(spark, sf, "text_kw")))

@@ -8,19 +8,23 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from netquery.operators import kernels as kn
+from netquery.operators import locate
 from netquery.operators import network as nw
 from netquery.operators import traffic as tr
+from netquery.plans import search
 from netquery.plans.registry import query
 from netquery.sources import fixtures
 from netquery.sources.fixtures import fill, frame
+from netquery.sources.shared import settled
 
 K, MONTH, QUIET = 3, 199507, 200108
 fixtures.SQL["gear"] = "SELECT oid, px, py, vid, noun FROM {poi} p WHERE noun = 'gear'"
-#: one route per user of the events: the way along the grid column block that the user's moves start in
-fixtures.SQL["route"] = """
-    SELECT user_id AS rid, i AS seq, (10 * user_id) % n + i AS vid FROM (SELECT DISTINCT user_id FROM {events} e) x
-    CROSS JOIN (SELECT count(*) AS n, CAST(ceil(sqrt(count(*))) AS BIGINT) AS w FROM {customer} c0) g CROSS JOIN (VALUES (0), (1), (2), (3), (4), (5)) AS s(i)
-    WHERE (10 * user_id) % n + i < n AND ((10 * user_id) % n) % w + i < w"""
+#: each user's moves of one day, from one to the next; a route is its legs joined by shortest paths
+fixtures.SQL["leg"] = """
+    SELECT user_id * 1000 + CAST(dayofyear(ts) AS BIGINT) AS rid, leg, o, d FROM (SELECT user_id, ts, vid AS o, lead(vid) OVER (PARTITION BY user_id, dayofyear(ts) ORDER BY ts, event_id) AS d,
+        CAST(row_number() OVER (PARTITION BY user_id, dayofyear(ts) ORDER BY ts, event_id) AS BIGINT) AS leg FROM {moving} m) x WHERE d IS NOT NULL"""
+#: the whole demand by pair, and that of the busy month
+fixtures.SQL["pair_od"] = "SELECT o, d, CAST(sum(q) AS BIGINT) AS q FROM {od} x GROUP BY o, d"
 fixtures.SQL["month_od"] = f"SELECT o, d, CAST(sum(q) AS BIGINT) AS q FROM {{od}} x WHERE ym = {MONTH} GROUP BY o, d"
 
 
@@ -28,11 +32,20 @@ def net(spark, sf, weight="len"):
     return nw.RoadNetwork.from_edges(frame(spark, sf, "road_vertex"), frame(spark, sf, "road_edge"), weight)
 
 
+def route(spark, sf):
+    """rid, seq, vid: the users' daily ways, on the unique shortest paths of ``wt``."""
+    return nw.routes_of(net(spark, sf, "wt"), frame(spark, sf, "leg"))
+
+
 def sp(weight: str, src: str, name: str = "sp", edge: str = "e", rev: bool = False) -> str:
     """CTEs for labels name(s, v, d) from src(s)."""
     a, b = ("v", "u") if rev else ("u", "v")
-    return f"""{edge} AS MATERIALIZED (SELECT {a} AS u, {b} AS v, {weight} AS w FROM {{road_edge}} r0),
-    {name}(s, v, d) USING KEY (s, v) AS (SELECT s, s AS v, CAST(0 AS BIGINT) AS d FROM ({src}) s0 UNION
+    return f"{edge} AS MATERIALIZED (SELECT {a} AS u, {b} AS v, {weight} AS w FROM {{road_edge}} r0), " + labels(src, name, edge)
+
+
+def labels(src: str, name: str = "sp", edge: str = "e") -> str:
+    """A CTE of labels name(s, v, d) from src(s) on edge(u, v, w)."""
+    return f"""{name}(s, v, d) USING KEY (s, v) AS (SELECT s, s AS v, CAST(0 AS BIGINT) AS d FROM ({src}) s0 UNION
         (SELECT x.s, {edge}.v, min(x.d + w) FROM {name} x JOIN {edge} ON {edge}.u = x.v LEFT JOIN recurring.{name} r ON r.s = x.s AND r.v = {edge}.v WHERE r.d IS NULL OR x.d + w < r.d GROUP BY x.s, {edge}.v))"""
 
 
@@ -70,23 +83,38 @@ def b03(spark, sf):
     return nw.frontier_paths(edges, edges.select(F.col("u").alias("s")))
 
 
-MONTH_DIST = fill(f"WITH RECURSIVE {sp('tm', 'SELECT DISTINCT o AS s FROM {month_od} m0')} SELECT o, m.d, sp.d AS dist FROM {{month_od}} m JOIN sp ON sp.s = m.o AND sp.v = m.d")
+def distances(weight: str, pairs: str) -> str:
+    return fill(f"WITH RECURSIVE {sp(weight, f'SELECT DISTINCT o AS s FROM {pairs} m0')} SELECT o, m.d, sp.d AS dist FROM {pairs} m JOIN sp ON sp.s = m.o AND sp.v = m.d")
+
+
+def pairs_of(spark, sf):
+    """All pairs of the demand, dealt over as many tasks as the network's searches are worth."""
+    return frame(spark, sf, "pair_od").repartition(4 * spark.sparkContext.defaultParallelism, "o")
 
 
-@query("b04_p2p", MONTH_DIST)
+@query("b04_p2p", distances("tm", "{pair_od}"))
 def b04(spark, sf):
-    return nw.p2p(net(spark, sf, "tm"), frame(spark, sf, "month_od")).select("o", "d", "dist")
+    return nw.p2p(net(spark, sf, "tm"), pairs_of(spark, sf))
 
 
-PATHS = fill(f"""WITH RECURSIVE {sp('wt', 'SELECT DISTINCT o AS s FROM {month_od} m0')},
-pre AS MATERIALIZED (SELECT b.s, e.v, e.u FROM sp a JOIN e ON e.u = a.v JOIN sp b ON b.s = a.s AND b.v = e.v WHERE a.d + e.w = b.d),
-walk(o, d, v, back) AS (SELECT o, d, d, 0 FROM {{month_od}} m1 UNION ALL SELECT o, w.d, p.u, back + 1 FROM walk w JOIN pre p ON p.s = w.o AND p.v = w.v WHERE w.v <> w.o)
-""")
+def walks(pairs: str) -> str:
+    """CTEs walk(o, d, v, back): the vertices of the pairs' shortest paths on wt, from the end."""
+    return f"""WITH RECURSIVE {sp('wt', f'SELECT DISTINCT o AS s FROM {pairs} m0', 'wsp', 'we')},
+pre AS MATERIALIZED (SELECT b.s, we.v, we.u FROM wsp a JOIN we ON we.u = a.v JOIN wsp b ON b.s = a.s AND b.v = we.v WHERE a.d + we.w = b.d),
+walk(o, d, v, back) AS (SELECT o, d, d, 0 FROM (SELECT DISTINCT o, d FROM {pairs} m2) m1 UNION ALL SELECT o, w.d, p.u, back + 1 FROM walk w JOIN pre p ON p.s = w.o AND p.v = w.v WHERE w.v <> w.o)
+"""
+
+
+PATHS = fill(walks("{pair_od}"))
+#: CTEs up to route(rid, seq, vid)
+ROUTE = walks("{leg}") + """, steps AS (SELECT o, d, max(back) AS steps FROM walk GROUP BY o, d),
+leg1 AS (SELECT l.*, coalesce(sum(steps) OVER (PARTITION BY rid ORDER BY leg ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM {leg} l JOIN steps ON steps.o = l.o AND steps.d = l.d),
+route AS MATERIALIZED (SELECT DISTINCT rid, CAST(start + steps.steps - back AS BIGINT) AS seq, v AS vid FROM leg1 JOIN steps ON steps.o = leg1.o AND steps.d = leg1.d JOIN walk ON walk.o = leg1.o AND walk.d = leg1.d)"""
 
 
 @query("b05_path_vertices", PATHS + "SELECT o, d, CAST(max(back) OVER (PARTITION BY o, d) - back AS BIGINT) AS seq, v AS vid FROM walk")
 def b05(spark, sf):
-    return nw.paths(net(spark, sf, "wt"), frame(spark, sf, "month_od"))
+    return nw.paths(net(spark, sf, "wt"), frame(spark, sf, "pair_od"))
 
 
 @query("b06_euclid_knn", fill(f"SELECT qid, CAST(row_number() OVER (PARTITION BY qid ORDER BY d2, oid) AS INTEGER) AS rank, oid, d2 FROM (SELECT qid, oid, (q.px - o.px) * (q.px - o.px) + (q.py - o.py) * (q.py - o.py) AS d2 FROM {{query_point}} q, {{gear}} o) x QUALIFY rank <= {K}"))
@@ -131,49 +159,79 @@ def b11(spark, sf):
     return out
 
 
-@query("b12_in_route_same", fill(f"""WITH RECURSIVE {sp('len', 'SELECT DISTINCT vid AS s FROM {route} r1')}, {sp('len', 'SELECT DISTINCT vid AS s FROM {route} r1', 'sb', 'eb', True)}
-SELECT rid, CAST(1 AS INTEGER) AS rank, oid, detour FROM (SELECT rid, oid, min(a.d + b.d) AS detour FROM {{route}} r JOIN sp a ON a.s = r.vid JOIN {{gear}} g ON g.vid = a.v JOIN sb b ON b.s = r.vid AND b.v = a.v GROUP BY rid, oid) x
-QUALIFY row_number() OVER (PARTITION BY rid ORDER BY detour, oid) = 1"""))
+ROUTE_SRC = "SELECT DISTINCT vid AS s FROM route r1"
+ROUTE_SP = ROUTE + f", {sp('len', ROUTE_SRC)}, {sp('len', ROUTE_SRC, 'sb', 'eb', True)}"
+FIRST = "SELECT rid, CAST(1 AS INTEGER) AS rank, oid, CAST(detour AS BIGINT) AS detour FROM ({}) x QUALIFY row_number() OVER (PARTITION BY rid ORDER BY detour, oid) = 1"
+
+
+@query("b12_in_route_same", fill(ROUTE_SP + """, turn AS (SELECT a.s AS vid, oid, a.d + b.d AS detour FROM sp a JOIN {gear} g ON g.vid = a.v JOIN sb b ON b.s = a.s AND b.v = a.v)
+""" + FIRST.format("SELECT rid, oid, min(detour) AS detour FROM (SELECT DISTINCT rid, vid FROM route) r JOIN turn ON turn.vid = r.vid GROUP BY rid, oid")))
 def b12(spark, sf):
-    return nw.in_route_nn(net(spark, sf), frame(spark, sf, "route"), frame(spark, sf, "gear"))
+    return nw.in_route_nn(net(spark, sf), route(spark, sf), frame(spark, sf, "gear"))
 
 
-REJOIN = """WITH RECURSIVE {sp}, {sb}, leg AS MATERIALIZED (SELECT r.rid, r.seq, r.vid, coalesce(sum(l.len) OVER (PARTITION BY r.rid ORDER BY r.seq), 0) AS pre FROM {{route}} r LEFT JOIN {{route}} p ON p.rid = r.rid AND p.seq = r.seq - 1 LEFT JOIN {{road_edge}} l ON l.u = p.vid AND l.v = r.vid WHERE r.seq < {upto}),
-tot AS (SELECT rid, max(pre) AS whole FROM leg GROUP BY rid),
-a AS (SELECT rid, seq, oid, pre + d AS there FROM leg JOIN sp ON sp.s = leg.vid JOIN {{gear}} g ON g.vid = sp.v), b AS (SELECT rid, seq, oid, d - pre AS back FROM leg JOIN sb ON sb.s = leg.vid JOIN {{gear}} g ON g.vid = sb.v)
-SELECT rid, CAST(1 AS INTEGER) AS rank, oid, CAST(detour AS BIGINT) AS detour FROM (SELECT a.rid, a.oid, min(there + back) AS detour FROM a JOIN b ON a.rid = b.rid AND a.oid = b.oid {cond} GROUP BY a.rid, a.oid) x
-QUALIFY row_number() OVER (PARTITION BY rid ORDER BY detour, oid) = 1"""
-ROUTE_SRC = "SELECT DISTINCT vid AS s FROM {route} r1"
+def rejoin(upto: str = "", forward: bool = False) -> str:
+    there = "min(pre + sp.d) OVER (PARTITION BY rid, oid ORDER BY seq)" if forward else "min(pre + sp.d) OVER (PARTITION BY rid, oid)"
+    return f"""{ROUTE_SP}, own AS (SELECT r.rid, r.seq, r.vid, coalesce(sum(l.len) OVER (PARTITION BY r.rid ORDER BY r.seq), 0) AS pre FROM route r LEFT JOIN route p ON p.rid = r.rid AND p.seq = r.seq - 1 LEFT JOIN {{road_edge}} l ON l.u = p.vid AND l.v = r.vid {upto}),
+""" + "way AS (SELECT rid, oid, sb.d - pre AS back, " + there + " AS there FROM own JOIN sp ON sp.s = own.vid JOIN {gear} g ON g.vid = sp.v JOIN sb ON sb.s = own.vid AND sb.v = sp.v)" + FIRST.format("SELECT rid, oid, min(there + back) AS detour FROM way GROUP BY rid, oid")
 
 
-def rejoin(cond: str = "", upto: int = 99) -> str:
-    return fill(REJOIN.format(sp=sp("len", ROUTE_SRC), sb=sp("len", ROUTE_SRC, "sb", "eb", True), cond=cond, upto=upto).replace("{{", "{").replace("}}", "}"))
+PREFIX = 10
 
 
-@query("b12_in_route_rejoin", rejoin())
+@query("b12_in_route_rejoin", fill(rejoin()))
 def b12r(spark, sf):
-    return nw.in_route_nn(net(spark, sf), frame(spark, sf, "route"), frame(spark, sf, "gear"), "rejoin_any")
+    return nw.in_route_nn(net(spark, sf), route(spark, sf), frame(spark, sf, "gear"), "rejoin_any")
 
 
-@query("b12_in_route_forward", rejoin("AND a.seq <= b.seq"))
+@query("b12_in_route_forward", fill(rejoin(forward=True)))
 def b12f(spark, sf):
-    return nw.in_route_nn(net(spark, sf), frame(spark, sf, "route"), frame(spark, sf, "gear"), "rejoin_any", forward_only=True)
+    return nw.in_route_nn(net(spark, sf), route(spark, sf), frame(spark, sf, "gear"), "rejoin_any", forward_only=True)
 
 
-@query("b13_in_route_prefix", rejoin("", 3))
+@query("b13_in_route_prefix", fill(rejoin(f"WHERE r.seq < {PREFIX}")))
 def b13(spark, sf):
-    return nw.in_route_nn(net(spark, sf), frame(spark, sf, "route"), frame(spark, sf, "gear"), "rejoin_any", prefix_len=3)
+    return nw.in_route_nn(net(spark, sf), route(spark, sf), frame(spark, sf, "gear"), "rejoin_any", prefix_len=PREFIX)
 
 
-ALONG = fill(f"""WITH RECURSIVE {sp('len', ROUTE_SRC)} SELECT rid, CAST(seq AS BIGINT) AS seq, r.vid, oid, d FROM {{route}} r JOIN sp ON sp.s = r.vid JOIN {{gear}} g ON g.vid = sp.v QUALIFY row_number() OVER (PARTITION BY rid, seq ORDER BY d, oid) = 1""")
+ALONG_CTE = fill(f"{ROUTE}, {sp('len', ROUTE_SRC)}, near AS (SELECT s AS vid, oid, d FROM sp JOIN {{gear}} g ON g.vid = sp.v QUALIFY row_number() OVER (PARTITION BY s ORDER BY d, oid) = 1), along AS (SELECT rid, seq, r.vid, oid, d FROM route r JOIN near ON near.vid = r.vid)")
+ALONG = ALONG_CTE + " SELECT * FROM along"
 
 
-def _along(strategy):
-    return lambda spark, sf: nw.path_nn(net(spark, sf), frame(spark, sf, "route").select("rid", F.col("seq").cast("long").alias("seq"), "vid"), frame(spark, sf, "gear"), strategy).select("rid", "seq", "vid", "oid", "d")
+def along(spark, sf, strategy):
+    return nw.path_nn(net(spark, sf), route(spark, sf), frame(spark, sf, "gear"), strategy)
 
 
 for strategy in ("recompute", "reuse", "batched", "lookup"):
-    query(f"b14_path_nn_{strategy}", ALONG)(_along(strategy))
+    query(f"b14_path_nn_{strategy}", ALONG)(lambda spark, sf, strategy=strategy: along(spark, sf, strategy).drop("searches"))
+
+
+ANSWER = "(SELECT qid AS o, vid AS d, qid, oid, rank FROM (" + search.FLAT + ") a JOIN {poi} p0 ON p0.oid = a.oid WHERE rank = 1)"
+
+
+@query("a25_route_to_answer", fill(walks(ANSWER) + "SELECT qid, rank, oid, CAST(max(back) OVER (PARTITION BY w.o, w.d) - back AS BIGINT) AS seq, v AS vid FROM " + ANSWER + " x JOIN walk w ON w.o = x.o AND w.d = x.d"))
+def a25(spark, sf):
+    """The way from each query's place to its nearest matching object."""
+    q, poi = frame(spark, sf, "query_point"), frame(spark, sf, "poi")
+    best = settled(locate.location_search(q, poi, search.K).filter("rank = 1").select("qid", "rank", "oid"))
+    return nw.route_to_result(net(spark, sf, "wt"), best, q, poi)
+
+
+FIVE = "(SELECT vid AS s, CAST(row_number() OVER (ORDER BY oid) - 1 AS BIGINT) AS cid FROM {poi} p0 ORDER BY oid LIMIT 5)"
+
+
+@query("a13_network_assign", fill(f"WITH RECURSIVE {sp('len', 'SELECT DISTINCT s FROM ' + FIVE + ' f0', rev=True)} SELECT oid, cid, d FROM {{poi}} p JOIN sp ON sp.v = p.vid JOIN {FIVE} f ON f.s = sp.s QUALIFY row_number() OVER (PARTITION BY oid ORDER BY d, cid) = 1"))
+def a13(spark, sf):
+    """One assignment by network distance to the first five objects' vertices."""
+    own, _ = nw.network_clusters(net(spark, sf), frame(spark, sf, "poi"), 5, rounds=1)
+    return own.select("oid", "cid", "d")
+
+
+@query("a13_network_clusters")
+def a13c(spark, sf):
+    """cid, vid of the centre, objects and their mean distance once no centre moves."""
+    own, centres = nw.network_clusters(net(spark, sf), frame(spark, sf, "poi"), 5)
+    return own.groupBy("cid").agg(F.count("*").alias("n"), F.avg("d").alias("mean")).join(F.broadcast(spark.createDataFrame(list(enumerate(centres)), "cid long, centre long")), "cid")
 
 
 @query("b15_network_voronoi", fill(f"WITH RECURSIVE {sp('len', ALL)} SELECT s AS vid, oid, d FROM sp JOIN {{gear}} g ON g.vid = sp.v QUALIFY row_number() OVER (PARTITION BY s ORDER BY d, oid) = 1"))
@@ -181,10 +239,10 @@ def b15(spark, sf):
     return nw.network_voronoi(net(spark, sf), frame(spark, sf, "gear"))
 
 
-@query("b16_nn_intervals", f"""WITH along AS ({ALONG}), t AS (SELECT *, CASE WHEN oid = lag(oid) OVER (PARTITION BY rid ORDER BY seq) THEN 0 ELSE 1 END AS fresh FROM along), g AS (SELECT *, sum(fresh) OVER (PARTITION BY rid ORDER BY seq) AS grp FROM t)
+@query("b16_nn_intervals", ALONG_CTE + """, t AS (SELECT *, CASE WHEN oid = lag(oid) OVER (PARTITION BY rid ORDER BY seq) THEN 0 ELSE 1 END AS fresh FROM along), g AS (SELECT *, sum(fresh) OVER (PARTITION BY rid ORDER BY seq) AS grp FROM t)
 SELECT rid, min(seq) AS from_seq, max(seq) AS to_seq, any_value(oid) AS oid FROM g GROUP BY rid, grp""")
 def b16(spark, sf):
-    return nw.nn_intervals(_along("batched")(spark, sf))
+    return nw.nn_intervals(along(spark, sf, "batched"))
 
 
 MARKS = [0, 37, 700, 1400]
@@ -203,11 +261,11 @@ def b17(spark, sf):
     return nw.embed(n, landmarks(n)).select("vid", F.array_join("emb", ",").alias("emb"))
 
 
-@query("b18_emb_distance", fill(f"WITH RECURSIVE {sp('len', EMB)} SELECT o, m.d, max(abs(a.d - b.d)) AS far, CAST(sum(abs(a.d - b.d)) AS DOUBLE) AS near FROM {{month_od}} m JOIN sp a ON a.v = m.o JOIN sp b ON b.v = m.d AND b.s = a.s GROUP BY o, m.d"))
+@query("b18_emb_distance", fill(f"WITH RECURSIVE {sp('len', EMB)} SELECT o, m.d, max(abs(a.d - b.d)) AS far, CAST(sum(abs(a.d - b.d)) AS DOUBLE) AS near FROM {{pair_od}} m JOIN sp a ON a.v = m.o JOIN sp b ON b.v = m.d AND b.s = a.s GROUP BY o, m.d"))
 def b18(spark, sf):
     n = net(spark, sf)
     e = nw.embed(n, landmarks(n))
-    both = frame(spark, sf, "month_od").join(e.select(F.col("vid").alias("o"), F.col("emb").alias("a")), "o").join(e.select(F.col("vid").alias("d"), F.col("emb").alias("b")), "d")
+    both = frame(spark, sf, "pair_od").join(e.select(F.col("vid").alias("o"), F.col("emb").alias("a")), "o").join(e.select(F.col("vid").alias("d"), F.col("emb").alias("b")), "d")
     return both.select("o", "d", nw.emb_distance(F.col("a"), F.col("b")).alias("far"), nw.emb_distance(F.col("a"), F.col("b"), 1).alias("near"))
 
 
@@ -231,8 +289,11 @@ def b20(spark, sf):
 # --- hierarchy and assignment ----------------------------------------------------------------------------------------
 
 
+WT_DIST = distances("wt", "{pair_od}")
+
+
 def hierarchy(spark, sf, weight="wt", most=40):
-    return tr.Hierarchy(net(spark, sf, weight), most=most)
+    return tr.Hierarchy(net(spark, sf, weight), most=most, unit=10**9 if weight == "wt" else 1)
 
 
 @query("d01_order")
@@ -263,13 +324,12 @@ def d04(spark, sf):
     return h.edges(h.prune(h.customise())).filter("w_up is not null or w_down is not null")
 
 
-WT_DIST = fill(f"WITH RECURSIVE {sp('wt', 'SELECT DISTINCT o AS s FROM {month_od} m0')} SELECT o, m.d, sp.d AS dist FROM {{month_od}} m JOIN sp ON sp.s = m.o AND sp.v = m.d")
 
 
 def _pairs(f):
     def run(spark, sf):
         h = hierarchy(spark, sf)
-        return f(h, h.customise(), frame(spark, sf, "month_od")).select("o", "d", "dist")
+        return f(h, h.customise(), pairs_of(spark, sf)).select("o", "d", "dist").filter("dist is not null")
 
     return run
 
@@ -281,15 +341,18 @@ query("d08_queue_query", WT_DIST)(_pairs(lambda h, m, od: tr.queue_pairs(h, m, o
 query("d09_queue_query_stall", WT_DIST)(_pairs(lambda h, m, od: tr.queue_pairs(h, m, od, stall=True)))
 for k in (4, 8, 16, 32, 64):
     query(f"d20_batch_tree_k{k}", WT_DIST)(_pairs(lambda h, m, od, k=k: tr.tree_pairs(h, m, tr.reorder(h, od), k=k)))
+
+
+def in_order(spark, sf):
+    return frame(spark, sf, "pair_od").repartitionByRange(4 * spark.sparkContext.defaultParallelism, "o", "d").sortWithinPartitions("o", "d")
+
+
 for name, how in (("d15_batch_queue", {}), ("d16_batch_queue_improved", {"key": "improved"}), ("d17_batch_queue_no_stop", {"stop": False})):
-    query(name, WT_DIST)(lambda spark, sf, how=how: nw.p2p(net(spark, sf, "wt"), frame(spark, sf, "month_od").repartitionByRange("o", "d").sortWithinPartitions("o", "d"), 8, **how).select("o", "d", "dist"))
+    query(name, WT_DIST)(lambda spark, sf, how=how: nw.p2p(net(spark, sf, "wt"), in_order(spark, sf), 64, **how))
 
 
-@query("d22_int32_lanes", MONTH_DIST)
-def d22(spark, sf):
-    """Eight 32-bit labels per vertex, on plain times."""
-    pairs = frame(spark, sf, "month_od").repartitionByRange("o", "d").sortWithinPartitions("o", "d")
-    return nw.p2p(net(spark, sf, "tm"), pairs, 8, dtype=np.int32).select("o", "d", "dist")
+for k in (4, 8):  # 128-bit and 256-bit registers of 32-bit labels, on plain times
+    query(f"d22_int32_lanes_k{k}", distances("tm", "{month_od}"))(lambda spark, sf, k=k: nw.p2p(net(spark, sf, "tm"), frame(spark, sf, "month_od").repartitionByRange("o", "d").sortWithinPartitions("o", "d"), k, dtype=np.int32))
 
 
 @query("d10_search_space")
@@ -297,7 +360,7 @@ def d10(spark, sf):
     """Pairs whose tree distance differs from their search spaces' symmetric difference: none."""
     h = hierarchy(spark, sf)
     spaces = h.search_spaces().groupBy("vid").agg(F.collect_list("anc").alias("s"))
-    od = frame(spark, sf, "month_od")
+    od = frame(spark, sf, "pair_od")
     both = od.join(spaces.select(F.col("vid").alias("o"), F.col("s").alias("a")), "o").join(spaces.select(F.col("vid").alias("d"), F.col("s").alias("b")), "d")
     diff = both.select("o", "d", (F.size(F.array_except("a", "b")) + F.size(F.array_except("b", "a"))).alias("symdiff"), F.size(F.array_intersect("a", "b")).alias("shared"), "a", "b")
     return diff.select("o", "d", "symdiff", (F.size("a") + F.size("b") - 2 * F.col("shared")).alias("tree_distance"))
@@ -318,7 +381,7 @@ def d19(spark, sf):
     """Chains merged by the winner tree against distinct ancestors sorted by rank: merged, distinct, equal."""
     h = hierarchy(spark, sf)
     sent = h.sent
-    od = tr.reorder(h, frame(spark, sf, "month_od")).withColumn("part", F.spark_partition_id())
+    od = tr.reorder(h, frame(spark, sf, "pair_od")).withColumn("part", F.spark_partition_id())
     batch = od.withColumn("b", F.floor((F.row_number().over(Window.partitionBy("part").orderBy("co", "cd", "o", "d")) - 1) / 8)).groupBy("part", "b").agg(F.collect_list("o").alias("s"))
 
     def merged(it):
@@ -340,26 +403,40 @@ def d21(spark, sf):
     return e.select("u", "v", lab[0].alias("l0"), lab[1].alias("l1"))
 
 
-@query("d26_all_or_nothing", PATHS + ", leg AS (SELECT o, d, v, lag(v) OVER (PARTITION BY o, d ORDER BY back DESC) AS u FROM walk) SELECT u, leg.v, CAST(sum(q) AS BIGINT) AS flow FROM leg JOIN " + fill("{month_od}") + " m ON m.o = leg.o AND m.d = leg.d WHERE u IS NOT NULL GROUP BY u, leg.v")
+@query("d26_all_or_nothing", PATHS + ", leg AS (SELECT o, d, v, lag(v) OVER (PARTITION BY o, d ORDER BY back DESC) AS u FROM walk) SELECT u, leg.v, CAST(sum(q) AS BIGINT) AS flow FROM leg JOIN " + fill("{pair_od}") + " m ON m.o = leg.o AND m.d = leg.d WHERE u IS NOT NULL GROUP BY u, leg.v")
 def d26(spark, sf):
     h = hierarchy(spark, sf)
-    flow, _ = tr.all_or_nothing(h, frame(spark, sf, "month_od"))
+    flow, _ = tr.all_or_nothing(h, frame(spark, sf, "pair_od"))
     return tr.flow_frame(h, flow)
 
 
-@query("d27_assign_traffic")
-def d27(spark, sf):
-    """Five rounds of successive averages on the busy month: total time and relative gap."""
+def assigned(spark, sf, iters):
+    """The hierarchy and the history of an iterated assignment of the whole demand, a small share of it at a time."""
     h = hierarchy(spark, sf)
     e = frame(spark, sf, "road_edge").select("u", "v", "tm", "cap").toArrow()
     spot = {(u, v): i for i, (u, v) in enumerate(zip(h.net.u.tolist(), h.net.v.tolist(), strict=True))}
     at = np.array([spot[x] for x in zip(e["u"].to_pylist(), e["v"].to_pylist(), strict=True)])
     tm, cap = np.empty(len(at)), np.empty(len(at))
     tm[at], cap[at] = e["tm"].to_numpy(), e["cap"].to_numpy()
-    _, history = tr.assign_traffic(h, frame(spark, sf, "month_od"), tm, cap, 5, scale=0.1)
+    return h, tr.assign_traffic(h, frame(spark, sf, "pair_od"), tm, cap, iters, scale=0.002)[1]
+
+
+@query("d27_assign_traffic")
+def d27(spark, sf):
+    """Five rounds of successive averages: total time and relative gap."""
+    _, history = assigned(spark, sf, 5)
     return spark.createDataFrame([(x["iter"], x["total_time"], x["shortest"], x["gap"]) for x in history], "iter int, total_time double, shortest long, gap double")
 
 
+@query("d05_recustomise", WT_DIST)
+def d05(spark, sf):
+    """A second metric on the same topology: the distances are those of a hierarchy built for it."""
+    h = hierarchy(spark, sf, "len")  # built and customised for lengths first
+    h.customise()
+    times = net(spark, sf, "wt")
+    return tr.tree_pairs(h, h.customise(times.w), tr.reorder(h, frame(spark, sf, "pair_od")))
+
+
 @query("d28_demand_slice", fill("SELECT ym, count(*) AS rows, CAST(sum(q) AS BIGINT) AS q, count(DISTINCT o) AS origins FROM {od} x GROUP BY ym"))
 def d28(spark, sf):
     return frame(spark, sf, "od").groupBy("ym").agg(F.count("*").alias("rows"), F.sum("q").alias("q"), F.countDistinct("o").alias("origins"))
@@ -419,18 +496,26 @@ def m05(spark, sf):
     return out
 
 
+def counters(h, m, od, widths, queue_widths):
+    """method, k, pairs, settled, relaxed by method and batch width."""
+    ordered, out = tr.reorder(h, od), None
+    runs = [("tree", k, tr.tree_counters(h, m, ordered, k=k)) for k in widths]
+    one = F.lit(1).cast("long").alias("pairs")
+    runs += [("hierarchy queue", 1, tr.queue_pairs(h, m, od).select("*", one)), ("hierarchy queue, stall", 1, tr.queue_pairs(h, m, od, True).select("*", one))]
+    for key in ("all", "improved"):
+        runs += [(f"plain queue, key {key}", k, nw.p2p_counters(h.net, ordered, k, key=key)) for k in queue_widths]
+    runs += [("plain queue, no stop", 8, nw.p2p_counters(h.net, ordered, 8, stop=False))]
+    for name, k, df in runs:
+        row = df.agg(F.lit(name).alias("method"), F.lit(k).alias("k"), *(F.sum(c).alias(c) for c in ("pairs", "settled", "relaxed")))
+        out = row if out is None else out.union(row)
+    return out
+
+
 @query("m06_counters")
 def m06(spark, sf):
     """Vertices settled and edges relaxed by method and batch width on the busy month."""
-    h, od, out = hierarchy(spark, sf), frame(spark, sf, "month_od"), None
-    m = h.customise()
-    n = net(spark, sf, "wt")
-    runs = [(f"tree k={k}", tr.tree_pairs(h, m, tr.reorder(h, od), k=k)) for k in (1, 8, 32)]
-    runs += [("queue", tr.queue_pairs(h, m, od)), ("queue stall", tr.queue_pairs(h, m, od, True)), ("plain k=1", nw.p2p(n, od)), ("plain k=8", nw.p2p(n, od, 8))]
-    for name, df in runs:
-        row = df.agg(F.lit(name).alias("method"), F.sum("settled").alias("settled"), F.sum("relaxed").alias("relaxed"))
-        out = row if out is None else out.union(row)
-    return out
+    h = hierarchy(spark, sf)
+    return counters(h, h.customise(), frame(spark, sf, "month_od"), (1, 8, 32), (1, 8))
 
 
 @query("m16_hierarchy_stats")

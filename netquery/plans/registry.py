@@ -22,7 +22,7 @@ def query(name: str, sql: str | None = None):
 
 
 def _load() -> None:
-    for name in ("search", "costs", "groups", "network", "tables", "streams", "workloads"):
+    for name in ("search", "costs", "groups", "network", "tables", "streams", "workloads", "surface"):
         import_module(f"netquery.plans.{name}")
 
 

@@ -79,7 +79,16 @@ def a02e(spark, sf):
     return cents_frame(spark, cluster.seed_centroids(points(spark, sf), N, "every"))
 
 
-@query("a02_seed_farthest")
+def farthest_sql(n: int) -> str:
+    """f0.. : the first point by id, then again and again the one farthest from those chosen."""
+    parts = ["p AS (SELECT oid, px, py FROM {poi} s0)", "f0 AS (SELECT * FROM p ORDER BY oid LIMIT 1)"]
+    for i in range(1, n):
+        chosen = " UNION ALL ".join(f"SELECT px, py FROM f{j}" for j in range(i))
+        parts.append(f"f{i} AS (SELECT p.oid, p.px, p.py FROM p, ({chosen}) c GROUP BY ALL ORDER BY min((p.px - c.px) * (p.px - c.px) + (p.py - c.py) * (p.py - c.py)) DESC, p.oid LIMIT 1)")
+    return "WITH " + ", ".join(parts) + " " + " UNION ALL ".join(f"SELECT {i} AS cid, CAST(px AS DOUBLE) AS cx, CAST(py AS DOUBLE) AS cy FROM f{i}" for i in range(n))
+
+
+@query("a02_seed_farthest", fill(farthest_sql(N)))
 def a02f(spark, sf):
     return cents_frame(spark, cluster.seed_centroids(points(spark, sf), N, "farthest"))
 
@@ -211,14 +220,14 @@ def a22(spark, sf):
     return locate.exact_clustered_search(frame(spark, sf, "query_point"), attached(spark, sf, m), m, K)
 
 
-@query("a23_proxy_cache", f"WITH {MODEL}, {ATTACHED} SELECT z.qid, rank, oid, d2, hit FROM (" + topk(f"SELECT qid, oid, {D2} AS d2 FROM probes q JOIN po o ON q.noun = o.noun AND q.adj = o.adj AND q.cid = o.cid WHERE probe = 1 AND qid % 2 = 1") + """) z
-JOIN (SELECT a.qid, EXISTS (SELECT 1 FROM probes b WHERE b.probe = 1 AND b.qid % 2 = 0 AND b.cid = a.cid AND b.noun = a.noun AND b.adj = a.adj) AS hit FROM probes a WHERE a.probe = 1) h ON h.qid = z.qid""")
+@query("a23_proxy_cache", f"WITH {MODEL}, {ATTACHED} SELECT z.qid, rank, oid, d2, hit, CAST(1 + z.qid % 2 AS INTEGER) AS turn FROM (" + topk(f"SELECT qid, oid, {D2} AS d2 FROM probes q JOIN po o ON q.noun = o.noun AND q.adj = o.adj AND q.cid = o.cid WHERE probe = 1") + """) z
+JOIN (SELECT a.qid, a.qid % 2 = 1 AND EXISTS (SELECT 1 FROM probes b WHERE b.probe = 1 AND b.qid % 2 = 0 AND b.cid = a.cid AND b.noun = a.noun AND b.adj = a.adj) AS hit FROM probes a WHERE a.probe = 1) h ON h.qid = z.qid""")
 def a23(spark, sf, rounds=ROUNDS):
-    """The queries of even id fill the proxy; those of odd id are answered."""
+    """Two batches, the queries of even id and those of odd id, and their answers."""
     m = model(spark, sf, rounds=rounds)
     router, asked = locate.ProxyRouter(m, attached(spark, sf, m)), frame(spark, sf, "query_point")
-    router.search(asked.filter("qid % 2 = 0"), K)
-    return router.search(asked.filter("qid % 2 = 1"), K)
+    turns = [router.search(asked.filter(f"qid % 2 = {i}"), K).withColumn("turn", F.lit(i + 1)) for i in (0, 1)]
+    return turns[0].union(turns[1])
 
 
 @query("a24_flat_search", FLAT)

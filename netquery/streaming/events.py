@@ -6,6 +6,7 @@ Parquet or foreachBatch sink, so that no memory sink grows on the driver.
 
 from __future__ import annotations
 
+import json
 import uuid
 from collections.abc import Iterator
 
@@ -83,6 +84,50 @@ def last_position(events: DataFrame) -> DataFrame:
     return rows.applyInPandasWithState(keep, "user_id long, us long, event_id long", "us long, event_id long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
+def progress_of(stream: DataFrame, mode: str = "append") -> tuple[DataFrame, list[dict]]:
+    """run_once, and the progress reports of its batches."""
+    spark = stream.sparkSession
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    done = stream.writeStream.format("parquet").option("path", f"{base}/out").outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    done.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{base}/out"), [p if isinstance(p, dict) else json.loads(p.json) for p in done.recentProgress]
+
+
+def changes(rows: DataFrame, key: str, value: str) -> DataFrame:
+    """key, ts, event_id, value where it differs from the key's value before; rows: key, ts, event_id and value.
+
+    State is one value per key, dropped after a day of silence in event time.
+    """
+
+    def keep(of: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        last, latest = state.get if state.exists else (None, 0)
+        every = pd.concat(list(batches)).sort_values(["ts", "event_id"])
+        before = every[value].shift()
+        before.iloc[0] = last
+        out = every[every[value].astype("Int64").ne(before.astype("Int64")).fillna(True)]
+        latest = max(latest, int(every["ts"].iloc[-1].value // 1_000_000))
+        state.update((int(every[value].iloc[-1]), latest))
+        state.setTimeoutTimestamp(max(latest, state.getCurrentWatermarkMs()) + 86_400_000)
+        yield pd.DataFrame({key: of[0], "event_id": out["event_id"], value: out[value]})
+
+    rows = rows.withWatermark("ts", "1 hour").select(key, "ts", "event_id", value).groupBy(key)
+    return rows.applyInPandasWithState(keep, f"{key} long, event_id long, {value} long", f"{value} long, latest long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def running_totals(rows: DataFrame, key: str) -> DataFrame:
+    """key, total: units so far, whenever a batch brings more; rows: key and units.  State is one number per key."""
+
+    def keep(of: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        total = (state.get[0] if state.exists else 0) + sum(int(b["units"].sum()) for b in batches)
+        state.update((total,))
+        yield pd.DataFrame({key: [of[0]], "total": [total]})
+
+    return rows.select(key, "units").groupBy(key).applyInPandasWithState(keep, f"{key} long, total long", "total long", "update", GroupStateTimeout.NoTimeout)
+
+
 def deduped(events: DataFrame, delay: str) -> DataFrame:
     return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
 

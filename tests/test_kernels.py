@@ -130,3 +130,36 @@ def test_merged_chains_are_the_union():
 def test_relax_block():
     lab = np.array([[0, 5, 9], [4, 4, 4]])
     assert kn.relax_block(lab, 0, 1, 1).tolist() == [True, False, False] and lab[1].tolist() == [1, 4, 4]
+
+
+def test_pair_distance_equals_all_distances():
+    """Two searches in turns against one: parallel arcs, loops, weights of zero, unreachable vertices."""
+    rng = np.random.default_rng(3)
+    for _ in range(120):
+        n, m = int(rng.integers(2, 14)), int(rng.integers(1, 40))
+        g = kn.csr(n, rng.integers(0, n, m), rng.integers(0, n, m), rng.integers(0, 30, m))
+        back = kn.reverse(g)
+        for s in range(n):
+            d = kn.dijkstra(g, [(s, 0)])[0]
+            assert [kn.pair_distance(g, back, s, x) for x in range(n)] == d.tolist()
+
+
+def test_vectorised_unpacking_keeps_flow():
+    """Road flow of unpacked shortcuts costs what the shortcuts did; dissection separates."""
+    rng = np.random.default_rng(5)
+    w = 9
+    n = w * w
+    edges = [(i, j) for i in range(n) for j in ([i + 1] if i % w < w - 1 else []) + ([i + w] if i + w < n else [])]
+    u, v = (np.array([e[k] for e in edges] + [e[1 - k] for e in edges]) for k in (0, 1))
+    weight = rng.integers(1, 100, len(u))
+    rank, depth = kn.nested_dissection(n, u, v, np.arange(n) % w * 100, np.arange(n) // w * 100)
+    assert sorted(rank) == list(range(n))
+    t = kn.complete(n, u, v, rank, depth)
+    m = kn.road_weights(t, u, v, weight)
+    kn.customise(t, m)
+    up, down = (np.where(x < kn.INF, rng.integers(0, 4, len(x)), 0) for x in (m.up, m.down))
+    road = kn.road_weights(t, u, v, weight)
+    fu, fd = kn.unpack_flow(t, m, up, down)
+    cost = lambda a, b, x: int((a * np.where(x.up < kn.INF, x.up, 0)).sum() + (b * np.where(x.down < kn.INF, x.down, 0)).sum())
+    assert cost(fu, fd, road) == cost(up, down, m)
+    assert not fu[m.mid_up >= 0].any() and not fd[m.mid_down >= 0].any()
