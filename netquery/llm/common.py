@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
-import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from netquery.sources.shared import settled, shared_dir
+
+__all__ = ["ascii_lower", "lean", "partitions", "release", "remainder_is", "row_key", "row_mark", "scratch_path", "settled", "shared_dir", "table", "utf8"]
+
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
 #: the white space of the contracts: \x20 and \x09-\x0D; bytes.split() and bytes.strip() use the same set
@@ -20,20 +26,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share; one of our own only where the session names none (tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="netquery-")
-    if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
+def lean(work: Callable) -> Callable:
+    """work over batches, after which the worker hands the memory it no longer uses back; workers live on between tasks."""
 
+    def run(batches: Iterator) -> Iterator:
+        yield from work(batches)
+        gc.collect()
+        with contextlib.suppress(OSError, AttributeError):  # only where the C library can
+            ctypes.CDLL(None).malloc_trim(0)
 
-def settled(df: DataFrame) -> DataFrame:
-    """df written once to the shared folder; later reads survive lost executors and repeat no work."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    return run
 
 
 def release(spark: SparkSession) -> None:
@@ -62,6 +64,11 @@ def row_key() -> Column:
     return F.xxhash64(F.col("text").cast("string"), F.col("doc_id").cast("long"))
 
 
+def row_mark() -> Column:
+    """Another 32 bits of hash of a row; with row_key they tell rows of any corpus apart."""
+    return F.hash(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+
+
 def utf8(column: pa.Array) -> list[bytes | None]:
     """A batch's string column as UTF-8 bytes, without decoding."""
     kind = pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()

@@ -9,7 +9,8 @@ is spread over many tasks.
 Of pages with one payload of at least ``min_bytes``, that with the largest page_id carries it and the others are
 revisit records that name it.  Copies are matched by SHA-1 and length; only digests are aggregated.
 
-Defined cases: a null html is an empty payload; a null url gives a record without target; rows tied for the largest
+Defined cases: a null html is an empty payload; a null url gives a record without target, control
+characters in a url are written and read back percent-encoded; rows tied for the largest
 page_id are all responses; a null page_id is smaller than any other and is read back as null; an empty table makes no
 package; other columns are ignored.  Tasks write under names of their own and report them, so that files of failed
 attempts are never read.
@@ -21,6 +22,7 @@ import base64
 import hashlib
 import io
 import json
+import re
 import struct
 import zipfile
 import zlib
@@ -97,6 +99,11 @@ def zip_members(source, size: int) -> dict[str, tuple[int, int]]:
     return found
 
 
+def header_safe(url: str) -> str:
+    """A url without control characters, which would end its header line: they are percent-encoded."""
+    return re.sub(r"[\x00-\x1f\x7f]", lambda m: f"%{ord(m[0]):02X}", url)
+
+
 def record_id(page_id: int | None) -> str:
     return f"<urn:page:{'' if page_id is None else page_id}>"
 
@@ -107,7 +114,7 @@ def warc_record(page_id, url, payload: bytes, length: int, digest: str, head) ->
     block = http if head is not None else http + payload
     lines = ["WARC/1.1", f"WARC-Type: {'response' if head is None else 'revisit'}", f"WARC-Record-ID: {record_id(page_id)}"]
     lines += ["WARC-Date: 2024-01-01T00:00:00Z", "Content-Type: application/http; msgtype=response"]
-    lines += [f"WARC-Target-URI: {url}"] if url is not None else []
+    lines += [f"WARC-Target-URI: {header_safe(url)}"] if url is not None else []
     lines += [f"WARC-Payload-Digest: sha1:{base64.b32encode(bytes.fromhex(digest)).decode()}"]
     if head is not None:
         lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {record_id(head)}"]
