@@ -1,8 +1,9 @@
 """URL filter: site rules first, then a weighted vocabulary matched by one Aho-Corasick pass.
 
 ``judge_urls`` returns the input's ``page_id`` and ``url`` with host, path, the longest site rule that fits and a
-verdict.  Where no rule fits, the vocabulary decides: one strict term, or ``soft_needed`` different soft terms, block
-the url.  A term counts where no ASCII letter or digit touches it on either side.
+verdict.  Where no rule fits, the vocabulary decides: every term has a weight, a term as heavy as ``needed`` is strict
+and blocks alone, softer ones block when the weights of the different ones found add up to it.  A term counts where no
+ASCII letter or digit touches it on either side.  ``read_vocabulary`` takes the terms from a table.
 
 Defined cases: a url that is null or has no ``://`` has an empty host and path, no rule, and is judged by its text
 alone (null: allow); repeated rows are judged each; an empty table gives an empty result; other columns are ignored.
@@ -31,13 +32,26 @@ STRICT = ("casino", "porn", "xxx", "adult", "viagra", "pills", "spam")
 SOFT = ("cheap", "free", "bets", "bet", "win", "ads", "track", "farm", "sex", "cams", "loan", "poker", "ref", "utm_source")
 
 
-def vocabulary(strict, soft) -> ahocorasick.Automaton:
-    """Terms in lower case with their class; a term in both lists is strict."""
+#: weight of each term; with two needed, these are the strict and the soft ones
+WEIGHTS = {**dict.fromkeys(SOFT, 1.0), **dict.fromkeys(STRICT, 2.0)}
+#: terms that are sent to every task
+MOST_TERMS = 1_000_000
+
+
+def read_vocabulary(table: DataFrame) -> dict[str, float]:
+    """The weights of a table (term, weight); repeated terms count with their largest weight, null and empty ones not."""
+    rows = table.filter("term is not null and term <> '' and weight is not null").groupBy(F.lower("term").alias("term")).agg(F.max("weight").cast("double").alias("weight"))
+    if (size := rows.count()) > MOST_TERMS:
+        raise ValueError(f"{size} terms; at most {MOST_TERMS}")
+    return {r["term"]: r["weight"] for r in rows.toLocalIterator()}
+
+
+def vocabulary(weights: dict[str, float]) -> ahocorasick.Automaton:
+    """Terms in lower case."""
     trie = ahocorasick.Automaton()
-    for kind, terms in (("soft", soft), ("strict", strict)):
-        for term in terms:
-            if term:
-                trie.add_word(term.lower(), (kind, term.lower()))
+    for term in weights:
+        if term:
+            trie.add_word(term.lower(), term.lower())
     trie.make_automaton()
     return trie
 
@@ -46,20 +60,19 @@ def _word(ch: str) -> bool:
     return ch.isascii() and ch.isalnum()
 
 
-def count_terms(trie: ahocorasick.Automaton, url: str | None) -> tuple[int, int]:
-    """(strict hits, different soft terms) with boundary checks."""
+def found_terms(trie: ahocorasick.Automaton, url: str | None) -> list[str]:
+    """The terms of a url, as often as they stand there between boundaries."""
     if not url or trie.kind != ahocorasick.AHOCORASICK:
-        return 0, 0
-    strict, soft, text = 0, set(), url.lower()
-    for end, (kind, term) in trie.iter(text):
-        begin = end - len(term) + 1
-        if (begin and _word(text[begin - 1])) or (end + 1 < len(text) and _word(text[end + 1])):
-            continue
-        if kind == "strict":
-            strict += 1
-        else:
-            soft.add(term)
-    return strict, len(soft)
+        return []
+    text = url.lower()
+    clear = lambda i: not 0 <= i < len(text) or not _word(text[i])
+    return [term for end, term in trie.iter(text) if clear(end - len(term)) and clear(end + 1)]
+
+
+def weigh(terms: list[str], weights: dict[str, float], needed: float) -> tuple[int, int, float]:
+    """Strict hits, different soft terms, and the weight of all different terms."""
+    different = set(terms)
+    return sum(weights[t] >= needed for t in terms), sum(weights[t] < needed for t in different), sum(weights[t] for t in different)
 
 
 def split_url(url: str | None) -> tuple[str, str]:
@@ -79,25 +92,26 @@ def best_rule(host: str, path: str, rules) -> tuple[str, str] | None:
     return max(fits)[1:] if fits else None
 
 
-def judge_urls(pages: DataFrame, rules=RULES, strict=STRICT, soft=SOFT, soft_needed: int = 2) -> DataFrame:
-    """One row per page: page_id, url, host, path, rule, verdict, strict_hits, soft_terms."""
+def judge_urls(pages: DataFrame, rules=RULES, weights: dict[str, float] = WEIGHTS, needed: float = 2.0) -> DataFrame:
+    """One row per page: page_id, url, host, path, rule, verdict, strict_hits, soft_terms, weight."""
+    sent = pages.sparkSession.sparkContext.broadcast({k.lower(): v for k, v in weights.items()})
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trie = vocabulary(strict, soft)
+        trie = vocabulary(sent.value)
         for batch in batches:
             rows = []
             for url in batch.column(1).to_pylist():
                 host, path = split_url(url)
                 found = best_rule(host, path, rules)
-                hard, mild = count_terms(trie, url)
-                own = "block" if hard or mild >= soft_needed else "allow"
-                rows.append((host, path, *(found or (None, own)), hard, mild))
-            columns = list(zip(*rows, strict=True)) or [()] * 6
-            kinds = [pa.string()] * 4 + [pa.int32()] * 2
+                hard, mild, weight = weigh(found_terms(trie, url), sent.value, needed)
+                own = "block" if weight >= needed else "allow"
+                rows.append((host, path, *(found or (None, own)), hard, mild, weight))
+            columns = list(zip(*rows, strict=True)) or [()] * 7
+            kinds = [pa.string()] * 4 + [pa.int32()] * 2 + [pa.float64()]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(1), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))],
-                names=["page_id", "url", "host", "path", "rule", "verdict", "strict_hits", "soft_terms"],
+                names=["page_id", "url", "host", "path", "rule", "verdict", "strict_hits", "soft_terms", "weight"],
             )
 
     asked = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"))
-    return asked.mapInArrow(judge, "page_id long, url string, host string, path string, rule string, verdict string, strict_hits int, soft_terms int")
+    return asked.mapInArrow(judge, "page_id long, url string, host string, path string, rule string, verdict string, strict_hits int, soft_terms int, weight double")
