@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netquery.llm.common import partitions, remainder_is, row_key, settled, utf8
+from netquery.llm.common import lean, partitions, remainder_is, row_key, row_mark, settled, utf8
 
 END = b"\n"  # cannot be a word
 ENDINGS = 1 << 16
@@ -87,7 +87,7 @@ def count_words(docs: DataFrame, flush: int = 300_000) -> DataFrame:
                     yield give()
         yield give()
 
-    return _texts(docs).mapInArrow(count, "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
+    return _texts(docs).mapInArrow(lean(count), "word binary, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
 class Numbering:
@@ -116,7 +116,7 @@ def _pairs(docs: DataFrame, numbering, place, width: int) -> DataFrame:
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array((some // width).astype(np.int32)), pa.array((some % width).astype(np.int32)), pa.array(total[some])], names=["a", "b", "n"])
 
-    return _texts(docs).mapInArrow(count, "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("n"))
+    return _texts(docs).mapInArrow(lean(count), "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("n"))
 
 
 def _square(pairs: DataFrame, width: int) -> np.ndarray:
@@ -138,7 +138,7 @@ def _core_square(table: DataFrame, core: int, words: int, total: int) -> np.ndar
                 pair = (word * (core + 1) + other if side == 0 else other * (core + 1) + word)[kept]
                 yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(n[kept])], names=["pair", "n"])
 
-    got, out = table.mapInArrow(cut, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow(), np.zeros((core + 1) ** 2)
+    got, out = table.mapInArrow(lean(cut), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow(), np.zeros((core + 1) ** 2)
     out[got["pair"].to_numpy()] = got["n"].to_numpy()
     out[-1] = total - out.sum()
     return out.reshape(core + 1, core + 1)
@@ -292,8 +292,8 @@ def bigram_slices(docs: DataFrame, numbering, words: int, slices: int, flush: in
             yield give()
 
     schema = "slice int, side byte, key binary, n binary"
-    rows = _texts(docs).mapInArrow(count, schema).repartition(slices, "slice").sortWithinPartitions("slice", "side")
-    return settled(rows.mapInArrow(merge, schema))
+    rows = _texts(docs).mapInArrow(lean(count), schema).repartition(slices, "slice").sortWithinPartitions("slice", "side")
+    return settled(rows.mapInArrow(lean(merge), schema))
 
 
 def _contexts_of(batches: Iterator[pa.RecordBatch], k: np.ndarray, words: int, slices: int, full: int) -> Iterator[tuple]:
@@ -327,7 +327,7 @@ def _class_bigrams(table: DataFrame, k: np.ndarray, words: int, slices: int, ful
             np.add.at(out[full - 1], mine, far)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(full * full, dtype=np.int32)), pa.array(out.ravel())], names=["i", "n"])
 
-    got, out = table.mapInArrow(add, "i int, n double").groupBy("i").agg(F.sum("n").alias("n")).toArrow(), np.zeros(full * full)
+    got, out = table.mapInArrow(lean(add), "i int, n double").groupBy("i").agg(F.sum("n").alias("n")).toArrow(), np.zeros(full * full)
     out[got["i"].to_numpy()] = got["n"].to_numpy()
     out[-1] = total - out.sum()  # bigrams of two other words
     sent.unpersist()
@@ -350,7 +350,7 @@ def _proposals(table: DataFrame, k: np.ndarray, between: np.ndarray, movable: np
             moves = gain[np.arange(len(own)), best] > now + least
             yield pa.RecordBatch.from_arrays([pa.array(own[moves].astype(np.int32)), pa.array(best[moves].astype(np.int32))], names=["w", "c"])
 
-    got = table.mapInArrow(propose, "w int, c int").toArrow()
+    got = table.mapInArrow(lean(propose), "w int, c int").toArrow()
     sent.unpersist()
     return got["w"].to_numpy(), got["c"].to_numpy()
 
@@ -435,8 +435,8 @@ def _likeliest(docs: DataFrame, numbering, classes_of, words: int, classes: int,
         if of is not None:
             yield give()
 
-    rows = _texts(docs).mapInArrow(count, "slice int, key binary, n binary").repartition(slices, "slice").sortWithinPartitions("slice")
-    got = rows.mapInArrow(choose, "id int, c int").toArrow()
+    rows = _texts(docs).mapInArrow(lean(count), "slice int, key binary, n binary").repartition(slices, "slice").sortWithinPartitions("slice")
+    got = rows.mapInArrow(lean(choose), "id int, c int").toArrow()
     return got["id"].to_numpy(), got["c"].to_numpy()
 
 
@@ -495,7 +495,7 @@ def fit(training: DataFrame, counts: DataFrame, head: int = 200_000, words: int
             t += np.bincount(k, minlength=classes)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(classes, dtype=np.int32)), pa.array(m), pa.array(t)], names=["k", "m", "t"])
 
-    for r in counts.select("word", "c").mapInArrow(sizes, "k int, m long, t long").groupBy("k").agg(F.sum("m"), F.sum("t")).collect():
+    for r in counts.select("word", "c").mapInArrow(lean(sizes), "k int, m long, t long").groupBy("k").agg(F.sum("m"), F.sum("t")).collect():
         mass[r[0]], types[r[0]] = r[1], r[2]
     return Model(numbering, klass, np.array(count, np.int64), steps.ravel(), np.log10(mass + delta * (types + 1)), delta, n, v)
 
@@ -537,8 +537,8 @@ def score(docs: DataFrame, counts: DataFrame, model: Model, held: Column | None
             ), strict=True)})
 
     held = F.lit(None).cast("boolean") if held is None else held
-    parts = _texts(docs, row_key().alias("row"), F.hash(F.col("doc_id").cast("long"), F.col("text").cast("string")).alias("mark"), F.col("doc_id").cast("long"), held.alias("held_out"))
-    parts = parts.mapInArrow(run_blocks, "row long, mark int, doc_id long, held_out boolean, word binary, tf long, known long, base double, own double")
+    parts = _texts(docs, row_key().alias("row"), row_mark().alias("mark"), F.col("doc_id").cast("long"), held.alias("held_out"))
+    parts = parts.mapInArrow(lean(run_blocks), "row long, mark int, doc_id long, held_out boolean, word binary, tf long, known long, base double, own double")
     met = parts.join(counts.hint("merge"), "word", "left")
     c, rare = F.coalesce("c", F.lit(0)), F.col("known").isNull()
     copies = F.count("known")

@@ -70,7 +70,7 @@ def test_shards(spark, docs, empty, texts):
 
 def test_archives(spark):
     big = "<p>" + "x" * 1200 + "</p>"
-    pages = [(1, "http://a/", big), (5, None, big), (3, "http://b/é", big), (4, "http://c/", "small"), (6, "http://d/", "small"), (7, "http://e/", None), (None, "http://f/", big), (8, "u", "é" * 700)]
+    pages = [(9, "http://a/\r\nX: y\x00", "odd url"), (10, "http://a/?q=\u2028 b", "odder"), (1, "http://a/", big), (5, None, big), (3, "http://b/é", big), (4, "http://c/", "small"), (6, "http://d/", "small"), (7, "http://e/", None), (None, "http://f/", big), (8, "u", "é" * 700)]
     df = spark.createDataFrame(pages, "page_id long, url string, html string")
     got = {r["page_id"]: r for r in warc_zip.round_trip(df).collect()}
     assert len(got) == len(pages)
@@ -79,7 +79,11 @@ def test_archives(spark):
         assert got[i]["payload_bytes"] == len(data) and got[i]["payload_digest"] == hashlib.sha1(data).hexdigest()
         head = 5 if html == big and i != 5 else None
         assert (got[i]["record_type"], got[i]["refers_to"]) == ("response" if head is None else "revisit", head)
+    assert got[9]["url"] == "http://a/%0D%0AX: y%00" and got[10]["url"] == "http://a/?q=\u2028 b"
     assert warc_zip.round_trip(df.limit(0)).count() == 0
+    twice = [(5, "u", big, "r"), (5, "u", big, "r"), (2, "v", big, "s")]
+    rows = warc_zip.round_trip(spark.createDataFrame(twice, "page_id long, url string, html string, payload string")).collect()
+    assert Counter((r["page_id"], r["record_type"], r["refers_to"]) for r in rows) == {(5, "response", None): 2, (2, "revisit", 5): 1}
 
 
 def test_zip64_directory():
@@ -286,8 +290,11 @@ def test_decontamination(spark, docs, empty, texts):
         got = decontam.judge(docs, bench, block=block)
         assert Counter(tuple(r[c] for c in cols) for r in got.collect()) == want
     assert "ython" not in got._jdf.queryExecution().executedPlan().toString()
-    kept = {r["doc_id"] for r in decontam.decontaminate(docs, bench).collect()}
-    assert kept == {k[0] for k in want} - {k[0] for k in want if k[5]}
+    bad = documents(spark, [(None, " ".join(words[5:30])), (None, "no id"), (77, "clean words"), (77, texts[7][1]), (78, "clean words")])
+    kept = Counter((r["doc_id"], r["text"]) for r in decontam.decontaminate(bad, bench).collect())
+    assert kept == Counter([(None, "no id"), (77, "clean words"), (78, "clean words")])
+    shuffled = decontam.judge(docs.repartition("doc_id"), bench, block=3)
+    assert Counter(tuple(r[c] for c in cols) for r in shuffled.collect()) == want
     assert decontam.judge(empty, bench).count() == 0 and decontam.judge(docs, bench.limit(0)).filter("n_hit > 0").count() == 0
 
 
@@ -422,6 +429,13 @@ def test_urls(spark):
     assert got[8][3] == "block" and got[9][3] == "allow" and got[10] == ("", "", None, "allow") and got[11] == ("", "", None, "block")
     assert got[13][3] == "block" and got[None][2] == "com/"
     assert url_filter.judge_urls(df.limit(0)).count() == 0
+    terms = spark.createDataFrame([("Pills", 2.0), ("pills", 1.0), ("buy", 0.5), ("now", 0.5), (None, 1.0), ("", 9.0)], "term string, weight double")
+    weights = url_filter.read_vocabulary(terms)
+    assert weights == {"pills": 2.0, "buy": 0.5, "now": 0.5}
+    odd = [(1, "http://a.org/buy/now"), (1, "http://a.org/buy/now"), (2, "http://a.org/buy/buy"), (3, "http://a.org/" + "x" * 300_000 + "/pills"), (4, "http://a.org/pillsx")]
+    named = spark.createDataFrame([(*r, "v", "h") for r in odd], "page_id long, url string, verdict string, host string")
+    got = Counter((r["page_id"], r["verdict"]) for r in url_filter.judge_urls(named, weights=weights, needed=1.0).collect())
+    assert got == {(1, "block"): 2, (2, "allow"): 1, (3, "block"): 1, (4, "allow"): 1}
 
 
 def test_language_id(spark, empty):
@@ -489,8 +503,8 @@ def test_top_k(spark):
     rows += [(300, None, 0), (301, [1.0, None] * 4, 0), (302, [float("nan")] * 8, 0), (303, [float("inf")] * 8, 0), (400, rows[0][1], 0), (401, rows[0][1], 0), (None, rows[0][1], 0), (500, [1.0, 2.0], 0)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
     vec = {i: np.floor(1024 * np.array(v, np.float32).astype(float)).astype(int) for i, v, _ in rows if i is not None and v is not None and None not in v and np.isfinite(v).all()}
-    for chunk in (4096, 2):
-        got = topk_blocks.top_k(df, lambda i: i % 100 == 0, k=5, rows_per_block=16, query_chunk=chunk).collect()
+    for per_group in (1024, 3):
+        got = topk_blocks.top_k(df, lambda i: i % 100 == 0, k=5, rows_per_block=16, blocks_per_group=per_group).collect()
         want = set()
         for q in (i for i in vec if i % 100 == 0):
             near = sorted((-int(vec[q] @ v), i) for i, v in vec.items() if i != q and len(v) == len(vec[q]))[:5]
@@ -499,13 +513,24 @@ def test_top_k(spark):
     assert topk_blocks.top_k(df.limit(0), lambda i: i % 100 == 0).count() == 0
 
 
+def test_top_k_of_equal_scores_and_clashing_names(spark):
+    """Ties go to the smaller id; columns may have the names that the operator uses inside."""
+    rows = [(i, [1.0, 0.5], i, "x", 7) for i in range(40)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, rank int, g string, block int")
+    got = {tuple(r) for r in topk_blocks.top_k(df, lambda i: i % 20 == 0, k=3, rows_per_block=4, blocks_per_group=2).collect()}
+    score = 1024 * 1024 + 512 * 512
+    assert got == {(0, 1, 1, score), (0, 2, 2, score), (0, 3, 3, score), (20, 1, 0, score), (20, 2, 1, score), (20, 3, 2, score)}
+    met = topk_blocks.top_k(df, lambda i: i % 20 == 0, k=3, rows_per_block=4, blocks_per_group=2, counts=True).first()
+    assert met["queries"] and met["scored"] <= met["met"]
+
+
 def test_blocks_are_pruned():
     rng = np.random.default_rng(4)
     blocks = []
     for b in range(20):
         m = rng.integers(-10, 10, (32, 8)) + 100 * np.eye(8, dtype=int)[b % 8] * (1 if b < 8 else -1)
         blocks.append((np.arange(b * 32, b * 32 + 32), m, m.min(axis=0), m.max(axis=0)))
-    _, scored = topk_blocks.search_blocks([(-1, 100 * np.eye(8, dtype=int)[3])], blocks, 5)
+    _, scored = topk_blocks.search_blocks([(-1, 100 * np.eye(8, dtype=int)[3], None)], blocks, 5)
     assert scored < 5
 
 
