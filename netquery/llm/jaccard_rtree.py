@@ -14,7 +14,7 @@ A document's set holds the hashes of its distinct ``words``-word shingles.  Equa
    links are contracted to components.
 4. Index.  What is left is worked off exactly.  A group of at most ``leaf`` nodes is one leaf of points.  A larger one
    gets an R-tree per cell of at most ``cell`` points, and only nodes outside the group's largest component ask it; for
-   each of the other components an asking node proposes its best partners, 1 at first, then ever more.  Proposals are
+   each of the other components an asking node proposes its best partners, 16 at first, then ever more.  Proposals are
    verified on the whole sets and links contracted, until a round had no proposal held back.
 
 A pair inside one component changes nothing, so no link between different components is lost and no group's pairs are
@@ -27,16 +27,18 @@ never a component's name, unless nothing else is in it (then null); other column
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netquery.llm.common import partitions, release, row_key, settled, utf8
+from netquery.llm.common import lean, partitions, release, row_key, settled, utf8
 from netquery.llm.graph import components
 
 GROUPS = 256
@@ -49,7 +51,7 @@ P, Q = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 class WordTable(dict):
     """word -> number; arrays hold its hash and, from the hash, its frequency class by number."""
 
-    def __init__(self, classes: np.ndarray, most: int = 400_000):
+    def __init__(self, classes: np.ndarray, most: int = 250_000):
         super().__init__()
         self.classes, self.most, self.fresh = classes, most, []
         self.hash, self.rarity = np.empty(most, np.uint64), np.empty(most, np.uint64)
@@ -79,8 +81,18 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(29))
 
 
+def _distinct(x: np.ndarray) -> np.ndarray:
+    x = np.sort(x)
+    return x[np.concatenate(([True], x[1:] != x[:-1]))] if len(x) > 1 else x
+
+
+def _ranked(shingles: np.ndarray, rare: np.ndarray) -> np.ndarray:
+    """The shingles' places in the global order: the frequency class of the rarest word, then the hash."""
+    return (rare << np.uint64(58)) | (shingles >> np.uint64(6))
+
+
 def shingle_sets(texts: list[bytes | None], table: WordTable, words: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """For each text its sorted distinct shingle hashes, and each one's frequency class (that of its rarest word)."""
+    """For each text its sorted distinct shingle hashes, and their sorted ranks."""
     none = (np.empty(0, np.uint64), np.empty(0, np.uint64))
     at = 0
     while at < len(texts):
@@ -95,23 +107,23 @@ def shingle_sets(texts: list[bytes | None], table: WordTable, words: int) -> Ite
         m = max(0, len(run) - words + 1)
         mixed, least = np.zeros(m, np.uint64), np.full(m, 63, np.uint64)
         for i in range(words):
-            mixed = mixed * P + h[i : i + m]
-            least = np.minimum(least, rare[i : i + m])
+            mixed *= P
+            mixed += h[i : i + m]
+            np.minimum(least, rare[i : i + m], out=least)
         mixed = _mix(mixed + np.uint64(words))
+        rank = _ranked(mixed, least)
         begin = 0
         for stop in stops:
             if stop == begin:
                 yield none
             elif stop - begin < words:
-                one = np.uint64(0)
-                with np.errstate(over="ignore"):
-                    for x in h[begin:stop]:
-                        one = one * P + x
-                    one = one + np.uint64(stop - begin)
-                yield _mix(np.array([one], np.uint64)), rare[begin:stop].min(keepdims=True)
+                one = np.zeros(1, np.uint64)
+                for x in h[begin:stop]:
+                    one = one * P + x
+                one = _mix(one + np.uint64(stop - begin))
+                yield one, _ranked(one, rare[begin:stop].min(keepdims=True))
             else:
-                own, first = np.unique(mixed[begin : stop - words + 1], return_index=True)
-                yield own, least[begin + first]
+                yield _distinct(mixed[begin : stop - words + 1]), _distinct(rank[begin : stop - words + 1])
             begin = stop
 
 
@@ -146,20 +158,24 @@ def frequency_classes(docs: DataFrame, buckets: int) -> np.ndarray:
     """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, total = WordTable(np.zeros(1, np.uint64)), np.zeros(buckets, np.int64)
+        held, total = Counter(), np.zeros(buckets, np.int64)
+
+        def add() -> None:
+            h = np.fromiter(map(xxhash.xxh64_intdigest, held), np.uint64, len(held))
+            np.add.at(total, (h & np.uint64(buckets - 1)).astype(np.int64), np.fromiter(held.values(), np.int64, len(held)))
+            held.clear()
+
         for batch in batches:
-            run: list[bytes] = []
-            texts = utf8(batch.column(0))
-            for i, text in enumerate(texts):
-                run += (text or b"").lower().split()
-                if len(run) > 60_000 or i == len(texts) - 1:
-                    ids = table.numbers(run)  # may replace the table's arrays
-                    total += np.bincount((table.hash[ids] & np.uint64(buckets - 1)).astype(np.int64), minlength=buckets)
-                    run = []
+            for i in range(0, len(batch), 1000):
+                for text in utf8(batch.column(0).slice(i, 1000)):
+                    held.update((text or b"").lower().split())
+                    if len(held) > 200_000:
+                        add()
+        add()
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["bucket", "c"])
 
-    got = docs.select(F.col("text").cast("string")).mapInArrow(count, "bucket int, c long").groupBy("bucket").agg(F.sum("c").alias("c")).toArrow()
+    got = docs.select(F.col("text").cast("string")).mapInArrow(lean(count), "bucket int, c long").groupBy("bucket").agg(F.sum("c").alias("c")).toArrow()
     c = np.zeros(buckets)
     c[got["bucket"].to_numpy()] = got["c"].to_numpy()
     floor = 2 * max(1.0, float(np.median(c)))
@@ -168,6 +184,8 @@ def frequency_classes(docs: DataFrame, buckets: int) -> np.ndarray:
 
 FIELDS = {"kind": pa.int8(), "key": pa.int64(), "n": pa.int32(), "node": pa.int64(), "m": pa.int32(), "doc_id": pa.int64(), "vector": pa.binary()}
 SCHEMA = "kind byte, key long, n int, node long, m int, doc_id long, vector binary"
+#: a group of more rows than this is sent on row by row, as it may grow without end
+GIANT = 65_536
 
 
 def _batch(**columns) -> pa.RecordBatch:
@@ -176,22 +194,48 @@ def _batch(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[c], t) if c in columns else pa.nulls(size, t) for c, t in FIELDS.items()], names=[*FIELDS])
 
 
+def pack_prefixes(prefixes: list[np.ndarray], nodes: list[int], sizes: list[int], parts: int) -> Iterator[tuple[int, bytes]]:
+    """(part, packed rows) of prefix shingles dealt to parts; a node stands once for its run of shingles."""
+    keys = np.concatenate(prefixes)
+    owner = np.repeat(np.arange(len(prefixes)), [len(x) for x in prefixes])
+    part = (keys % np.uint64(parts)).astype(np.int64)
+    order = np.argsort(part, kind="stable")
+    ends = np.searchsorted(part[order], np.arange(parts + 1))
+    node, size = np.array(nodes, np.int64), np.array(sizes, np.int32)
+    for k in np.flatnonzero(np.diff(ends)):
+        at = order[ends[k] : ends[k + 1]]
+        own, run = np.unique(owner[at], return_counts=True)
+        yield int(k), np.array([len(own)], np.int64).tobytes() + node[own].tobytes() + size[own].tobytes() + run.astype(np.int32).tobytes() + keys[at].tobytes()
+
+
+def unpack_prefixes(packed: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """key, n, node of each row."""
+    runs = int(np.frombuffer(packed, np.int64, 1)[0])
+    node, size, run = (np.frombuffer(packed, t, runs, 8 + at * runs) for t, at in ((np.int64, 0), (np.int32, 8), (np.int32, 12)))
+    return np.frombuffer(packed, np.int64, -1, 8 + 16 * runs), np.repeat(size, run), np.repeat(node, run)
+
+
 def sets_and_prefixes(docs: DataFrame, classes: np.ndarray, words: int, percent: int) -> DataFrame:
     """One pass over the texts.  kind 0: row key, doc_id, n, node (null without shingles) and vector of each document;
-    kind 1: key (a group of nodes that share m prefix shingles), n and node.
+    kind 1: key (a group of nodes that share m prefix shingles), n and node; kind 2: key and so many shingles more.
 
-    Groups of the same members are one group, under a key made of the members; rows that several tasks, or one task at
-    several times, send under one key add up their m.
+    Prefix shingles are dealt to parts in packed rows.  Groups of the same members are one group, under a key made of
+    the members; rows that several tasks send under one key add up their m.
     """
-    sent = docs.sparkSession.sparkContext.broadcast(classes)
+    sent, parts = docs.sparkSession.sparkContext.broadcast(classes), max(12, partitions(docs.sparkSession) // 3)
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, told = WordTable(sent.value), set()
+        prefixes, nodes, sizes, held = [], [], [], 0
+
+        def give() -> pa.RecordBatch:
+            part, packed = zip(*pack_prefixes(prefixes, nodes, sizes, parts), strict=True)
+            return _batch(kind=np.ones(len(part), np.int8), key=part, vector=packed)
+
         for batch in batches:
-            keys, sizes, nodes, held = [], [], [], 0
-            texts, ids, rows = utf8(batch.column(0)), batch.column(1).to_pylist(), batch.column(2)
+            ids, rows = batch.column(1).to_pylist(), batch.column(2)
             of_docs: dict[str, list] = {"n": [], "node": [], "vector": []}
-            for own, rare in shingle_sets(texts, table, words):
+            for own, ranks in chain.from_iterable(shingle_sets(utf8(batch.column(0).slice(i, 1000)), table, words) for i in range(0, len(ids), 1000)):
                 node = _node(own) if len(own) else None
                 fresh = node is not None and node not in told
                 of_docs["n"].append(len(own))
@@ -201,96 +245,91 @@ def sets_and_prefixes(docs: DataFrame, classes: np.ndarray, words: int, percent:
                     continue  # without shingles, or a copy that this task has sent already
                 if len(told) < 1_000_000:
                     told.add(node)
-                p = prefix_length(len(own), percent)
-                rank = (rare << np.uint64(58)) | (own >> np.uint64(6))
-                keys.append((np.partition(rank, p - 1)[:p] if p < len(rank) else rank).view(np.int64))
-                sizes.append(np.full(p, len(own), np.int32))
-                nodes.append(np.full(p, node, np.int64))
-                held += p
-                if held > 200_000:
-                    yield _batch(kind=np.ones(held, np.int8), key=np.concatenate(keys), n=np.concatenate(sizes), node=np.concatenate(nodes))
-                    keys, sizes, nodes, held = [], [], [], 0
-            if keys:
-                yield _batch(kind=np.ones(held, np.int8), key=np.concatenate(keys), n=np.concatenate(sizes), node=np.concatenate(nodes))
+                prefixes.append(ranks[: prefix_length(len(own), percent)].copy())
+                nodes.append(node)
+                sizes.append(len(own))
+                held += len(prefixes[-1])
+                if held > 250_000:  # packed rows stay small for the JVM's heap
+                    yield give()
+                    prefixes, nodes, sizes, held = [], [], [], 0
             yield _batch(kind=np.zeros(len(ids), np.int8), key=rows, doc_id=ids, **of_docs)
+        if held:
+            yield give()
 
     def group_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: tuple | None = None  # the open group's rows so far
-        giant: int | None = None  # key of an open group that is already being sent row by row
+        held: list = []  # rows that are not grouped yet, packed or as arrays
+        giants = np.empty(0, np.int64)  # keys of groups that are being sent row by row
+        size, limit = 0, 4_000_000
         seen: dict[int, int] = {}  # members' hash -> place in times
         times: list[int] = []
-        held: list[tuple] = []
-
-        def sent() -> Iterator[pa.RecordBatch]:
-            """The groups held so far."""
-            many = np.array(times, np.int32)
-            for place, mark, n, node in held:
-                yield _batch(kind=np.ones(len(n), np.int8), key=mark, n=n, node=node, m=many[place])
-            seen.clear()
-            times.clear()
-            held.clear()
 
         def whole(k, n, node) -> pa.RecordBatch:
             return _batch(kind=np.ones(len(k), np.int8), key=k, n=n, node=node, m=np.ones(len(k), np.int32))
 
-        def groups(k, n, node, last: bool) -> Iterator[pa.RecordBatch]:
-            nonlocal rest, giant
-            fresh = np.ones(len(k), bool)  # the same row from several tasks counts once
+        def slice_of(i: int, slices: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+            """One slice of the held rows by key, sorted; the same row from several tasks counts once."""
+            some = []
+            for x in held:
+                rows = unpack_prefixes(x) if isinstance(x, bytes) else x
+                own = (rows[0] >> 20) % slices == i
+                some.append(tuple(c[own] for c in rows))
+            k, n, node = (np.concatenate(c) for c in zip(*some, strict=True))
+            order = np.lexsort((node, k))
+            k, n, node = k[order], n[order], node[order]
+            fresh = np.ones(len(k), bool)
             fresh[1:] = (k[1:] != k[:-1]) | (node[1:] != node[:-1])
-            k, n, node = k[fresh], n[fresh], node[fresh]
-            if giant is not None:
-                own = int(np.searchsorted(k != giant, True)) if (k != giant).any() else len(k)
-                if own:
-                    yield whole(k[:own], n[:own], node[:own])
-                if own == len(k):
-                    return
-                giant, k, n, node = None, k[own:], n[own:], node[own:]
-            starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
-            ends = np.append(starts[1:], len(k))
-            if not last:
-                s, starts, ends = starts[-1], starts[:-1], ends[:-1]
-                if len(k) - s > 65_536:
-                    giant = k[s]
-                    yield whole(k[s:], n[s:], node[s:])
-                    rest = None
-                else:
-                    rest = (k[s:], n[s:], node[s:])
-            out: list[tuple] = []
-            for s, e in zip(starts[ends - starts > 1], ends[ends - starts > 1], strict=True):
+            return k[fresh], n[fresh], node[fresh]
+
+        for batch in batches:
+            documents = pc.equal(batch.column(0), 0)
+            own = batch.filter(documents)
+            if len(own):
+                yield own
+            for packed in batch.filter(pc.invert(documents)).column(6).to_pylist():
+                held.append(packed)
+                size += len(packed) // 10  # about
+            if size > limit:
+                kept, size = [], 0
+                for i in range(16):
+                    k, n, node = slice_of(i, 16)
+                    starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1]))) if len(k) else np.empty(0, np.int64)
+                    giants = np.union1d(giants, k[starts][np.diff(np.append(starts, len(k))) > GIANT])
+                    big = np.isin(k, giants)
+                    if big.any():
+                        yield whole(k[big], n[big], node[big])
+                    kept.append((k[~big], n[~big], node[~big]))
+                    size += int((~big).sum())
+                held, limit = kept, max(limit, 2 * size)
+        slices = max(1, -(-size // 200_000))
+        for i in range(slices if held else 0):
+            k, n, node = slice_of(i, slices)
+            big = np.isin(k, giants)
+            if big.any():
+                yield whole(k[big], n[big], node[big])
+                k, n, node = k[~big], n[~big], node[~big]
+            starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1]))) if len(k) else np.empty(0, np.int64)
+            sizes = np.diff(np.append(starts, len(k)))
+            new, marks = [], []
+            for s, e in zip(starts[sizes > 1], (starts + sizes)[sizes > 1], strict=True):
                 mark = xxhash.xxh64_intdigest(node[s:e].tobytes())
                 place = seen.setdefault(mark, len(times))
                 if place < len(times):
                     times[place] += 1
                 else:
                     times.append(1)
-                    out.append((s, e, mark, place))
-            if out:
-                at = np.concatenate([np.arange(s, e) for s, e, _, _ in out])
-                sizes = np.array([e - s for s, e, _, _ in out])
-                marks = np.repeat(np.array([x[2] for x in out], np.uint64).view(np.int64), sizes)
-                held.append((np.repeat([x[3] for x in out], sizes), marks, n[at], node[at]))
-            if len(times) > 400_000 or sum(len(x[0]) for x in held) > 1_500_000:
-                yield from sent()
+                    new.append((s, e))
+                    marks.append(mark)
+            if new:
+                at, sizes = np.concatenate([np.arange(s, e) for s, e in new]), np.array([e - s for s, e in new])
+                yield _batch(kind=np.ones(len(at), np.int8), key=np.repeat(np.array(marks, np.uint64).view(np.int64), sizes), n=n[at], node=node[at], m=np.ones(len(at), np.int32))
+        # members met again: the number of further shingles, under the group's key alone
+        again = np.flatnonzero(np.array(times, np.int64) > 1)
+        if len(again):
+            marks = np.fromiter(seen, np.uint64, len(seen)).view(np.int64)[again]
+            yield _batch(kind=np.full(len(again), 2, np.int8), key=marks, m=np.array(times, np.int32)[again] - 1)
 
-        for batch in batches:
-            kind = batch.column(0).to_numpy()
-            cut = int((kind == 0).sum())  # documents come first
-            if cut:
-                yield batch.slice(0, cut)
-            if cut == len(kind):
-                continue
-            k, n, node = (batch.column(c).slice(cut).to_numpy() for c in (1, 2, 3))
-            if rest is not None:
-                k, n, node = (np.concatenate(x) for x in zip(rest, (k, n, node), strict=True))
-            rest = None
-            yield from groups(k, n, node, False)
-        if rest is not None:
-            yield from groups(*rest, True)
-        yield from sent()
-
-    rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("row")).mapInArrow(emit, SCHEMA)
-    ordered = rows.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("kind", "key", "n", "node")
-    return ordered.mapInArrow(group_up, SCHEMA)
+    rows = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("row")).mapInArrow(lean(emit), SCHEMA)
+    return rows.repartition(parts, "key").mapInArrow(lean(group_up), SCHEMA)
 
 
 def _bitmap(ids: DataFrame, most_bits: int = 1 << 28) -> np.ndarray:
@@ -309,70 +348,114 @@ def _bitmap(ids: DataFrame, most_bits: int = 1 << 28) -> np.ndarray:
     return out
 
 
-def maybe_in(ids: DataFrame):
-    """A column function: false only for ids that are not among these."""
-    sent = ids.sparkSession.sparkContext.broadcast(_bitmap(ids))
-
-    @F.pandas_udf("boolean")
-    def known(place: pd.Series) -> pd.Series:
-        p, m = place.to_numpy(np.int64), sent.value
-        return pd.Series((m[p >> 3] >> (p & 7).astype(np.uint8)) & 1 == 1)
-
-    return lambda c: known(F.pmod(F.xxhash64(c), F.lit(len(sent.value) * 8)))
-
-
 def sets_of(asked: DataFrame, docs: DataFrame, words: int) -> DataFrame:
-    """node, items: the sets of the asked nodes, and some others.  asked: node and rep, the key of a row that has it.
+    """node, high, low: the sets of the asked nodes, and some others, as the upper and the lower 32 bits of their sorted
+    hashes.  asked: node and rep, the key of a row that has it.
 
     A bitmap of the row keys lets the scan build the sets where the texts are, so that no text is moved; what it lets
     through by mistake, at most every row once it is full, is dropped by the joins that follow.
     """
-    wanted = maybe_in(asked.select(F.col("rep").alias("id")))
+    sent = docs.sparkSession.sparkContext.broadcast(_bitmap(asked.select(F.col("rep").alias("id"))))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, told = WordTable(np.zeros(1, np.uint64)), set()
+        table, told, bits = WordTable(np.zeros(1, np.uint64)), set(), sent.value
         for batch in batches:
-            texts = utf8(batch.column(0))
+            place = batch.column(1).to_numpy()
+            texts = utf8(batch.column(0).filter(pa.array((bits[place >> 3] >> (place & 7).astype(np.uint8)) & 1 == 1)))
             for i in range(0, len(texts), 512):
                 sets = []
                 for own, _ in shingle_sets(texts[i : i + 512], table, words):
                     if len(own) and (node := _node(own)) not in told:
-                        sets.append((node, own.tobytes()))
+                        sets.append((node, (own >> np.uint64(32)).astype(np.uint32).tobytes(), own.astype(np.uint32).tobytes()))
                         if len(told) < 1_000_000:
                             told.add(node)
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in sets], pa.int64()), pa.array([x[1] for x in sets], pa.binary())], names=["node", "items"])
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in sets], pa.int64()), *(pa.array([x[c] for x in sets], pa.binary()) for c in (1, 2))], names=["node", "high", "low"])
+
+    place = F.pmod(F.xxhash64(row_key()), F.lit(len(sent.value) * 8)).alias("place")
+    return settled(docs.select(F.col("text").cast("string").alias("text"), place).mapInArrow(lean(build), "node long, high binary, low binary"))
+
+
+def only(sets: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The sets of these nodes, and some others: a bitmap spares the joins what they would drop."""
+    sent = sets.sparkSession.sparkContext.broadcast(_bitmap(nodes.select(F.col("node").alias("id"))))
+    schema = sets.schema
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = sent.value
+        for batch in batches:
+            place = batch.column(batch.num_columns - 1).to_numpy()
+            yield batch.select(range(batch.num_columns - 1)).filter(pa.array((bits[place >> 3] >> (place & 7).astype(np.uint8)) & 1 == 1))
+
+    place = F.pmod(F.xxhash64("node"), F.lit(len(sent.value) * 8))
+    return sets.select("*", place.alias("place")).mapInArrow(lean(keep), schema)
 
-    own = docs.select(F.col("text").cast("string").alias("text"), row_key().alias("row")).filter(wanted("row"))
-    return settled(own.select("text").mapInArrow(build, "node long, items binary"))
 
+def common(a: np.ndarray, b: np.ndarray) -> int:
+    """How many values two sorted arrays share, repeated ones as often as in both."""
+    if len(a) > len(b):
+        a, b = b, a
+    both = np.concatenate((a, b))
+    both.sort(kind="stable")
+    if not (len(a) and (a[1:] == a[:-1]).any() or (b[1:] == b[:-1]).any()):
+        return int((both[1:] == both[:-1]).sum())
+    values, counts = np.unique(a, return_counts=True)
+    return int(np.minimum(counts, np.searchsorted(b, values, "right") - np.searchsorted(b, values, "left")).sum())
 
-def links_of(pairs: DataFrame, sets: DataFrame, percent: int, per_salt: int = 64) -> DataFrame:
-    """The pairs (a, b) whose sets link."""
-    # a node's pairs are dealt over as many salts as they need, and its set goes to each of them
-    salts = pairs.groupBy("a").agg(F.ceil(F.count("*") / per_salt).cast("int").alias("salts"))
-    dealt = pairs.join(salts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int").alias("salt"))
-    right = dealt.join(sets.hint("merge"), dealt["b"] == sets["node"]).select("a", "salt", F.lit(1).alias("kind"), "b", "items")
-    left = salts.join(sets.hint("merge"), salts["a"] == sets["node"]).select("a", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("kind"), F.col("a").alias("b"), "items")
 
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, mine = None, None
+def chance(n: int, m: int) -> int:
+    """As many different hashes of two sets as this do not agree in 32 bits by chance, but for odds of 2**-64."""
+    mean, s, odds = n * m / 2**32, 0, n * m / 2**32
+    while odds > 2**-64:
+        s += 1
+        odds *= mean / (s + 1)
+    return s
+
+
+def _met(pairs: DataFrame, sets: DataFrame, columns: list[str], judge) -> DataFrame:
+    """a, b, verdict of judge(x, y), where it has one; x, y: the columns of a's and b's set.
+
+    Only the second set of a pair travels to the first, whose place is its own hash; a node of many pairs is a skewed
+    join of two plain shuffles, which Spark splits.
+    """
+    own = sets.select("node", *columns)
+    sent = pairs.join(own.hint("merge"), pairs["b"] == own["node"]).select("a", "b", *(F.col(c).alias(f"y_{c}") for c in columns))
+    both = sent.join(own.hint("merge"), sent["a"] == own["node"]).select("a", "b", *columns, *(f"y_{c}" for c in columns))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        width = len(columns)
         for batch in batches:
             found = []
-            for a, kind, b, items in zip(*(batch.column(c).to_pylist() for c in ("a", "kind", "b", "items")), strict=True):
-                other = np.frombuffer(items, np.uint64)
-                if kind == 0:
-                    own, mine = a, other
-                elif own == a:
-                    small, big = (mine, other) if len(mine) <= len(other) else (other, mine)
-                    spot = np.minimum(np.searchsorted(big, small), len(big) - 1)
-                    both = int((big[spot] == small).sum())
-                    if 100 * both >= percent * (len(small) + len(big) - both):
-                        found.append((a, b))
-            columns = list(zip(*found, strict=True)) or [(), ()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["a", "b"])
-
-    rows = left.union(right).repartition(partitions(pairs.sparkSession), "a", "salt").sortWithinPartitions("a", "salt", "kind")
-    return rows.mapInArrow(verify, "a long, b long")
+            for a, b, *items in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if verdict := judge(items[:width], items[width:]):
+                    found.append((a, b, verdict))
+            rows = list(zip(*found, strict=True)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(rows, (pa.int64(), pa.int64(), pa.int8()), strict=True)], names=["a", "b", "verdict"])
+
+    return both.mapInArrow(lean(run), "a long, b long, verdict byte")
+
+
+def links_of(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) whose sets link.
+
+    Half of each hash decides almost all: what two sets share in it is never less than what they share, and more by
+    chance by a few at most.  Pairs within that few of the threshold are decided by the whole hashes.
+    """
+
+    def by_half(x: list[bytes], y: list[bytes]) -> int:
+        p, q = (np.frombuffer(z[0], np.uint32) for z in (x, y))
+        over = common(p, q) - int(needed(len(p), len(q), percent))
+        return 0 if over < 0 else 1 if over >= chance(len(p), len(q)) else 2
+
+    def by_whole(x: list[bytes], y: list[bytes]) -> int:
+        p, q = (np.frombuffer(z[0], np.uint32).astype(np.uint64) << np.uint64(32) | np.frombuffer(z[1], np.uint32) for z in (x, y))
+        return int(common(p, q) >= needed(len(p), len(q), percent))
+
+    first = settled(_met(pairs, sets, ["high"], by_half))
+    links, close = first.filter("verdict = 1").select("a", "b"), first.filter("verdict = 2").select("a", "b")
+    if close.isEmpty():
+        return links
+    ends = close.select(F.col("a").alias("node")).union(close.select("b")).distinct()
+    return links.union(_met(close, only(sets, ends), ["high", "low"], by_whole).select("a", "b"))
 
 
 class CountTree:
@@ -480,15 +563,18 @@ def small_pairs(rows: DataFrame, nodes: DataFrame, percent: int, leaf: int) -> D
     met = met.select(x["node"].alias("a"), y["node"].alias("b"), "m", lack.alias("lack")).groupBy("a", "b").agg(F.sum("m").alias("m"), F.first("lack").alias("lack"))
     a, b = (nodes.select(F.col("node").alias(c), F.col("vector").alias(f"v{c}"), F.col("n").alias(f"n{c}")) for c in "ab")
 
-    @F.pandas_udf("double")
-    def bound(v: pd.Series, w: pd.Series, n: pd.Series, m: pd.Series) -> pd.Series:
-        n, m = n.to_numpy(np.int64), m.to_numpy(np.int64)
-        both = np.minimum(np.minimum(points_of(v), points_of(w)).sum(axis=1, dtype=np.int64), np.minimum(n, m))
-        return pd.Series(np.where(both >= needed(n, m, percent), both / np.maximum(1, n + m - both), -1.0))
+    def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n, m = (batch.column(c).to_numpy().astype(np.int64) for c in (4, 5))
+            v, w = (points_of(batch.column(c).to_pylist()) for c in (2, 3))
+            both = np.minimum(np.minimum(v, w).sum(axis=1, dtype=np.int64), np.minimum(n, m))
+            kept = both >= needed(n, m, percent)
+            score = (both / np.maximum(1, n + m - both))[kept]
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).filter(pa.array(kept)) for c in (0, 1)), pa.array(score)], names=["a", "b", "score"])
 
     pairs = met.filter("m >= lack").select("a", "b")
-    scored = pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").select("a", "b", bound("va", "vb", "na", "nb").alias("score"))
-    return scored.filter("score >= 0")
+    both = pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b").select("a", "b", "va", "vb", "na", "nb")
+    return both.mapInArrow(lean(bound), "a long, b long, score double")
 
 
 def best_of_each(pairs: DataFrame) -> DataFrame:
@@ -513,7 +599,29 @@ def _by_group(rows: DataFrame, order: list[str], work, schema: str) -> DataFrame
             yield work([*zip(*held, strict=True)])
 
     ordered = rows.repartition(partitions(rows.sparkSession), "key", "i").sortWithinPartitions(*order)
-    return ordered.mapInArrow(run, schema)
+    return ordered.mapInArrow(lean(run), schema)
+
+
+def needed_rows(large: DataFrame, percent: int) -> DataFrame:
+    """The rows of large groups that a link needs: node, key, n, size, m in; node, key, n, wide out.
+
+    Two sets that meet in no small group share at least ``lacking`` prefix shingles in large ones.  Order the groups by
+    size: the first one that such a pair shares is followed by lacking - 1 more shingles in either's list.  So each node
+    may leave its last groups, the largest, as long as they hold less than the least ``lacking`` that any partner's size
+    allows; every pair still meets.
+    """
+    sizes = large.groupBy("key").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    rows = large.join(sizes.hint("merge"), "key")
+    each = rows.groupBy("node").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.first("n").alias("n"), F.sum("m").alias("wide"), F.sort_array(F.collect_list(F.struct("size", "key", "m")), asc=False).alias("g"))
+    # partners of other sizes than these, or that cannot link for their size, do not count
+    low, high = F.greatest("lo", F.ceil(percent * F.col("n") / 100)), F.least("hi", F.floor(100 * F.col("n") / percent))
+    # lacking rises up to a partner of equal size and then falls, there by steps that may dip by one
+    each = each.withColumn("spare", F.least(lacking(F.col("n"), low, percent), lacking(F.col("n"), high, percent) - 1) - 1)
+    kept = F.aggregate(
+        "g", F.struct(F.lit(0).cast("long").alias("gone"), F.array().cast("array<bigint>").alias("kept")),
+        lambda s, x: F.when((F.size(s["kept"]) == 0) & (s["gone"] + x["m"] <= F.col("spare")), F.struct((s["gone"] + x["m"]).cast("long").alias("gone"), s["kept"].alias("kept"))).otherwise(F.struct(s["gone"].alias("gone"), F.array_append(s["kept"], x["key"]).alias("kept"))),
+    )["kept"]
+    return each.select("node", "n", "wide", F.explode(kept).alias("key")).select("key", "node", "n", "wide")
 
 
 def large_seeds(large: DataFrame, nodes: DataFrame, percent: int, cell: int) -> DataFrame:
@@ -541,12 +649,12 @@ def large_pairs(large: DataFrame, roots: DataFrame, nodes: DataFrame, percent: i
     own = own.filter("parts > 1").select("key", F.col("x.root").alias("main"), F.ceil(F.col("size") / cell).cast("int").alias("cells"))
     rows = rows.join(own.hint("merge"), "key").join(nodes.select("node", "vector").hint("merge"), "node")
     i = F.pmod(F.xxhash64("node"), F.col("cells")).cast("int")
-    told = ["node", "n", "root", "total", "main", "vector"]
+    told = ["node", "n", "root", "wide", "main", "vector"]
     points = rows.select("key", i.alias("i"), F.lit(0).alias("asks"), *told)
     queries = rows.filter("root <> main").select("key", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("i"), F.lit(1).alias("asks"), *told)
 
     def work(columns) -> pa.RecordBatch:
-        asks, node, size, root, total, main = (np.array(columns[c], np.int64) for c in range(2, 8))
+        asks, node, size, root, wide, main = (np.array(columns[c], np.int64) for c in range(2, 8))
         points, out = points_of(columns[8]), []
         here, ask = np.flatnonzero(asks == 0), np.flatnonzero(asks == 1)
         if len(here) and len(ask):
@@ -556,7 +664,7 @@ def large_pairs(large: DataFrame, roots: DataFrame, nodes: DataFrame, percent: i
                 biggest = np.maximum(size[q][:, None], size[p][None])
                 least = -(-percent * (size[q][:, None] + size[p][None]) // (100 + percent)) - -(-percent * biggest // 100) + 1
                 fits = (score >= 0) & (root[q][:, None] != root[p][None]) & ((root[p] == main[p])[None] | (node[p][None] > node[q][:, None]))
-                fits &= np.minimum(total[q][:, None], total[p][None]) >= least
+                fits &= np.minimum(wide[q][:, None], wide[p][None]) >= least
                 x, y = np.nonzero(fits)
                 ranked = np.lexsort((node[p[y]], -score[x, y], root[p[y]], x))
                 x, y = x[ranked], y[ranked]
@@ -579,7 +687,10 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     both = settled(sets_and_prefixes(docs, frequency_classes(docs, buckets), words, percent))
     release(spark)
     rows = both.filter("kind = 1").groupBy("key", "node").agg(F.sum("m").alias("m"), F.first("n").alias("n"))
-    rows = settled(rows.join(rows.groupBy("key").agg(F.count("*").alias("size")).hint("merge"), "key"))
+    more = both.filter("kind = 2").groupBy("key").agg(F.sum("m").alias("more"))
+    sizes = rows.groupBy("key").agg(F.count("*").alias("size"))
+    rows = rows.join(sizes.hint("merge"), "key").join(more.hint("merge"), "key", "left")
+    rows = settled(rows.withColumn("m", F.col("m") + F.coalesce("more", F.lit(0))).drop("more"))
     sets = both.filter("kind = 0").select(F.col("key").alias("row"), "doc_id", "n", "node", "vector")
     found = sets.filter("node is not null").groupBy("node").agg(F.min("row").alias("rep"), F.min("doc_id").alias("doc_id"), F.first("vector", ignorenulls=True).alias("vector"), F.first("n").alias("n"))
     nodes = settled(found.join(rows.select("node").distinct().hint("merge"), "node", "left_semi"))  # the others meet nobody
@@ -588,50 +699,58 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     large = rows.filter(F.col("size") > leaf)
     wide = not large.isEmpty()
     if wide:
-        totals = rows.groupBy("node").agg(F.sum("m").alias("total"))
-        large = settled(large.join(totals.hint("merge"), "node").select("key", "node", "n", "total"))
+        large = settled(needed_rows(large, percent))
+        points = settled(nodes.select("node", "vector").join(large.select("node").distinct().hint("merge"), "node", "left_semi"))
     held = None  # nodes whose sets are built, and the sets
+    root_of = lambda c: F.coalesce(f"r{c}", c)
+    roots = nodes.select("node", F.col("node").alias("root"))
 
     def verified(pairs: DataFrame) -> DataFrame:
         nonlocal held
-        asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-        if held is not None:
-            asked = asked.join(held[0].hint("merge"), "node", "left_anti")
+        ends = settled(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
+        asked = ends if held is None else ends.join(held[0].hint("merge"), "node", "left_anti")
         asked = settled(asked.join(nodes.select("node", "rep").hint("merge"), "node"))
+        first = held is None
         if not asked.isEmpty():
             fresh = sets_of(asked, docs, words)
-            held = (asked.select("node"), fresh) if held is None else (held[0].union(asked.select("node")), held[1].union(fresh))
-        return settled(links_of(pairs, held[1], percent))
-
-    seeds = best_of_each(near)
-    seeds = settled(seeds.union(large_seeds(large, nodes, percent, cell)).distinct() if wide else seeds)
-    links = tried = None
-    if not seeds.isEmpty():
-        links, tried = verified(seeds), seeds
+            held = (asked.select("node"), fresh) if first else (held[0].union(asked.select("node")), held[1].union(fresh))
+        return settled(links_of(pairs, held[1] if first else only(held[1], ends), percent))
+
+    def by_roots(pairs: DataFrame) -> DataFrame:
+        """Pairs of different components, with their roots."""
+        of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")).hint("merge")
+        return pairs.join(of("a"), "a", "left").join(of("b"), "b", "left").select("a", "b", root_of("a").alias("x"), root_of("b").alias("y")).filter("x <> y")
+
+    def contract(links: DataFrame) -> None:
+        """Components of components."""
+        nonlocal roots
+        joined = settled(by_roots(links).select(F.col("x").alias("a"), F.col("y").alias("b")).distinct())
+        if not joined.isEmpty():
+            top = components(joined).select(F.col("node").alias("root"), F.col("root").alias("top"))
+            roots = settled(roots.join(top.hint("merge"), "root", "left").select("node", F.coalesce("top", "root").alias("root")))
+
+    tried = best_of_each(near)
+    tried = settled(tried.union(large_seeds(large, points, percent, cell)).distinct() if wide else tried)
+    some = not tried.isEmpty()
+    more = wide or some
+    if some:
+        contract(verified(tried))
         release(spark)
-    most, more = 1, links is not None or wide
+    most, first = 16, True
     while more:
-        roots = components(links) if links is not None else nodes.select("node", F.col("node").alias("root"))
-        pairs, more = None, False
-        if most == 1:
-            of = lambda c: roots.select(F.col("node").alias(c), F.col("root").alias(f"r{c}")).hint("merge")
-            pairs = near.select("a", "b").join(of("a"), "a", "left").join(of("b"), "b", "left").filter(~F.coalesce("ra", "a").eqNullSafe(F.coalesce("rb", "b"))).select("a", "b")
+        pairs, more = by_roots(near.select("a", "b")).select("a", "b") if first else None, False
         if wide:
-            asked = settled(large_pairs(large, roots, nodes, percent, cell, most))
+            asked = settled(large_pairs(large, roots, points, percent, cell, most))
             more = not asked.filter("more").isEmpty()
             pairs = asked.select("a", "b") if pairs is None else pairs.union(asked.select("a", "b")).distinct()
-        if tried is not None:
-            pairs = pairs.join(tried.hint("merge"), ["a", "b"], "left_anti")
-        pairs = settled(pairs)
-        if not pairs.isEmpty():
-            links = verified(pairs) if links is None else links.union(verified(pairs))
-            tried = pairs if tried is None else tried.union(pairs)
+        if pairs is not None:
+            pairs = settled(pairs.join(tried.hint("merge"), ["a", "b"], "left_anti"))
+            if not pairs.isEmpty():
+                contract(verified(pairs))
+                tried = tried.union(pairs)
         release(spark)
-        most *= 8
-    ends = found.select("node", "doc_id")
-    if links is not None:
-        ends = ends.join(components(links).hint("merge"), "node", "left")
-    ends = settled(ends.select("node", "doc_id", (F.coalesce("root", "node") if links is not None else F.col("node")).alias("root")))
+        most, first = 64 * most, False
+    ends = settled(found.select("node", "doc_id").join(roots.hint("merge"), "node", "left").select("node", "doc_id", F.coalesce("root", "node").alias("root")))
     names = ends.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     by_node = ends.join(names.hint("merge"), "root").select("node", "root", "component_id")
     each = sets.select("row", "doc_id", "n", "node").join(by_node.hint("merge"), "node", "left")
