@@ -26,7 +26,7 @@ def components(links: DataFrame, per_task: int = 50_000) -> DataFrame:
         both = edges.union(edges.select(F.col("lo").alias("hi"), F.col("hi").alias("lo")))  # node, neighbour
         least = both.groupBy("hi").agg(F.least(F.min("lo"), F.col("hi")).alias("m")).withColumnRenamed("hi", "n")
         # larger neighbours (each link, seen from its smaller end) go to the smallest neighbour of that end
-        large = edges.join(least, edges["lo"] == least["n"]).select("hi", F.col("m").alias("lo")).filter("hi <> lo").coalesce(tasks).distinct()
+        large = edges.join(least, edges["lo"] == least["n"]).select("hi", F.col("m").alias("lo")).filter("hi <> lo").coalesce(tasks).distinct().coalesce(tasks)
         least = large.groupBy("hi").agg(F.min("lo").alias("m")).withColumnRenamed("hi", "n").coalesce(tasks)
         moved = large.join(least, large["hi"] == least["n"]).filter("lo <> m").select(F.col("lo").alias("hi"), F.col("m").alias("lo"))
         edges = settled(moved.union(least.select(F.col("n").alias("hi"), F.col("m").alias("lo"))).coalesce(tasks).distinct().coalesce(tasks))

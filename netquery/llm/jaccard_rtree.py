@@ -14,7 +14,7 @@ A document's set holds the hashes of its distinct ``words``-word shingles.  Equa
    links are contracted to components.
 4. Index.  What is left is worked off exactly.  A group of at most ``leaf`` nodes is one leaf of points.  A larger one
    gets an R-tree per cell of at most ``cell`` points, and only nodes outside the group's largest component ask it; for
-   each of the other components an asking node proposes its best partners, 16 at first, then ever more.  Proposals are
+   each of the other components an asking node proposes its best partners, 1,024 at first, then ever more.  Proposals are
    verified on the whole sets and links contracted, until a round had no proposal held back.
 
 A pair inside one component changes nothing, so no link between different components is lost and no group's pairs are
@@ -736,7 +736,7 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     if some:
         contract(verified(tried))
         release(spark)
-    most, first = 16, True
+    most, first = 1024, True
     while more:
         pairs, more = by_roots(near.select("a", "b")).select("a", "b") if first else None, False
         if wide:
