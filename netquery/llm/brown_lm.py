@@ -125,18 +125,16 @@ def _square(pairs: DataFrame, width: int) -> np.ndarray:
     return out
 
 
-def _core_square(table: DataFrame, core: int, words: int, total: int) -> np.ndarray:
+def _core_square(table: DataFrame, core: int, words: int, slices: int, total: int) -> np.ndarray:
     """The bigram counts of the first core words; the last row and column are all other words."""
-    width = words + 1
-
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for side, key, n in zip(*(c.to_pylist() for c in batch.columns[1:]), strict=True):
-                key, n = np.cumsum(np.frombuffer(zlib.decompress(key), np.int32), dtype=np.int64), np.frombuffer(zlib.decompress(n), np.int64)
-                word, other = key // width, np.minimum(key % width, core)
+            for part, side, *packed in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                run, other, n = Side.unpacked(*packed)
+                word, other = np.repeat(np.arange(part, words, slices), run), np.minimum(other, core).astype(np.int64)
                 kept = (word < core) & ((side == 0) | (other == core))
                 pair = (word * (core + 1) + other if side == 0 else other * (core + 1) + word)[kept]
-                yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(n[kept])], names=["pair", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(pair), pa.array(n[kept].astype(np.int64))], names=["pair", "n"])
 
     got, out = table.mapInArrow(lean(cut), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow(), np.zeros((core + 1) ** 2)
     out[got["pair"].to_numpy()] = got["n"].to_numpy()
@@ -236,9 +234,27 @@ def _merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarra
     return key, np.bincount(place, np.concatenate(counts)).astype(np.int64)
 
 
+class Side(NamedTuple):
+    """One side of a slice: the bigrams of each of its words, in order of word and other."""
+
+    run: np.ndarray  # bigrams of each word
+    other: np.ndarray
+    n: np.ndarray
+
+    def packed(self) -> list[bytes]:
+        return [zlib.compress(x.tobytes(), 1) for x in self]
+
+    @staticmethod
+    def unpacked(run: bytes, other: bytes, n: bytes) -> Side:
+        return Side(*(np.frombuffer(zlib.decompress(x), t) for x, t in ((run, np.int32), (other, np.uint16), (n, np.uint32))))
+
+
+SIDES = "slice int, side byte, run binary, other binary, n binary"
+
+
 def bigram_slices(docs: DataFrame, numbering, words: int, slices: int, flush: int = 2_000_000) -> DataFrame:
-    """slice, side, key, n: all bigrams with a word of rank < words, packed; key is (word, other) in one number, other
-    words being ``words``.  side 0: other follows; side 1: other stands before.  One row for each slice and side."""
+    """slice, side, run, other, n: all bigrams with a word of rank < words, packed; other words are ``words``.  side 0:
+    other follows; side 1: other stands before.  One row for each slice and side."""
     width = words + 1
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -276,7 +292,10 @@ def bigram_slices(docs: DataFrame, numbering, words: int, slices: int, flush: in
 
         def give() -> pa.RecordBatch:
             key, n = _merged(keys, counts)
-            return pa.RecordBatch.from_arrays([pa.array([of[0]], pa.int32()), pa.array([of[1]], pa.int8()), pa.array([zlib.compress(np.diff(key, prepend=0).astype(np.int32).tobytes(), 1)], pa.binary()), pa.array([zlib.compress(n.tobytes(), 1)], pa.binary())], names=["slice", "side", "key", "n"])
+            word = key // width
+            run = np.bincount(word // slices, minlength=len(range(of[0], words, slices))).astype(np.int32)
+            side = Side(run, (key - word * width).astype(np.uint16), np.minimum(n, 2**32 - 1).astype(np.uint32)).packed()
+            return pa.RecordBatch.from_arrays([pa.array([of[0]], pa.int32()), pa.array([of[1]], pa.int8()), *(pa.array([x], pa.binary()) for x in side)], names=["slice", "side", "run", "other", "n"])
 
         for batch in batches:
             for k, side, key, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
@@ -293,66 +312,68 @@ def bigram_slices(docs: DataFrame, numbering, words: int, slices: int, flush: in
 
     schema = "slice int, side byte, key binary, n binary"
     rows = _texts(docs).mapInArrow(lean(count), schema).repartition(slices, "slice").sortWithinPartitions("slice", "side")
-    return settled(rows.mapInArrow(lean(merge), schema))
+    return settled(rows.mapInArrow(lean(merge), SIDES))
 
 
 def _contexts_of(batches: Iterator[pa.RecordBatch], k: np.ndarray, words: int, slices: int, full: int) -> Iterator[tuple]:
     """word, to, fro (counts to and from classes, own bigram left out), own bigrams, bigrams after other words, for each
     slice."""
-    width, held = words + 1, {}
+    held: dict = {}
     for batch in batches:
-        for part, side, key, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            key, n = np.cumsum(np.frombuffer(zlib.decompress(key), np.int32), dtype=np.int64), np.frombuffer(zlib.decompress(n), np.int64)
-            word, other = key // width, key % width
-            rows = -(-words // slices)
-            self_n = np.bincount(word // slices, np.where(word == other, n, 0), rows)
-            held[side] = np.bincount(word // slices * full + k[other], np.where(word == other, 0, n), rows * full).reshape(rows, full), self_n
+        for part, side, *packed in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            run, other, n = Side.unpacked(*packed)
+            own = np.arange(part, words, slices)
+            word = np.repeat(np.arange(len(own), dtype=np.int32), run)
+            self_n, far = np.zeros(len(own)), np.zeros(len(own))
+            alone = np.flatnonzero(other == own[word])
+            self_n[word[alone]] = n[alone]
+            beyond = np.flatnonzero(other == words)
+            far[word[beyond]] = n[beyond]
+            to = np.bincount(word * np.int32(full) + k[other], n, len(own) * full).reshape(len(own), full)
+            to[np.arange(len(own)), k[own]] -= self_n
+            held[side] = to, self_n, far
             if side == 1:
-                none = np.zeros((rows, full)), np.zeros(rows)
-                to, self_n = held.get(0, none)
-                own, far = np.arange(part, words, slices), np.bincount(word // slices, np.where(other == words, n, 0), rows)
-                yield own, to[: len(own)], held[1][0][: len(own)], self_n[: len(own)], far[: len(own)]
+                to, self_n, _ = held.get(0, (np.zeros((len(own), full)), np.zeros(len(own)), None))
+                yield own, to, held[1][0], self_n, held[1][2]
                 held = {}
 
 
-def _class_bigrams(table: DataFrame, k: np.ndarray, words: int, slices: int, full: int, total: int) -> np.ndarray:
-    sent = table.sparkSession.sparkContext.broadcast(k)
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out = np.zeros((full, full))
-        for own, to, _, self_n, far in _contexts_of(batches, sent.value, words, slices, full):
-            mine = sent.value[own]
-            np.add.at(out, mine, to)
-            np.add.at(out, (mine, mine), self_n)
-            np.add.at(out[full - 1], mine, far)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(full * full, dtype=np.int32)), pa.array(out.ravel())], names=["i", "n"])
-
-    got, out = table.mapInArrow(lean(add), "i int, n double").groupBy("i").agg(F.sum("n").alias("n")).toArrow(), np.zeros(full * full)
-    out[got["i"].to_numpy()] = got["n"].to_numpy()
-    out[-1] = total - out.sum()  # bigrams of two other words
-    sent.unpersist()
-    return out.reshape(full, full)
+def _round(table: DataFrame, k: np.ndarray, between: np.ndarray | None, movable: np.ndarray, words: int, slices: int, full: int, total: int, least: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """One pass: the class bigrams of these classes, and movable words with the classes that raise the likelihood most.
 
+    between: the class bigrams to weigh moves against, at best of these classes; those of a round before differ by its
+    few moves, and what comes of it is weighed again before it is kept.  None: no moves are asked for.
+    """
+    sent = table.sparkSession.sparkContext.broadcast((k.astype(np.int32), between, movable))
 
-def _proposals(table: DataFrame, k: np.ndarray, between: np.ndarray, movable: np.ndarray, words: int, slices: int, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """Words and the classes that raise the likelihood most."""
-    full = len(between)
-    sent = table.sparkSession.sparkContext.broadcast((k, between, movable))
-
-    def propose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k, between, movable = sent.value
-        for own, to, fro, self_n, _ in _contexts_of(batches, k, words, slices, full):
-            asks = movable[own]
-            own, to, fro, self_n = own[asks], to[asks], fro[asks], self_n[asks]
-            gain = gains(to, fro, self_n, k[own], between)
+        out = np.zeros((full, full))
+        for own, to, fro, self_n, far in _contexts_of(batches, k, words, slices, full):
+            mine = k[own]
+            for c in range(full):
+                out[c] += to[mine == c].sum(axis=0)
+            out[np.arange(full), np.arange(full)] += np.bincount(mine, self_n, full)
+            out[full - 1] += np.bincount(mine, far, full)
+            asks = np.flatnonzero(movable[own]) if between is not None else np.empty(0, np.int64)
+            if not len(asks):
+                continue
+            gain = gains(to[asks], fro[asks], self_n[asks], mine[asks], between)
+            at = np.arange(len(asks))
             best = gain[:, : full - 1].argmax(axis=1)
-            now = np.where(k[own] == full - 1, -np.inf, gain[np.arange(len(own)), k[own]])
-            moves = gain[np.arange(len(own)), best] > now + least
-            yield pa.RecordBatch.from_arrays([pa.array(own[moves].astype(np.int32)), pa.array(best[moves].astype(np.int32))], names=["w", "c"])
+            now = np.where(mine[asks] == full - 1, -np.inf, gain[at, mine[asks]])
+            moves = gain[at, best] > now + least
+            yield pa.RecordBatch.from_arrays([pa.array(own[asks][moves].astype(np.int32)), pa.array(best[moves].astype(np.float64))], names=["i", "x"])
+        some = np.flatnonzero(out)
+        yield pa.RecordBatch.from_arrays([pa.array((-1 - some).astype(np.int32)), pa.array(out.ravel()[some])], names=["i", "x"])
 
-    got = table.mapInArrow(lean(propose), "w int, c int").toArrow()
+    got = table.mapInArrow(lean(work), "i int, x double").toArrow()
     sent.unpersist()
-    return got["w"].to_numpy(), got["c"].to_numpy()
+    i, x = got["i"].to_numpy(), got["x"].to_numpy()
+    out = np.bincount(-1 - i[i < 0], x[i < 0], full * full)
+    out[-1] = 0
+    out[-1] = total - out.sum()  # bigrams of two other words
+    return out.reshape(full, full), i[i >= 0], x[i >= 0].astype(np.int64)
 
 
 def exchange_all(table: DataFrame, k: np.ndarray, words: int, slices: int, classes: int, total: int, tolerance: float, parts: int = 4) -> tuple[np.ndarray, np.ndarray]:
@@ -361,34 +382,38 @@ def exchange_all(table: DataFrame, k: np.ndarray, words: int, slices: int, class
     Words without a class get one in groups of doubling size.  Then parts of the words, dealt by rank, take turns.
     """
     full, least = classes + 1, max(1e-9, 1e-12 * total * np.log(total + 2))
-    bigrams = lambda x: _class_bigrams(table, np.append(x, classes), words, slices, full, total)
-    between = bigrams(k)
+    none = np.zeros(words, bool)
+    step = lambda x, against, movable: _round(table, np.append(x, classes), against, movable, words, slices, full, total, least)
+    between, _, _ = step(k, None, none)
     while (todo := np.flatnonzero(k == classes)).size:
-        movable = np.zeros(words, bool)
+        movable = none.copy()
         movable[todo[: max(1, words - todo.size)]] = True
-        w, c = _proposals(table, np.append(k, classes), between, movable, words, slices, least)
+        _, w, c = step(k, between, movable)
         k = k.copy()
         k[w] = c
         k[movable & (k == classes)] = 0  # no context that tells
-        between = bigrams(k)
-    now = _likelihood(between)
-    turn, begun = 0, now
+        between, _, _ = step(k, None, none)
+    now, turn, begun = _likelihood(between), 0, None
+    tried, moves = k, True
     while words > 1 and total:
+        # the pass that weighs the last moves as they are asks for the next part's
         movable = np.arange(words) % parts == turn % parts
-        w, c = _proposals(table, np.append(k, classes), between, movable, words, slices, least)
-        if len(w):
-            moved = k.copy()
-            moved[w] = c
-            fresh = bigrams(moved)
-            if (then := _likelihood(fresh)) > now:
-                k, between, now = moved, fresh, then
-            elif len(w) > 1:
-                parts *= 2  # so many moves at once disturb each other
-        turn += 1
-        if turn % parts == 0:
+        fresh, w, c = step(tried, between, movable)
+        then = _likelihood(fresh)
+        if moves and then > now or begun is None:
+            k, between, now = tried, fresh, then
+        elif moves:  # so many moves at once disturb each other: back to what was, in finer parts
+            parts, tried, moves, turn = min(2 * parts, words), k, False, turn + 1
+            continue
+        if begun is None:
+            begun = now
+        elif turn % parts == 0:
             if now - begun < tolerance * total:
                 break
             begun = now
+        tried, moves = k.copy(), bool(len(w))
+        tried[w] = c
+        turn += 1
     return k, between
 
 
@@ -476,7 +501,7 @@ def fit(training: DataFrame, counts: DataFrame, head: int = 200_000, words: int
     sent = send(numbering)
     table = bigram_slices(training, sent, words, slices)
     k = np.full(words, classes)
-    k[:core] = exchange(_core_square(table, core, words, n), classes)
+    k[:core] = exchange(_core_square(table, core, words, slices, n), classes)
     k, between = exchange_all(table, k, words, slices, classes, n, tolerance)
     onward = np.log((between[:classes, :classes] + 0.1) / (between[:classes, :classes] + 0.1).sum(axis=1, keepdims=True))
     ids, found = _likeliest(training, sent, send(k), words, classes, onward, slices)

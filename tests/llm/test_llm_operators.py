@@ -177,13 +177,13 @@ def test_slices_hold_all_bigrams(spark, docs):
     square = np.zeros((words + 1, words + 1))
     np.add.at(square, ([rank[w] for w in [b"\n", *run[:-1]]], [rank[w] for w in run]), 1)
     table = brown_lm.bigram_slices(training, spark.sparkContext.broadcast(brown_lm.Numbering(top)), words, 3, flush=500)
-    got = brown_lm._core_square(table, words, words, len(run))
+    got = brown_lm._core_square(table, words, words, 3, len(run))
     assert (got.sum(axis=0) == square.sum(axis=0)).all()  # documents may come in another order
     k = np.arange(words) % classes
     own = np.append(k, classes)
     between = np.zeros((classes + 1, classes + 1))
     np.add.at(between, (own[:, None], own[None, :]), got)
-    assert np.allclose(brown_lm._class_bigrams(table, own, words, 3, classes + 1, len(run)), between)
+    assert np.allclose(brown_lm._round(table, own, None, np.zeros(words, bool), words, 3, classes + 1, len(run), 0.0)[0], between)
     for w in (0, 3, words - 1):
         to, fro = np.bincount(own, got[w], classes + 1), np.bincount(own, got[:, w], classes + 1)
         to[own[w]] -= got[w, w]
