@@ -167,7 +167,7 @@ def e13(spark, sf):
     return co.network_cost_sum(_network_near(spark, sf)[2])
 
 
-@query("e13_network_span", fill(NET_NEAR + " SELECT a.qid, 0.5 * max(a.d) + 0.5 * max(s2.d) AS cost FROM near a JOIN near b ON a.qid = b.qid JOIN sp s2 ON s2.s = a.vid AND s2.v = b.vid GROUP BY a.qid"))
+@query("e13_network_span", fill(NET_NEAR + " SELECT a.qid, 0.5::DOUBLE * max(a.d) + 0.5::DOUBLE * max(s2.d) AS cost FROM near a JOIN near b ON a.qid = b.qid JOIN sp s2 ON s2.s = a.vid AND s2.v = b.vid GROUP BY a.qid"))
 def e13s(spark, sf):
     n, objs, near = _network_near(spark, sf)
     return co.network_cost_span(n, near, objs)

@@ -206,7 +206,7 @@ for strategy in ("recompute", "reuse", "batched", "lookup"):
     query(f"b14_path_nn_{strategy}", ALONG)(lambda spark, sf, strategy=strategy: along(spark, sf, strategy).drop("searches"))
 
 
-ANSWER = "(SELECT qid AS o, vid AS d, qid, oid, rank FROM (" + search.FLAT + ") a JOIN {poi} p0 ON p0.oid = a.oid WHERE rank = 1)"
+ANSWER = "(SELECT qid AS o, vid AS d, qid, a.oid, rank FROM (" + search.FLAT + ") a JOIN {poi} p0 ON p0.oid = a.oid WHERE rank = 1)"
 
 
 @query("a25_route_to_answer", fill(walks(ANSWER) + "SELECT qid, rank, oid, CAST(max(back) OVER (PARTITION BY w.o, w.d) - back AS BIGINT) AS seq, v AS vid FROM " + ANSWER + " x JOIN walk w ON w.o = x.o AND w.d = x.d"))
