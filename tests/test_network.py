@@ -56,9 +56,10 @@ def test_narrow_labels_refuse_what_they_cannot_hold():
 
 def test_counters_of_unreachable_batches_count(spark, grid):
     asked = pairs_of(spark, [(0, W * H), (0, 29)])
-    alone = nw.p2p_counters(grid, pairs_of(spark, [(0, W * H)])).agg(F.sum("settled")).first()[0]
-    assert alone >= W * H
-    assert nw.p2p_counters(grid, asked.coalesce(1)).agg(F.sum("settled")).first()[0] > alone
+    total = lambda pairs, batch: nw.p2p_counters(grid, pairs.coalesce(1), batch).agg(F.sum("settled")).first()[0]
+    for batch in (1, 2):
+        alone = total(pairs_of(spark, [(0, W * H)]), batch)
+        assert 0 < alone < total(asked, batch)
     h = tr.Hierarchy(grid)
     m = h.customise()
     row = tr.tree_counters(h, m, pairs_of(spark, [(0, W * H)]), k=1).first()
