@@ -86,12 +86,14 @@ def settle_order(g: Csr, sources: list[tuple[int, int]], count: Counters | None
                 heapq.heappush(heap, (nd, x))
 
 
-def distances_to(g: Csr, sources: list[tuple[int, int]], wanted: set[int]) -> dict[int, int]:
-    """Distances of the wanted vertices that can be reached; the search ends with the last of them."""
+def distances_to(g: Csr, sources: list[tuple[int, int]], wanted: set[int], most: int | None = None) -> dict[int, int]:
+    """Distances, of at most ``most``, of the wanted vertices that can be reached; the search ends with the last of them."""
     out: dict[int, int] = {}
     if not wanted:
         return out
     for v, d, _ in settle_order(g, sources):
+        if most is not None and d > most:
+            break
         if v in wanted:
             out[v] = d
             if len(out) == len(wanted):

@@ -349,12 +349,15 @@ def least_detours(f: kn.Csr, r: kn.Csr, way: list[int], held: dict[int, list[int
         return [(d, o) for d, o, _ in bound[:k]]
     found: list[tuple[int, int]] = []
     exact: dict[int, int] = {}
+    places = set(way)
     for low, o, v in bound:
         if len(found) >= k and low > found[k - 1][0]:
             break
         if v not in exact:
-            to = kn.distances_to(r, [(v, 0)], set(way))  # from the route to the object
-            fro = kn.distances_to(f, [(v, 0)], set(way))
+            # a way that is longer than the kth detour, or what it skips of the route besides, is of no use
+            most = found[k - 1][0] + (0 if mode == "leave_return_same" else full) if len(found) >= k else None
+            to = kn.distances_to(r, [(v, 0)], places, most)  # from the route to the object
+            fro = kn.distances_to(f, [(v, 0)], places, most)
             if mode == "leave_return_same":
                 exact[v] = min((to[x] + fro[x] for x in to.keys() & fro.keys()), default=int(kn.INF))
             else:  # not rejoining before the exit
