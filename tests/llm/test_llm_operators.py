@@ -534,13 +534,46 @@ def test_blocks_are_pruned():
     assert scored < 5
 
 
+def lower_ascii(x):
+    return "".join(c.lower() if "A" <= c <= "Z" else c for c in x)
+
+
+def deduplicated_by_force(rows, items):
+    """What the three middle stages leave of (id, text) rows: id -> text."""
+    key = lambda x: lower_ascii(x.strip(" \t\n\x0b\x0c\r"))
+    holders = {}
+    for i, t in rows:
+        for x in t.split("\n"):
+            if len(key(x)) >= 20:
+                holders.setdefault(key(x), set()).add(i)
+    cut = []
+    for i, t in rows:
+        lines = t.split("\n")
+        left = [x for x in lines if len(holders.get(key(x), ())) < 3 or i == max(holders[key(x)])]
+        if len(left) == len(lines) or "\n".join(left).split():
+            cut.append((i, "\n".join(left)))
+    named = {i: name for (i, _, name), _ in components_by_force(cut).items()}
+    split = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower_ascii(t))
+    windows = {tuple(w[s : s + 13]) for t in items if (w := split(t)) for s in range(max(1, len(w) - 12))}
+    out = {}
+    for i, t in cut:
+        w, hit = split(t), set()
+        for win in windows:
+            for s in range(len(w) - len(win) + 1):
+                if tuple(w[s : s + len(win)]) == win:
+                    hit |= set(range(s, s + len(win)))
+        if named[i] == i and not (hit and 20 * len(hit) >= len(w)):
+            out[i] = t
+    return out
+
+
 def test_pipeline_stages(spark, texts, tmp_path):
     import corpus_pipeline
 
     rows = [(i, t) for i, t in texts]
     df = documents(spark, rows, {}).select("doc_id", "text", "lang", "source", "n_chars")
     spark.createDataFrame([(1, texts[5][1])], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
-    left = df
+    left, found = df, []
     for n, (name, stage) in enumerate(corpus_pipeline.STAGES):
         path = str(tmp_path / name)
         stage(spark, left, str(tmp_path)).write.parquet(path)
@@ -549,6 +582,9 @@ def test_pipeline_stages(spark, texts, tmp_path):
             assert after.columns == df.columns
         assert {r["doc_id"] for r in after.collect()} <= {r["doc_id"] for r in left.collect()}
         left = after
+        found.append(after)
     ids = {r["doc_id"] for r in left.collect()}
+    start, end = ({r["doc_id"]: r["text"] for r in found[n].collect()} for n in (0, 3))
+    assert end == deduplicated_by_force(sorted(start.items()), [texts[5][1]]) and set(end) == ids
     assert 5 not in ids and len({0, 25, 26, 27} & ids) == 1 and {2, 3, 4, 6} <= ids
     assert set(queries.oracles()) <= set(queries.QUERIES)
