@@ -17,9 +17,10 @@ def components(links: DataFrame, per_task: int = 50_000) -> DataFrame:
     """
     edges = links.filter("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct()
     edges = settled(edges)
+    tasks = edges.sparkSession.sparkContext.defaultParallelism
     while True:
         ends = edges.select(F.col("hi").alias("n"), F.lit(1).alias("up"), F.lit(0).alias("down")).union(edges.select("lo", F.lit(0), F.lit(1)))
-        n, tangled = ends.groupBy("n").agg(F.sum("up").alias("up"), F.sum("down").alias("down")).agg(F.coalesce(F.sum("up"), F.lit(0)), F.count(F.when((F.col("up") > 1) | ((F.col("up") > 0) & (F.col("down") > 0)), 1))).first()
+        n, tangled = ends.groupBy("n").agg(F.sum("up").alias("up"), F.sum("down").alias("down")).coalesce(tasks).agg(F.coalesce(F.sum("up"), F.lit(0)), F.count(F.when((F.col("up") > 1) | ((F.col("up") > 0) & (F.col("down") > 0)), 1))).first()
         if not tangled:
             break
         tasks = max(edges.sparkSession.sparkContext.defaultParallelism, -(-n // per_task))

@@ -434,7 +434,7 @@ def _met(pairs: DataFrame, sets: DataFrame, columns: list[str], judge) -> DataFr
     return both.mapInArrow(lean(run), "a long, b long, verdict byte")
 
 
-def links_of(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def links_of(pairs: DataFrame, sets: DataFrame, percent: int, tasks: int) -> DataFrame:
     """The pairs (a, b) whose sets link.
 
     Half of each hash decides almost all: what two sets share in it is never less than what they share, and more by
@@ -450,7 +450,7 @@ def links_of(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         p, q = (np.frombuffer(z[0], np.uint32).astype(np.uint64) << np.uint64(32) | np.frombuffer(z[1], np.uint32) for z in (x, y))
         return int(common(p, q) >= needed(len(p), len(q), percent))
 
-    first = settled(_met(pairs, sets, ["high"], by_half))
+    first = settled(_met(pairs, sets, ["high"], by_half).coalesce(tasks))
     links, close = first.filter("verdict = 1").select("a", "b"), first.filter("verdict = 2").select("a", "b")
     if close.isEmpty():
         return links
@@ -691,30 +691,34 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     sizes = rows.groupBy("key").agg(F.count("*").alias("size"))
     rows = rows.join(sizes.hint("merge"), "key").join(more.hint("merge"), "key", "left")
     rows = settled(rows.withColumn("m", F.col("m") + F.coalesce("more", F.lit(0))).drop("more"))
+    # what follows is no larger than these rows: as many tasks as they need, however many partitions they came in
+    tasks = max(spark.sparkContext.defaultParallelism, -(-rows.count() // 20_000))
+    small = lambda df: settled(df.coalesce(tasks))
+    rows = rows.coalesce(tasks)
     sets = both.filter("kind = 0").select(F.col("key").alias("row"), "doc_id", "n", "node", "vector")
     found = sets.filter("node is not null").groupBy("node").agg(F.min("row").alias("rep"), F.min("doc_id").alias("doc_id"), F.first("vector", ignorenulls=True).alias("vector"), F.first("n").alias("n"))
-    nodes = settled(found.join(rows.select("node").distinct().hint("merge"), "node", "left_semi"))  # the others meet nobody
-    near = settled(small_pairs(rows, nodes, percent, leaf))
+    nodes = small(found.join(rows.select("node").distinct().hint("merge"), "node", "left_semi"))  # the others meet nobody
+    near = small(small_pairs(rows, nodes, percent, leaf))
     release(spark)
     large = rows.filter(F.col("size") > leaf)
     wide = not large.isEmpty()
     if wide:
-        large = settled(needed_rows(large, percent))
-        points = settled(nodes.select("node", "vector").join(large.select("node").distinct().hint("merge"), "node", "left_semi"))
+        large = small(needed_rows(large, percent))
+        points = small(nodes.select("node", "vector").join(large.select("node").distinct().hint("merge"), "node", "left_semi"))
     held = None  # nodes whose sets are built, and the sets
     root_of = lambda c: F.coalesce(f"r{c}", c)
     roots = nodes.select("node", F.col("node").alias("root"))
 
     def verified(pairs: DataFrame) -> DataFrame:
         nonlocal held
-        ends = settled(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
+        ends = small(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
         asked = ends if held is None else ends.join(held[0].hint("merge"), "node", "left_anti")
-        asked = settled(asked.join(nodes.select("node", "rep").hint("merge"), "node"))
+        asked = small(asked.join(nodes.select("node", "rep").hint("merge"), "node"))
         first = held is None
         if not asked.isEmpty():
             fresh = sets_of(asked, docs, words)
             held = (asked.select("node"), fresh) if first else (held[0].union(asked.select("node")), held[1].union(fresh))
-        return settled(links_of(pairs, held[1] if first else only(held[1], ends), percent))
+        return small(links_of(pairs, held[1] if first else only(held[1], ends), percent, tasks))
 
     def by_roots(pairs: DataFrame) -> DataFrame:
         """Pairs of different components, with their roots."""
@@ -724,13 +728,13 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     def contract(links: DataFrame) -> None:
         """Components of components."""
         nonlocal roots
-        joined = settled(by_roots(links).select(F.col("x").alias("a"), F.col("y").alias("b")).distinct())
+        joined = small(by_roots(links).select(F.col("x").alias("a"), F.col("y").alias("b")).distinct())
         if not joined.isEmpty():
             top = components(joined).select(F.col("node").alias("root"), F.col("root").alias("top"))
-            roots = settled(roots.join(top.hint("merge"), "root", "left").select("node", F.coalesce("top", "root").alias("root")))
+            roots = small(roots.join(top.hint("merge"), "root", "left").select("node", F.coalesce("top", "root").alias("root")))
 
     tried = best_of_each(near)
-    tried = settled(tried.union(large_seeds(large, points, percent, cell)).distinct() if wide else tried)
+    tried = small(tried.union(large_seeds(large, points, percent, cell)).distinct() if wide else tried)
     some = not tried.isEmpty()
     more = wide or some
     if some:
@@ -740,11 +744,11 @@ def joined(docs: DataFrame, words: int = 5, percent: int = 75, cell: int = 4096,
     while more:
         pairs, more = by_roots(near.select("a", "b")).select("a", "b") if first else None, False
         if wide:
-            asked = settled(large_pairs(large, roots, points, percent, cell, most))
+            asked = small(large_pairs(large, roots, points, percent, cell, most))
             more = not asked.filter("more").isEmpty()
             pairs = asked.select("a", "b") if pairs is None else pairs.union(asked.select("a", "b")).distinct()
         if pairs is not None:
-            pairs = settled(pairs.join(tried.hint("merge"), ["a", "b"], "left_anti"))
+            pairs = small(pairs.join(tried.hint("merge"), ["a", "b"], "left_anti"))
             if not pairs.isEmpty():
                 contract(verified(pairs))
                 tried = tried.union(pairs)
