@@ -102,9 +102,11 @@ def check_laws(edges: DataFrame, f: CostFunction, algebra: CostAlgebra = ROAD) -
     """law, violations over all edges, all pairs and all triples of edges that follow one another (u, v and the vector).
 
     Paths are made of such runs and of no others, so they are what the laws must hold for; their number is that of the
-    edges times the square of a vertex's degree.
+    edges times the square of a vertex's degree.  Edges without u and v, a sample that the caller bounds, all follow one
+    another.
     """
-    v = edges.select("u", "v", algebra.struct().alias("c"))
+    ends = ["u", "v"] if {"u", "v"} <= set(edges.columns) else [F.lit(0).alias("u"), F.lit(0).alias("v")]
+    v = edges.select(*ends, algebra.struct().alias("c"))
     of = lambda s: f(lambda name: s[name])
     a, b, c = (v.select(F.col("u").alias(f"u{n}"), F.col("v").alias(f"v{n}"), F.col("c").alias(n)) for n in "abc")
     pair = a.join(b, F.col("va") == F.col("ub"))
