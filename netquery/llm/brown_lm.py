@@ -26,6 +26,7 @@ from __future__ import annotations
 import zlib
 from collections import Counter
 from collections.abc import Iterator
+from itertools import repeat
 from typing import NamedTuple
 
 import numpy as np
@@ -98,8 +99,7 @@ class Numbering:
         self.size = len(words)
 
     def of(self, run: list[bytes]) -> np.ndarray:
-        get = self.rank.get
-        ids = np.fromiter((get(w, -1) for w in run), np.int32, len(run))
+        ids = np.fromiter(map(self.rank.get, run, repeat(-1)), np.int32, len(run))
         miss = np.flatnonzero(ids < 0)
         ids[miss] = [self.size + ending(run[i]) for i in miss]
         return ids
@@ -549,7 +549,8 @@ def score(docs: DataFrame, counts: DataFrame, model: Model, held: Column | None
             starts = np.concatenate(([0], stops[:-1]))
             add = lambda x: np.add.reduceat(x, starts)
             doc = np.repeat(np.arange(len(rows)), np.diff(stops, prepend=0))
-            met = Counter((doc[i], run[i]) for i in np.flatnonzero(rare))
+            at = np.flatnonzero(rare)
+            met = Counter(zip(doc[at].tolist(), map(run.__getitem__, at.tolist()), strict=True))
             none, own = [None] * len(met), list(zip(*rows, strict=True))
             # a document's own row stands under a word that no text can hold
             yield pa.RecordBatch.from_pydict({c: pa.array([*x, *y], t) for (c, t), x, y in zip(fields.items(), (
