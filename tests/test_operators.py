@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from netquery.operators import cluster, collective, costs
+from netquery.operators import cluster, collective, costs, locate
 from netquery.operators import network as nw
 
 NODES = [(3, 5), (4, 6), (5, 4), (7, 4), (6, 5), (8, 4), (6, 4), (4, 6), (6, 8), (7, 4)]
@@ -110,3 +110,40 @@ def test_grid_neighbours(spark):
     want = sorted((a[0], k + 1, x[1]) for a in pts[:40] for k, x in enumerate(sorted((d(a, b), b[0]) for b in pts)[:3]))
     assert got == want
     assert nw.euclid_knn(q, o.limit(0), 3).count() == 0
+
+
+@pytest.mark.parametrize("part", [65_536, 7])
+def test_keyed_search_ships_no_pairs(spark, monkeypatch, part):
+    """Copies at one place, ties and a frequent key, whole and in parts; pairs of a key are never rows of a join."""
+    monkeypatch.setattr(locate, "PART", part)
+    rng = random.Random(5)
+    word = lambda: ("gear", rng.choice(["red", "red", "blue"]))
+    asked = [(i, rng.randrange(-20, 60), rng.randrange(40), *word()) for i in range(40)]
+    held = [(i, rng.randrange(6) * 8, rng.randrange(40), *word(), rng.randrange(2)) for i in range(60)] + [(60, 1, 1, None, "red", 0)]
+    q = spark.createDataFrame(asked, "qid long, px long, py long, noun string, adj string")
+    o = spark.createDataFrame(held, "oid long, px long, py long, noun string, adj string, cid int")
+    want = []
+    for a in asked:
+        near = sorted(((a[1] - b[1]) ** 2 + (a[2] - b[2]) ** 2, b[0]) for b in held if b[3:5] == a[3:5])[:3]
+        want += [(a[0], r + 1, oid, d2) for r, (d2, oid) in enumerate(near)]
+    cents = [cluster.Centroid(0, 8.0, 8.0), cluster.Centroid(1, 30.0, 30.0)]
+    model, placed = cluster.Clustering(cents), locate.attach(o.drop("cid"), cluster.Clustering(cents))
+    for got in (locate.flat_search(q, o, 3), locate.location_search(q, o, 3), locate.location_search(q, o, 3, per_node=True).drop("cid"), locate.clustered_search(q, placed, model, 3, 2), locate.exact_clustered_search(q, placed, model, 3)):
+        assert sorted(map(tuple, got.collect())) == want
+    plan = locate.flat_search(q, o, 3)._jdf.queryExecution().executedPlan().toString()
+    assert part < 60 or "Join" not in plan
+    got = locate.location_search(q, placed, 3, "centroid", cents)
+    spot = lambda b: min(((b[1] - c.cx) ** 2 + (b[2] - c.cy) ** 2) for c in cents)
+    assert sorted((r["qid"], r["rank"], r["oid"]) for r in got.collect()) == sorted((a[0], r + 1, oid) for a in asked for r, (_, oid) in enumerate(sorted((spot(b), b[0]) for b in held if b[3:5] == a[3:5])[:3]))
+
+
+def test_nearest_places_against_brute_force():
+    from netquery.operators.kernels import nearest_places
+
+    rng = np.random.default_rng(1)
+    for _ in range(60):
+        n, m, k, size = int(rng.integers(0, 30)), int(rng.integers(0, 50)), int(rng.integers(1, 4)), int(rng.choice([1, 5, 5000]))
+        qx, qy, ox, oy = rng.integers(-size, 2 * size, n), rng.integers(-size, 2 * size, n), rng.integers(0, size, m), rng.integers(0, size, m)
+        want = [(i, r, j, d) for i in range(n) for r, (d, j) in enumerate(sorted((int((qx[i] - ox[j]) ** 2 + (qy[i] - oy[j]) ** 2), j) for j in range(m))[:k])]
+        for flat, block in ((True, 30), (False, 1), (False, 30), (False, 10**6)):
+            assert sorted(zip(*(x.tolist() for x in nearest_places(qx, qy, ox, oy, k, flat, block)), strict=True)) == want
