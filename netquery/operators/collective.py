@@ -14,10 +14,10 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from netquery.operators.locate import _ranked
+from netquery.operators.locate import _ranked, keyed_nearest
 from netquery.operators.network import RoadNetwork, euclid_knn, nn_expansion, p2p
 from netquery.sources.shared import settled
 
@@ -57,10 +57,11 @@ def infeasible(queries: DataFrame, objects: DataFrame) -> DataFrame:
 
 def nearest_per_word(queries: DataFrame, objects: DataFrame) -> DataFrame:
     """qid, kw, oid, px, py, d2 of the nearest object with each word; queries with a missing word are left out."""
-    met = queries.alias("q").join(inverted(objects).alias("o"), F.col("q.kw") == F.col("o.kw"))
-    best = met.groupBy("q.qid", "q.kw").agg(F.min(F.struct(_d2("q", "o").alias("d2"), F.col("o.oid"), F.col("o.px"), F.col("o.py"))).alias("x"))
-    lost = infeasible(queries, objects).select("qid").distinct()
-    return best.select("qid", "kw", "x.oid", "x.px", "x.py", "x.d2").join(lost, "qid", "left_anti")
+    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
+    met = keyed_nearest(queries, held, 1, ("kw",), ("x", "y"))
+    first = F.row_number().over(Window.partitionBy("qid", "kw").orderBy("d2", "oid"))
+    best = met.withColumn("r", first).filter("r = 1").select("qid", "kw", "oid", F.col("x").alias("px"), F.col("y").alias("py"), "d2")
+    return best.join(infeasible(queries, objects).select("qid").distinct(), "qid", "left_anti")
 
 
 def cost_sum(groups: DataFrame) -> DataFrame:
