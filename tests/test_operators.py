@@ -147,3 +147,38 @@ def test_nearest_places_against_brute_force():
         want = [(i, r, j, d) for i in range(n) for r, (d, j) in enumerate(sorted((int((qx[i] - ox[j]) ** 2 + (qy[i] - oy[j]) ** 2), j) for j in range(m))[:k])]
         for flat, block in ((True, 30), (False, 1), (False, 30), (False, 10**6)):
             assert sorted(zip(*(x.tolist() for x in nearest_places(qx, qy, ox, oy, k, flat, block)), strict=True)) == want
+
+
+def test_every_kth_reads_its_slices_once(spark):
+    """Ranks are right only if the slices are those that were counted: one written table, no second cut by range."""
+    rows = spark.range(1000).select(F.col("id").alias("oid"), F.col("id").alias("px"), F.col("id").alias("py"))
+    found = cluster.every_kth(rows, 40)
+    assert sorted((r["rank"], r["oid"]) for r in found.collect()) == [(i, i) for i in range(0, 1000, 40)]
+    assert "rangepartitioning" not in found._jdf.queryExecution().executedPlan().toString().split("Window")[-1]
+
+
+@pytest.mark.parametrize("right", [[1, 2, 2], [1, None], []])
+def test_not_in_with_nulls(spark, tmp_path, right):
+    """NOT IN by its three cases, and without a broadcast of all rows of the right side."""
+    from netquery.plans.registry import queries
+
+    spark.createDataFrame([(1, 1), (2, 3), (3, 10), (4, None), (5, 2)], "p_partkey long, p_size int").write.parquet(f"{tmp_path}/part.parquet")
+    spark.createDataFrame([(x,) for x in right], "l_linenumber int").write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = queries()["h07_null_aware_not_in"](spark, str(tmp_path))
+    assert sorted(r["p_partkey"] for r in got.collect()) == ([1, 2, 3, 4, 5] if not right else [] if None in right else [2])
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and "SortMergeJoin" in plan
+
+
+def test_lateral_topk_over_many_partitions(spark, tmp_path):
+    """The three least per noun by place and id, their ranks fixed before the lateral join."""
+    from netquery.plans.registry import queries
+
+    rows = [(i, f"red {'gear' if i % 2 else 'bolt'}", (7 * i) % 5 + 1, 900.0 + i % 9) for i in range(60)]
+    part = spark.createDataFrame(rows, "p_partkey long, p_name string, p_size int, p_retailprice double").withColumn("p_type", F.lit("A")).withColumn("p_brand", F.lit("B"))
+    part.repartition(30).write.parquet(f"{tmp_path}/part.parquet")
+    spark.range(100).select(F.col("id").alias("c_custkey")).write.parquet(f"{tmp_path}/customer.parquet")
+    got = queries()["h13_lateral_topk"](spark, str(tmp_path))
+    want = [(n, i) for n, odd in (("bolt", 0), ("gear", 1)) for _, i in sorted((r[2], r[0]) for r in rows if r[0] % 2 == odd)[:3]]
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+    assert "Limit" not in got._jdf.queryExecution().optimizedPlan().toString().replace("WindowGroupLimit", "")
