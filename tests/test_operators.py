@@ -182,3 +182,40 @@ def test_lateral_topk_over_many_partitions(spark, tmp_path):
     want = [(n, i) for n, odd in (("bolt", 0), ("gear", 1)) for _, i in sorted((r[2], r[0]) for r in rows if r[0] % 2 == odd)[:3]]
     assert sorted(map(tuple, got.collect())) == sorted(want)
     assert "Limit" not in got._jdf.queryExecution().optimizedPlan().toString().replace("WindowGroupLimit", "")
+
+
+SF = "/root/testdata/sf0.001"
+
+
+@pytest.mark.parametrize("name", ["h02_grid_network", "w01_worked_example", "h40_plan_assert", "h39_sql_nn"])
+def test_queries_read_their_tables(spark, name):
+    """Equal to SQL, and Spark scans a given table for the answer; the search meets its objects by key."""
+    import duckdb
+
+    from netquery.plans.registry import oracles, queries
+
+    con = duckdb.connect()
+    for t in ("customer", "supplier", "part", "orders", "lineitem", "nation"):
+        con.execute(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    got = queries()[name](spark, SF)
+    want = con.execute(oracles()[name])
+    names = [d[0] for d in want.description]
+    assert sorted(str(tuple(r[x] for x in names)) for r in got.collect()) == sorted(map(str, want.fetchall()))
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Scan parquet" in plan and (name != "h39_sql_nn" or "CoGroupsInPandas" in plan)
+
+
+def test_space_distances_ship_no_spaces(spark):
+    from netquery.operators import traffic
+
+    rng, n = np.random.default_rng(2), 30
+    u, v = np.arange(n - 1), np.arange(1, n)
+    net = nw.RoadNetwork(spark, n, np.r_[u, v], np.r_[v, u], np.ones(2 * n - 2, np.int64), np.arange(n), rng.integers(0, 9, n))
+    h = traffic.Hierarchy(net)
+    spaces = {}
+    for r in h.search_spaces().collect():
+        spaces.setdefault(r["vid"], set()).add(r["anc"])
+    pairs = [(int(a), int(b)) for a, b in rng.integers(0, n, (50, 2))]
+    got = traffic.space_distances(h, spark.createDataFrame(pairs, "o long, d long"))
+    assert sorted(map(tuple, got.collect())) == sorted((a, b, len(spaces[a] ^ spaces[b]), len(spaces[a]) + len(spaces[b]) - 2 * len(spaces[a] & spaces[b])) for a, b in pairs)
+    assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
