@@ -166,6 +166,18 @@ def test_scores_equal_brute_force_after_a_shuffle(spark):
     assert Counter((r["doc_id"], r["n_tokens"], r["n_known"], round(r["score"], 6)) for r in got) == want
 
 
+def test_scores_of_a_block_of_one_document(spark):
+    """A partition that holds one document is a block of its own, and so is a text that fills a block."""
+    rows = [(i, f"a{i} b c only{i}") for i in range(5)] + [(5, "a1 b " * 30_001)]
+    training = documents(spark, rows)
+    counts = brown_lm.count_words(training).persist()
+    m = brown_lm.fit(training, counts, core=4, words=6, head=8, classes=2)
+    got = [r for row in rows for r in brown_lm.score(documents(spark, [row]).coalesce(1), counts, m).collect()]
+    assert [(r["doc_id"], r["n_tokens"], r["n_known"]) for r in got] == [(i, n, n) for i, n in ((i, len(t.split()) + 1) for i, t in rows)]
+    whole = {r["doc_id"]: r["score"] for r in brown_lm.score(training.coalesce(1), counts, m).collect()}
+    assert np.allclose([whole[r["doc_id"]] for r in got], [r["score"] for r in got])
+
+
 def test_slices_hold_all_bigrams(spark, docs):
     """Class bigrams, gains and the exchange over slices against the whole matrix."""
     training = docs.filter("doc_id is not null")
