@@ -17,8 +17,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from netquery.operators.locate import _ranked, keyed_nearest
-from netquery.operators.network import RoadNetwork, euclid_knn, nn_expansion, p2p
+from netquery.operators.locate import _ranked, keyed_nearest, keyed_within
+from netquery.operators.network import RoadNetwork, nn_expansion, p2p
 from netquery.sources.shared import settled
 
 
@@ -84,11 +84,16 @@ def nearest_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> Dat
 
 
 def word_neighbours(places: DataFrame, objects: DataFrame) -> DataFrame:
-    """oid, kw, noid, nx, ny: for each place (oid, px, py, kw asked there) the nearest object with the word, by grid."""
-    asked = places.select(F.struct("oid", "kw").alias("qid"), "px", "py", "kw").distinct()
-    near = euclid_knn(asked, inverted(objects), 1, by=("kw",)).select(F.col("qid.oid").alias("oid"), F.col("qid.kw").alias("kw"), F.col("oid").alias("noid"))
-    spots = objects.select(F.col("oid").alias("noid"), F.col("px").alias("nx"), F.col("py").alias("ny")).distinct()
-    return near.join(spots, "noid").select("oid", "kw", "noid", "nx", "ny")
+    """oid, kw, noid, nx, ny: for each place (oid, px, py, kw asked there) the nearest object with the word."""
+    asked = places.select(F.col("oid").alias("qid"), "px", "py", "kw").distinct()
+    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
+    best = keyed_nearest(asked, held, 1, ("kw",), ("x", "y")).groupBy("qid", "kw").agg(F.min(F.struct("d2", "oid", "x", "y")).alias("n"))
+    return best.select(F.col("qid").alias("oid"), "kw", F.col("n.oid").alias("noid"), F.col("n.x").alias("nx"), F.col("n.y").alias("ny"))
+
+
+def _reach(a: float, cost: Column) -> Column:
+    """A d2 that is not below that of any object whose distance, weighed by a, is at most the cost."""
+    return F.pow((cost + 1e-9) / a, 2) * (1 + 1e-9) if a > 0 else F.lit(float("inf"))
 
 
 def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
@@ -100,10 +105,11 @@ def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> Data
     base = cost_span(near, a).select("qid", F.col("cost").alias("c0"))
     spots = queries.select("qid", F.col("px").alias("x0"), F.col("py").alias("y0")).distinct()
     far = near.groupBy("qid").agg(F.max(F.struct("d2", "kw")).alias("x")).select("qid", F.col("x.kw").alias("far"))
-    holders = inverted(objects).select(F.col("kw").alias("far"), F.col("oid").alias("anchor"), F.col("px").alias("ax"), F.col("py").alias("ay"))
     sq = lambda x, y, x2, y2: (x - x2) * (x - x2) + (y - y2) * (y - y2)
-    reach = F.sqrt(sq(F.col("ax"), F.col("ay"), F.col("x0"), F.col("y0")).cast("double"))
-    anchors = settled(far.join(base, "qid").join(spots, "qid").join(holders, "far").filter(F.lit(a) * reach <= F.col("c0") + 1e-9))
+    held = inverted(objects).select("*", F.col("px").alias("ax"), F.col("py").alias("ay"))
+    asking = far.join(base, "qid").join(spots, "qid").select("qid", "far", "c0", F.col("x0").alias("px"), F.col("y0").alias("py"), "x0", "y0", F.col("far").alias("kw"), _reach(a, F.col("c0")).alias("reach"))
+    near_far = keyed_within(asking, held, "reach", ("kw",), ("ax", "ay"), ("far", "c0", "x0", "y0"))
+    anchors = settled(near_far.filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("c0") + 1e-9).select("far", "qid", "c0", "x0", "y0", F.col("oid").alias("anchor"), "ax", "ay"))
     rest = queries.join(far, "qid").filter("kw <> far").select("qid", "kw")
     asked = settled(anchors.join(rest, "qid").select("qid", "anchor", "ax", "ay", "kw"))
     table = word_neighbours(asked.select(F.col("anchor").alias("oid"), F.col("ax").alias("px"), F.col("ay").alias("py"), "kw"), objects)
@@ -145,12 +151,30 @@ def network_cost_span(net: RoadNetwork, near: DataFrame, objects: DataFrame, a:
 
 
 def by_mask(queries: DataFrame, objects: DataFrame) -> DataFrame:
-    """qid, mask, d2, oid: the nearest object of each mask, at most 2**words - 1 rows per query."""
-    return candidates(queries, objects).groupBy("qid", "mask").agg(F.min(F.struct("d2", "oid")).alias("x")).select("qid", "mask", "x.d2", "x.oid")
+    """qid, mask, d2, oid: for all sets of the query's words the nearest object that has them, with all its words.
 
-
-def _per_query(queries: DataFrame, objects: DataFrame, solve, schema: str) -> DataFrame:
-    rows = by_mask(queries, objects).groupBy("qid").agg(F.collect_list(F.struct("mask", "d2", "oid")).alias("m")).join(width(queries), "qid")
+    That is the nearest object of each mask, but those that an object of more words beats by (d2, oid).  Such a one is in
+    no least cover and is never taken by the greedy rule.  Objects meet sets of words, never single queries.
+    """
+    words = queries.groupBy("qid", "kw").agg(F.bit_or(F.expr("shiftleft(1L, pos)")).alias("bit"), F.first("px").alias("px"), F.first("py").alias("py"))
+    held = inverted(objects).join(words.select("kw").distinct(), "kw", "left_semi")
+    common = settled(held.groupBy("kw").agg(F.count("*").alias("n")))  # a word that no object has is in no set
+    words = words.join(common, "kw").groupBy("qid").agg(F.first("px").alias("px"), F.first("py").alias("py"), F.sort_array(F.collect_list(F.struct("kw", "bit", "n"))).alias("w"))
+    sets = words.withColumn("s", F.explode(F.expr("sequence(1L, shiftleft(1L, size(w)) - 1)"))).withColumn("w", F.expr("filter(w, (x, i) -> (shiftright(s, i) & 1) = 1)"))
+    sets = sets.select("qid", "px", "py", F.expr("aggregate(w, 0L, (m, x) -> m | x.bit)").alias("mask"), F.expr("transform(w, x -> x.kw)").alias("set"), F.expr("array_min(transform(w, x -> struct(x.n, x.kw))).kw").alias("kw"))
+    sets = settled(sets.withColumn("key", F.to_json("set")))
+    kept = settled(held.groupBy("oid", "px", "py").agg(F.sort_array(F.collect_set("kw")).alias("own")).withColumn("kind", F.to_json("own")))
+    kinds = kept.select("kind", "own").distinct().withColumn("kw", F.explode("own"))
+    # a set is looked for where its rarest word is
+    has = kinds.join(sets.select("key", "set", "kw").distinct(), "kw").filter(F.size(F.array_except("set", "own")) == 0).select("kind", "key")
+    members = settled(kept.select("oid", "px", "py", "kind").join(settled(has), "kind").select("oid", "px", "py", "key"))
+    asked = sets.select("qid", "px", "py", "mask", "key").join(members.select("key").distinct(), "key", "left_semi")
+    best = keyed_nearest(asked, members, 1, ("key",), own=("mask",)).groupBy("qid", "mask").agg(F.min(F.struct("d2", "oid")).alias("x"))
+    return best.groupBy("qid", F.col("x.oid").alias("oid")).agg(F.bit_or("mask").alias("mask"), F.first("x.d2").alias("d2")).select("qid", "mask", "d2", "oid")
+
+
+def _per_query(queries: DataFrame, objects: DataFrame, solve, schema: str, masks: DataFrame | None = None) -> DataFrame:
+    rows = (by_mask(queries, objects) if masks is None else masks).groupBy("qid").agg(F.collect_list(F.struct("mask", "d2", "oid")).alias("m")).join(width(queries), "qid")
 
     def each(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
@@ -189,14 +213,14 @@ def greedy_cover(full: int, rows: list[tuple[int, float, int]]) -> tuple[float,
 SCHEMA = "qid long, cost double, members array<long>"
 
 
-def exact_sum(queries: DataFrame, objects: DataFrame) -> DataFrame:
-    """qid, cost, members of least type 1 cost: only the nearest object of each mask can be in it."""
-    return _per_query(queries, objects, best_sum, SCHEMA)
+def exact_sum(queries: DataFrame, objects: DataFrame, masks: DataFrame | None = None) -> DataFrame:
+    """qid, cost, members of least type 1 cost: only the nearest object of each mask can be in it.  masks: by_mask, if known."""
+    return _per_query(queries, objects, best_sum, SCHEMA, masks)
 
 
-def greedy_sum(queries: DataFrame, objects: DataFrame) -> DataFrame:
+def greedy_sum(queries: DataFrame, objects: DataFrame, masks: DataFrame | None = None) -> DataFrame:
     """Type 1 within the harmonic number of the word count."""
-    return _per_query(queries, objects, greedy_cover, SCHEMA)
+    return _per_query(queries, objects, greedy_cover, SCHEMA, masks)
 
 
 def best_span(full: int, mask: np.ndarray, d: np.ndarray, xy: np.ndarray, a: float, bound: float) -> tuple[float, list[int]] | None:
@@ -228,8 +252,10 @@ def best_span(full: int, mask: np.ndarray, d: np.ndarray, xy: np.ndarray, a: flo
 def exact_span(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
     """qid, cost, members of least type 2 cost: enumeration of the objects within the anchor bound."""
     bound = settled(anchor_union(queries, objects, a).select("qid", F.col("cost").alias("bound")))
-    near = candidates(queries.join(bound.select("qid"), "qid", "left_semi"), objects)
-    rows = near.join(bound, "qid").filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("bound") + 1e-9).join(width(queries), "qid")
+    asked = queries.join(bound, "qid").withColumn("reach", _reach(a, F.col("bound"))).withColumn("bit", F.expr("shiftleft(1L, pos)"))
+    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
+    near = keyed_within(asked, held, "reach", ("kw",), ("x", "y"), ("bit", "bound")).filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("bound") + 1e-9)
+    rows = near.groupBy("qid", "oid").agg(F.first("x").alias("px"), F.first("y").alias("py"), F.bit_or("bit").alias("mask"), F.first("d2").alias("d2"), F.first("bound").alias("bound")).join(width(queries), "qid")
 
     def solve(g: pd.DataFrame) -> pd.DataFrame:
         d = np.sqrt(g["d2"].to_numpy(float))

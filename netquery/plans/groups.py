@@ -9,6 +9,7 @@ from netquery.plans.network import ALL, net, sp
 from netquery.plans.registry import query
 from netquery.sources import fixtures
 from netquery.sources.fixtures import fill, frame
+from netquery.sources.shared import settled
 
 KAPPA = 3
 #: words of English documents as text objects; item words as their queries
@@ -175,8 +176,8 @@ def e13s(spark, sf):
 
 def _methods(q, o, width):
     """Costs by method; exact type 2 up to three words."""
-    near = co.nearest_per_word(q, o)
-    out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o)), ("exact_sum", co.exact_sum(q, o)), ("nearest_union", co.cost_span(near)), ("anchor_union", co.anchor_union(q, o))]
+    near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
+    out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o, masks)), ("exact_sum", co.exact_sum(q, o, masks)), ("nearest_union", co.cost_span(near)), ("anchor_union", co.anchor_union(q, o))]
     return out + ([("exact_span", co.exact_span(q, o))] if width <= 3 else [])
 
 
@@ -222,9 +223,10 @@ def w15(spark, sf):
 def m12(spark, sf):
     """method, worst and mean ratio to the exact cost, bound, violations."""
     q, o = asked(spark, sf), objects(spark, sf)
-    exact1, exact2 = co.exact_sum(q, o), co.exact_span(q, o)
+    masks = settled(co.by_mask(q, o))
+    exact1, exact2 = co.exact_sum(q, o, masks), settled(co.exact_span(q, o))
     out = None
-    for name, approx, exact, bound in (("greedy_sum", co.greedy_sum(q, o), exact1, 1 + 1 / 2 + 1 / 3), ("nearest_union", co.nearest_union(q, o), exact2, 3.0), ("anchor_union", co.anchor_union(q, o), exact2, 2.0)):
+    for name, approx, exact, bound in (("greedy_sum", co.greedy_sum(q, o, masks), exact1, 1 + 1 / 2 + 1 / 3), ("nearest_union", co.nearest_union(q, o), exact2, 3.0), ("anchor_union", co.anchor_union(q, o), exact2, 2.0)):
         both = approx.select("qid", F.col("cost").alias("x")).join(exact.select("qid", "cost"), "qid").withColumn("ratio", F.when(F.col("cost") > 0, F.col("x") / F.col("cost")).otherwise(1.0))
         row = both.agg(F.lit(name).alias("method"), F.max("ratio").alias("worst"), F.avg("ratio").alias("mean"), F.lit(bound).alias("bound"), F.count(F.when(F.col("ratio") > bound + 1e-9, 1)).alias("violations"))
         out = row if out is None else out.union(row)

@@ -89,6 +89,25 @@ def test_keyword_groups_against_all_groups(spark):
         assert best2 - 1e-9 <= cost(collective.anchor_union(q, o)) <= 2 * best2 + 1e-9
 
 
+def test_groups_meet_sets_of_words_and_not_pairs(spark, monkeypatch):
+    """Masks: only objects that no other beats; ranges against all pairs, also where keys are cut."""
+    monkeypatch.setattr(locate, "PART", 7)
+    rng, words = random.Random(5), ["a", "b", "c", "d"]
+    objs = [(i, rng.randrange(30), rng.randrange(30), set(rng.sample(words, rng.randrange(1, 4)))) for i in range(40)]
+    asks = [(i, rng.randrange(-9, 40), rng.randrange(30), rng.sample(words, 3)) for i in range(25)]
+    o = spark.createDataFrame([(i, x, y, w) for i, x, y, ws in objs for w in ws], "oid long, px long, py long, kw string")
+    q = spark.createDataFrame([(i, x, y, p, w) for i, x, y, ws in asks for p, w in enumerate(ws)], "qid long, px long, py long, pos int, kw string")
+    masks, ranges = set(), set()
+    for i, x, y, ws in asks:
+        met = [(sum(1 << p for p, w in enumerate(ws) if w in has), ((x - ox) ** 2 + (y - oy) ** 2, oid)) for oid, ox, oy, has in objs]
+        masks |= {(i, m, *at) for m, at in met if m and not any(n & m == m and (by < at) for n, by in met)}
+        ranges |= {(i, w, oid, d2) for (oid, _, _, has), (_, (d2, _)) in zip(objs, met, strict=True) for w in ws if w in has and d2 <= 10 * i}
+    got = collective.by_mask(q, o).select("qid", "mask", "d2", "oid").collect()
+    assert len(got) == len(masks) and {tuple(r) for r in got} == masks
+    near = locate.keyed_within(q.withColumn("reach", 10 * F.col("qid")), o, "reach", ("kw",)).select("qid", "kw", "oid", "d2").collect()
+    assert len(near) == len(ranges) and {tuple(r) for r in near} == ranges
+
+
 def test_network_edge_cases(spark):
     # an island, a zero arc, parallel arcs, a self loop
     u, v, w = (np.array(x) for x in ([0, 1, 0, 0, 2, 3], [1, 0, 1, 0, 1, 4], [5, 5, 3, 1, 0, 2]))
