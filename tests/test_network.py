@@ -8,9 +8,11 @@ import pytest
 from pyspark.sql import functions as F
 
 from netquery.operators import cluster, costs, locate
+from netquery.operators import fronts as fr
 from netquery.operators import kernels as kn
 from netquery.operators import network as nw
 from netquery.operators import traffic as tr
+from netquery.plans import registry
 
 W, H = 6, 5
 
@@ -87,6 +89,34 @@ def test_a_hierarchy_takes_other_metrics(spark, grid):
             assert {(r["o"], r["d"]): r["dist"] for r in tr.tree_pairs(h, m, asked).collect()} == want
 
 
+@pytest.mark.parametrize("tier", [0, 1, 4])
+def test_fronts_equal_the_hierarchy(spark, tier):
+    """One-way and parallel arcs, loops, weights of 0, parts that no arc joins, and separators without vertices."""
+    rng, rows = random.Random(tier), [(3, 3, 5), (0, 1, 7), (0, 1, 4)]
+    for i in range(90):
+        for j in ([i + 1] if i % 9 < 8 and i % 9 != 3 else []) + ([i + 9] if i + 9 < 90 else []):
+            rows += [(a, b, rng.randrange(1, 10**6)) for a, b in ((i, j), (j, i)) if rng.random() < 0.8]
+    vertices = spark.createDataFrame([(i, 10 * (i % 9), 10 * (i // 9)) for i in range(93)], "vid long, px long, py long")
+    edges = spark.createDataFrame(rows, "u long, v long, w long")
+    h = tr.Hierarchy(nw.RoadNetwork.from_edges(vertices, edges, "w"))
+    m = h.customise(tier=None)
+    for prune, want in ((False, h.edges(m)), (True, h.edges(h.prune(m)))):
+        got = fr.search_graph(vertices, edges, "w", tier, prune)
+        assert got.schema == want.schema and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
+
+
+@pytest.mark.parametrize("name", ["d03_customise"])
+def test_search_graphs_stay_off_the_driver(spark, monkeypatch, name):
+    """The driver completes no topology and holds no arcs of the network."""
+
+    def refuse(*_, **__):
+        raise AssertionError("on the driver")
+
+    for of, what in ((kn, "complete"), (kn, "customise"), (kn, "prune_witness"), (nw.RoadNetwork, "from_edges")):
+        monkeypatch.setattr(of, what, refuse)
+    assert registry.queries()[name](spark, "/root/testdata/sf0.001").count() > 0
+
+
 def test_detours_equal_all_ways(spark, grid, dist):
     """Every mode against every place of leaving and rejoining; a route that visits a vertex twice."""
     legs = spark.createDataFrame([(1, 1, 0, 9), (1, 2, 9, 2), (2, 1, 20, 27), (3, 1, 4, 4), (4, 1, 3, W * H)], "rid long, leg long, o long, d long")
