@@ -105,7 +105,7 @@ def test_fronts_equal_the_hierarchy(spark, tier):
         assert got.schema == want.schema and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
 
 
-@pytest.mark.parametrize("name", ["d03_customise", "d03_customise_sequential"])
+@pytest.mark.parametrize("name", ["d03_customise", "d03_customise_sequential", "d04_prune_witness"])
 def test_search_graphs_stay_off_the_driver(spark, monkeypatch, name):
     """The driver completes no topology and holds no arcs of the network."""
 
