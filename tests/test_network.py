@@ -159,6 +159,30 @@ def test_neighbours_by_key(spark, grid, dist):
         assert plain == {(q, n + 1, o, d) for q, v, _ in queries for n, (d, o) in enumerate(sorted((int(dist[v, x]), o) for o, x, _ in objects)[:2])}
 
 
+@pytest.mark.parametrize(("k", "step", "grow"), [(1, None, 2), (3, 6, 3), (4, 1, 2), (50, 7, 3)])
+def test_restriction_runs_its_rounds_in_the_task(spark, grid, dist, monkeypatch, k, step, grow):
+    """Answers and numbers of candidates of rounds written out plainly, without a join per round."""
+    monkeypatch.setattr(nw, "euclid_knn", lambda *_, **__: pytest.fail("a round by joins"))
+    rng = random.Random(k)
+    objects = [(i, rng.choice((2, 9, 9, 17, 23, 28, 31))) for i in range(40)]
+    queries = [(100 + v, v) for v in range(W * H + 2)]
+    got = {}
+    for r in nw.nn_restriction(grid, spark.createDataFrame(queries, "qid long, vid long"), spark.createDataFrame(objects, "oid long, vid long"), k, step, grow).collect():
+        got.setdefault((r["qid"], r["cand"]), []).append((r["rank"], r["oid"], r["dnet"]))
+    want = {}
+    for qid, v in queries:
+        near = sorted(((grid.x[v] - grid.x[p]) ** 2 + (grid.y[v] - grid.y[p]) ** 2, o, p) for o, p in objects)
+        take, done = step or k, False
+        while not done:
+            take = min(take, len(near))
+            best = sorted((int(dist[v, p]), o) for _, o, p in near[:take] if dist[v, p] < kn.INF)[:k]
+            done = take == len(near) or len(best) == k and near[take - 1][0] > best[-1][0] ** 2
+            end, take = take, take + max(1, (grow - 1) * take)
+        if best:
+            want[qid, end] = [(i + 1, o, d) for i, (d, o) in enumerate(best)]
+    assert {x: sorted(y) for x, y in got.items()} == want
+
+
 def test_network_clusters_end_stable(spark, grid, dist):
     points = spark.createDataFrame([(i, (7 * i) % (W * H)) for i in range(40)], "oid long, vid long")
     own, centres = nw.network_clusters(grid, points, 3)
