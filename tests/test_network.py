@@ -160,9 +160,9 @@ def test_neighbours_by_key(spark, grid, dist):
 
 
 @pytest.mark.parametrize(("k", "step", "grow"), [(1, None, 2), (3, 6, 3), (4, 1, 2), (50, 7, 3)])
-def test_restriction_runs_its_rounds_in_the_task(spark, grid, dist, monkeypatch, k, step, grow):
-    """Answers and numbers of candidates of rounds written out plainly, without a join per round."""
-    monkeypatch.setattr(nw, "euclid_knn", lambda *_, **__: pytest.fail("a round by joins"))
+def test_rounds_of_restriction_equal_plain_ones(spark, grid, dist, monkeypatch, k, step, grow):
+    """Answers and numbers of candidates of rounds written out plainly, no pair of a query and a candidate object joined."""
+    monkeypatch.setattr(nw, "euclid_knn", lambda *_, **__: pytest.fail("pairs of queries and objects by a join"))
     rng = random.Random(k)
     objects = [(i, rng.choice((2, 9, 9, 17, 23, 28, 31))) for i in range(40)]
     queries = [(100 + v, v) for v in range(W * H + 2)]
