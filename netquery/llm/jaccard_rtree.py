@@ -10,8 +10,8 @@ A document's set holds the hashes of its distinct ``words``-word shingles.  Equa
    coordinates of the smaller counts bounds the overlap of two sets, that with a box's largest counts the overlap with
    every set in the box.
 3. Seeds.  Every node that may have a link proposes the partner with the highest bound.  Members of a family of near
-   copies meet in many groups, so here a node searches only two of its large groups, those of least hash.  Verified
-   links are contracted to components.
+   copies meet in many groups; large groups of the same least member become one, and here a node searches only four of
+   its large groups, those of least hash.  Verified links are contracted to components.
 4. Index.  What is left is worked off exactly.  A group of at most ``leaf`` nodes is one leaf of points.  A larger one
    gets an R-tree per cell of at most ``cell`` points, and only nodes outside the group's largest component ask it; for
    each of the other components an asking node proposes its best partners, 1,024 at first, then ever more.  Proposals are
@@ -603,31 +603,35 @@ def _by_group(rows: DataFrame, order: list[str], work, schema: str) -> DataFrame
 
 
 def needed_rows(large: DataFrame, percent: int) -> DataFrame:
-    """The rows of large groups that a link needs: node, key, n, size, m in; node, key, n, wide out.
+    """The rows of large groups that a link needs: node, key, n, size, m in; node, key, n, wide out, under new keys.
 
     Two sets that meet in no small group share at least ``lacking`` prefix shingles in large ones.  Order the groups by
     size: the first one that such a pair shares is followed by lacking - 1 more shingles in either's list.  So each node
     may leave its last groups, the largest, as long as they hold less than the least ``lacking`` that any partner's size
     allows; every pair still meets.
+
+    Then groups that have the same least member become one, under its name.  Members of a family of near copies share
+    hundreds of groups, all of about the same members and so of few least ones (a least hash agrees as often as two
+    groups are alike); whoever met before still meets, but in few groups instead of hundreds.
     """
-    sizes = large.groupBy("key").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    sizes = large.groupBy("key").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("node").alias("least"))
     rows = large.join(sizes.hint("merge"), "key")
-    each = rows.groupBy("node").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.first("n").alias("n"), F.sum("m").alias("wide"), F.sort_array(F.collect_list(F.struct("size", "key", "m")), asc=False).alias("g"))
+    each = rows.groupBy("node").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.first("n").alias("n"), F.sum("m").alias("wide"), F.sort_array(F.collect_list(F.struct("size", "key", "m", "least")), asc=False).alias("g"))
     # partners of other sizes than these, or that cannot link for their size, do not count
     low, high = F.greatest("lo", F.ceil(percent * F.col("n") / 100)), F.least("hi", F.floor(100 * F.col("n") / percent))
     # lacking rises up to a partner of equal size and then falls, there by steps that may dip by one
     each = each.withColumn("spare", F.least(lacking(F.col("n"), low, percent), lacking(F.col("n"), high, percent) - 1) - 1)
     kept = F.aggregate(
         "g", F.struct(F.lit(0).cast("long").alias("gone"), F.array().cast("array<bigint>").alias("kept")),
-        lambda s, x: F.when((F.size(s["kept"]) == 0) & (s["gone"] + x["m"] <= F.col("spare")), F.struct((s["gone"] + x["m"]).cast("long").alias("gone"), s["kept"].alias("kept"))).otherwise(F.struct(s["gone"].alias("gone"), F.array_append(s["kept"], x["key"]).alias("kept"))),
+        lambda s, x: F.when((F.size(s["kept"]) == 0) & (s["gone"] + x["m"] <= F.col("spare")), F.struct((s["gone"] + x["m"]).cast("long").alias("gone"), s["kept"].alias("kept"))).otherwise(F.struct(s["gone"].alias("gone"), F.array_append(s["kept"], x["least"]).alias("kept"))),
     )["kept"]
-    return each.select("node", "n", "wide", F.explode(kept).alias("key")).select("key", "node", "n", "wide")
+    return each.select("node", "n", "wide", F.explode(F.array_distinct(kept)).alias("key")).select("key", "node", "n", "wide")
 
 
 def large_seeds(large: DataFrame, nodes: DataFrame, percent: int, cell: int) -> DataFrame:
-    """a, b: in two of each node's large groups, a forest of its members."""
-    chosen = large.groupBy("node").agg(F.first("n").alias("n"), *(F.min(F.struct(F.xxhash64("key", F.lit(s)).alias("h"), "key")).alias(f"k{s}") for s in (1, 2)))
-    chosen = chosen.select("node", "n", F.explode(F.array_distinct(F.array("k1.key", "k2.key"))).alias("key"))
+    """a, b: in four of each node's large groups, a forest of its members."""
+    chosen = large.groupBy("node").agg(F.first("n").alias("n"), *(F.min(F.struct(F.xxhash64("key", F.lit(s)).alias("h"), "key")).alias(f"k{s}") for s in (1, 2, 3, 4)))
+    chosen = chosen.select("node", "n", F.explode(F.array_distinct(F.array("k1.key", "k2.key", "k3.key", "k4.key"))).alias("key"))
     cells = chosen.groupBy("key").agg(F.ceil(F.count("*") / cell).cast("int").alias("cells"))
     dealt = chosen.join(cells.hint("merge"), "key").select("key", F.pmod(F.xxhash64("node"), F.col("cells")).cast("int").alias("i"), "node", "n")
     points = dealt.join(nodes.select("node", "vector").hint("merge"), "node").select("key", "i", "node", "n", "vector")

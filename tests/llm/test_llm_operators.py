@@ -371,6 +371,28 @@ def test_null_ids_link_and_bridge(spark):
     assert Counter((r["doc_id"], r["text"]) for r in kept) == Counter([rows[0], rows[2], rows[3], rows[4]])
 
 
+def test_members_of_a_family_meet_in_few_groups(spark):
+    """Near copies share a hundred large groups; a pair that may link meets in a few of those that are searched."""
+    rng = random.Random(3)
+    rows = []
+    for family, n in ((0, 400), (1000, 900)):
+        for key in range(120):
+            members = rng.sample(range(family, family + 50), rng.randrange(44, 51))
+            rows += [(family + key, node, n, len(members), 1) for node in members]
+    given = Counter()
+    for members in itertools.groupby(rows, key=lambda r: r[0]):
+        given.update(itertools.combinations(sorted(r[1] for r in members[1]), 2))
+    least = {n: int(jaccard_rtree.needed(n, n, 75)) - -(-75 * n // 100) + 1 for n in (400, 900)}
+    wanted = {(a, b) for (a, b), shared in given.items() if shared >= least[400 if a < 1000 else 900]}
+    assert len(wanted) > 2000
+    got = jaccard_rtree.needed_rows(spark.createDataFrame(rows, "key long, node long, n int, size long, m long"), 75).collect()
+    met = Counter()
+    at = lambda r: r["key"]
+    for _, members in itertools.groupby(sorted(got, key=at), key=at):
+        met.update(itertools.combinations(sorted(r["node"] for r in members), 2))
+    assert wanted <= set(met) and max(met.values()) <= 10 and len(got) <= 10 * 100
+
+
 def test_count_tree_loses_nothing():
     rng = np.random.default_rng(1)
     points = rng.poisson(0.5, (300, jaccard_rtree.GROUPS))
