@@ -4,6 +4,7 @@ import itertools
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -238,3 +239,41 @@ def test_space_distances_ship_no_spaces(spark):
     got = traffic.space_distances(h, spark.createDataFrame(pairs, "o long, d long"))
     assert sorted(map(tuple, got.collect())) == sorted((a, b, len(spaces[a] ^ spaces[b]), len(spaces[a]) + len(spaces[b]) - 2 * len(spaces[a] & spaces[b])) for a, b in pairs)
     assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
+
+
+def test_space_distances_keep_no_spaces(spark):
+    """Long chains, two trees: a task's memory does not grow with the spaces of the places that it has seen."""
+    import tracemalloc
+
+    from netquery.operators import kernels as kn
+    from netquery.operators import traffic
+
+    rng, n = np.random.default_rng(4), 6000
+    parent = np.r_[np.arange(1, n // 2), -1, np.arange(n // 2 + 1, n), -1]
+    at = rng.integers(0, n // 2 - 1, 40)
+    parent[at] = rng.integers(at + 1, n // 2)
+    spaces, level = {r: set(kn.chain(parent, r)) for r in range(n) if r % 50 == 0}, kn.levels(parent)
+    a, b = (rng.choice(sorted(spaces), 300) for _ in range(2))
+    symdiff, far = kn.compare_spaces(parent, kn.space_ends(parent), level, a, b)
+    assert symdiff.tolist() == [len(spaces[x] ^ spaces[y]) for x, y in zip(a, b, strict=True)]
+    assert far.tolist() == [kn.tree_distance(parent, level, x, y) for x, y in zip(a, b, strict=True)]
+
+    class Pairs:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, run, _):
+            self.run = run
+            return self
+
+    h = traffic.Hierarchy.__new__(traffic.Hierarchy)
+    h.spark, h.topology = spark, kn.Topology(np.arange(n), np.arange(n), parent, np.zeros(n), np.zeros(n + 1), np.zeros(0))
+    o, d = np.arange(1000), np.arange(1000) + n // 2
+    run = traffic.space_distances(h, Pairs()).run
+    tracemalloc.start()
+    try:
+        list(run(iter([pa.RecordBatch.from_arrays([pa.array(o), pa.array(d)], names=["o", "d"])])))
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert peak < 20_000_000
