@@ -174,16 +174,16 @@ def e13s(spark, sf):
     return co.network_cost_span(n, near, objs)
 
 
-def _methods(q, o, width):
-    """Costs by method; exact type 2 up to three words."""
+def _methods(q, o):
+    """Costs by method, for queries of any width."""
     near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
     out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o, masks)), ("exact_sum", co.exact_sum(q, o, masks)), ("nearest_union", co.cost_span(near)), ("anchor_union", co.anchor_union(q, o))]
-    return out + ([("exact_span", co.exact_span(q, o))] if width <= 3 else [])
+    return [*out, ("exact_span", co.exact_span(q, o))]
 
 
 def _report(q, o, width):
     out = None
-    for name, df in _methods(q, o, width):
+    for name, df in _methods(q, o):
         row = df.agg(F.lit(width).alias("words"), F.lit(name).alias("method"), F.count("*").alias("answers"), F.round(F.avg("cost"), 6).alias("mean_cost"))
         out = row if out is None else out.union(row)
     return out

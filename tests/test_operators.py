@@ -277,3 +277,17 @@ def test_space_distances_keep_no_spaces(spark):
     finally:
         tracemalloc.stop()
     assert peak < 20_000_000
+
+
+def test_all_methods_answer_queries_of_five_words(spark):
+    from netquery.plans import groups
+
+    rng, words = random.Random(8), ["a", "b", "c", "d", "e"]
+    objs = [(i, rng.randrange(60), rng.randrange(60), set(rng.sample(words, rng.randrange(1, 3)))) for i in range(14)] + [(14, 9, 50, set(words))]
+    o = spark.createDataFrame([(i, x, y, w) for i, x, y, ws in objs for w in ws], "oid long, px long, py long, kw string")
+    q = spark.createDataFrame([(i, 10 * i, 20, p, w) for i in range(3) for p, w in enumerate(words)], "qid long, px long, py long, pos int, kw string")
+    got = {r["method"]: (r["answers"], r["mean_cost"]) for r in groups._report(q, o, 5).collect()}
+    assert set(got) == {"nearest_sum", "greedy_sum", "exact_sum", "nearest_union", "anchor_union", "exact_span"}
+    for name, kind in (("exact_sum", "sum"), ("exact_span", "span")):
+        best = [collective.bruteforce_group(words, objs, (10 * i, 20), kind) for i in range(3)]
+        assert got[name] == (3, pytest.approx(sum(best) / 3, abs=1e-6))
