@@ -11,13 +11,15 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations
+from typing import NamedTuple
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from netquery.operators.locate import _ranked, keyed_nearest, keyed_within
+from netquery.operators.locate import _ranked, keyed_lists, keyed_nearest
 from netquery.operators.network import RoadNetwork, nn_expansion, p2p
 from netquery.sources.shared import settled
 
@@ -55,9 +57,15 @@ def infeasible(queries: DataFrame, objects: DataFrame) -> DataFrame:
     return queries.select("qid", "kw").join(inverted(objects).select("kw").distinct(), "kw", "left_anti")
 
 
+def by_place(objects: DataFrame) -> DataFrame:
+    """Objects without those that share place and words with one of a lesser id: they cost the same, and lose ties."""
+    whole = objects.groupBy("oid", "px", "py").agg(F.sort_array(F.collect_set("kw")).alias("own"))
+    return whole.groupBy("px", "py", "own").agg(F.min("oid").alias("oid")).select("oid", "px", "py", "own")
+
+
 def nearest_per_word(queries: DataFrame, objects: DataFrame) -> DataFrame:
     """qid, kw, oid, px, py, d2 of the nearest object with each word; queries with a missing word are left out."""
-    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
+    held = objects.groupBy("kw", "px", "py").agg(F.min("oid").alias("oid")).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
     met = keyed_nearest(queries, held, 1, ("kw",), ("x", "y"))
     first = F.row_number().over(Window.partitionBy("qid", "kw").orderBy("d2", "oid"))
     best = met.withColumn("r", first).filter("r = 1").select("qid", "kw", "oid", F.col("x").alias("px"), F.col("y").alias("py"), "d2")
@@ -78,17 +86,9 @@ def cost_span(groups: DataFrame, a: float = 0.5) -> DataFrame:
     return members.select("qid", F.size("m").cast("long").alias("size"), (F.lit(a) * root(far) + F.lit(1 - a) * root(spread)).alias("cost"))
 
 
-def nearest_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
-    """Type 2 within a factor 3 (a = 1/2): the nearest object of each word."""
-    return cost_span(nearest_per_word(queries, objects), a)
-
-
-def word_neighbours(places: DataFrame, objects: DataFrame) -> DataFrame:
-    """oid, kw, noid, nx, ny: for each place (oid, px, py, kw asked there) the nearest object with the word."""
-    asked = places.select(F.col("oid").alias("qid"), "px", "py", "kw").distinct()
-    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
-    best = keyed_nearest(asked, held, 1, ("kw",), ("x", "y")).groupBy("qid", "kw").agg(F.min(F.struct("d2", "oid", "x", "y")).alias("n"))
-    return best.select(F.col("qid").alias("oid"), "kw", F.col("n.oid").alias("noid"), F.col("n.x").alias("nx"), F.col("n.y").alias("ny"))
+def nearest_union(queries: DataFrame, objects: DataFrame, a: float = 0.5, near: DataFrame | None = None) -> DataFrame:
+    """Type 2 within a factor 3 (a = 1/2): the nearest object of each word.  near: nearest_per_word, if known."""
+    return cost_span(nearest_per_word(queries, objects) if near is None else near, a)
 
 
 def _reach(a: float, cost: Column) -> Column:
@@ -96,33 +96,175 @@ def _reach(a: float, cost: Column) -> Column:
     return F.pow((cost + 1e-9) / a, 2) * (1 + 1e-9) if a > 0 else F.lit(float("inf"))
 
 
-def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
-    """Type 2 within a factor 2 (a = 1/2): for each object with the farthest word, its nearest object per other word.
+def in_reach(queries: DataFrame, objects: DataFrame, a: float = 0.5, near: DataFrame | None = None) -> DataFrame:
+    """qid, px, py, c0, m: the nearest union's cost c0, and by word (bit, far, oids, xs, ys) the objects in its reach.
 
-    An anchor that is farther from the query than the nearest union costs cannot lower that cost, so it is left out.
+    far: whether this is the word whose nearest object is the farthest.  A group whose members are D from the query and s
+    from each other at most costs less than c0 only where D + s is below c0 / min(a, 1 - a), so the reach holds all its
+    members and all that are nearer to one of them.  near: nearest_per_word, if known.
     """
-    near = settled(nearest_per_word(queries, objects))
+    near = settled(nearest_per_word(queries, objects)) if near is None else near
     base = cost_span(near, a).select("qid", F.col("cost").alias("c0"))
-    spots = queries.select("qid", F.col("px").alias("x0"), F.col("py").alias("y0")).distinct()
     far = near.groupBy("qid").agg(F.max(F.struct("d2", "kw")).alias("x")).select("qid", F.col("x.kw").alias("far"))
-    sq = lambda x, y, x2, y2: (x - x2) * (x - x2) + (y - y2) * (y - y2)
-    held = inverted(objects).select("*", F.col("px").alias("ax"), F.col("py").alias("ay"))
-    asking = far.join(base, "qid").join(spots, "qid").select("qid", "far", "c0", F.col("x0").alias("px"), F.col("y0").alias("py"), "x0", "y0", F.col("far").alias("kw"), _reach(a, F.col("c0")).alias("reach"))
-    near_far = keyed_within(asking, held, "reach", ("kw",), ("ax", "ay"), ("far", "c0", "x0", "y0"))
-    anchors = settled(near_far.filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("c0") + 1e-9).select("far", "qid", "c0", "x0", "y0", F.col("oid").alias("anchor"), "ax", "ay"))
-    rest = queries.join(far, "qid").filter("kw <> far").select("qid", "kw")
-    asked = settled(anchors.join(rest, "qid").select("qid", "anchor", "ax", "ay", "kw"))
-    table = word_neighbours(asked.select(F.col("anchor").alias("oid"), F.col("ax").alias("px"), F.col("ay").alias("py"), "kw"), objects)
-    met = asked.join(table.select(F.col("oid").alias("anchor"), "kw", "nx", "ny"), ["anchor", "kw"])
-    spot = F.struct(F.col("nx").alias("x"), F.col("ny").alias("y"))
-    groups = anchors.join(met.groupBy("qid", "anchor").agg(F.collect_list(spot).alias("m")), ["qid", "anchor"], "left")
-    alone = F.struct(F.col("ax").alias("x"), F.col("ay").alias("y"))
-    group = groups.withColumn("g", F.when(F.col("m").isNull(), F.array(alone)).otherwise(F.array_append("m", alone)))
-    span = F.array_max(F.transform("g", lambda p: F.array_max(F.transform("g", lambda r: sq(p["x"], p["y"], r["x"], r["y"])))))
-    far2 = F.array_max(F.transform("g", lambda p: sq(p["x"], p["y"], F.col("x0"), F.col("y0"))))
-    cost = F.lit(a) * F.sqrt(far2.cast("double")) + F.lit(1 - a) * F.sqrt(span.cast("double"))
-    best = group.select("qid", cost.alias("cost")).groupBy("qid").agg(F.min("cost").alias("cost"))
-    return base.join(best, "qid", "left").select("qid", F.least("c0", F.coalesce("cost", "c0")).alias("cost"))
+    asked = queries.join(base.join(far, "qid"), "qid").select("qid", "px", "py", "kw", "c0", F.expr("shiftleft(1L, pos)").alias("bit"), (F.col("kw") == F.col("far")).alias("far"))
+    held = by_place(objects.join(queries.select("kw").distinct(), "kw", "left_semi")).withColumn("kw", F.explode("own"))
+    lists = keyed_lists(asked.withColumn("reach", _reach(min(a, 1 - a) if 0 < a < 1 else a, F.col("c0"))), held, "reach", ("kw",), ("c0", "bit", "far"))
+    return lists.groupBy("qid").agg(F.first("px").alias("px"), F.first("py").alias("py"), F.first("c0").alias("c0"), F.collect_list(F.struct("bit", "far", "oids", "xs", "ys")).alias("m"))
+
+
+class Lists(NamedTuple):
+    """Rows of a batch of queries, sorted by (query, bit, oid), each an object that has a word."""
+
+    c0: np.ndarray  # by query
+    q: np.ndarray
+    bit: np.ndarray
+    far: np.ndarray
+    oid: np.ndarray
+    xy: np.ndarray
+    d2: np.ndarray
+
+    @classmethod
+    def of(cls, b: pa.RecordBatch) -> Lists:
+        at, m = b.column("m"), b.column("m").flatten()
+        of = np.repeat(np.arange(len(at)), np.diff(at.offsets.to_numpy()))
+        n = np.diff(m.field("oids").offsets.to_numpy())
+        q, bit, far = (np.repeat(x, n) for x in (of, m.field("bit").to_numpy(), m.field("far").to_numpy(zero_copy_only=False)))
+        oid, x, y = (m.field(c).flatten().to_numpy() for c in ("oids", "xs", "ys"))
+        order = np.lexsort((oid, bit, q))
+        q, xy = q[order], np.stack((x, y), axis=1).astype(float)[order]
+        spot = np.stack([b.column(c).to_numpy().astype(float) for c in ("px", "py")], axis=1)
+        return cls(b.column("c0").to_numpy(), q, bit[order], far[order], oid[order], xy, ((xy - spot[q]) ** 2).sum(axis=1))
+
+
+#: pairs of rows in memory at a time
+PAIRS = 1_000_000
+
+
+def _starts(*keys: np.ndarray) -> np.ndarray:
+    """Where one of the keys changes."""
+    return np.flatnonzero(np.concatenate((np.ones(min(1, len(keys[0])), bool), np.any([k[1:] != k[:-1] for k in keys], axis=0))))
+
+
+def _runs(begin: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which run, and the numbers begin..begin+count-1 of each run in a row."""
+    who = np.repeat(np.arange(len(count)), count)
+    return who, np.arange(len(who)) + np.repeat(begin - np.cumsum(count) + count, count)
+
+
+def anchor_costs(rows: Lists, a: float) -> np.ndarray:
+    """By query, the least cost of an anchor's group and of the nearest union."""
+    best = rows.c0.copy()
+    begin, end = (np.searchsorted(rows.q, np.arange(len(best)), side) for side in ("left", "right"))
+    anchors = np.flatnonzero(rows.far & (a * np.sqrt(rows.d2) <= best[rows.q] + 1e-9))
+    total, i = np.cumsum((end - begin)[rows.q[anchors]]), 0
+    while i < len(anchors):
+        j = max(i + 1, int(np.searchsorted(total, (total[i - 1] if i else 0) + PAIRS, "right")))
+        some = anchors[i:j]
+        of = rows.q[some]
+        who, at = _runs(begin[of], (end - begin)[of])
+        d2 = ((rows.xy[at] - rows.xy[some[who]]) ** 2).sum(axis=1)
+        cut = _starts(who, rows.bit[at])
+        size = np.diff(np.append(cut, len(at)))
+        least = d2 == np.repeat(np.minimum.reduceat(d2, cut), size)
+        pick = np.minimum.reduceat(np.where(least, np.arange(len(at)), len(at)), cut)  # of equal ones the least id
+        who, at = who[pick], at[pick]
+        first = _starts(who)
+        words = np.diff(np.append(first, len(who)))
+        member = np.concatenate((some[:, None], np.repeat(some[:, None], words.max(), axis=1)), axis=1)
+        member[who, np.arange(len(who)) - np.repeat(first, words) + 1] = at
+        span2 = np.zeros(len(some))
+        for x, y in combinations(range(member.shape[1]), 2):
+            np.maximum(span2, ((rows.xy[member[:, x]] - rows.xy[member[:, y]]) ** 2).sum(axis=1), out=span2)
+        cost = a * np.sqrt(rows.d2[member].max(axis=1)) + (1 - a) * np.sqrt(span2)
+        np.minimum.at(best, of, cost)
+        i = j
+    return best
+
+
+def least_spans(rows: Lists, a: float) -> tuple[np.ndarray, list[list[int]]]:
+    """By query, the least type 2 cost and a group that has it, by branch and bound below the anchors' cost.
+
+    Words are covered from the one of fewest objects on, for many groups at once; a query's own best bounds the rest.
+    """
+    bound = anchor_costs(rows, a) + 1e-9
+    n = len(bound)
+    cut = _starts(rows.q, rows.bit)
+    reach = np.zeros(n)  # a group reaches at least the nearest object of each word
+    if len(cut):
+        np.maximum.at(reach, rows.q[cut], np.minimum.reduceat(rows.d2, cut))
+    row = np.flatnonzero(a * np.sqrt(rows.d2) <= bound[rows.q])
+    q, bit, oid, xy, d2 = rows.q[row], rows.bit[row], rows.oid[row], rows.xy[row], rows.d2[row]
+    order = np.lexsort((oid, q))
+    cut = _starts(q[order], oid[order])
+    mask = np.zeros(len(row), np.int64)
+    if len(cut):
+        mask[order] = np.repeat(np.bitwise_or.reduceat(bit[order], cut), np.diff(np.append(cut, len(row))))
+    cut = _starts(q, bit)
+    size = np.diff(np.append(cut, len(row)))
+    rare = np.lexsort((size, q[cut]))  # words of a query, rarest first
+    word, size, begin, of = bit[cut][rare], size[rare], cut[rare], q[cut][rare]
+    first = np.searchsorted(of, np.arange(n + 1))
+    best, group = bound.copy(), np.full((n, max(1, int(np.diff(first).max(initial=1)))), -1, np.int64)
+    none = np.full((n, group.shape[1]), -1, np.int64)
+    stack = [(0, np.arange(n), np.zeros(n, np.int64), reach, np.zeros(n), none)]
+    while stack:
+        t, who, have, far2, span2, member = stack.pop()
+        live = a * np.sqrt(far2) + (1 - a) * np.sqrt(span2) < best[who]
+        at = first[who] + t
+        done = live & (at >= first[who + 1])
+        if done.any():
+            i = np.flatnonzero(done)
+            cost = a * np.sqrt(far2[i]) + (1 - a) * np.sqrt(span2[i])
+            i = i[np.lexsort((cost, who[i]))]
+            i = i[_starts(who[i])]
+            best[who[i]], group[who[i]] = a * np.sqrt(far2[i]) + (1 - a) * np.sqrt(span2[i]), member[i]
+        i = np.flatnonzero(live & ~done)
+        if not len(i):
+            continue
+        free = (have[i] & word[at[i]]) == 0
+        count = np.where(free, size[at[i]], 1)
+        total = np.cumsum(count)
+        fit = max(1, int(np.searchsorted(total, PAIRS, "right")))
+        if fit < len(i):
+            rest = i[fit:]
+            stack.append((t, who[rest], have[rest], far2[rest], span2[rest], member[rest]))
+            i, free, count = i[:fit], free[:fit], count[:fit]
+        for skip in (True, False):
+            own = i[free != skip]
+            if not len(own):
+                continue
+            if skip:
+                stack.append((t + 1, who[own], have[own], far2[own], span2[own], member[own]))
+                continue
+            k, new = _runs(begin[at[own]], size[at[own]])
+            k = own[k]
+            span = span2[k]
+            for c in range(t):
+                held = member[k, c] >= 0
+                apart = ((xy[new] - xy[member[k, c]]) ** 2).sum(axis=1)
+                span = np.where(held, np.maximum(span, apart), span)
+            reached = np.maximum(far2[k], d2[new])
+            cost = a * np.sqrt(reached) + (1 - a) * np.sqrt(span)
+            fine = np.flatnonzero(cost < best[who[k]])
+            fine = fine[np.argsort(cost[fine], kind="stable")]
+            grown = member[k[fine]]
+            grown[:, t] = new[fine]
+            stack.append((t + 1, who[k[fine]], have[k[fine]] | mask[new[fine]], reached[fine], span[fine], grown))
+    return best, [sorted({int(oid[x]) for x in g if x >= 0}) for g in group]
+
+
+def anchor_union(queries: DataFrame, objects: DataFrame, a: float = 0.5, lists: DataFrame | None = None) -> DataFrame:
+    """Type 2 within a factor 2 (a = 1/2): for each object with the farthest word, its nearest object per other word.
+
+    An anchor that is farther from the query than the nearest union costs cannot lower that cost, so it is left out.
+    lists: in_reach, if known.
+    """
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column("qid").cast(pa.int64()), pa.array(anchor_costs(Lists.of(b), a))], names=["qid", "cost"])
+
+    return (in_reach(queries, objects, a) if lists is None else lists).mapInArrow(each, "qid long, cost double")
 
 
 def network_nearest_per_word(net: RoadNetwork, queries: DataFrame, objects: DataFrame) -> DataFrame:
@@ -157,13 +299,14 @@ def by_mask(queries: DataFrame, objects: DataFrame) -> DataFrame:
     no least cover and is never taken by the greedy rule.  Objects meet sets of words, never single queries.
     """
     words = queries.groupBy("qid", "kw").agg(F.bit_or(F.expr("shiftleft(1L, pos)")).alias("bit"), F.first("px").alias("px"), F.first("py").alias("py"))
-    held = inverted(objects).join(words.select("kw").distinct(), "kw", "left_semi")
+    held = objects.join(words.select("kw").distinct(), "kw", "left_semi")
+    kept = settled(by_place(held).withColumn("kind", F.to_json("own")))
+    held = kept.select("oid", F.explode("own").alias("kw"))
     common = settled(held.groupBy("kw").agg(F.count("*").alias("n")))  # a word that no object has is in no set
     words = words.join(common, "kw").groupBy("qid").agg(F.first("px").alias("px"), F.first("py").alias("py"), F.sort_array(F.collect_list(F.struct("kw", "bit", "n"))).alias("w"))
     sets = words.withColumn("s", F.explode(F.expr("sequence(1L, shiftleft(1L, size(w)) - 1)"))).withColumn("w", F.expr("filter(w, (x, i) -> (shiftright(s, i) & 1) = 1)"))
     sets = sets.select("qid", "px", "py", F.expr("aggregate(w, 0L, (m, x) -> m | x.bit)").alias("mask"), F.expr("transform(w, x -> x.kw)").alias("set"), F.expr("array_min(transform(w, x -> struct(x.n, x.kw))).kw").alias("kw"))
     sets = settled(sets.withColumn("key", F.to_json("set")))
-    kept = settled(held.groupBy("oid", "px", "py").agg(F.sort_array(F.collect_set("kw")).alias("own")).withColumn("kind", F.to_json("own")))
     kinds = kept.select("kind", "own").distinct().withColumn("kw", F.explode("own"))
     # a set is looked for where its rarest word is
     has = kinds.join(sets.select("key", "set", "kw").distinct(), "kw").filter(F.size(F.array_except("set", "own")) == 0).select("kind", "key")
@@ -223,47 +366,15 @@ def greedy_sum(queries: DataFrame, objects: DataFrame, masks: DataFrame | None =
     return _per_query(queries, objects, greedy_cover, SCHEMA, masks)
 
 
-def best_span(full: int, mask: np.ndarray, d: np.ndarray, xy: np.ndarray, a: float, bound: float) -> tuple[float, list[int]] | None:
-    """Least type 2 cost at most bound, by branch and bound on the uncovered word with the fewest objects."""
-    bits = [1 << i for i in range(full.bit_length()) if full >> i & 1]
-    holders = {b: np.flatnonzero(mask & b) for b in bits}
-    found: list = [bound + 1e-9, None]
-
-    def grow(have: int, members: list[int], reach: float, span: float) -> None:
-        if have == full:
-            cost = a * reach + (1 - a) * span
-            if cost < found[0]:
-                found[:] = [cost, list(members)]
-            return
-        b = min((x for x in bits if not have & x), key=lambda x: len(holders[x]))
-        own = holders[b]
-        far = np.sqrt(((xy[own][:, None] - xy[members][None]) ** 2).sum(axis=2)).max(axis=1) if members else np.zeros(len(own))
-        reaches, spans = np.maximum(reach, d[own]), np.maximum(span, far)
-        cost = a * reaches + (1 - a) * spans
-        for i in np.argsort(cost, kind="stable"):
-            if cost[i] >= found[0]:
-                break
-            grow(have | int(mask[own[i]]), [*members, int(own[i])], float(reaches[i]), float(spans[i]))
-
-    grow(0, [], 0.0, 0.0)
-    return None if found[1] is None else (found[0], found[1])
-
-
-def exact_span(queries: DataFrame, objects: DataFrame, a: float = 0.5) -> DataFrame:
-    """qid, cost, members of least type 2 cost: enumeration of the objects within the anchor bound."""
-    bound = settled(anchor_union(queries, objects, a).select("qid", F.col("cost").alias("bound")))
-    asked = queries.join(bound, "qid").withColumn("reach", _reach(a, F.col("bound"))).withColumn("bit", F.expr("shiftleft(1L, pos)"))
-    held = inverted(objects).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
-    near = keyed_within(asked, held, "reach", ("kw",), ("x", "y"), ("bit", "bound")).filter(F.lit(a) * F.sqrt(F.col("d2").cast("double")) <= F.col("bound") + 1e-9)
-    rows = near.groupBy("qid", "oid").agg(F.first("x").alias("px"), F.first("y").alias("py"), F.bit_or("bit").alias("mask"), F.first("d2").alias("d2"), F.first("bound").alias("bound")).join(width(queries), "qid")
-
-    def solve(g: pd.DataFrame) -> pd.DataFrame:
-        d = np.sqrt(g["d2"].to_numpy(float))
-        got = best_span(int(g["full"].iloc[0]), g["mask"].to_numpy(np.int64), d, g[["px", "py"]].to_numpy(float), a, float(g["bound"].iloc[0]))
-        ids = g["oid"].to_numpy()
-        return pd.DataFrame([(g["qid"].iloc[0], got[0], sorted(int(ids[i]) for i in got[1]))] if got else [], columns=["qid", "cost", "members"])
-
-    return rows.groupBy("qid").applyInPandas(solve, SCHEMA)
+def exact_span(queries: DataFrame, objects: DataFrame, a: float = 0.5, lists: DataFrame | None = None) -> DataFrame:
+    """qid, cost, members of least type 2 cost: enumeration of the objects within the anchor bound.  lists: in_reach, if known."""
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            cost, members = least_spans(Lists.of(b), a)
+            yield pa.RecordBatch.from_arrays([b.column("qid").cast(pa.int64()), pa.array(cost), pa.array(members, pa.list_(pa.int64()))], names=["qid", "cost", "members"])
+
+    return (in_reach(queries, objects, a) if lists is None else lists).mapInArrow(each, SCHEMA)
 
 
 def bruteforce_group(words: list[str], objects: list[tuple[int, float, float, set]], at: tuple[float, float], kind: str, a: float = 0.5) -> float | None:

@@ -177,8 +177,9 @@ def e13s(spark, sf):
 def _methods(q, o):
     """Costs by method, for queries of any width."""
     near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
-    out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o, masks)), ("exact_sum", co.exact_sum(q, o, masks)), ("nearest_union", co.cost_span(near)), ("anchor_union", co.anchor_union(q, o))]
-    return [*out, ("exact_span", co.exact_span(q, o))]
+    lists = settled(co.in_reach(q, o, near=near))
+    out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o, masks)), ("exact_sum", co.exact_sum(q, o, masks)), ("nearest_union", co.nearest_union(q, o, near=near)), ("anchor_union", co.anchor_union(q, o, lists=lists)), ("exact_span", co.exact_span(q, o, lists=lists))]
+    return out
 
 
 def _report(q, o, width):
@@ -223,10 +224,11 @@ def w15(spark, sf):
 def m12(spark, sf):
     """method, worst and mean ratio to the exact cost, bound, violations."""
     q, o = asked(spark, sf), objects(spark, sf)
-    masks = settled(co.by_mask(q, o))
-    exact1, exact2 = co.exact_sum(q, o, masks), settled(co.exact_span(q, o))
+    near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
+    lists = settled(co.in_reach(q, o, near=near))
+    exact1, exact2 = co.exact_sum(q, o, masks), settled(co.exact_span(q, o, lists=lists))
     out = None
-    for name, approx, exact, bound in (("greedy_sum", co.greedy_sum(q, o, masks), exact1, 1 + 1 / 2 + 1 / 3), ("nearest_union", co.nearest_union(q, o), exact2, 3.0), ("anchor_union", co.anchor_union(q, o), exact2, 2.0)):
+    for name, approx, exact, bound in (("greedy_sum", co.greedy_sum(q, o, masks), exact1, 1 + 1 / 2 + 1 / 3), ("nearest_union", co.nearest_union(q, o, near=near), exact2, 3.0), ("anchor_union", co.anchor_union(q, o, lists=lists), exact2, 2.0)):
         both = approx.select("qid", F.col("cost").alias("x")).join(exact.select("qid", "cost"), "qid").withColumn("ratio", F.when(F.col("cost") > 0, F.col("x") / F.col("cost")).otherwise(1.0))
         row = both.agg(F.lit(name).alias("method"), F.max("ratio").alias("worst"), F.avg("ratio").alias("mean"), F.lit(bound).alias("bound"), F.count(F.when(F.col("ratio") > bound + 1e-9, 1)).alias("violations"))
         out = row if out is None else out.union(row)
