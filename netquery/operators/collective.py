@@ -63,12 +63,17 @@ def by_place(objects: DataFrame) -> DataFrame:
     return whole.groupBy("px", "py", "own").agg(F.min("oid").alias("oid")).select("oid", "px", "py", "own")
 
 
-def nearest_per_word(queries: DataFrame, objects: DataFrame) -> DataFrame:
-    """qid, kw, oid, px, py, d2 of the nearest object with each word; queries with a missing word are left out."""
+def nearest_of_words(queries: DataFrame, objects: DataFrame) -> DataFrame:
+    """qid, kw, oid, px, py, d2 of the nearest object with each word, where there is one."""
     held = objects.groupBy("kw", "px", "py").agg(F.min("oid").alias("oid")).select("*", F.col("px").alias("x"), F.col("py").alias("y"))
     met = keyed_nearest(queries, held, 1, ("kw",), ("x", "y"))
     first = F.row_number().over(Window.partitionBy("qid", "kw").orderBy("d2", "oid"))
-    best = met.withColumn("r", first).filter("r = 1").select("qid", "kw", "oid", F.col("x").alias("px"), F.col("y").alias("py"), "d2")
+    return met.withColumn("r", first).filter("r = 1").select("qid", "kw", "oid", F.col("x").alias("px"), F.col("y").alias("py"), "d2")
+
+
+def nearest_per_word(queries: DataFrame, objects: DataFrame, best: DataFrame | None = None) -> DataFrame:
+    """nearest_of_words without queries that miss a word.  best: that of these queries or of wider ones, if known."""
+    best = nearest_of_words(queries, objects) if best is None else best.join(queries.select("qid", "kw"), ["qid", "kw"], "left_semi")
     return best.join(infeasible(queries, objects).select("qid").distinct(), "qid", "left_anti")
 
 
@@ -292,11 +297,24 @@ def network_cost_span(net: RoadNetwork, near: DataFrame, objects: DataFrame, a:
     return members.groupBy("qid").agg(F.max("d").alias("reach")).join(apart, "qid").select("qid", (F.lit(a) * F.col("reach") + F.lit(1 - a) * F.col("span")).alias("cost"))
 
 
-def by_mask(queries: DataFrame, objects: DataFrame) -> DataFrame:
+def by_mask(queries: DataFrame, objects: DataFrame, sets: DataFrame | None = None) -> DataFrame:
     """qid, mask, d2, oid: for all sets of the query's words the nearest object that has them, with all its words.
 
     That is the nearest object of each mask, but those that an object of more words beats by (d2, oid).  Such a one is in
-    no least cover and is never taken by the greedy rule.  Objects meet sets of words, never single queries.
+    no least cover and is never taken by the greedy rule.  sets: nearest_of_sets of these queries or of wider ones (with
+    the same words at these places), if known.
+    """
+    if sets is None:
+        sets = nearest_of_sets(queries, objects)
+    else:
+        sets = sets.join(width(queries), "qid").filter(F.col("mask").bitwiseAND(F.bitwise_not("full")) == 0)
+    return sets.groupBy("qid", "oid").agg(F.bit_or("mask").alias("mask"), F.first("d2").alias("d2")).select("qid", "mask", "d2", "oid")
+
+
+def nearest_of_sets(queries: DataFrame, objects: DataFrame) -> DataFrame:
+    """qid, mask, d2, oid: for each set of the query's words the nearest object that has them, where there is one.
+
+    Objects meet sets of words, never single queries.
     """
     words = queries.groupBy("qid", "kw").agg(F.bit_or(F.expr("shiftleft(1L, pos)")).alias("bit"), F.first("px").alias("px"), F.first("py").alias("py"))
     held = objects.join(words.select("kw").distinct(), "kw", "left_semi")
@@ -313,7 +331,7 @@ def by_mask(queries: DataFrame, objects: DataFrame) -> DataFrame:
     members = settled(kept.select("oid", "px", "py", "kind").join(settled(has), "kind").select("oid", "px", "py", "key"))
     asked = sets.select("qid", "px", "py", "mask", "key").join(members.select("key").distinct(), "key", "left_semi")
     best = keyed_nearest(asked, members, 1, ("key",), own=("mask",)).groupBy("qid", "mask").agg(F.min(F.struct("d2", "oid")).alias("x"))
-    return best.groupBy("qid", F.col("x.oid").alias("oid")).agg(F.bit_or("mask").alias("mask"), F.first("x.d2").alias("d2")).select("qid", "mask", "d2", "oid")
+    return best.select("qid", "mask", "x.d2", "x.oid")
 
 
 def _per_query(queries: DataFrame, objects: DataFrame, solve, schema: str, masks: DataFrame | None = None) -> DataFrame:

@@ -174,17 +174,17 @@ def e13s(spark, sf):
     return co.network_cost_span(n, near, objs)
 
 
-def _methods(q, o):
-    """Costs by method, for queries of any width."""
-    near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
+def _methods(q, o, best=None, sets=None):
+    """Costs by method, for queries of any width.  best, sets: nearest objects of wider queries, if known."""
+    near, masks = settled(co.nearest_per_word(q, o, best)), settled(co.by_mask(q, o, sets))
     lists = settled(co.in_reach(q, o, near=near))
     out = [("nearest_sum", co.cost_sum(near)), ("greedy_sum", co.greedy_sum(q, o, masks)), ("exact_sum", co.exact_sum(q, o, masks)), ("nearest_union", co.nearest_union(q, o, near=near)), ("anchor_union", co.anchor_union(q, o, lists=lists)), ("exact_span", co.exact_span(q, o, lists=lists))]
     return out
 
 
-def _report(q, o, width):
+def _report(q, o, width, *known):
     out = None
-    for name, df in _methods(q, o):
+    for name, df in _methods(q, o, *known):
         row = df.agg(F.lit(width).alias("words"), F.lit(name).alias("method"), F.count("*").alias("answers"), F.round(F.avg("cost"), 6).alias("mean_cost"))
         out = row if out is None else out.union(row)
     return out
@@ -198,9 +198,10 @@ def w14(spark, sf):
 @query("w14_all_methods")
 def w14a(spark, sf):
     """words, method, answers, mean cost for 2 to 5 words."""
-    out = None
+    q, o, out = settled(asked(spark, sf, 5)), settled(objects(spark, sf)), None
+    known = settled(co.nearest_of_words(q, o)), settled(co.nearest_of_sets(q, o))
     for k in (2, 3, 4, 5):
-        part = _report(asked(spark, sf, k), objects(spark, sf), k)
+        part = _report(q.filter(F.col("pos") < k), o, k, *known)
         out = part if out is None else out.union(part)
     return out
 
@@ -223,7 +224,7 @@ def w15(spark, sf):
 @query("m12_approximation_ratio")
 def m12(spark, sf):
     """method, worst and mean ratio to the exact cost, bound, violations."""
-    q, o = asked(spark, sf), objects(spark, sf)
+    q, o = settled(asked(spark, sf)), settled(objects(spark, sf))
     near, masks = settled(co.nearest_per_word(q, o)), settled(co.by_mask(q, o))
     lists = settled(co.in_reach(q, o, near=near))
     exact1, exact2 = co.exact_sum(q, o, masks), settled(co.exact_span(q, o, lists=lists))
