@@ -301,20 +301,20 @@ def by_mask(queries: DataFrame, objects: DataFrame, sets: DataFrame | None = Non
     """qid, mask, d2, oid: for all sets of the query's words the nearest object that has them, with all its words.
 
     That is the nearest object of each mask, but those that an object of more words beats by (d2, oid).  Such a one is in
-    no least cover and is never taken by the greedy rule.  sets: nearest_of_sets of these queries or of wider ones (with
-    the same words at these places), if known.
+    no least cover and is never taken by the greedy rule.  sets: nearest_of_sets of these queries or of wider ones that
+    begin with their words, if known; a word that comes again at a later place there counts by its first one.
     """
     if sets is None:
         sets = nearest_of_sets(queries, objects)
     else:
-        sets = sets.join(width(queries), "qid").filter(F.col("mask").bitwiseAND(F.bitwise_not("full")) == 0)
+        sets = sets.join(width(queries), "qid").filter(F.col("low").bitwiseAND(F.bitwise_not("full")) == 0).withColumn("mask", F.col("mask").bitwiseAND(F.col("full")))
     return sets.groupBy("qid", "oid").agg(F.bit_or("mask").alias("mask"), F.first("d2").alias("d2")).select("qid", "mask", "d2", "oid")
 
 
 def nearest_of_sets(queries: DataFrame, objects: DataFrame) -> DataFrame:
-    """qid, mask, d2, oid: for each set of the query's words the nearest object that has them, where there is one.
+    """qid, mask, low, d2, oid: for each set of the query's words the nearest object that has them, where there is one.
 
-    Objects meet sets of words, never single queries.
+    mask: all places of the words; low: the first place of each.  Objects meet sets of words, never single queries.
     """
     words = queries.groupBy("qid", "kw").agg(F.bit_or(F.expr("shiftleft(1L, pos)")).alias("bit"), F.first("px").alias("px"), F.first("py").alias("py"))
     held = objects.join(words.select("kw").distinct(), "kw", "left_semi")
@@ -323,15 +323,15 @@ def nearest_of_sets(queries: DataFrame, objects: DataFrame) -> DataFrame:
     common = settled(held.groupBy("kw").agg(F.count("*").alias("n")))  # a word that no object has is in no set
     words = words.join(common, "kw").groupBy("qid").agg(F.first("px").alias("px"), F.first("py").alias("py"), F.sort_array(F.collect_list(F.struct("kw", "bit", "n"))).alias("w"))
     sets = words.withColumn("s", F.explode(F.expr("sequence(1L, shiftleft(1L, size(w)) - 1)"))).withColumn("w", F.expr("filter(w, (x, i) -> (shiftright(s, i) & 1) = 1)"))
-    sets = sets.select("qid", "px", "py", F.expr("aggregate(w, 0L, (m, x) -> m | x.bit)").alias("mask"), F.expr("transform(w, x -> x.kw)").alias("set"), F.expr("array_min(transform(w, x -> struct(x.n, x.kw))).kw").alias("kw"))
+    sets = sets.select("qid", "px", "py", F.expr("aggregate(w, 0L, (m, x) -> m | x.bit)").alias("mask"), F.expr("aggregate(w, 0L, (m, x) -> m | (x.bit & -x.bit))").alias("low"), F.expr("transform(w, x -> x.kw)").alias("set"), F.expr("array_min(transform(w, x -> struct(x.n, x.kw))).kw").alias("kw"))
     sets = settled(sets.withColumn("key", F.to_json("set")))
     kinds = kept.select("kind", "own").distinct().withColumn("kw", F.explode("own"))
     # a set is looked for where its rarest word is
     has = kinds.join(sets.select("key", "set", "kw").distinct(), "kw").filter(F.size(F.array_except("set", "own")) == 0).select("kind", "key")
     members = settled(kept.select("oid", "px", "py", "kind").join(settled(has), "kind").select("oid", "px", "py", "key"))
-    asked = sets.select("qid", "px", "py", "mask", "key").join(members.select("key").distinct(), "key", "left_semi")
-    best = keyed_nearest(asked, members, 1, ("key",), own=("mask",)).groupBy("qid", "mask").agg(F.min(F.struct("d2", "oid")).alias("x"))
-    return best.select("qid", "mask", "x.d2", "x.oid")
+    asked = sets.select("qid", "px", "py", "mask", "low", "key").join(members.select("key").distinct(), "key", "left_semi")
+    best = keyed_nearest(asked, members, 1, ("key",), own=("mask", "low")).groupBy("qid", "mask", "low").agg(F.min(F.struct("d2", "oid")).alias("x"))
+    return best.select("qid", "mask", "low", "x.d2", "x.oid")
 
 
 def _per_query(queries: DataFrame, objects: DataFrame, solve, schema: str, masks: DataFrame | None = None) -> DataFrame:

@@ -291,3 +291,17 @@ def test_all_methods_answer_queries_of_five_words(spark):
     for name, kind in (("exact_sum", "sum"), ("exact_span", "span")):
         best = [collective.bruteforce_group(words, objs, (10 * i, 20), kind) for i in range(3)]
         assert got[name] == (3, pytest.approx(sum(best) / 3, abs=1e-6))
+
+
+def test_masks_of_narrow_queries_from_wider_ones(spark):
+    """Also where a word of the narrow query comes again at a place of the wide one."""
+    rng, words = random.Random(6), ["a", "b", "c", "d"]
+    objs = [(i, rng.randrange(30), rng.randrange(30), set(rng.sample(words, rng.randrange(1, 3)))) for i in range(20)]
+    o = spark.createDataFrame([(i, x, y, w) for i, x, y, ws in objs for w in ws], "oid long, px long, py long, kw string")
+    wide = spark.createDataFrame([(i, 3 * i, 9, p, w) for i in range(5) for p, w in enumerate(("a", "b", "b" if i % 2 else "c", "d"))], "qid long, px long, py long, pos int, kw string")
+    narrow = wide.filter("pos < 2")
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    got = rows(collective.by_mask(narrow, o, collective.nearest_of_sets(wide, o)))
+    assert got == rows(collective.by_mask(narrow, o)) and len({r[0] for r in got}) == 5
+    near = collective.nearest_per_word(narrow, o, collective.nearest_of_words(wide, o))
+    assert rows(near) == rows(collective.nearest_per_word(narrow, o).select(near.columns))
